@@ -40,7 +40,7 @@ def test_quality_base(spark, hard_dir, hard_rows):
 
 def test_quality_frequency(spark):
     boiler = "subscribe to our letter number {} today and never miss a thing"
-    rows = [(i, boiler.format(i) + "\n" + " ".join(f"w{i}x{j}" for j in range(60)), "s" if i % 3 else None) for i in range(30)]
+    rows = [(i, boiler.format(i) + "\n" + " ".join("w" + "abcdefghij"[i % 10] * (1 + i // 10) + "x" + "klmnopqrst"[j % 10] * (1 + j // 10) for j in range(60)), "s" if i % 3 else None) for i in range(30)]
     rows += [(100 + i, boiler.format(7) + f"\nshort tail {i} " + " ".join("abcdefgh"[:k] for k in range(1, 9)), "s") for i in range(8)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
     rules = quality_rules.LineRules(max_docs_per_host=5, min_words=20)
