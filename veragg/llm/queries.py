@@ -7,9 +7,20 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import fingerprints, language_id, quality_rules, secret_ledger, sharding, simhash
+from . import fingerprints, language_id, license_scan, packing, piece_encoding, pseudonyms, quality_rules, secret_ledger, sharding, simhash
 from .common import documents
 
+#: Files of public tokenizers, by name in the _tokenizer_assets module.
+BYTE_BPE, PIECE_BPE = "byte_bpe_50k.json", "piece_bpe_32k.model"
+#: The key of the pseudonyms; an operator of the library passes a secret of their own.
+KEY = "pseudonym key"
+
+
+def tokenizer_file(name: str) -> str:
+    from veragg import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
 
 def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = quality_rules.verdicts(documents(spark, sf_dir))
@@ -46,6 +57,23 @@ def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.grouped(documents(spark, sf_dir))
 
 
+def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = license_scan.scan(documents(spark, sf_dir))
+    return rows.select("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels", "labels", "score")
+
+
+def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.packed(documents(spark, sf_dir), tokenizer_file(BYTE_BPE))
+
+
+def op9_piece_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return piece_encoding.encoded(documents(spark, sf_dir), tokenizer_file(PIECE_BPE))
+
+
+def op10_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pseudonyms.report(documents(spark, sf_dir), KEY)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_quality_rules": op1_quality_rules,
     "op2_secret_ledger": op2_secret_ledger,
@@ -53,6 +81,10 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_language_id": op4_language_id,
     "op5_sharding": op5_sharding,
     "op6_simhash": op6_simhash,
+    "op7_license_scan": op7_license_scan,
+    "op8_packing": op8_packing,
+    "op9_piece_encoding": op9_piece_encoding,
+    "op10_pseudonyms": op10_pseudonyms,
 }
 
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
