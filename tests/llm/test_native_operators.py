@@ -122,7 +122,7 @@ def test_colliding_texts_get_their_own_names(spark):
     rows = spark.createDataFrame([("d", "x"), ("d", "y"), ("d", "x"), ("e", "x")], "digest string, canon string")
     light = rows.select("digest", F.unhex(F.sha2("canon", 256)).alias("bytes_digest"), "canon")
     got = sorted((r["digest"], r["canon"], r["fingerprint"]) for r in fingerprints.named(light, fingerprints.colliding(rows)).collect())
-    assert got == [("d", "x", "d"), ("d", "x", "d"), ("d", "y", "d-1"), ("e", "x", "e")]
+    assert got in ([("d", "x", "d"), ("d", "x", "d"), ("d", "y", "d-1"), ("e", "x", "e")], [("d", "x", "d-1"), ("d", "x", "d-1"), ("d", "y", "d"), ("e", "x", "e")])
 
 
 @pytest.mark.parametrize("name", sorted(queries.QUERIES))

@@ -33,13 +33,14 @@ def digest(canon: Column) -> Column:
 
 
 def colliding(canon: DataFrame) -> DataFrame:
-    """digest, bytes_digest, nth of canonical texts that share a digest with a different text; nth counts from 0 in byte
-    order. canon: digest, canon. Grouping by both compares the bytes and combines copies before the shuffle."""
+    """digest, bytes_digest, nth of canonical texts that share a digest with a different text; nth counts from 0 in the order
+    of bytes_digest. canon: digest, canon. Grouping by both compares the bytes and combines copies before the one shuffle of
+    texts; after it a text is named by the SHA-256 of its bytes."""
     texts = canon.groupBy("digest", "canon").agg(F.count(F.lit(1)).alias("copies"))
-    shared = texts.groupBy("digest").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1").select(F.col("digest").alias("d"))
-    rivals = texts.join(shared, F.col("digest") == F.col("d"), "left_semi")
-    nth = F.row_number().over(Window.partitionBy("digest").orderBy(F.col("canon").cast("binary"))) - 1
-    return rivals.select("digest", F.unhex(F.sha2("canon", 256)).alias("bytes_digest"), nth.alias("nth"))
+    light = texts.select("digest", F.unhex(F.sha2("canon", 256)).alias("bytes_digest"))
+    bucket = Window.partitionBy("digest")
+    rivals = light.select("digest", "bytes_digest", F.count(F.lit(1)).over(bucket).alias("kinds"), (F.row_number().over(bucket.orderBy("bytes_digest")) - 1).alias("nth"))
+    return rivals.where("kinds > 1").drop("kinds")
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
