@@ -33,6 +33,15 @@ def level(h: Column, top: int = TOP_LEVEL) -> Column:
     return F.when(h == 0, F.lit(top)).otherwise(F.bit_count(h.bitwiseAND(-h) - 1)).cast("int")
 
 
+def one_bit(at: Column) -> Column:
+    """The bitmap with the bit at a place."""
+    return F.call_function("shiftleft", F.lit(1).cast("long"), at.cast("int"))
+
+
+def bit_at(bitmap: Column, at: Column) -> Column:
+    return F.call_function("shiftright", bitmap, at.cast("int")).bitwiseAND(F.lit(1).cast("long"))
+
+
 def lowest_zero(bitmap: Column) -> Column:
     """How many low bits are set before the first clear one."""
     return F.bit_count(F.bitwise_not(bitmap).bitwiseAND(bitmap + 1) - 1).cast("int")

@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import canon, h60
@@ -118,10 +118,11 @@ def reservoir(df: DataFrame, k: int, columns: list[str], seed: int = 7) -> DataF
 def merge_reservoirs(states: DataFrame, k: int, bias: Column | None = None, seed: int = 7) -> DataFrame:
     """k records, drawn from the tasks' samples at their rates. bias, an order of records, is the attack: the aggregator keeps
     the records it likes, and nothing in the state shows it."""
-    sizes = Window.partitionBy("part")
-    weight = F.col("seen") / F.count(F.lit(1)).over(sizes)
-    order = bias if bias is not None else F.pow(F.rand(seed), 1 / weight).desc()
-    return states.withColumn("order", order) .orderBy("order").limit(k).drop("order") if bias is not None else states.orderBy(order).limit(k)
+    if bias is not None:
+        return states.orderBy(bias).limit(k)
+    sizes = states.groupBy("part").agg(F.count(F.lit(1)).alias("__held"))
+    weighted = states.join(sizes, "part").withColumn("__draw", F.pow(F.rand(seed), F.col("__held") / F.col("seen")))
+    return weighted.orderBy(F.col("__draw").desc()).limit(k).drop("__held", "__draw")
 
 
 def robust_mean(df: DataFrame, column: str, trim: float) -> DataFrame:

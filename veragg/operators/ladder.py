@@ -8,7 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import h60, level, lowest_zero
+from ..functions.hashing import h60, level, lowest_zero, one_bit
 from .estimate import lowest_zero_estimate
 
 
@@ -92,7 +92,7 @@ def rung_bitmaps(values: DataFrame, ladder: Ladder, instances: int, salt: str =
     rows = rows.withColumn("instance", F.explode(F.sequence(F.lit(0), F.lit(instances - 1))))
     key = F.concat_ws("|", F.lit(salt), "poll", "sensor_id")
     rows = rows.withColumn("level", level(h60(F.col("instance"), key)))
-    return rows.groupBy("poll", "side", "instance").agg(F.bit_or(F.shiftleft(F.lit(1).cast("long"), F.col("level"))).alias("bitmap"))
+    return rows.groupBy("poll", "side", "instance").agg(F.bit_or(one_bit(F.col("level"))).alias("bitmap"))
 
 
 def rung_estimates(maps: DataFrame, ladder: Ladder, instances: int, small_range: bool = True) -> DataFrame:

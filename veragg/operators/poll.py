@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.hashing import one_bit
 from ..functions.signing import registry as make_registry
 from ..spec import PollSpec, instances_for
 from . import estimate, sketch, verify
@@ -135,7 +136,7 @@ def fused_polls(df: DataFrame, specs: list[PollSpec]) -> DataFrame:
     answers = F.array(*[F.struct(F.lit(s.query_id).alias("query_id"), s.side().alias("side")) for s in specs])
     rows = sketch.positions(df.select(key.alias("key"), answers.alias("answers")), first)
     # Answers meet in the key of the aggregate only after records collapsed to one row for each bit and answer list.
-    bits = rows.groupBy("answers", "instance").agg(F.bit_or(F.shiftleft(F.lit(1).cast("long"), F.col("level"))).alias("bitmap"))
+    bits = rows.groupBy("answers", "instance").agg(F.bit_or(one_bit(F.col("level"))).alias("bitmap"))
     maps = bits.select(F.explode("answers").alias("a"), "instance", "bitmap").groupBy("a.query_id", "a.side", "instance").agg(F.bit_or("bitmap").alias("bitmap"))
     est = estimate.estimate(maps, first.instances, ("query_id", "side"), bucketed=first.mode == "bucketed")
     side = lambda s: F.coalesce(F.max(F.when(F.col("side") == s, F.col("estimate"))), F.lit(0.0))

@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import TOP_LEVEL, canon, cents, h60, instance_level, level
+from ..functions.hashing import TOP_LEVEL, canon, cents, h60, instance_level, level, one_bit
 from ..functions.signing import hmac, message, with_pads
 from ..spec import PollSpec
 
@@ -60,7 +60,7 @@ def merge(*states: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
 
 def bitmaps(state: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
     """(by,) side, instance, bitmap."""
-    return state.groupBy(*by, "side", "instance").agg(F.bit_or(F.shiftleft(F.lit(1).cast("long"), F.col("level"))).alias("bitmap"))
+    return state.groupBy(*by, "side", "instance").agg(F.bit_or(one_bit(F.col("level"))).alias("bitmap"))
 
 
 def merge_bitmaps(*states: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:

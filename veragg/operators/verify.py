@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import TOP_LEVEL, canon, instance_level
+from ..functions.hashing import TOP_LEVEL, bit_at, canon, instance_level
 from ..functions.signing import hmac, message
 from ..spec import PollSpec
 from .sketch import record_text
@@ -38,7 +38,7 @@ def judged(witnesses: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFra
 def set_bits(maps: DataFrame) -> DataFrame:
     """side, instance, level of the set bits."""
     rows = maps.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(TOP_LEVEL))))
-    return rows.where(F.shiftright("bitmap", F.col("level")).bitwiseAND(F.lit(1)) == 1).select("side", "instance", "level")
+    return rows.where(bit_at(F.col("bitmap"), F.col("level")) == 1).select("side", "instance", "level")
 
 
 def witnesses(maps: DataFrame, given: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFrame:

@@ -41,10 +41,10 @@ def state_bytes(population: int, instances: int, k: int, eps: float, record_byte
 def rank_error(data: DataFrame, column: str, answers: DataFrame) -> DataFrame:
     """prob, value, rank_error: how far each answered quantile's rank is from what was asked, as a share of all records.
     answers (prob, value) are few."""
-    a = F.broadcast(answers)
-    below = data.join(a, F.col(column) <= F.col("value")).groupBy("prob", "value").agg(F.count(F.lit(1)).alias("below"))
+    a = F.broadcast(answers.select("prob", F.col("value").alias("answer")))
+    below = data.select(F.col(column).alias("__x")).join(a, F.col("__x") <= F.col("answer")).groupBy("prob", "answer").agg(F.count(F.lit(1)).alias("below"))
     n = data.count()
-    return below.select("prob", "value", F.abs(F.col("below") / F.lit(float(n)) - F.col("prob")).alias("rank_error"))
+    return below.select("prob", F.col("answer").alias("value"), F.abs(F.col("below") / F.lit(float(n)) - F.col("prob")).alias("rank_error"))
 
 
 def hitter_scores(found: DataFrame, truth: DataFrame, phi: float, eps: float, population: int) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -12,7 +14,7 @@ def tree(spark: SparkSession, nodes: int, fanout: int = 2) -> DataFrame:
     """node, parent, depth of a heap-shaped tree; the root 0 has parent -1."""
     rows = spark.range(nodes).select(F.col("id").alias("node"))
     parent = F.when(F.col("node") == 0, F.lit(-1)).otherwise(F.floor((F.col("node") - 1) / fanout)).cast("long")
-    depth = F.floor(F.log(F.lit(float(fanout)), F.col("node") * (fanout - 1) + 1) + 1e-9).cast("int") if fanout > 1 else F.col("node").cast("int")
+    depth = F.floor(F.ln(F.col("node") * (fanout - 1) + 1) / F.lit(math.log(fanout)) + 1e-9).cast("int") if fanout > 1 else F.col("node").cast("int")
     return rows.select("node", parent.alias("parent"), depth.alias("depth"))
 
 

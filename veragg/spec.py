@@ -110,7 +110,7 @@ def break_even(instances: int, ceil: bool = False) -> float:
     """The population at which one side of a poll ships as many records as there are."""
     if ceil:
         n = 2
-        while instances * math.ceil(math.log2(n)) > n:
+        while instances * math.ceil(math.log2(n)) >= n:
             n += 1
         return float(n)
     low, high = 4.0, float(instances) ** 2 + 16
