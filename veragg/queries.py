@@ -645,7 +645,7 @@ def witness_volume(spark, d):
 def population_timeline(spark, d):
     days = _events(spark, d).groupBy("user_id").agg(F.min("ts").alias("first"), F.max("ts").alias("last"))
     log = days.select(F.explode(F.array(F.struct(F.to_date("first").alias("ts"), F.lit(1).alias("change")), F.struct(F.date_add(F.to_date("last"), 1).alias("ts"), F.lit(-1).alias("change")))).alias("x")).select("x.ts", "x.change")
-    return forensics.population_timeline(log)
+    return forensics.population_timeline(log).withColumn("ts", F.unix_date("ts")).withColumnRenamed("ts", "day")
 
 
 @query
