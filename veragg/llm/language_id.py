@@ -17,7 +17,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 UNKNOWN = "und"
@@ -152,25 +152,30 @@ def score(texts: list[str | None], model: Model) -> tuple[list[str], np.ndarray]
     return [model.languages[b] if ok else UNKNOWN for b, ok in zip(best, spoken)], np.clip(top, 0.0, 1.0)
 
 
-def predict(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """The columns keep, lang_pred and score for each row of docs (text)."""
-    fields = {f.name: f for f in docs.schema.fields}
-    shared = docs.sparkSession.sparkContext.broadcast(model)
-    schema = ", ".join([f"`{k}` {fields[k].dataType.simpleString()}" for k in keep] + ["lang_pred string", "score double"])
-    columns = list(dict.fromkeys([*keep, "text"]))
+def predicted(text: Column, model: Model, spark: SparkSession) -> Column:
+    """struct<lang_pred, score> of a text. Only the texts go to Python and only the answers come back."""
+    shared = spark.sparkContext.broadcast(model)
+
+    @F.arrow_udf("lang_pred string, score double")
+    def classify(texts: pa.Array) -> pa.Array:
+        langs, tops = [], []
+        for at in range(0, len(texts), 512):
+            lang, top = score(texts.slice(at, 512).to_pylist(), shared.value)
+            langs.extend(lang)
+            tops.append(top)
+        found = np.concatenate(tops) if tops else np.zeros(0)
+        return pa.StructArray.from_arrays([pa.array(langs, pa.string()), pa.array(found, pa.float64())], ["lang_pred", "score"])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for at in range(0, whole.num_rows, 512):
-                batch = whole.slice(at, 512)
-                langs, top = score(batch.column("text").to_pylist(), shared.value)
-                yield pa.RecordBatch.from_arrays([*[batch.column(k) for k in keep], pa.array(langs, pa.string()), pa.array(top, pa.float64())], [*keep, "lang_pred", "score"])
+    return classify(text)
 
-    return docs.select(*columns).mapInArrow(run, schema)
+
+def predict(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """The columns keep, lang_pred and score for each row of docs (text)."""
+    rows = docs.select(*keep, predicted(F.col("text"), model, docs.sparkSession).alias("__found"))
+    return rows.select(*keep, F.col("__found.lang_pred").alias("lang_pred"), F.col("__found.score").alias("score"))
 
 
 def identified(docs: DataFrame, model: Model, least_score: float = 0.5) -> DataFrame:
     """The rows of docs whose language is known with at least the score, with the columns of docs."""
-    named = docs.select(*docs.columns)
-    rows = predict(named, model, keep=tuple(docs.columns))
-    return rows.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score)).select(*docs.columns)
+    rows = docs.withColumn("__found", predicted(F.col("text"), model, docs.sparkSession))
+    return rows.where((F.col("__found.lang_pred") != UNKNOWN) & (F.col("__found.score") >= least_score)).select(*docs.columns)
