@@ -8,10 +8,6 @@ import tempfile
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: The six blanks that separate words: space, tab, line feed, vertical tab, form feed, carriage return.
-BLANKS = " \t\n\x0b\x0c\r"
-
-
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The table of documents below a folder that Spark can read."""
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
@@ -24,8 +20,7 @@ def let(value: Column, body) -> Column:
 
 def words_of(text: Column) -> Column:
     """Words of a text: runs of anything but the six blanks. Null has none."""
-    one_blank = F.translate(F.coalesce(text, F.lit("")), BLANKS, " " * len(BLANKS))
-    return F.filter(F.split(one_blank, " "), lambda w: w != "")
+    return F.filter(F.split(F.coalesce(text, F.lit("")), "[\\x20\\x09-\\x0D]+", -1), lambda w: w != "")
 
 
 def shuffle_partitions(spark: SparkSession) -> int:

@@ -16,9 +16,9 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import BLANKS, let, words_of
+from .common import let, words_of
 
-SYMBOLS = "#*$%&|<>"
+SYMBOLS = "[#*$%&|<>]"
 
 
 @dataclass(frozen=True)
@@ -33,7 +33,7 @@ class LineRules:
 
 
 def _holds_word(line: Column) -> Column:
-    return F.translate(line, BLANKS, "") != ""
+    return line.rlike("[^\\x20\\x09-\\x0D]")
 
 
 def _repeated_words(words: Column) -> Column:
@@ -65,18 +65,23 @@ def with_features(docs: DataFrame, rules: LineRules = LineRules()) -> DataFrame:
     """doc_id, host, text_hash and the features that need one text only."""
     text = F.coalesce(F.col("text"), F.lit(""))
     lines = F.filter(F.split(text, "\n"), _holds_word)
-    facts = let(words_of(text), lambda w: F.struct(F.size(w).cast("long").alias("n_words"), _repeated_words(w).cast("long").alias("n_repeat_words")))
+
+    def of_parts(parts: Column) -> Column:
+        """parts: what stands between single blanks, so there is one blank less than parts."""
+        words = F.filter(parts, lambda w: w != "")
+        return let(words, lambda w: F.struct(F.size(w).cast("long").alias("n_words"), (F.length(text) - F.size(parts) + 1).cast("long").alias("word_chars"), _repeated_words(w).cast("long").alias("n_repeat_words")))
+
+    facts = let(F.split(text, "[\\x20\\x09-\\x0D]", -1), of_parts)
     repeated = let(lines, lambda x: (F.size(x) - F.size(F.array_distinct(x))).cast("long"))
     out = docs.select(
         F.col("doc_id"),
         F.col("source").alias("host"),
         F.xxhash64(text).alias("text_hash"),
-        F.length(F.translate(text, BLANKS, "")).cast("long").alias("word_chars"),
-        (F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).cast("long").alias("n_symbols"),
+        F.regexp_count(text, F.lit(SYMBOLS)).cast("long").alias("n_symbols"),
         repeated.alias("n_dup_lines"),
         facts.alias("facts"),
     )
-    out = out.select("doc_id", "host", "text_hash", F.col("facts.n_words").alias("n_words"), "word_chars", "n_symbols", "n_dup_lines", F.col("facts.n_repeat_words").alias("n_repeat_words"))
+    out = out.select("doc_id", "host", "text_hash", F.col("facts.n_words").alias("n_words"), F.col("facts.word_chars").alias("word_chars"), "n_symbols", "n_dup_lines", F.col("facts.n_repeat_words").alias("n_repeat_words"))
     failed = (F.col("n_words") < rules.min_words) | (100 * F.col("n_repeat_words") > rules.max_repeat_percent * F.col("n_words"))
     return out.withColumn("base_failed", failed)
 
