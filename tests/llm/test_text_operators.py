@@ -103,6 +103,7 @@ def test_agenda_alone_equals_the_library():
     texts = ["".join(rng.choice(letters, rng.integers(0, 60))) for _ in range(500)] + ["  lead", "trail  ", " ", "\u0000", "aaaaaaaaaaaaaaaa" * 50]
     for t, (ids, said) in zip(texts, coder.encode_batch(texts)):
         assert ids == coder.library.encode(t) and said == ",".join(map(str, ids))
+        assert coder.merge(t[:40]) == coder._merge_long(t[:40])
     assert coder.differing == 0
 
 
