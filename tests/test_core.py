@@ -48,11 +48,15 @@ def test_golden_hashes(spark):
     assert [r["l0"] for r in rows] == [0, 0, 0, 0, 3, 0, 0, 2, 0, 0] and [r["l1"] for r in rows] == [0, 0, 5, 3, 2, 4, 3, 0, 0, 0]
     got = spark.range(1).select(hashing.lowest_zero(F.lit(13)).alias("a"), hashing.lowest_zero(F.lit(61)).alias("b"), hashing.level(F.lit(0).cast("long")).alias("c")).first()
     assert tuple(got) == (1, 1, 59)
+    both = spark.range(3000).select(hashing.level(hashing.h60(2, F.col("id").cast("string"))).alias("a"), hashing.text_level(hashing.hash_text(2, F.col("id").cast("string"))).alias("b"))
+    assert both.where("a <> b").isEmpty() and spark.range(1).select(hashing.text_level(F.lit("0" * 15)).alias("t")).first()["t"] == 59
 
 
 def test_hmac_equals_the_standard_library(spark):
     reg = signing.registry(spark.range(3), "id")
-    rows = reg.select("sensor_id", signing.hmac(F.col("ipad"), F.col("opad"), F.lit("q1|7|abc")).alias("h")).collect()
+    rows = reg.select("sensor_id", signing.signature(F.col("key"), F.lit("q1|7|abc")).alias("h")).collect()
+    pads = signing.with_pads(reg.select("sensor_id"), "veragg").select(signing.hmac(F.col("ipad"), F.col("opad"), F.lit("q1|7|abc")).alias("h")).collect()
+    assert {r["h"] for r in pads} == {r["h"] for r in rows}
     for r in rows:
         key = bytes.fromhex(hashlib.sha256(f"veragg:{r['sensor_id']}".encode()).hexdigest())
         assert r["h"] == std_hmac.new(key, b"q1|7|abc", hashlib.sha256).hexdigest()

@@ -33,6 +33,21 @@ def level(h: Column, top: int = TOP_LEVEL) -> Column:
     return F.when(h == 0, F.lit(top)).otherwise(F.bit_count(h.bitwiseAND(-h) - 1)).cast("int")
 
 
+def hash_text(salt: Column | str | int, key: Column) -> Column:
+    """The 15 hex digits that h60 reads as a number."""
+    s = salt if isinstance(salt, Column) else F.lit(str(salt))
+    return F.substring(F.md5(F.concat(s.cast("string"), F.lit(":"), key)), 1, 15)
+
+
+def text_level(digits: Column, top: int = TOP_LEVEL) -> Column:
+    """level(h60) from the hex digits, without making the number: four for each trailing 0, and what the last other digit
+    adds. Parsing the number costs ten times the rest."""
+    kept = F.rtrim(digits, F.lit("0"))
+    last = F.right(kept, F.lit(1))
+    adds = F.when(last.isin("1", "3", "5", "7", "9", "b", "d", "f"), 0).when(last.isin("2", "6", "a", "e"), 1).when(last.isin("4", "c"), 2).otherwise(3)
+    return F.when(kept == "", F.lit(top)).otherwise(4 * (15 - F.length(kept)) + adds).cast("int")
+
+
 def one_bit(at: Column) -> Column:
     """The bitmap with the bit at a place."""
     return F.call_function("shiftleft", F.lit(1).cast("long"), at.cast("int"))
@@ -56,7 +71,7 @@ def affine_pair(instance: int) -> tuple[int, int]:
 def instance_level(instance: Column, key: Column, family: str, instances: int) -> Column:
     """The level of key under the instance's hash function."""
     if family == "md5":
-        return level(h60(instance, key))
+        return text_level(hash_text(instance, key))
     if family == "xx":
         # An exclusive or with a constant keeps 60 bits; the hash is seeded by the instance.
         return level(F.xxhash64(instance.cast("long"), key).bitwiseAND(F.lit((1 << 60) - 1)))

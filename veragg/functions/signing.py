@@ -8,8 +8,9 @@ from pyspark.sql import functions as F
 
 def _pad(key_hex: Column, byte: int) -> Column:
     """A 32-byte key, filled up to the 64-byte block, each byte XORed."""
-    one = lambda i: F.lpad(F.hex(F.conv(F.substring(key_hex, i, F.lit(2)), 16, 10).cast("int").bitwiseXOR(F.lit(byte))), 2, "0")
-    return F.unhex(F.concat(F.array_join(F.transform(F.sequence(F.lit(1), F.lit(63), F.lit(2)), one), ""), F.lit(f"{byte:02X}" * 32)))
+    mask = F.lit(int(f"{byte:02X}" * 4, 16)).cast("long")
+    words = [F.lpad(F.hex(F.conv(F.substring(key_hex, at, 8), 16, 10).cast("long").bitwiseXOR(mask)), 8, "0") for at in range(1, 65, 8)]
+    return F.unhex(F.concat(*words, F.lit(f"{byte:02X}" * 32)))
 
 
 def sensor_key(sensor: Column, seed: str) -> Column:
@@ -17,16 +18,22 @@ def sensor_key(sensor: Column, seed: str) -> Column:
 
 
 def registry(df: DataFrame, sensor: str, seed: str = "veragg") -> DataFrame:
-    """sensor_id, ipad, opad, active: one row for each sensor of df."""
+    """sensor_id, key, active: one row for each sensor of df. Pads are made from keys where a signature is needed."""
     ids = df.select(F.col(sensor).alias("sensor_id")).where("sensor_id IS NOT NULL").distinct()
-    return with_pads(ids, seed).withColumn("active", F.lit(True))
+    return ids.withColumns({"key": sensor_key(F.col("sensor_id"), seed), "active": F.lit(True)})
 
 
 def with_pads(ids: DataFrame, seed: str) -> DataFrame:
+    """ids (sensor_id) with ipad and opad of their keys."""
     key = sensor_key(F.col("sensor_id"), seed)
     return ids.withColumns({"ipad": _pad(key, 0x36), "opad": _pad(key, 0x5C)})
 
 
+def signature(key: Column, said: Column) -> Column:
+    """hmac from a key in hex."""
+    return hmac(_pad(key, 0x36), _pad(key, 0x5C), said)
+
+
 def revoke(reg: DataFrame, ids: list[int]) -> DataFrame:
     """The registry with the sensors of ids inactive. ids are the querier's own short list."""
     return reg.withColumn("active", F.col("active") & ~F.col("sensor_id").isin(ids))

@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import canon, h60
-from ..functions.signing import hmac, message, registry as make_registry
+from ..functions.signing import message, registry as make_registry, signature
 from ..spec import PollSpec
 from . import sketch
 
@@ -77,9 +77,9 @@ def backhaul(df: DataFrame, spec: PollSpec, registry: DataFrame | None = None) -
     fields = tuple(dict.fromkeys([*spec.identity, *(c for c in df.columns if c in spec.pred)]))
     rows = df.select(F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), F.col(spec.sensor).alias("sensor_id"), F.struct(*fields).alias("record"), spec.side().alias("side"))
     signed = sketch.sign(rows, spec)
-    known = registry.select(F.col("sensor_id").alias("__s"), "ipad", "opad", "active")
+    known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), "active")
     said = message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), sketch.record_text(signed))
-    checked = signed.join(known, F.col("sensor_id") == F.col("__s"), "left").withColumn("good", F.coalesce(F.col("active") & (F.col("sig") == hmac(F.col("ipad"), F.col("opad"), said)), F.lit(False)))
+    checked = signed.join(known, F.col("sensor_id") == F.col("__s"), "left").withColumn("good", F.coalesce(F.col("active") & (F.col("sig") == signature(F.col("__key_hex"), said)), F.lit(False)))
     return checked.agg(F.count(F.lit(1)).alias("shipped"), F.count_if(~F.col("good")).alias("rejected"), F.count_if(F.col("good") & F.col("side")).alias("yes"), F.count_if(F.col("good") & ~F.col("side")).alias("no"))
 
 

@@ -8,7 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import h60, level, lowest_zero, one_bit
+from ..functions.hashing import hash_text, lowest_zero, one_bit, text_level
 from .estimate import lowest_zero_estimate
 
 
@@ -88,10 +88,12 @@ def rung_bitmaps(values: DataFrame, ladder: Ladder, instances: int, salt: str =
     t = F.array(*[F.lit(x).cast("long") for x in ladder.polls])
     reached = F.size(F.filter(t, lambda x: x <= F.col("n")))
     said = F.transform(F.sequence(F.lit(0), F.least(reached, F.lit(len(ladder.polls) - 1))), lambda i: F.struct(i.alias("poll"), (i < reached).alias("side")))
-    rows = values.select("sensor_id", said.alias("said")).select("sensor_id", F.explode("said").alias("s")).select("sensor_id", "s.poll", "s.side")
+    # Counts come from a shuffle that AQE may have packed into few tasks; what follows is hundreds of hashes a row.
+    even = values.repartition(max(values.sparkSession.sparkContext.defaultParallelism, int(values.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
+    rows = even.select("sensor_id", said.alias("said")).select("sensor_id", F.explode("said").alias("s")).select("sensor_id", "s.poll", "s.side")
     rows = rows.withColumn("instance", F.explode(F.sequence(F.lit(0), F.lit(instances - 1))))
     key = F.concat_ws("|", F.lit(salt), "poll", "sensor_id")
-    rows = rows.withColumn("level", level(h60(F.col("instance"), key)))
+    rows = rows.withColumn("level", text_level(hash_text(F.col("instance"), key)))
     return rows.groupBy("poll", "side", "instance").agg(F.bit_or(one_bit(F.col("level"))).alias("bitmap"))
 
 

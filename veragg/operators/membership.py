@@ -52,13 +52,13 @@ def bloom_witnesses(df: DataFrame, key: str, spec: PollSpec, bits: int, hashes:
 
 def verify_bits(state: DataFrame, witnesses: DataFrame, key: str, registry: DataFrame, spec: PollSpec, bits: int, hashes: int) -> DataFrame:
     """side, bit, reason: bits without a witness that sets them, and witnesses that are rejected."""
-    from ..functions.signing import hmac, message
+    from ..functions.signing import message, signature
 
     said = message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), sketch.record_text(witnesses))
-    known = registry.select(F.col("sensor_id").alias("__s"), "ipad", "opad", "active")
+    known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), "active")
     rows = witnesses.join(known, F.col("sensor_id") == F.col("__s"), "left")
     places = bit_places(F.col(f"record.`{key}`").cast("string"), bits, hashes)
-    reason = F.when(F.col("__s").isNull() | ~F.col("active"), "unknown_sensor").when(~F.array_contains(places, F.col("bit")), "wrong_bit").when(F.col("sig") != hmac(F.col("ipad"), F.col("opad"), said), "bad_signature")
+    reason = F.when(F.col("__s").isNull() | ~F.col("active"), "unknown_sensor").when(~F.array_contains(places, F.col("bit")), "wrong_bit").when(F.col("sig") != signature(F.col("__key_hex"), said), "bad_signature")
     seen = rows.select("side", "bit", reason.alias("reason"))
     missing = state.select("side", "bit").join(seen.where("reason IS NULL"), ["side", "bit"], "left_anti").withColumn("reason", F.lit("missing_witness"))
     return seen.where("reason IS NOT NULL").unionByName(missing)

@@ -9,6 +9,7 @@ from ..functions.hashing import one_bit
 from ..functions.signing import registry as make_registry
 from ..spec import PollSpec, instances_for
 from . import estimate, sketch, verify
+from .durable import settle
 
 
 def predicate_poll(df: DataFrame, sensor: str, pred: str, universe: DataFrame | None = None) -> DataFrame:
@@ -80,9 +81,10 @@ def verified_poll(df: DataFrame, spec: PollSpec, registry: DataFrame | None = No
     pass; witnesses are chosen, signed and checked. maps and given stand for a state that was handed over (and perhaps
     tampered with). check_complement=False is the ablation without the deflation check."""
     registry = make_registry(df, spec.sensor, spec.seed) if registry is None else registry
-    state = sketch.cells(df, spec) if maps is None or given is None else None
+    # The merged state is 2 r log N rows at most and is read by every check: it is written once, so the records are hashed once.
+    state = settle(sketch.cells(df, spec)) if maps is None or given is None else None
     maps = sketch.bitmaps(state) if maps is None else maps
-    given = sketch.sign(sketch.attach(state, df, spec), spec) if given is None else given
+    given = settle(sketch.sign(sketch.attach(state, df, spec), spec)) if given is None else given
     report = verify.witnesses(maps, given, registry, spec)
     est = counts_by_side(maps, spec)
     side = lambda s: F.coalesce(F.max(F.when(F.col("side") == s, F.col("estimate"))), F.lit(0.0))

@@ -7,14 +7,14 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import canon, h60, level
+from ..functions.hashing import canon, h60, hash_text, text_level
 from ..spec import PollSpec
 from . import sketch
 
 
 def with_level(df: DataFrame, spec: PollSpec, salt: str = "s") -> DataFrame:
     key = canon(*spec.identity)
-    return df.withColumns({"key64": h60("id", key), "level": level(h60(salt, key))})
+    return df.withColumns({"key64": h60("id", key), "level": text_level(hash_text(salt, key))})
 
 
 def level_histogram(leveled: DataFrame) -> DataFrame:
@@ -73,18 +73,18 @@ def signed_items(sample: DataFrame, spec: PollSpec, fields: tuple[str, ...]) ->
 
 def judged_items(items: DataFrame, registry: DataFrame, spec: PollSpec, at: int) -> DataFrame:
     """items with reason: unknown_sensor, wrong_level, below_cutoff, bad_signature or duplicate; null for good ones."""
-    from ..functions.signing import hmac, message
+    from ..functions.signing import message, signature
 
     key = canon(*[F.col(f"record.`{c}`") for c in spec.identity])
     said = message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), sketch.record_text(items))
-    known = registry.select(F.col("sensor_id").alias("__s"), "ipad", "opad", "active")
+    known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), "active")
     rows = items.join(known, F.col("sensor_id") == F.col("__s"), "left")
     nth = F.row_number().over(Window.partitionBy("key64").orderBy("level", "sig"))
     reason = (
         F.when(F.col("__s").isNull() | ~F.col("active"), "unknown_sensor")
-        .when(level(h60("s", key)) != F.col("level"), "wrong_level")
+        .when(text_level(hash_text("s", key)) != F.col("level"), "wrong_level")
         .when(F.col("level") < at, "below_cutoff")
-        .when(F.col("sig") != hmac(F.col("ipad"), F.col("opad"), said), "bad_signature")
+        .when(F.col("sig") != signature(F.col("__key_hex"), said), "bad_signature")
         .when(F.col("__nth") > 1, "duplicate")
     )
     return rows.withColumn("__nth", nth).withColumn("reason", reason).select(*items.columns, "reason")

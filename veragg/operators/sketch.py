@@ -21,13 +21,25 @@ def votes(df: DataFrame, spec: PollSpec, by: tuple[str, ...] = ()) -> DataFrame:
     return df.select(*by, F.col(spec.sensor).alias("sensor_id"), key.alias("key"), h60("id", key).alias("key64"), spec.side().alias("side"))
 
 
+def spread(df: DataFrame, factor: int) -> DataFrame:
+    """df over all cores if each of its rows is about to become `factor` rows of work while it has fewer splits than there are
+    cores. Large inputs have splits enough and are left alone: nothing is shuffled. Looks at estimated bytes only."""
+    if df.isStreaming:
+        return df
+    spark = df.sparkSession
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    split = int(df.sparkSession._jsparkSession.sessionState().conf().filesMaxPartitionBytes())
+    cores = spark.sparkContext.defaultParallelism
+    return df.repartition(cores) if size // split + 1 < cores and size * factor > 1 << 22 else df
+
+
 def positions(voted: DataFrame, spec: PollSpec) -> DataFrame:
     """voted with instance and level: r rows for each record, or one in bucketed mode."""
     r = spec.instances
     if spec.mode == "bucketed":
         h = h60("b", F.col("key"))
         return voted.withColumns({"instance": (h % r).cast("int"), "level": level(F.shiftright(h, int(np.log2(r))) if r & (r - 1) == 0 else F.floor(h / r).cast("long"))})
-    rows = voted.withColumn("instance", F.explode(F.sequence(F.lit(0), F.lit(r - 1))))
+    rows = spread(voted, r).withColumn("instance", F.explode(F.sequence(F.lit(0), F.lit(r - 1))))
     return rows.withColumn("level", instance_level(F.col("instance"), F.col("key"), spec.family, r))
 
 

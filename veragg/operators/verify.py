@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import TOP_LEVEL, bit_at, canon, instance_level
-from ..functions.signing import hmac, message
+from ..functions.signing import message, signature
 from ..spec import PollSpec
 from .sketch import record_text
 
@@ -19,7 +19,7 @@ def judged(witnesses: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFra
     predicate and signature are computed anew from the record; the witnesses are few, so the registry is joined to them."""
     key = canon(*[F.col(f"record.`{c}`") for c in spec.identity])
     rows = witnesses.withColumns({"__key": key, "__said": message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), record_text(witnesses))})
-    known = registry.select(F.col("sensor_id").alias("__s"), "ipad", "opad", "active")
+    known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), "active")
     rows = rows.join(known, F.col("sensor_id") == F.col("__s"), "left")
     fields = [f.name for f in witnesses.schema["record"].dataType.fields]
     clash = [c for c in rows.columns if c in fields]
@@ -30,7 +30,7 @@ def judged(witnesses: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFra
         .when(F.col("__s").isNull() | ~F.col("active") | ((F.col(f"record.`{spec.sensor}`") != F.col("sensor_id")) if names_sensor else F.lit(False)), "unknown_sensor")
         .when(instance_level(F.col("instance"), F.col("__key"), spec.family, spec.instances) != F.col("level"), "wrong_level")
         .when(spec.side() != F.col("side"), "wrong_side")
-        .when(F.coalesce(F.col("sig"), F.lit("")) != hmac(F.col("ipad"), F.col("opad"), F.col("__said")), "bad_signature")
+        .when(F.coalesce(F.col("sig"), F.lit("")) != signature(F.col("__key_hex"), F.col("__said")), "bad_signature")
     )
     return flat.withColumn("reason", reason).select(*witnesses.columns, "reason")
 
