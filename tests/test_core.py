@@ -137,6 +137,17 @@ def test_revoked_sensors_and_injected_bits(spark, events):
     assert poll.verified_poll(events, ERRORS, check_complement=False).first()["deflation_ok"] is None
 
 
+@pytest.mark.parametrize("mode", ["bucketed", "kernel"])
+def test_other_modes_are_verified_too(spark, events, mode):
+    s = _with(ERRORS, mode=mode, instances=64, eps=0.3)
+    honest = poll.verified_poll(events, s).first()
+    assert honest["inflation_ok"] and honest["deflation_ok"]
+    state = sketch.cells(events, s)
+    bad = adversary.forge(sketch.sign(sketch.attach(state, events, s), s), "level", F.col("instance") == 1)
+    reasons = {r["reason"] for r in verify.witnesses(sketch.bitmaps(state), bad, signing.registry(events, "event_id"), s).collect()}
+    assert reasons == {"wrong_level", "missing_witness"}
+
+
 def test_suppression_is_seen(spark, events):
     s = _with(ERRORS, instances=64, eps=0.2)
     state = adversary.clear_bits(sketch.cells(events, s), "NOT side AND level >= 3")

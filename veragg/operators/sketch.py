@@ -33,12 +33,19 @@ def spread(df: DataFrame, factor: int) -> DataFrame:
     return df.repartition(cores) if size // split + 1 < cores and size * factor > 1 << 22 else df
 
 
+def bucket_of(key: Column, r: int) -> tuple[Column, Column]:
+    """Instance and level of a key in bucketed mode: one hash gives both."""
+    h = h60("b", key)
+    rest = F.shiftright(h, int(np.log2(r))) if r & (r - 1) == 0 else F.floor(h / r).cast("long")
+    return (h % r).cast("int"), level(rest)
+
+
 def positions(voted: DataFrame, spec: PollSpec) -> DataFrame:
     """voted with instance and level: r rows for each record, or one in bucketed mode."""
     r = spec.instances
     if spec.mode == "bucketed":
-        h = h60("b", F.col("key"))
-        return voted.withColumns({"instance": (h % r).cast("int"), "level": level(F.shiftright(h, int(np.log2(r))) if r & (r - 1) == 0 else F.floor(h / r).cast("long"))})
+        instance, at = bucket_of(F.col("key"), r)
+        return voted.withColumns({"instance": instance, "level": at})
     rows = spread(voted, r).withColumn("instance", F.explode(F.sequence(F.lit(0), F.lit(r - 1))))
     return rows.withColumn("level", instance_level(F.col("instance"), F.col("key"), spec.family, r))
 

@@ -2,23 +2,50 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import TOP_LEVEL, bit_at, canon, instance_level
+from ..functions.hashing import TOP_LEVEL, bit_at, canon, h60, instance_level
 from ..functions.signing import message, signature
 from ..spec import PollSpec
+from . import sketch
 from .sketch import record_text
 
 #: Reasons for which a bit or its witness is rejected.
 REASONS = ("missing_witness", "unset_bit", "wrong_query", "unknown_sensor", "wrong_level", "wrong_side", "bad_signature")
 
 
+def right_place(spec: PollSpec, key: Column) -> Column:
+    """Whether a witness's key is hashed to its instance and level, by the poll's way of hashing."""
+    if spec.mode == "bucketed":
+        instance, at = sketch.bucket_of(key, spec.instances)
+        return (instance == F.col("instance")) & (at == F.col("level"))
+    if spec.mode == "kernel":
+        # The survivors only: 2 r log N keys at most go through the kernel's mixer again.
+        r = spec.instances
+
+        @F.arrow_udf("int")
+        def levels(keys: pa.Array, instances: pa.Array) -> pa.Array:
+            k, j = keys.to_numpy(zero_copy_only=False).astype(np.int64), instances.to_numpy(zero_copy_only=False)
+            found = np.zeros(len(k), np.int32)
+            for a in range(0, len(k), 2048):
+                part = sketch.kernel_levels(k[a : a + 2048], r)
+                inside = np.clip(j[a : a + 2048], 0, r - 1)
+                found[a : a + 2048] = part[np.arange(len(part)), inside]
+            return pa.array(found, pa.int32())
+
+        return levels(h60("id", key), F.col("instance")) == F.col("level")
+    return instance_level(F.col("instance"), key, spec.family, spec.instances) == F.col("level")
+
+
 def judged(witnesses: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFrame:
     """witnesses (side, instance, level, query_id, epoch, sensor_id, record, sig) with reason, null for good ones. Hash, level,
     predicate and signature are computed anew from the record; the witnesses are few, so the registry is joined to them."""
     key = canon(*[F.col(f"record.`{c}`") for c in spec.identity])
     rows = witnesses.withColumns({"__key": key, "__said": message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), record_text(witnesses))})
+    rows = rows.withColumn("__placed", right_place(spec, F.col("__key")))
     known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), "active")
     rows = rows.join(known, F.col("sensor_id") == F.col("__s"), "left")
     fields = [f.name for f in witnesses.schema["record"].dataType.fields]
@@ -28,7 +55,7 @@ def judged(witnesses: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFra
     reason = (
         F.when((F.col("query_id") != spec.query_id) | (F.col("epoch") != spec.epoch), "wrong_query")
         .when(F.col("__s").isNull() | ~F.col("active") | ((F.col(f"record.`{spec.sensor}`") != F.col("sensor_id")) if names_sensor else F.lit(False)), "unknown_sensor")
-        .when(instance_level(F.col("instance"), F.col("__key"), spec.family, spec.instances) != F.col("level"), "wrong_level")
+        .when(~F.col("__placed"), "wrong_level")
         .when(spec.side() != F.col("side"), "wrong_side")
         .when(F.coalesce(F.col("sig"), F.lit("")) != signature(F.col("__key_hex"), F.col("__said")), "bad_signature")
     )
