@@ -89,6 +89,27 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
 
+
+
+def _secret_spans(rank: int, rule: secret_ledger.Rule) -> str:
+    """Spans of one rule: pieces between matches and matches alternate, so their lengths give the places."""
+    pattern = "[0-9a-f]{32,}" if rule.kind == "hex" else rule.pattern
+    p = "'" + pattern.replace("'", "''") + "'"
+    return f"""SELECT doc_id, {rank} AS rank, '{rule.kind}' AS kind, part[i] AS part,
+  list_sum(list_transform(pieces[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(found[1:i - 1], lambda x: length(x))), 0) AS a, length(found[i]) AS n
+  FROM (SELECT doc_id, pieces, found, part, unnest(range(1, len(found) + 1)) AS i FROM (SELECT doc_id, regexp_split_to_array(t, {p}) AS pieces, regexp_extract_all(t, {p}) AS found, regexp_extract_all(t, {p}, {rule.group}) AS part FROM d WHERE regexp_matches(t, {p})))
+  WHERE length(part[i]) >= {rule.least}"""
+
+
+def _secrets_sql() -> str:
+    spans = " UNION ALL ".join(_secret_spans(rank, rule) for rank, rule in enumerate(secret_ledger.RULES))
+    said = "string_agg(kind || ':' || a::BIGINT || ':' || (a + n)::BIGINT, ',' ORDER BY a, rank)"
+    return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), s AS ({spans}),
+g AS (SELECT doc_id, count(CASE WHEN kind = 'assign' THEN 1 END) AS n_assign, count(CASE WHEN kind = 'access' THEN 1 END) AS n_access, count(CASE WHEN kind = 'hex' THEN 1 END) AS n_hex,
+  {said} FILTER (WHERE rank < 3) AS base, {said} AS spans FROM s GROUP BY doc_id)
+SELECT doc_id, coalesce(n_assign, 0) AS n_assign, coalesce(n_access, 0) AS n_access, coalesce(n_hex, 0) AS n_hex, sha256(coalesce(base, '')) AS base_sha256, coalesce(spans, '') AS spans FROM d LEFT JOIN g USING (doc_id)"""
+
+
 ORACLE_SQL: dict[str, str] = {
     "op1_quality_rules": rf"""
 WITH d AS (SELECT doc_id, source, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
@@ -111,4 +132,5 @@ v AS (SELECT *, (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AS base_fa
 SELECT doc_id, n_words::BIGINT AS n_words, word_chars::BIGINT AS word_chars, n_symbols::BIGINT AS n_symbols, n_dup_lines::BIGINT AS n_dup_lines,
   n_repeat_words::BIGINT AS n_repeat_words, base_failed, (NOT base_failed AND NOT depleted) AS kept,
   removed_lines::BIGINT AS removed_lines, removed_words::BIGINT AS removed_words, depleted FROM v""",
+    "op2_secret_ledger": _secrets_sql(),
 }
