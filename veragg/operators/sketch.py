@@ -95,7 +95,10 @@ def attach(state: DataFrame, df: DataFrame, spec: PollSpec, by: tuple[str, ...]
     fields = fields or tuple(dict.fromkeys([*spec.identity, *(c for c in df.columns if c in spec.pred)]))
     key = canon(*spec.identity)
     payload = df.select(h60("id", key).alias("k"), F.col(spec.sensor).alias("sensor_id"), F.struct(*fields).alias("record"))
-    kept = payload.join(state.select(F.col("key64").alias("k")).distinct(), "k", "left_semi").dropDuplicates(["k"])
+    chosen = state.select(F.col("key64").alias("k")).distinct()
+    if not by:
+        chosen = F.broadcast(chosen)  # 2 sides x 60 levels x instances at most, whatever the relation holds
+    kept = payload.join(chosen, "k", "left_semi").dropDuplicates(["k"])
     return state.join(kept, F.col("key64") == F.col("k")).select(*by, F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), "side", "instance", "level", "key64", "sensor_id", "record")
 
 

@@ -17,6 +17,10 @@ from .sketch import record_text
 REASONS = ("missing_witness", "unset_bit", "wrong_query", "unknown_sensor", "wrong_level", "wrong_side", "bad_signature")
 
 
+#: Sensor ids that may be broadcast, at 8 bytes each.
+BROADCAST_ROWS = 1_000_000
+
+
 def right_place(spec: PollSpec, key: Column) -> Column:
     """Whether a witness's key is hashed to its instance and level, by the poll's way of hashing."""
     if spec.mode == "bucketed":
@@ -47,6 +51,11 @@ def judged(witnesses: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFra
     rows = witnesses.withColumns({"__key": key, "__said": message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), record_text(witnesses))})
     rows = rows.withColumn("__placed", right_place(spec, F.col("__key")))
     known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), "active")
+    # Only the named sensors' keys are wanted of a registry that may hold billions. The list of witnesses comes from parties who
+    # are not trusted, so its size is counted before it is broadcast.
+    named = witnesses.select(F.col("sensor_id").alias("__n")).distinct()
+    named = F.broadcast(named) if named.count() <= BROADCAST_ROWS else named
+    known = known.join(named, F.col("__s") == F.col("__n"), "left_semi")
     rows = rows.join(known, F.col("sensor_id") == F.col("__s"), "left")
     fields = [f.name for f in witnesses.schema["record"].dataType.fields]
     clash = [c for c in rows.columns if c in fields]
