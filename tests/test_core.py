@@ -112,6 +112,19 @@ def test_all_ways_to_a_sketch_agree(spark, events):
         assert verify.witnesses(sketch.bitmaps(sketch.cells(events, s)), w, signing.registry(events, "event_id"), s).isEmpty()
 
 
+def test_two_passes_and_trees_give_the_same_bits(spark, events):
+    flat = {tuple(r) for r in sketch.bitmaps(sketch.cells(events, ERRORS)).collect()}
+    maps, state = sketch.two_pass_cells(events, ERRORS)
+    assert {tuple(r) for r in maps.collect()} == flat == {tuple(r) for r in sketch.bitmaps(state).collect()}
+    given_ = sketch.sign(sketch.attach(state, events, ERRORS), ERRORS)
+    assert verify.witnesses(maps, given_, signing.registry(events, "event_id"), ERRORS).isEmpty()
+    few = events.where("event_id < 40")
+    thin, cells = sketch.two_pass_cells(few, ERRORS, slice_bits=10)
+    assert {tuple(r) for r in sketch.bitmaps(cells).collect()} == {tuple(r) for r in thin.collect()}
+    parts = sketch.cells(events.withColumn("part", F.pmod("event_id", F.lit(200))), ERRORS, ("part",))
+    assert {tuple(r) for r in sketch.tree_merge(parts, 16).collect()} == {tuple(r) for r in sketch.cells(events, ERRORS).collect()}
+
+
 # Soundness
 
 

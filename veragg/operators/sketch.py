@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import TOP_LEVEL, canon, cents, h60, instance_level, level, one_bit
+from ..functions.hashing import TOP_LEVEL, bit_at, canon, cents, h60, instance_level, level, one_bit
 from ..functions.signing import hmac, message, with_pads
 from ..spec import PollSpec
 
@@ -69,6 +69,36 @@ def cells(df: DataFrame, spec: PollSpec, by: tuple[str, ...] = ()) -> DataFrame:
     return positions(votes(df, spec, by), spec).groupBy(*by, "side", "instance", "level").agg(exemplar(spec).alias("key64"))
 
 
+def two_pass_cells(df: DataFrame, spec: PollSpec, low: int = 6, slice_bits: int = 4) -> tuple[DataFrame, DataFrame]:
+    """Bitmaps and cells for inputs of very many tasks, in which one exemplar a bit from each task is the largest shuffle. First
+    bitmaps only, r numbers a side and task. Then witnesses: rare levels (low and above) from all records, common ones from a
+    slice of the records, and what the slice lacks from all records again, for the missing bits alone."""
+    from .durable import settle
+
+    voted = votes(df, spec)
+    bits = positions(voted.select("key", "side"), spec).groupBy("side", "instance").agg(F.bit_or(one_bit(F.col("level"))).alias("bitmap"))
+    maps = settle(bits)
+    least = lambda rows: rows.groupBy("side", "instance", "level").agg(F.min("key64").alias("key64"))
+    rare = least(positions(voted, spec).where(F.col("level") >= low))
+    sliced = voted.where(F.pmod(F.col("key64"), F.lit(1 << slice_bits)) == 0)
+    common = least(positions(sliced, spec).where(F.col("level") < low))
+    found = settle(rare.unionByName(common))
+    wanted = maps.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(TOP_LEVEL)))).where(bit_at(F.col("bitmap"), F.col("level")) == 1).select("side", "instance", "level")
+    missing = settle(wanted.join(found, ["side", "instance", "level"], "left_anti"))
+    if missing.isEmpty():
+        return maps, found
+    # 2 sides x 60 levels x instances at most.
+    rest = positions(voted, spec).join(F.broadcast(missing), ["side", "instance", "level"], "left_semi")
+    return maps, found.unionByName(least(rest))
+
+
+def tree_merge(parts: DataFrame, fan_in: int = 64, by: tuple[str, ...] = ()) -> DataFrame:
+    """One state from very many partial ones (part, side, instance, level, key64) by way of groups of fan_in parts, so that no
+    reducer reads a row from every task."""
+    middle = parts.groupBy(*by, F.floor(F.col("part") / fan_in).alias("__group"), "side", "instance", "level").agg(F.min("key64").alias("key64"))
+    return middle.groupBy(*by, "side", "instance", "level").agg(F.min("key64").alias("key64"))
+
+
 def merge(*states: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
     """The union of sketches of the same query: bits are ORed, one exemplar a bit stays."""
     rows = states[0]
