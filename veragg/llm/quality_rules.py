@@ -120,21 +120,22 @@ def _on_row(left: DataFrame, gone: DataFrame) -> DataFrame:
     return left.join(g, same, "left").drop("g_doc", "g_host", "g_text")
 
 
-def verdicts(docs: DataFrame, rules: LineRules = LineRules()) -> DataFrame:
-    """A row for each document: its features, lines and words removed, and whether it is kept."""
+def verdicts(docs: DataFrame, rules: LineRules = LineRules(), places: bool = False) -> DataFrame:
+    """A row for each document: its features, lines and words removed, and whether it is kept. places: also gone_at, the places
+    of the removed lines, null if there are none."""
     rows = _on_row(with_features(docs, rules), removed_lines(docs, rules))
     gone, n = F.coalesce(F.col("gone_words"), F.lit(0).cast("long")), F.col("n_words")
     depleted = (gone > 0) & (((n - gone) < rules.min_words) | ((n - gone) < rules.min_share * n))
     rows = rows.withColumns({"removed_lines": F.coalesce(F.size("gone_at"), F.lit(0)).cast("long"), "removed_words": gone, "depleted": depleted})
-    return rows.withColumn("kept", ~F.col("base_failed") & ~F.col("depleted")).drop("gone_at", "gone_words")
+    rows = rows.withColumn("kept", ~F.col("base_failed") & ~F.col("depleted")).drop("gone_words")
+    return rows if places else rows.drop("gone_at")
 
 
 def cleaned(docs: DataFrame, rules: LineRules = LineRules()) -> DataFrame:
     """The documents that are kept, with the columns of docs and without the removed lines."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    checks = verdicts(docs, rules).where("kept").select("doc_id", "host", "text_hash").distinct()
-    gone = removed_lines(docs, rules)
-    both = _on_row(checks, gone).select(F.col("doc_id").alias("k_doc"), F.col("host").alias("k_host"), F.col("text_hash").alias("k_text"), "gone_at")
+    kept = verdicts(docs, rules, places=True).where("kept").dropDuplicates(["doc_id", "host", "text_hash"])
+    both = kept.select(F.col("doc_id").alias("k_doc"), F.col("host").alias("k_host"), F.col("text_hash").alias("k_text"), "gone_at")
     rows = docs.withColumn("__text_hash", F.xxhash64(text))
     same = F.col("doc_id").eqNullSafe(F.col("k_doc")) & F.col("source").eqNullSafe(F.col("k_host")) & (F.col("__text_hash") == F.col("k_text"))
     rows = rows.join(both, same)
