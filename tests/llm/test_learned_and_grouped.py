@@ -5,6 +5,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pytest
 import xxhash
 
 from veragg.llm import language_id, queries, sharding, simhash
@@ -157,3 +158,25 @@ def test_one_of_each_group_stays(spark, hard_dir, hard_rows):
     prints = {d: brute_print(t) for d, t, _, _ in hard_rows if d is not None}
     want = brute_components(sorted(prints.items()))
     assert sorted(d for d in kept if d is not None) == sorted(set(want.values())) and kept.count(None) == 2
+
+
+@pytest.mark.parametrize("rows", [7])
+def test_links_over_several_arrow_batches(spark, rows):
+    rng = np.random.default_rng(6)
+    fps = set()
+    for c in rng.integers(0, 2**63, 150, dtype=np.uint64).tolist():
+        fps |= {c, c ^ (1 << int(rng.integers(0, 64))), c ^ (7 << int(rng.integers(0, 60)))}
+    fps = sorted(fps)
+    sign = [x - (1 << 64) if x >= 1 << 63 else x for x in fps]
+    nodes = spark.createDataFrame([(x,) for x in sign], "fp long")
+    held = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+    try:
+        root = {r["v"]: r["root"] for r in simhash.components(simhash.links(nodes)).collect()}
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", held)
+    want, mine, theirs = brute_components(list(enumerate(fps))), defaultdict(set), defaultdict(set)
+    for i, x in enumerate(sign):
+        mine[root.get(x, x)].add(i)
+        theirs[want[i]].add(i)
+    assert sorted(map(sorted, mine.values())) == sorted(map(sorted, theirs.values()))

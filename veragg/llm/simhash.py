@@ -167,7 +167,8 @@ def _sorted_links(segments: int, distance: int):
             first = tuple(keys[:, 0].tolist())
             if held_key is not None and first == held_key:
                 held.append(fps[: stops[0]])
-                starts, stops = starts[1:], stops[1:]
+                # What is left starts at 0 again, so that places in fps and run numbers line up below.
+                fps, starts, stops = fps[stops[0] :], starts[1:] - stops[0], stops[1:] - stops[0]
             if held_key is not None and (first != held_key or len(starts)):
                 whole = np.unique(np.concatenate(held))
                 if len(whole) > 1:
