@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from veragg.llm import language_id, packing, pseudonyms, quality_rules, simhash
+from veragg.llm import language_id, near_copies, packing, pseudonyms, quality_rules
 from veragg.llm.common import documents, ensure_checkpoint_dir
 from veragg.llm.queries import BYTE_BPE, KEY, tokenizer_file
 
@@ -24,8 +24,8 @@ def apply_quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies stays."""
-    return simhash.representatives(docs)
+    """Documents whose five-word shingles are at least 0.8 similar to those of one that stays go."""
+    return near_copies.representatives(docs)
 
 
 def hide_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
