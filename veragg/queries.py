@@ -163,8 +163,7 @@ def signed_fm_signatures(spark, d):
 
 @query
 def signed_fm_multi_record(spark, d):
-    rows = table(spark, d, "lineitem").where("l_orderkey < 300")
-    return sketch.signed_fm(rows, RETURNED).select("side", "instance", "level", "sensor_id", "sig")
+    return sketch.signed_fm(table(spark, d, "lineitem"), RETURNED).select("side", "instance", "level", "sensor_id", "sig")
 
 
 def _report(spark, d, change):
