@@ -32,3 +32,12 @@ def test_multi_record_sketch_reads_every_order(spark, tmp_path):
         secret = hashlib.sha256(f"veragg:{sensor}".encode()).digest()
         want.add((*at, sensor, hmac.new(secret, f"q3|1|{sensor}|{record}".encode(), "sha256").hexdigest()))
     assert {tuple(r) for r in queries.QUERIES["signed_fm_multi_record"](spark, str(tmp_path)).collect()} == want
+
+
+def test_join_filters_grow_with_the_keys(spark, tmp_path):
+    n, without = 40_000, 3_000
+    pq.write_table(pa.table({"o_orderkey": range(n)}), tmp_path / "orders.parquet")
+    pq.write_table(pa.table({"l_orderkey": range(without, n), "l_returnflag": ["R"] * (n - without)}), tmp_path / "lineitem.parquet")
+    for name, size in (("antijoin_size", without), ("semijoin_size", n - without)):
+        got = queries.QUERIES[name](spark, str(tmp_path)).first()
+        assert got["population"] == n and abs(got["filter_hits"] - size) <= 3

@@ -23,7 +23,8 @@ def bloom_fpr(bits: int, n: int, hashes: int) -> float:
 
 
 def bit_places(key: Column, bits: int, hashes: int) -> Column:
-    return F.transform(F.sequence(F.lit(0), F.lit(hashes - 1)), lambda i: (h60(F.concat(F.lit("b"), i.cast("string")), key) % bits).cast("int"))
+    kind = "int" if bits < 1 << 31 else "long"
+    return F.transform(F.sequence(F.lit(0), F.lit(hashes - 1)), lambda i: (h60(F.concat(F.lit("b"), i.cast("string")), key) % bits).cast(kind))
 
 
 def bloom_bits(df: DataFrame, key: str, side: Column, bits: int, hashes: int) -> DataFrame:

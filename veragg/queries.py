@@ -494,22 +494,31 @@ def bloom_min_cover(spark, d):
 
 
 JOINS = PollSpec("q7", "o_custkey", ("o_custkey",), "true", eps=0.3, instances=R)
+#: False positives of the filters that join sizes rest on; bits and hashes follow from it and the number of keys.
+FILTER_RATE = 1e-4
+
+
+def _join_size(left, left_key, right, right_key, anti=False):
+    """The size of a join through a filter that is made for the distinct keys of right."""
+    keys = right.where(F.col(right_key).isNotNull()).select(right_key).distinct().count()
+    bits, hashes = membership.bloom_size(keys, FILTER_RATE)
+    return rounded(membership.join_size(left, left_key, right, right_key, JOINS, bits, hashes, anti=anti), "y_hat", "w_hat")
 
 
 @query
 def intersection_size(spark, d):
-    return rounded(membership.join_size(_orders(spark, d), "o_custkey", _events(spark, d), "user_id", JOINS, BLOOM_BITS, BLOOM_HASHES), "y_hat", "w_hat")
+    return _join_size(_orders(spark, d), "o_custkey", _events(spark, d), "user_id")
 
 
 @query
 def semijoin_size(spark, d):
     lines = table(spark, d, "lineitem")
-    return rounded(membership.join_size(_orders(spark, d), "o_orderkey", lines.where("l_returnflag = 'R'"), "l_orderkey", JOINS, 262_144, BLOOM_HASHES), "y_hat", "w_hat")
+    return _join_size(_orders(spark, d), "o_orderkey", lines.where("l_returnflag = 'R'"), "l_orderkey")
 
 
 @query
 def antijoin_size(spark, d):
-    return rounded(membership.join_size(_orders(spark, d), "o_orderkey", table(spark, d, "lineitem"), "l_orderkey", JOINS, 262_144, BLOOM_HASHES, anti=True), "y_hat", "w_hat")
+    return _join_size(_orders(spark, d), "o_orderkey", table(spark, d, "lineitem"), "l_orderkey", anti=True)
 
 
 @query
@@ -692,7 +701,7 @@ def poll_session(spark, d):
 def corpus_lines_in_benchmark(spark, d):
     """Workload on the corpus: distinct lines of documents that a signed filter over the benchmark's lines holds."""
     lines = lambda t: table(spark, d, t).select(F.explode(F.split("text", "\n")).alias("line")).where("length(line) > 40").select(F.md5("line").alias("k"))
-    return rounded(membership.join_size(lines("documents"), "k", lines("benchmark"), "k", JOINS, BLOOM_BITS, BLOOM_HASHES), "y_hat", "w_hat")
+    return _join_size(lines("documents"), "k", lines("benchmark"), "k")
 
 
 @query
