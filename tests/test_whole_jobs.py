@@ -41,3 +41,12 @@ def test_join_filters_grow_with_the_keys(spark, tmp_path):
     for name, size in (("antijoin_size", without), ("semijoin_size", n - without)):
         got = queries.QUERIES[name](spark, str(tmp_path)).first()
         assert got["population"] == n and abs(got["filter_hits"] - size) <= 3
+
+
+def test_rates_are_over_the_published_runs(spark, tiny, monkeypatch):
+    asked = []
+    for name in ("benign", "targeted", "safe"):
+        monkeypatch.setattr(queries.experiments, name, lambda spark, d, runs=50, instances=256: asked.append((runs, instances)))
+    for name in ("benign_rates", "targeted_rates", "safe_rates"):
+        queries.QUERIES[name](spark, tiny)
+    assert asked == [(50, 256)] * 3

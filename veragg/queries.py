@@ -615,17 +615,17 @@ def spot_check(spark, d):
 
 @query
 def benign_rates(spark, d):
-    return experiments.benign(spark, d, 10, 64)
+    return experiments.benign(spark, d)
 
 
 @query
 def targeted_rates(spark, d):
-    return experiments.targeted(spark, d, 10, 64)
+    return experiments.targeted(spark, d)
 
 
 @query
 def safe_rates(spark, d):
-    return experiments.safe(spark, d, 10, 64)
+    return experiments.safe(spark, d)
 
 
 # Measures and the rest ------------------------------------------------------------------------------------------------
