@@ -50,3 +50,11 @@ def test_rates_are_over_the_published_runs(spark, tiny, monkeypatch):
     for name in ("benign_rates", "targeted_rates", "safe_rates"):
         queries.QUERIES[name](spark, tiny)
     assert asked == [(50, 256)] * 3
+
+
+def test_every_witness_has_a_public_signature(spark, tiny):
+    rows = queries.QUERIES["ed25519_witnesses"](spark, tiny).collect()
+    state = queries.QUERIES["signed_fm_witnesses"](spark, tiny).select("side", "instance", "level", "sensor_id").collect()
+    assert sorted((r["side"], r["instance"], r["level"], r["sensor_id"]) for r in rows) == sorted(map(tuple, state))
+    assert all(r["good"] for r in rows) and {r["instance"] for r in rows} == set(range(queries.R))
+    print(len(rows), "witnesses,", sum(r["instance"] == 0 for r in rows), "of instance 0")

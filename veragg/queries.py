@@ -668,9 +668,9 @@ def native_reference(spark, d):
 
 @query
 def ed25519_witnesses(spark, d):
-    """The bits of one instance with signatures that a third party can verify. Rows only."""
+    """The bits of every instance with signatures that a third party can verify. Rows only."""
     e = _events(spark, d)
-    w = sketch.attach(sketch.cells(e, ERRORS), e, ERRORS).where("instance = 0").select("side", "level", "sensor_id", sensor_key(F.col("sensor_id"), "veragg").alias("secret"))
+    w = sketch.attach(sketch.cells(e, ERRORS), e, ERRORS).select("side", "instance", "level", "sensor_id", sensor_key(F.col("sensor_id"), "veragg").alias("secret"))
 
     @F.udf(returnType="struct<public:string,sig:string,good:boolean>", useArrow=True)
     def signed(secret: str, sensor: int):
@@ -678,7 +678,7 @@ def ed25519_witnesses(spark, d):
         sig, public = ed25519.sign(key, text), ed25519.public_key(key)
         return public.hex(), sig.hex(), ed25519.verify(public, text, sig)
 
-    return w.withColumn("s", signed("secret", "sensor_id")).select("side", "level", "sensor_id", "s.public", "s.sig", "s.good")
+    return w.withColumn("s", signed("secret", "sensor_id")).select("side", "instance", "level", "sensor_id", "s.public", "s.sig", "s.good")
 
 
 @query
