@@ -28,11 +28,14 @@ def shuffle_partitions(spark: SparkSession) -> int:
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the folder that the cluster names; a folder of our own only where none is named."""
+    """Use the folder that the cluster names. Only a session on one machine gets a folder of our own where none is named; on a
+    cluster its executors would not see it, so that is an error."""
     context = spark.sparkContext
     if context._jsc.sc().getCheckpointDir().isDefined():
         return
     named = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
+    if not named and not context.master.startswith("local"):
+        raise RuntimeError("name a folder that driver and executors share in spark.checkpoint.dir")
     context.setCheckpointDir(named or os.path.join(tempfile.gettempdir(), "veragg-checkpoints"))
 
 
@@ -43,25 +46,14 @@ def settle(df: DataFrame, partitions: int | None = None) -> DataFrame:
     return df.repartition(partitions or shuffle_partitions(df.sparkSession)).checkpoint()
 
 
-def marked_spans(text: Column, pattern: str, group: int = 0) -> Column:
-    """Leftmost non-overlapping matches as array<struct<start, end, part>>: code points, end exclusive; part is the
-    given group. The pieces between matches and the matches alternate, so their lengths give the places."""
-    pieces = F.split(text, pattern, -1)
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    parts = found if group == 0 else F.regexp_extract_all(text, F.lit(pattern), F.lit(group))
-
-    def place(pieces: Column, found: Column, parts: Column) -> Column:
-        empty = F.array().cast("array<struct<start:int,end:int,part:string>>")
-        start = F.struct(F.lit(0).alias("at"), empty.alias("spans"))
-
-        def step(state: Column, i: Column) -> Column:
-            begin = state["at"] + F.length(F.get(pieces, i))
-            end = begin + F.length(F.get(found, i))
-            span = F.struct(begin.alias("start"), end.alias("end"), F.get(parts, i).alias("part"))
-            return F.struct(end.alias("at"), F.concat(state["spans"], F.array(span)).alias("spans"))
-
-        return F.aggregate(F.sequence(F.lit(0), F.size(found) - 1), start, step, lambda s: s["spans"])
-
-    located = let(pieces, lambda p: let(found, lambda f: let(parts, lambda g: place(p, f, g))))
-    none = F.array().cast("array<struct<start:int,end:int,part:string>>")
-    return F.when(text.rlike(pattern), located).otherwise(none)
+def match_lengths(text: Column, pattern: str, group: int = 0) -> Column:
+    """For each leftmost non-overlapping match array<struct<gap, size, part>>: the code points between the match before and
+    this one, of the match, and of the given group. The pieces between matches and the matches alternate, so a running sum
+    over gap + size gives the places; it is taken over rows, as growing an array in an expression is quadratic."""
+    lengths = lambda strings: F.transform(strings, lambda s: F.length(s))
+    whole = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+    part = whole if group == 0 else F.regexp_extract_all(text, F.lit(pattern), F.lit(group))
+    zipped = F.arrays_zip(lengths(F.split(text, pattern, -1)).alias("gap"), lengths(whole).alias("size"), lengths(part).alias("part"))
+    named = F.transform(zipped, lambda x: F.struct(x["gap"].alias("gap"), x["size"].alias("size"), x["part"].alias("part")))
+    none = F.array().cast("array<struct<gap:int,size:int,part:int>>")
+    return F.when(text.rlike(pattern), F.filter(named, lambda x: x["size"].isNotNull())).otherwise(none)

@@ -23,11 +23,13 @@ from .common import let
 ROUNDS = 10
 FIRST_DAY, DAYS = "1725-01-01", (189, 773)  # 189 * 773 = 146,097
 
-# How values of each kind are written. Runs are possessive and fenced, so a scan is linear in the text.
-MAIL = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)+"
+# How values of each kind are written. Runs are possessive and fenced, so a scan is linear in the text. Repeated
+# groups are possessive, too: the matcher repeats those in a loop, while it recurses for greedy ones and a long text would end
+# its stack.
+MAIL = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
 PHONE = r"(?<![0-9])(?:\+?1[ .-]?)?(?:\([0-9]{3}\) ?|[0-9]{3}[ .-])[0-9]{3}[ .-][0-9]{4}(?![0-9])"
 CARD = r"(?<![0-9])(?:[0-9]{13,19}|[0-9]{4} [0-9]{4} [0-9]{4} [0-9]{4}|[0-9]{4}-[0-9]{4}-[0-9]{4}-[0-9]{4})(?![0-9])"
-ADDRESS = r"(?<![0-9.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![0-9]|\.[0-9])"
+ADDRESS = r"(?<![0-9.])[0-9]{1,3}\.[0-9]{1,3}\.[0-9]{1,3}\.[0-9]{1,3}(?![0-9]|\.[0-9])"
 SOCIAL = r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"
 DAY = r"(?<![0-9-])[0-9]{4}-[0-9]{2}-[0-9]{2}(?![0-9-])|(?<![0-9/])[0-9]{2}/[0-9]{2}/[0-9]{4}(?![0-9/])"
 ANY = "|".join([MAIL, PHONE, CARD, ADDRESS, SOCIAL, DAY])
@@ -35,12 +37,12 @@ ANY = "|".join([MAIL, PHONE, CARD, ADDRESS, SOCIAL, DAY])
 KINDS = ("mail", "phone", "card", "ip", "ssn", "date")
 
 
-def _prf(key: str, kind: str, i: Column, value: Column) -> Column:
-    said = F.concat_ws(":", F.lit(key), F.lit(kind), i.cast("string"), value.cast("string"), F.lit(key))
+def _prf(key: Column, kind: str, i: Column, value: Column) -> Column:
+    said = F.concat_ws(":", key, F.lit(kind), i.cast("string"), value.cast("string"), key)
     return F.conv(F.substring(F.sha2(said, 256), 1, 12), 16, 10).cast("long")
 
 
-def feistel(number: Column, a: Column, b: Column, key: str, kind: str) -> Column:
+def feistel(number: Column, a: Column, b: Column, key: Column, kind: str) -> Column:
     """A keyed permutation of 0 .. a*b-1."""
     start = F.struct(_div(number, b).alias("l"), (number % b).cast("long").alias("r"))
 
@@ -76,13 +78,13 @@ def luhn_total(digits: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), F.length(digits)), F.lit(0), add)
 
 
-def _mail(m: Column, key: str) -> Column:
+def _mail(m: Column, key: Column) -> Column:
     at = F.instr(m, "@")
-    name = F.substring(F.sha2(F.concat_ws(":", F.lit(key), F.lit("mail"), F.lower(m), F.lit(key)), 256), 1, 12)
+    name = F.substring(F.sha2(F.concat_ws(":", key, F.lit("mail"), F.lower(m), key), 256), 1, 12)
     return F.concat(F.lit("u"), name, F.substring(m, at, F.length(m)))
 
 
-def _phone(m: Column, key: str) -> Column:
+def _phone(m: Column, key: Column) -> Column:
     shape = r"^(.*?)[0-9]{3}([^0-9]+)[0-9]{3}([^0-9]+)[0-9]{4}$"
 
     def made(d: Column) -> Column:
@@ -92,7 +94,7 @@ def _phone(m: Column, key: str) -> Column:
     return let(F.right(_digits(m), F.lit(10)), made)
 
 
-def _card(m: Column, key: str) -> Column:
+def _card(m: Column, key: Column) -> Column:
     def made(d: Column) -> Column:
         size = F.length(d) - 1
         low = _div(size, F.lit(2)).cast("int")
@@ -106,7 +108,7 @@ def _card(m: Column, key: str) -> Column:
     return let(_digits(m), made)
 
 
-def _ip(m: Column, key: str) -> Column:
+def _ip(m: Column, key: Column) -> Column:
     def made(o: Column) -> Column:
         number = ((o[0] * 256 + o[1]) * 256 + o[2]) * 256 + o[3]
         new = let(feistel(number, F.lit(65_536), F.lit(65_536), key, "ip"), lambda n: F.concat_ws(".", *[(_div(n, F.lit(256**k)) % 256).cast("string") for k in (3, 2, 1, 0)]))
@@ -115,7 +117,7 @@ def _ip(m: Column, key: str) -> Column:
     return let(F.transform(F.split(m, "\\."), lambda x: x.cast("long")), made)
 
 
-def _ssn(m: Column, key: str) -> Column:
+def _ssn(m: Column, key: Column) -> Column:
     area, group, serial = _number(m, 1, 3), _number(m, 5, 2), _number(m, 8, 4)
     issued = (area > 0) & (area < 900) & (area != 666) & (group > 0) & (serial > 0)
     number = ((area - 1 - (area > 666).cast("long")) * 99 + group - 1) * 9_999 + serial - 1
@@ -127,7 +129,7 @@ def _ssn(m: Column, key: str) -> Column:
     return F.when(issued, let(feistel(number, F.lit(898 * 99), F.lit(9_999), key, "ssn"), made)).otherwise(m)
 
 
-def _date(m: Column, key: str) -> Column:
+def _date(m: Column, key: Column) -> Column:
     def made(form: str):
         def shift(day: Column) -> Column:
             n = F.datediff(day, F.lit(FIRST_DAY).cast("date")).cast("long")
@@ -148,7 +150,7 @@ def kind_of(m: Column) -> Column:
     return out
 
 
-def pseudonym(m: Column, kind: Column, key: str) -> Column:
+def pseudonym(m: Column, kind: Column, key: Column) -> Column:
     """What stands for a match; the match itself where it is not valid."""
     made = (_mail, _phone, _card, _ip, _ssn, _date)
     out = m
@@ -157,15 +159,21 @@ def pseudonym(m: Column, kind: Column, key: str) -> Column:
     return out
 
 
+def keyed(docs: DataFrame, key: str) -> DataFrame:
+    """docs with the key in a column __key. It comes from a subquery over one row: were it a literal, every plan, event log and
+    page of the interface would show it."""
+    return docs.withColumn("__key", docs.sparkSession.createDataFrame([(key,)], "key string").scalar())
+
+
 def with_pseudonyms(docs: DataFrame, key: str) -> DataFrame:
     """docs with __new (the text with pseudonyms) and __kinds (the kinds of the replaced values, in order)."""
-    text = F.col("text")
-    found = let(F.regexp_extract_all(text, F.lit(ANY), F.lit(0)), lambda ms: F.transform(ms, lambda m: let(kind_of(m), lambda k: F.struct(m.alias("old"), k.alias("kind"), pseudonym(m, k, key).alias("new")))))
+    text, secret = F.col("text"), F.col("__key")
+    found = let(F.regexp_extract_all(text, F.lit(ANY), F.lit(0)), lambda ms: F.transform(ms, lambda m: let(kind_of(m), lambda k: F.struct(m.alias("old"), k.alias("kind"), pseudonym(m, k, secret).alias("new")))))
     none = F.array().cast("array<struct<old:string,kind:string,new:string>>")
-    rows = docs.withColumn("__found", F.when(text.rlike("[0-9@]") & text.rlike(ANY), found).otherwise(none))
+    rows = keyed(docs, key).withColumn("__found", F.when(text.rlike("[0-9@]") & text.rlike(ANY), found).otherwise(none))
     joined = F.array_join(F.zip_with(F.split(text, ANY, -1), "__found", lambda p, f: F.concat(p, F.coalesce(f["new"], F.lit("")))), "")
     changed = F.filter("__found", lambda f: f["old"] != f["new"])
-    return rows.withColumns({"__new": F.when(F.size("__found") > 0, joined).otherwise(text), "__kinds": F.transform(changed, lambda f: f["kind"])}).drop("__found")
+    return rows.withColumns({"__new": F.when(F.size("__found") > 0, joined).otherwise(text), "__kinds": F.transform(changed, lambda f: f["kind"])}).drop("__found", "__key")
 
 
 def pseudonymised(docs: DataFrame, key: str) -> DataFrame:

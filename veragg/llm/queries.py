@@ -28,9 +28,12 @@ def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Secrets in every text, scanned once for each distinct text and rule version that the ledger beside the table
+    (secret_ledger.parquet, empty where there is none) lacks. Null texts are empty, repeated rows are paths of their own, an empty
+    table gives no rows, other columns are not looked at."""
     docs = documents(spark, sf_dir)
-    scanned = secret_ledger.scan(docs)
-    rows = secret_ledger.to_paths(docs.select("doc_id", secret_ledger.blob_of(F.col("text")).alias("blob")), scanned)
+    found = secret_ledger.findings(docs, secret_ledger.ledger_at(spark, f"{sf_dir}/secret_ledger.parquet"))
+    rows = secret_ledger.to_paths(docs.select("doc_id", secret_ledger.blob_of(F.col("text")).alias("blob")), found)
 
     def count(kind: str):
         return F.size(F.filter("spans", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")

@@ -1,36 +1,53 @@
 """Sharding into contiguous ranges of ordered atomic groups, the largest shard as small as possible.
 
-Equal texts have equal digests and form atomic groups, ordered by digest. Groups whose digests share their first bits are
-packed into one; the number of bits follows the number of rows and has a bound, so what reaches the driver has one, too. A
-binary search finds the smallest capacity for which a greedy pass needs no more shards than asked for; the cuts are placed
-there, each as near to even as the capacity lets it. A row's shard then follows from its digest by comparison with the cuts:
-texts are never shuffled. Everything runs in DataFrame expressions, but for the search over the histogram.
+Equal texts have equal digests and form atomic groups, ordered by digest. A binary search finds the smallest capacity for which
+a greedy pass over the groups needs no more shards than asked for; the cuts are placed there, each as near to even as the
+capacity lets it. A row's shard then follows from its digest by comparison with the cuts: texts are never shuffled.
+
+The sizes that the search looks at are exact, but few. First groups are summed by the first digits of their digests. What the
+cuts can be is bounded from these sums on both sides; only the bins that such bounds touch are opened, by further digits, until
+each is one group. A bin that no cut can fall into stays closed, so what reaches the driver is some thousand sums, whatever the
+number of groups, and the capacity and cuts are those of the whole list of groups.
 
 Defined cases. A null text has no bytes. A group larger than a shard's even part makes a shard of its own as far as order
 allows. Empty tables have no rows; with fewer groups than shards some shards are empty. Slots follow doc_id within parts
-dealt by hash; repeated rows get slots of their own.
+dealt by hash; repeated rows get slots of their own. Columns other than doc_id and text are not looked at.
 """
 
 from __future__ import annotations
 
+import math
 from bisect import bisect_left, bisect_right
+from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import let
+from .common import let, settle
 
-MOST_BITS = 20
+#: Hex digits of a digest by which groups are summed first, and by how many more a bin is opened.
+FIRST, MORE, DIGITS = 3, 2, 64
+#: What is greater than every digest.
+PAST = "g"
 
 
 def text_size(text: Column) -> Column:
     return (F.coalesce(F.octet_length(text), F.lit(0)) + 1).cast("long")
 
 
-def group_place(text: Column, bits: int) -> Column:
-    """The first bits of the SHA-256 of the text."""
-    head = F.substring(F.sha2(F.coalesce(text, F.lit("")).cast("binary"), 256), 1, 8)
-    return F.shiftright(F.conv(head, 16, 10).cast("long"), 32 - bits).cast("int")
+def group_of(text: Column) -> Column:
+    """The digest by which equal texts are one group: SHA-256 in hex."""
+    return F.sha2(F.coalesce(text, F.lit("")).cast("binary"), 256)
+
+
+@dataclass(frozen=True)
+class Bin:
+    """Groups whose digests begin with place: the sum of their sizes, how many they are, and the size of the largest."""
+
+    place: str
+    size: int
+    groups: int
+    largest: int
 
 
 def smallest_capacity(sizes: list[int], shards: int) -> int:
@@ -81,29 +98,81 @@ def cuts(sizes: list[int], shards: int) -> list[int]:
     return out
 
 
-def plan(docs: DataFrame, shards: int = 8) -> tuple[int, list[int]]:
-    """Bits of the group place, and the places at which shards 1, 2, ... begin."""
-    n = docs.count()
-    bits = min(MOST_BITS, max(8, n.bit_length() + 2))
-    text = F.col("text")
-    rows = docs.select(group_place(text, bits).alias("place"), text_size(text).alias("size")).groupBy("place").agg(F.sum("size").alias("size")).orderBy("place").collect()
-    places, sizes = [r["place"] for r in rows], [r["size"] for r in rows]
-    return bits, [places[c] if c < len(places) else 1 << bits for c in cuts(sizes, shards)] if sizes else [1 << bits] * (shards - 1)
+def _fluid_capacity(bins: list[Bin], shards: int) -> int:
+    """A capacity below which no partition of the groups can be: no shard can hold less than its even part, nor less than the
+    largest group."""
+    total = sum(b.size for b in bins)
+    return max([1, -(-total // shards), *(b.largest for b in bins)])
 
 
-def assigned(docs: DataFrame, bits: int, begins: list[int]) -> DataFrame:
+def open_bins(bins: list[Bin], shards: int) -> list[str]:
+    """Places of the bins of several groups into which a cut can fall. The smallest capacity lies between that of the bins as
+    they are and the bound that no partition can beat; with each of the two, greedy passes from the left and from the right
+    that may end inside a bin, or must end before it, enclose every position that a cut can have. Even shares are enclosed, too,
+    as cuts go there if they may."""
+    sizes = [b.size for b in bins]
+    totals, n = _totals(sizes), len(bins)
+    low, high = _fluid_capacity(bins, shards), smallest_capacity(sizes, shards)
+    found: set[int] = set()
+
+    def mark(a: int, b: int) -> None:
+        """The bins that hold bytes a to b."""
+        first = max(0, bisect_right(totals, a) - 1)
+        found.update(range(first, min(n, bisect_left(totals, b) + 1)))
+
+    whole = totals[-1]
+    left_low = left_high = 0
+    right_low = right_high = whole
+    for i in range(1, shards):
+        # A pass with the lesser capacity that stops before the bin it would end in, and one with the greater that ends inside.
+        left_low = totals[bisect_right(totals, min(whole, left_low + low)) - 1]
+        left_high = min(whole, left_high + high)
+        right_high = totals[bisect_left(totals, max(0, right_high - low))]
+        right_low = max(0, right_low - high)
+        mark(left_low, left_high)
+        mark(right_low, right_high)
+        mark(whole * i // shards, whole * i // shards)
+    return [bins[i].place for i in sorted(found) if bins[i].groups > 1 and len(bins[i].place) < DIGITS]
+
+
+def summed(groups: DataFrame, digits: int, within: list[str] | None = None) -> list[Bin]:
+    """The bins of a number of digits, of those places only that are asked for: a few thousand rows at most."""
+    rows = groups
+    if within is not None:
+        rows = rows.where(F.substring("digest", 1, len(within[0])).isin(within))
+    sums = rows.groupBy(F.substring("digest", 1, digits).alias("place")).agg(F.sum("size").alias("size"), F.count(F.lit(1)).alias("groups"), F.max("size").alias("largest"))
+    return [Bin(r["place"], int(r["size"]), r["groups"], int(r["largest"])) for r in sums.orderBy("place").collect()]
+
+
+def plan(docs: DataFrame, shards: int = 8, first: int = FIRST, more: int = MORE) -> list[str]:
+    """The digests, or their first digits, at which shards 1, 2, ... begin."""
+    text = F.col("text")
+    # The groups are written once: 72 bytes for each different text.
+    groups = settle(docs.select(group_of(text).alias("digest"), text_size(text).alias("size")).groupBy("digest").agg(F.sum("size").alias("size")))
+    bins = summed(groups, first)
+    while to_open := open_bins(bins, shards) if bins else []:
+        inner = []
+        for length in sorted({len(p) for p in to_open}):
+            inner += summed(groups, min(DIGITS, length + more), [p for p in to_open if len(p) == length])
+        opened = set(to_open)
+        bins = sorted([b for b in bins if b.place not in opened] + inner, key=lambda b: b.place)
+    return [bins[c].place if c < len(bins) else PAST for c in cuts([b.size for b in bins], shards)] if bins else [PAST] * (shards - 1)
+
+
+def assigned(docs: DataFrame, begins: list[str]) -> DataFrame:
     """docs with shard: how many shards begin at or before the row's group."""
     if not begins:
         return docs.withColumn("shard", F.lit(0))
-    shard = let(group_place(F.col("text"), bits), lambda p: F.size(F.filter(F.array(*[F.lit(b) for b in begins]), lambda b: b <= p)))
+    shard = let(group_of(F.col("text")), lambda p: F.size(F.filter(F.array(*[F.lit(b) for b in begins]), lambda b: b <= p)))
     return docs.withColumn("shard", shard.cast("int"))
 
 
 def slots(rows: DataFrame, rows_each: int = 2048) -> DataFrame:
     """rows (doc_id, text_crc32, size, shard) with slot, gapless from 0 in each shard. Rows are dealt into parts by a hash of
-    the row; a part's first slot is the count of the parts before it, so no window holds more than a part."""
+    the row; a part's first slot is the count of the parts before it. Parts hold about the root of the number of rows, rows_each
+    at least, so neither a window over a part nor one over a shard's parts sees more than that."""
     n = rows.count()
-    parts = max(1, min(65_536, n // rows_each + 1))
+    parts = n // max(rows_each, math.isqrt(n)) + 1
     dealt = rows.withColumn("part", F.pmod(F.xxhash64("doc_id", "text_crc32", F.lit("slot")), F.lit(parts)).cast("int"))
     sums = dealt.groupBy("shard", "part").agg(F.count(F.lit(1)).alias("n"))
     before = Window.partitionBy("shard").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
@@ -116,9 +185,9 @@ def slots(rows: DataFrame, rows_each: int = 2048) -> DataFrame:
 
 def sharded(docs: DataFrame, shards: int = 8) -> DataFrame:
     """doc_id, size, text_crc32, law, shard, slot, grown_shard under the law `bytes`."""
-    bits, begins = plan(docs, shards)
+    begins = plan(docs, shards)
     text = F.col("text")
-    rows = assigned(docs.select("doc_id", "text"), bits, begins)
+    rows = assigned(docs.select("doc_id", "text"), begins)
     rows = rows.select("doc_id", text_size(text).alias("size"), F.crc32(F.coalesce(text, F.lit("")).cast("binary")).alias("text_crc32"), "shard")
     out = slots(rows)
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
