@@ -93,18 +93,18 @@ def test_pieces_equal_the_library(spark, hard_dir, hard_rows):
     for d, t, _, _ in hard_rows:
         ids = library.encode(t or "")
         want = (len(ids), hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(library.decode(ids).encode()).hexdigest())
-        assert want in [tuple(r)[1:] for r in got[d]]
+        assert want in [tuple(r)[1:4] for r in got[d]] and not any(r["differs"] for r in got[d])
 
 
 def test_agenda_alone_equals_the_library():
-    coder = piece_encoding.PieceEncoder(queries.tokenizer_file(queries.PIECE_BPE), remembered=3)
+    coder = piece_encoding.PieceEncoder(queries.tokenizer_file(queries.PIECE_BPE), memory=2_000)
     rng = np.random.default_rng(4)
     letters = list("aabcdeeinorst  ▁\n.éß你\U0001f600<>0x1A")
     texts = ["".join(rng.choice(letters, rng.integers(0, 60))) for _ in range(500)] + ["  lead", "trail  ", " ", "\u0000", "aaaaaaaaaaaaaaaa" * 50]
     for t, (ids, said) in zip(texts, coder.encode_batch(texts)):
         assert ids == coder.library.encode(t) and said == ",".join(map(str, ids))
         assert coder.merge(t[:40]) == coder._merge_long(t[:40])
-    assert coder.differing == 0
+    assert not coder.differing
 
 
 def luhn(s):
@@ -152,5 +152,5 @@ def test_feistel_is_a_permutation(spark):
     from pyspark.sql import functions as F
 
     a, b = 21, 13
-    new = spark.range(a * b).select(pseudonyms.feistel(F.col("id"), F.lit(a), F.lit(b), "k", "t").alias("x")).collect()
+    new = spark.range(a * b).select(pseudonyms.feistel(F.col("id"), F.lit(a), F.lit(b), F.lit("k"), "t").alias("x")).collect()
     assert sorted(r["x"] for r in new) == list(range(a * b))

@@ -1,17 +1,20 @@
-"""Near copies by the Jaccard similarity of their shingles, exactly: no pair at or above the bound is missed.
+"""Near copies by SimHash and the Jaccard similarity of five-word shingles: the form of the operator that the pipeline uses.
 
-SimHash at 4 of 64 bits, as op6_simhash has it, lets most pairs of similarity 0.8 go, and the distance that would hold them
-has too many choices of segments. So the stage of the pipeline finds its candidates by prefixes: put the shingles of all
-documents in one order; two sets of similarity 0.8 share a shingle among the first n - ceil(0.8 n) + 1 of each. Any order
-is right; here shingles that are frequent in a sample come last, so that keys stay rare. Candidates are compared in full.
+At a similarity of 0.8 fingerprints of 64 bits differ in about ten; an index of segments that holds such pairs would have keys
+of five or six bits, which a fixed part of all documents share. So the keys are shingles here: put the shingles of all documents
+in one order; two sets of similarity 0.8 share a shingle among the first n - ceil(0.8 n) + 1 of each. Any order is right;
+shingles that are frequent in a sample come last, so that keys stay rare. What shares a key is filtered as in simhash: the
+fingerprints must pass the ring and then the full Hamming check, at a distance that all pairs of similarity 0.8 keep but for
+three in a million, and three in a hundred chance meetings. What is left is compared exactly.
 
 A document goes only if one that stays, of smaller id, is as near as the bound. Documents of equal shingle sets are one
 node. In each of the first rounds the nodes that are least under all their keys, which stay for certain, are compared with
 what shares a key with them; a cluster of near copies is gone after one round at a cost in proportion to its size. What is
-left are chance meetings, and these are compared pair by pair.
+left are chance meetings; their fingerprints are compared in blocks, and only pairs that pass leave a block.
 
 Defined cases. Texts without words have the empty set and are copies of each other. A text of no more words than a shingle
-has one shingle. Rows without an id stay.
+has one shingle. Of repeated rows with one id one stays. Rows without an id stay. Columns other than doc_id and text are not
+looked at.
 """
 
 from __future__ import annotations
@@ -22,14 +25,17 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import settle, shuffle_partitions
+from .simhash import in_blocks, majority, ring_passes, segment_widths
 
 SHINGLE, SAMPLE, OFTEN, LATE, ROUNDS = 5, 20_000, 3, 65_536, 3
 #: The bound as a fraction of whole numbers: 0.8.
 OF, IN = 4, 5
+#: Differing bits and segments of the ring. By the binomial law 2.9 in a million pairs at the bound differ in more bits.
+DISTANCE, SEGMENTS = 24, 8
 
 
 def shingles(text: bytes, size: int = SHINGLE) -> np.ndarray:
@@ -90,18 +96,19 @@ def frequent(docs: DataFrame) -> np.ndarray:
 
 
 def prints(docs: DataFrame, late: np.ndarray) -> DataFrame:
-    """doc_id, set (a digest of the shingles), size, prefix."""
+    """doc_id, set (a digest of the shingles), size, fp (the fingerprint of the set), prefix."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = [shingles(t) for t in _texts(batch)]
             columns = [
                 batch.column("doc_id"), pa.array([xxhash.xxh128_digest(s.tobytes()) for s in found], pa.binary()),
-                pa.array([len(s) for s in found], pa.int32()), pa.array([prefix(s, late).view(np.int64) for s in found], pa.list_(pa.int64())),
+                pa.array([len(s) for s in found], pa.int32()), pa.array(np.array([majority(s) for s in found], np.uint64).view(np.int64)),
+                pa.array([prefix(s, late).view(np.int64) for s in found], pa.list_(pa.int64())),
             ]
-            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "set", "size", "prefix"])
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "set", "size", "fp", "prefix"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, set binary, size int, prefix array<long>")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, set binary, size int, fp long, prefix array<long>")
 
 
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -124,23 +131,86 @@ def _without(rows: DataFrame, column: str, gone: DataFrame) -> DataFrame:
     return rows.join(gone.select(F.col("id").alias("__gone")), F.col(column) == F.col("__gone"), "left_anti")
 
 
+def _alike(a: str, b: str) -> Column:
+    return (F.col(a) * IN >= F.col(b) * OF) & (F.col(b) * IN >= F.col(a) * OF)
+
+
+def ring_holds(diff: Column, segments: int = SEGMENTS, distance: int = DISTANCE) -> Column:
+    """ring_passes, then the full Hamming check, as an expression."""
+    counts, at = [], 0
+    for w in segment_widths(segments):
+        counts.append(F.bit_count(diff.bitwiseAND(F.lit((((1 << w) - 1) << at) - (1 << 64 if at + w == 64 else 0)))))
+        at += w
+    starts = []
+    for start in range(segments):
+        chain, good = F.lit(0), F.lit(True)
+        for length in range(1, segments):
+            chain = chain + counts[(start + length - 1) % segments]
+            good = good & (chain <= length * distance // segments)
+        starts.append(good)
+    return functools.reduce(Column.__or__, starts) & (F.bit_count(diff) <= distance)
+
+
+def met_pairs(shared: DataFrame) -> DataFrame:
+    """a, b (a < b) of the nodes (k, id, size, fp) that share a key, are of like size and pass the ring and the Hamming check. Nodes
+    of a key meet in blocks, so no key is one task's work, and chance meetings never become rows."""
+
+    def pairs_of(ids: np.ndarray, sizes: np.ndarray, fps: np.ndarray) -> Iterator[pa.RecordBatch]:
+        order = np.argsort(ids, kind="stable")
+        ids, sizes, fps = ids[order], sizes[order].astype(np.int64), fps[order]
+        for i in range(0, len(ids), 512):
+            for j in range(i, len(ids), 512):
+                x, y = slice(i, i + 512), slice(j, j + 512)
+                diff = fps[x, None] ^ fps[None, y]
+                p, q = np.nonzero((ids[x, None] < ids[None, y]) & (IN * sizes[x, None] >= OF * sizes[None, y]) & (IN * sizes[None, y] >= OF * sizes[x, None]))
+                passed = ring_passes(diff[p, q], SEGMENTS, DISTANCE)
+                p, q = p[passed], q[passed]
+                good = np.bitwise_count(diff[p, q]) <= DISTANCE
+                if good.any():
+                    yield pa.RecordBatch.from_arrays([pa.array(ids[x][p[good]]), pa.array(ids[y][q[good]])], ["a", "b"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list[np.ndarray]] = []
+        held_key = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            key = np.stack([batch.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("k", "block")])
+            rows = [batch.column(c).to_numpy(zero_copy_only=False) for c in ("id", "size", "fp")]
+            rows[2] = rows[2].astype(np.int64).view(np.uint64)
+            starts = np.concatenate([[0], np.flatnonzero((key[:, 1:] != key[:, :-1]).any(axis=0)) + 1, [batch.num_rows]])
+            for a, b in zip(starts.tolist(), starts[1:].tolist()):
+                now = tuple(key[:, a].tolist())
+                if now != held_key and held:
+                    yield from pairs_of(*map(np.concatenate, zip(*held)))
+                    held = []
+                held_key = now
+                held.append([r[a:b].copy() for r in rows])
+        if held:
+            yield from pairs_of(*map(np.concatenate, zip(*held)))
+
+    parts = shuffle_partitions(shared.sparkSession)
+    counts = shared.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("__k"), "n").repartition(parts)
+    rows = in_blocks(shared.join(counts, F.col("k") == F.col("__k")).select("k", "id", "size", "fp", "n"), ("k",), "id")
+    return rows.select("k", "block", "id", "size", "fp").mapInArrow(run, "a long, b long").distinct()
+
+
 def dropped(shared: DataFrame, sets: DataFrame, rounds: int = ROUNDS) -> DataFrame:
-    """id: the nodes that are near a node of smaller id that stays. shared: k, id, size for keys that nodes share."""
-    out = []
+    """id: the nodes that are near a node of smaller id that stays. shared: k, id, size, fp for keys that nodes share."""
+    out, parts = [], shuffle_partitions(shared.sparkSession)
     for _ in range(rounds):
-        least = shared.groupBy("k").agg(F.min("id").alias("a"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("kk"), "a")
-        met = settle(shared.join(least, F.col("k") == F.col("kk")).select("k", "id", "size", "a"))
+        least = shared.groupBy("k").agg(F.min("id").alias("a"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("kk"), "a").repartition(parts)
+        met = settle(shared.join(least, F.col("k") == F.col("kk")).select("k", "id", "size", "fp", "a"))
         if met.isEmpty():
             break
-        sure = settle(met.groupBy("id").agg(F.max(F.col("a") < F.col("id")).alias("later"), F.first("size").alias("of")).where("NOT later").select("id", "of"))
-        pairs = met.where("a < id").select("a", F.col("id").alias("b"), "size").distinct().join(sure.withColumnRenamed("id", "s"), F.col("a") == F.col("s"))
-        gone = settle(verified(pairs.where(_alike("size", "of")).select("a", "b"), sets).select(F.col("b").alias("id")).distinct())
+        sure = settle(met.groupBy("id").agg(F.max(F.col("a") < F.col("id")).alias("later"), F.first("size").alias("of"), F.first("fp").alias("as")).where("NOT later").select("id", "of", "as"))
+        pairs = met.where("a < id").select("a", F.col("id").alias("b"), "size", "fp").distinct().join(sure.withColumnRenamed("id", "s"), F.col("a") == F.col("s"))
+        pairs = pairs.where(_alike("size", "of") & ring_holds(F.col("fp").bitwiseXOR(F.col("as"))))
+        gone = settle(verified(pairs.select("a", "b"), sets).select(F.col("b").alias("id")).distinct())
         out.append(gone)
-        shared = settle(_without(met.select("k", "id", "size"), "id", sure.select("id").unionByName(gone)))
+        shared = settle(_without(met.select("k", "id", "size", "fp"), "id", sure.select("id").unionByName(gone)))
     else:
-        other = shared.select(F.col("k").alias("kk"), F.col("id").alias("a"), F.col("size").alias("of"))
-        pairs = shared.join(other, (F.col("k") == F.col("kk")) & (F.col("a") < F.col("id")) & _alike("size", "of")).select("a", F.col("id").alias("b")).distinct()
-        edges = settle(verified(pairs, sets))
+        edges = settle(verified(met_pairs(shared), sets))
         while not edges.isEmpty():
             # What is not near an undecided node of smaller id stays, and what is near it goes.
             sure = _without(edges, "a", edges.select(F.col("b").alias("id")).distinct())
@@ -150,21 +220,17 @@ def dropped(shared: DataFrame, sets: DataFrame, rounds: int = ROUNDS) -> DataFra
     return functools.reduce(DataFrame.unionByName, out) if out else shared.select("id").limit(0)
 
 
-def _alike(a: str, b: str):
-    return (F.col(a) * IN >= F.col(b) * OF) & (F.col(b) * IN >= F.col(a) * OF)
-
-
 def representatives(docs: DataFrame) -> DataFrame:
     """docs without near copies of documents that stay, with their columns. Of repeated rows with one id one stays; rows
     without an id stay, as no id tells them apart."""
     spark, named = docs.sparkSession, docs.where(F.col("doc_id").isNotNull())
     parts = shuffle_partitions(spark)
-    found = settle(prints(named, frequent(named)).groupBy("doc_id").agg(F.min(F.struct("set", "size", "prefix")).alias("p")).select("doc_id", "p.*"))
-    nodes = found.groupBy("set").agg(F.min("doc_id").alias("id"), F.first("size").alias("size"), F.first("prefix").alias("prefix"))
-    nodes = settle(nodes.select("id", "set", "size", "prefix"))
-    index = nodes.select(F.explode("prefix").alias("k"), "id", "size")
+    found = settle(prints(named, frequent(named)).groupBy("doc_id").agg(F.min(F.struct("set", "size", "fp", "prefix")).alias("p")).select("doc_id", "p.*"))
+    nodes = found.groupBy("set").agg(F.min("doc_id").alias("id"), F.first("size").alias("size"), F.first("fp").alias("fp"), F.first("prefix").alias("prefix"))
+    nodes = settle(nodes.select("id", "set", "size", "fp", "prefix"))
+    index = nodes.select(F.explode("prefix").alias("k"), "id", "size", "fp")
     often = index.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("kk")).repartition(parts)
-    shared = settle(index.join(often, F.col("k") == F.col("kk")).select("k", "id", "size"))
+    shared = settle(index.join(often, F.col("k") == F.col("kk")).select("k", "id", "size", "fp"))
     met = shared.select(F.col("id").alias("m")).distinct().repartition(parts)
     sets = settle(_sets(named.join(met, F.col("doc_id") == F.col("m"), "left_semi")).groupBy("doc_id").agg(F.min("found").alias("found")))
     away = dropped(shared, sets)

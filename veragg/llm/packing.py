@@ -1,11 +1,16 @@
 """Packing by power-of-two decomposition.
 
 A document's tokens, with its end token, are cut into whole windows and then into pieces whose lengths are the powers of two
-in the rest. Pieces of equal length share a bucket; each piece is a sequence of its own of exactly that length, so nothing is
-padded and no sequence crosses documents. Each row is cut by itself: nothing is shuffled.
+in the rest. Pieces of equal length share a bucket, in which they are numbered without gaps; each piece is a sequence of its own
+of exactly that length, so nothing is padded and no sequence crosses documents. Batches for training are runs of a bucket, so
+that all sequences of a batch are equally long.
+
+Each document is cut by itself. The pieces are written once; numbering them takes counts by bucket and split of that table
+only, and a running sum over these.
 
 Defined cases. Null and empty texts have the end token only. Repeated rows are packed each for itself. Sequence ids are
-unique in the result. Texts that spell a special token are encoded by the reference library, which maps it to its id.
+unique in the result. Texts that spell a special token are encoded by the reference library, which maps it to its id. Columns
+other than doc_id and text are not looked at.
 """
 
 from __future__ import annotations
@@ -16,9 +21,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import ensure_checkpoint_dir
+
 WINDOW, END = 1024, 0
 BATCH_CHARS = 1 << 20
 
@@ -34,6 +41,9 @@ class Encoder:
         self.exact = Tokenizer.from_file(path)
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
+        cut = spec["pre_tokenizer"]
+        if spec["normalizer"] is not None or cut["type"] != "ByteLevel" or cut["add_prefix_space"] or not cut.get("use_regex", True) or spec["model"]["type"] != "BPE" or spec["model"].get("ignore_merges"):
+            raise ValueError("only byte-level BPE files without normalisation that cut by the usual pattern are supported")
         self.special = [t["content"] for t in spec["added_tokens"]]
         byte_of = _byte_letters()
         ranks = {bytes(byte_of[c] for c in piece): rank for piece, rank in spec["model"]["vocab"].items() if piece not in self.special}
@@ -102,7 +112,33 @@ def pieces(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, with_ids:
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {id_type}, {named}")
 
 
+#: Bits of a sequence id below its bucket.
+PLACE_BITS = 40
+
+
+def numbered(rows: DataFrame) -> DataFrame:
+    """Pieces (length) with bucket (the power of two) and place, gapless from 0 in each bucket. The pieces are cut off from what
+    made them, so both passes over them see the same rows in the same splits."""
+    ensure_checkpoint_dir(rows.sparkSession)
+    kept = rows.withColumns({"bucket": (F.bit_count(F.col("length") - 1)).cast("int"), "__split": F.spark_partition_id(), "__nth": F.monotonically_increasing_id()}).checkpoint()
+    counts = kept.groupBy("bucket", "__split").agg(F.count(F.lit(1)).alias("n"))
+    before = Window.partitionBy("bucket").orderBy("__split").rowsBetween(Window.unboundedPreceding, -1)
+    first = counts.select(F.col("bucket").alias("__b"), F.col("__split").alias("__s"), F.coalesce(F.sum("n").over(before), F.lit(0)).alias("__first"))
+    own = F.row_number().over(Window.partitionBy("bucket", "__split").orderBy("__nth")) - 1
+    both = kept.withColumn("__own", own).join(first, (F.col("bucket") == F.col("__b")) & (F.col("__split") == F.col("__s")))
+    return both.withColumn("place", F.col("__first") + F.col("__own")).drop("__split", "__nth", "__own", "__b", "__s", "__first")
+
+
 def packed(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, with_ids: bool = False) -> DataFrame:
-    """The pieces with sequence_id and offset: each piece fills a sequence of its length (the bucket) from offset 0."""
-    rows = pieces(docs, tokenizer_path, window, with_ids)
-    return rows.withColumns({"sequence_id": F.monotonically_increasing_id(), "offset": F.lit(0).cast("long")})
+    """The pieces with sequence_id and offset, bucket and place: each piece fills a sequence of its length from offset 0. The
+    bucket and the place make the sequence id."""
+    rows = numbered(pieces(docs, tokenizer_path, window, with_ids))
+    rows = rows.withColumns({"sequence_id": F.call_function("shiftleft", F.col("bucket").cast("long"), F.lit(PLACE_BITS)) + F.col("place"), "offset": F.lit(0).cast("long")})
+    return rows.select(*[c for c in rows.columns if c not in ("bucket", "place")], "bucket", "place")
+
+
+def batched(rows: DataFrame, tokens: int = 1 << 16) -> DataFrame:
+    """packed with batch: sequences of one bucket, so of equal length, that hold about `tokens` together; all batches of a bucket
+    but its last are full. Follows from the place alone."""
+    each = F.greatest(F.lit(1), F.lit(tokens) / F.col("length")).cast("long")
+    return rows.withColumn("batch", F.concat_ws("-", F.col("length").cast("string"), F.floor(F.col("place") / each).cast("string")))

@@ -1,11 +1,13 @@
 """Encoding and decoding with merge-type SentencePiece vocabularies.
 
 Symbols are merged by an agenda of adjacent pairs, ordered by the score of what they make, then from the left. No piece of
-the vocabulary has the space mark after another letter, so words are encoded one by one and remembered; the memory is
-bounded. Every word that is encoded anew is checked against the sentencepiece library, once for each Arrow batch; should one
-ever differ, the library's ids stand. Characters without a piece fall back to bytes.
+the vocabulary has the space mark after another letter, so words are encoded one by one and remembered. The memory is bounded in
+bytes, and words longer than WIDE letters (whole texts, in scripts without spaces) are not remembered. Every word that is encoded
+anew is checked against the sentencepiece library, once for each Arrow batch; should one ever differ, the library's ids stand
+and `differs` says so for each document that holds the word. Characters without a piece fall back to bytes.
 
-Defined cases. Null and empty texts have no ids and decode to the empty text. Repeated rows are encoded alike.
+Defined cases. Null and empty texts have no ids and decode to the empty text. Repeated rows are encoded alike. Columns other than
+doc_id and text are not looked at.
 """
 
 from __future__ import annotations
@@ -31,12 +33,19 @@ NORMAL, BYTE = 1, 6
 BATCH_CHARS = 3_000_000
 SHORT, NEVER = 40, float("inf")
 NOTHING = repeat(NEVER)
+#: Bytes that each of the three memories of an encoder may hold, letters of a word that is remembered at most, and about what a
+#: remembered word (its entry, text and tuple) and each of its letters and ids take.
+MEMORY, WIDE, ENTRY, LETTER, ID = 96 << 20, 256, 200, 2, 8
+
+
+def weight(word: str, ids: tuple[int, ...]) -> int:
+    return ENTRY + LETTER * len(word) + ID * len(ids)
 
 
 class PieceEncoder:
-    """remembered: words (twice, as older ones go in halves) and parts of words that one encoder keeps."""
+    """memory: bytes of words (twice, as older ones go in halves) and of parts of words that one encoder keeps."""
 
-    def __init__(self, model_file: str, remembered: int = 400_000) -> None:
+    def __init__(self, model_file: str, memory: int = MEMORY) -> None:
         import sentencepiece
         from sentencepiece import sentencepiece_model_pb2
 
@@ -62,8 +71,10 @@ class PieceEncoder:
         self.young: dict[str, tuple[int, ...]] = {}
         self.old: dict[str, tuple[int, ...]] = {}
         self.decimals = pa.array([str(i) for i in range(len(proto.pieces))], pa.string())
-        self.remembered = remembered
-        self.differing = 0
+        self.memory = memory
+        self.young_bytes = self.parts_bytes = 0
+        #: Words, with their leading space, that the agenda encoded otherwise than the library.
+        self.differing: set[str] = set()
 
     def merge(self, text: str) -> list[str]:
         """The symbols that are left when no adjacent pair makes a piece."""
@@ -135,10 +146,13 @@ class PieceEncoder:
         for part in parts:
             ids = self.parts.get(part)
             if ids is None:
-                ids = self.parts[part] = self.ids_of(self.merge(part))
+                ids = self.ids_of(self.merge(part))
+                if len(part) <= WIDE:
+                    self.parts[part] = ids
+                    self.parts_bytes += weight(part, ids)
             found += ids
-        if len(self.parts) > self.remembered:
-            self.parts = {}
+        if self.parts_bytes > self.memory:
+            self.parts, self.parts_bytes = {}, 0
         return found
 
     def remember(self, words: list[str]) -> list[tuple[int, ...]]:
@@ -152,14 +166,30 @@ class PieceEncoder:
         # The library puts the leading space before a word itself.
         for i, ids in zip(fresh, self.library.encode([words[i][1:] for i in fresh], num_threads=1) if fresh else []):
             if len(words[i]) > 1 and tuple(ids) != out[i]:
-                self.differing += 1
+                self.differing.add(words[i])
                 out[i] = tuple(ids)
-        self.young.update(zip(words, out))
-        if len(self.young) > self.remembered:
-            self.old, self.young = self.young, {}
-        gc.freeze()  # what is remembered holds no cycles; the collector need not walk it
+        old = self.old
+        if old:
+            again = [(w, ids) for w, ids in zip(words, out) if w in old]
+            self.young.update(again)
+            self.young_bytes += sum(weight(w, ids) for w, ids in again)
+        for i in fresh:
+            if len(words[i]) <= WIDE:
+                self.young[words[i]] = out[i]
+                self.young_bytes += weight(words[i], out[i])
+        if self.young_bytes > self.memory:
+            gc.unfreeze()  # what goes is the collector's again
+            self.old, self.young, self.young_bytes = self.young, {}, 0
+        elif fresh:
+            gc.freeze()  # what is remembered holds no cycles; the collector need not walk it
         return out
 
+    def differs(self, texts: pa.Array) -> pa.Array:
+        """Whether a text holds a word on which agenda and library differ."""
+        if not self.differing:
+            return pa.repeat(pa.scalar(False), len(texts))
+        return pa.array([t is not None and not self.differing.isdisjoint(self.words.findall(" " + t.replace(SPACE, " "))) for t in texts.to_pylist()], pa.bool_())
+
     def encode_array(self, texts: pa.Array) -> pa.ListArray:
         """The ids of each text. Texts whose words are parted by single spaces are cut, and their words numbered, by Arrow;
         only different words are looked at one by one."""
@@ -205,9 +235,9 @@ def coder_for(model_file: str) -> PieceEncoder:
 
 
 def encoded(docs: DataFrame, model_file: str, with_ids: bool = False) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256 for each row of docs (text); also ids and decoded if asked for."""
+    """doc_id, n_tokens, ids_sha256, decoded_sha256 and differs for each row of docs (text); also ids and decoded if asked for."""
     id_type = docs.schema["doc_id"].dataType.simpleString()
-    schema = f"doc_id {id_type}, n_tokens long, ids_sha256 string, decoded_sha256 string" + (", ids array<int>, decoded string" if with_ids else "")
+    schema = f"doc_id {id_type}, n_tokens long, ids_sha256 string, decoded_sha256 string, differs boolean" + (", ids array<int>, decoded string" if with_ids else "")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = coder_for(model_file)
@@ -223,8 +253,8 @@ def encoded(docs: DataFrame, model_file: str, with_ids: bool = False) -> DataFra
                 bounds, flat = ids.offsets.to_numpy(), ids.values.to_numpy()
                 texts = [coder.library.decode(flat[a:b].tolist()) if b > a else "" for a, b in zip(bounds.tolist(), bounds[1:].tolist())]
                 digests = [[hashlib.sha256(t.encode()).hexdigest() for t in ts] for ts in (coder.said(ids).to_pylist(), texts)]
-                columns = [batch.column("doc_id"), pa.array(np.diff(bounds), pa.int64()), *[pa.array(d, pa.string()) for d in digests]]
-                names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
+                columns = [batch.column("doc_id"), pa.array(np.diff(bounds), pa.int64()), *[pa.array(d, pa.string()) for d in digests], coder.differs(batch.column("text"))]
+                names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "differs"]
                 if with_ids:
                     columns += [ids, pa.array(texts, pa.string())]
                     names += ["ids", "decoded"]

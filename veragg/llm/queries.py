@@ -124,8 +124,8 @@ ln AS (SELECT doc_id, source, text, pos, line,
   trim(regexp_replace(regexp_replace(lower(line), '[0-9]+', '0', 'g'), '[\x20\x09-\x0D]+', ' ', 'g'), ' ') AS norm,
   len(regexp_extract_all(line, '[^\x20\x09-\x0D]+')) AS lw FROM sp WHERE regexp_matches(line, '[^\x20\x09-\x0D]')),
 dup AS (SELECT doc_id, count(*) - count(DISTINCT line) AS n FROM ln GROUP BY doc_id),
-freq AS (SELECT source, norm, min(doc_id) AS keeper FROM ln GROUP BY source, norm HAVING count(DISTINCT text) > 100),
-gone AS (SELECT doc_id, count(*) AS n, sum(lw) AS words FROM ln JOIN freq USING (source, norm) WHERE doc_id <> keeper GROUP BY doc_id),
+freq AS (SELECT source, norm FROM ln GROUP BY source, norm HAVING count(DISTINCT doc_id) + max((doc_id IS NULL)::INT) > 100),
+gone AS (SELECT doc_id, count(*) AS n, sum(lw) AS words FROM ln JOIN freq ON ln.source IS NOT DISTINCT FROM freq.source AND ln.norm = freq.norm GROUP BY doc_id),
 f AS (SELECT d.doc_id, len(w) AS n_words, length(regexp_replace(text, '[\x20\x09-\x0D]+', '', 'g')) AS word_chars,
   length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')) AS n_symbols,
   coalesce(dup.n, 0) AS n_dup_lines, coalesce(rep.n, 0) AS n_repeat_words, coalesce(gone.n, 0) AS removed_lines, coalesce(gone.words, 0) AS removed_words

@@ -1,24 +1,28 @@
 """Near-duplicate documents by SimHash, with pigeonring filtering.
 
 Each document gets a 64-bit fingerprint from the xxHash64 values of its shingles. Documents of equal fingerprint collapse
-into one node, so copies cost nothing. Nodes become candidates when they agree on enough whole segments of the fingerprint:
-with m segments and at most t differing bits, at least m - t segments are equal, so each choice of m - t segments is a key.
-m grows with the number of nodes, so that chance meetings stay in proportion to the input. A candidate must then pass the
-pigeonring condition: round the ring of segments there is a start from which every chain of l consecutive segments differs
-in at most l * t / m bits. What passes is compared in full.
+into one node, so copies cost nothing. Candidates are found on a ring: the fingerprint is cut into m segments, laid round a
+ring. If two fingerprints differ in at most t bits, there is a start on the ring from which every chain of l consecutive
+segments differs in at most l * t / m bits. So the first n segments of that chain agree in all but a few segments, and which
+few these may be follows from the budgets. An index key is such a pattern at a start: the segments that must be equal. Pairs
+whose chains break a budget share no key, so the ring prunes them before any comparison. m and n grow with the number of
+nodes, so that chance meetings stay in proportion to the input. Pairs that share a key must then keep the budgets bit
+by bit from some start; what does is compared in full.
 
 Nodes of one key are compared in blocks by numpy; only a spanning forest of the links leaves a block, never all pairs. A key
 with more nodes than a block holds is split into pairs of blocks, so no task sees an unbounded group. Components come from
 rounds of least-neighbour contraction on checkpointed tables; nothing is collected.
 
 Defined cases. Null and empty texts have fingerprint zero and are linked like any other. Null ids take part but never name
-a component unless all ids of it are null. Repeated rows share fingerprint and component.
+a component unless all ids of it are null. Repeated rows share fingerprint and component. Columns other than doc_id and text
+are not looked at.
 """
 
 from __future__ import annotations
 
 import itertools
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -44,9 +48,14 @@ def fingerprint(text: bytes, size: int = SHINGLE) -> int:
         starts = [0, *(ends[: len(words) - size] + 1).tolist()]
         h = xxhash.xxh64_intdigest
         hashes = [h(joined[a:b], 42) for a, b in zip(starts, ends[size - 1 :].tolist())]
+    return majority(np.array(hashes, dtype="<u8"))
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that are set in over half of the hashes."""
     n, ones = len(hashes), np.zeros(BITS, np.int64)
     for at in range(0, n, 1 << 14):
-        part = np.array(hashes[at : at + (1 << 14)], dtype="<u8")
+        part = hashes[at : at + (1 << 14)].astype("<u8")
         ones += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
     return int(np.packbits(2 * ones > n, bitorder="little").view("<u8")[0])
 
@@ -67,21 +76,56 @@ def segment_widths(segments: int) -> list[int]:
     return [BITS // segments + (i < BITS % segments) for i in range(segments)]
 
 
-def segments_for(nodes: int, distance: int = DISTANCE) -> int:
-    """The fewest segments (over distance + 1) with which chance meetings are no more than a few for each node."""
-    for m in range(distance + 2, 17):
-        choices = list(itertools.combinations(segment_widths(m), m - distance))
-        if sum(nodes / 2.0 ** (sum(c) + 1) for c in choices) <= 4:
-            return m
-    return 16
+@dataclass(frozen=True)
+class Key:
+    """An index key: the bits (mask) of the segments that must be equal, of a chain of segments from start."""
+
+    start: int
+    mask: int
+
+
+@dataclass(frozen=True)
+class Ring:
+    """segments on the ring, chain: how many consecutive ones a key looks at."""
+
+    segments: int
+    chain: int
+    distance: int = DISTANCE
+
+    def budget(self, length: int) -> int:
+        """The bits in which a viable chain of a length may differ."""
+        return length * self.distance // self.segments
 
+    def patterns(self) -> list[tuple[int, ...]]:
+        """The sets of places in a chain that may differ while every beginning of the chain keeps its budget; as many places as
+        the chain's budget, so that smaller sets are held by larger ones."""
+        spare = self.budget(self.chain)
+        return [w for w in itertools.combinations(range(self.chain), spare) if all(sum(p < n for p in w) <= self.budget(n) for n in range(1, self.chain + 1))]
 
-def _masks(segments: int, distance: int) -> list[int]:
-    """For each choice of segments - distance segments, the bits that a key keeps."""
-    widths = segment_widths(segments)
-    at = np.cumsum([0, *widths]).tolist()
-    whole = [((1 << w) - 1) << a for w, a in zip(widths, at)]
-    return [sum(c) for c in itertools.combinations(whole, segments - distance)]
+    def keys(self) -> list[Key]:
+        """All keys, each mask once."""
+        widths = segment_widths(self.segments)
+        at = np.cumsum([0, *widths]).tolist()
+        whole = [((1 << w) - 1) << a for w, a in zip(widths, at)]
+        found: dict[int, Key] = {}
+        for start in range(self.segments):
+            for pattern in self.patterns():
+                mask = sum(whole[(start + i) % self.segments] for i in range(self.chain) if i not in pattern)
+                found.setdefault(mask, Key(start, mask))
+        return list(found.values())
+
+    def chance(self, nodes: float) -> float:
+        """How many nodes of a random kind a node meets by its keys."""
+        return sum(nodes / 2.0 ** key.mask.bit_count() for key in self.keys())
+
+
+def ring_for(nodes: int, distance: int = DISTANCE) -> Ring:
+    """The ring with the fewest keys with which chance meetings are no more than a few for each node; past the range looked at,
+    the one with the fewest meetings."""
+    rings = [Ring(m, n, distance) for m in range(distance + 1, 13) for n in range(1, m + 1)]
+    rated = [(len(r.keys()), r.chance(nodes), r) for r in rings]
+    few = [x for x in rated if x[1] <= 8]
+    return min(few, key=lambda x: x[:2])[2] if few else min(rated, key=lambda x: x[1])[2]
 
 
 def _signed(x: int) -> int:
@@ -89,7 +133,8 @@ def _signed(x: int) -> int:
 
 
 def ring_passes(diff: np.ndarray, segments: int, distance: int = DISTANCE) -> np.ndarray:
-    """Whether differing bits (XOR of fingerprints) meet the pigeonring condition."""
+    """Whether differing bits (XOR of fingerprints) meet the pigeonring condition: the running sums of the segments' differences
+    from some start never exceed the budgets."""
     counts, at = [], 0
     for w in segment_widths(segments):
         counts.append(np.bitwise_count((diff >> np.uint64(at)) & np.uint64((1 << w) - 1)))
@@ -203,21 +248,27 @@ def _sorted_links(segments: int, distance: int):
     return run
 
 
-def links(nodes: DataFrame, distance: int = DISTANCE, block: int = BLOCK, segments: int | None = None) -> DataFrame:
+def in_blocks(shared: DataFrame, keys: tuple[str, ...], node: str, block: int = BLOCK) -> DataFrame:
+    """shared with block, dealt and sorted by (keys, block). n, the number of nodes of a key, must be a column. A key of many nodes
+    is cut into blocks by hash, with a group for each pair of blocks; a node joins one group for each other block."""
+    blocks = F.ceil(F.col("n") / F.lit(block)).cast("int")
+    mine = F.pmod(F.xxhash64(node, F.lit("block")), blocks).cast("int")
+    pairs = F.transform(F.sequence(F.lit(0), F.col("__blocks") - 1), lambda other: F.least(F.col("__mine"), other) * F.col("__blocks") + F.greatest(F.col("__mine"), other))
+    rows = shared.withColumns({"__blocks": blocks, "__mine": mine}).withColumn("block", F.explode(pairs)).drop("n", "__blocks", "__mine")
+    return rows.repartition(shuffle_partitions(shared.sparkSession), *keys, "block").sortWithinPartitions(*keys, "block")
+
+
+def links(nodes: DataFrame, distance: int = DISTANCE, block: int = BLOCK, ring: Ring | None = None) -> DataFrame:
     """a, b: links that join all fingerprints (column fp, distinct) within distance into their components."""
     spark = nodes.sparkSession
-    m = segments or segments_for(nodes.count(), distance)
-    choices = F.array(*[F.struct(F.lit(i).alias("choice"), F.col("fp").bitwiseAND(F.lit(_signed(mask))).alias("key")) for i, mask in enumerate(_masks(m, distance))])
+    ring = ring or ring_for(nodes.count(), distance)
+    m = ring.segments
+    choices = F.array(*[F.struct(F.lit(i).alias("choice"), F.col("fp").bitwiseAND(F.lit(_signed(key.mask))).alias("key")) for i, key in enumerate(ring.keys())])
     keyed = nodes.select("fp", F.explode(choices).alias("c")).select("fp", "c.choice", "c.key")
     counts = keyed.groupBy("choice", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     met = counts.select(F.col("choice").alias("c"), F.col("key").alias("k"), "n").repartition(shuffle_partitions(spark))
     shared = keyed.join(met, (F.col("choice") == F.col("c")) & (F.col("key") == F.col("k"))).select("fp", "choice", "key", "n")
-    # A key of many nodes: blocks by hash, and a group for each pair of blocks; a node joins one group per other block.
-    blocks = F.ceil(F.col("n") / F.lit(block)).cast("int")
-    mine = F.pmod(F.xxhash64("fp", F.lit("block")), blocks).cast("int")
-    pairs = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda other: F.least(F.col("mine"), other) * F.col("blocks") + F.greatest(F.col("mine"), other))
-    split = shared.select("fp", "choice", "key", blocks.alias("blocks"), mine.alias("mine")).select("fp", "choice", "key", F.explode(pairs).alias("block"))
-    dealt = split.repartition(shuffle_partitions(spark), "choice", "key", "block").sortWithinPartitions("choice", "key", "block")
+    dealt = in_blocks(shared, ("choice", "key"), "fp", block)
     return dealt.mapInArrow(_sorted_links(m, distance), "a long, b long").distinct()
 
 
