@@ -20,7 +20,7 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def apply_quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines that too many documents of a host carry go, and so do documents that fail the rules or are depleted."""
-    return quality_rules.cleaned(docs)
+    return quality_rules.cleaned(docs, quality_rules.WITH_COPIES)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
