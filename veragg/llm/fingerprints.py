@@ -5,7 +5,8 @@ blanks are folded, and two chained xxHash64 values make a wide digest. Texts of
 should two canonical texts ever share a digest, each gets a digest of its own.
 
 Defined cases. A null text is an empty text. Null and repeated ids are documents of their own, ordered by id, nulls first,
-then by the text. The document after the last is the first; a lone document follows itself; an empty table has no rows.
+then by the text. The document after the last is the first; a lone document follows itself; an empty table has no rows. Columns
+other than the id and the text are not looked at.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import shuffle_partitions
+from .common import settle, shuffle_partitions
 
 
 def canonical(text: Column) -> Column:
@@ -32,12 +33,15 @@ def digest(canon: Column) -> Column:
     return F.lower(F.concat(F.lpad(F.hex(F.xxhash64(canon)), 16, "0"), F.lpad(F.hex(F.xxhash64(F.lit("second seed"), canon)), 16, "0")))
 
 
-def colliding(canon: DataFrame) -> DataFrame:
+def colliding(canon: DataFrame, more: DataFrame | None = None) -> DataFrame:
     """digest, bytes_digest, nth of canonical texts that share a digest with a different text; nth counts from 0 in the order
     of bytes_digest. canon: digest, canon. Grouping by both compares the bytes and combines copies before the one shuffle of
-    texts; after it a text is named by the SHA-256 of its bytes."""
+    texts; after it a text is named by the SHA-256 of its bytes. more: such names (digest, bytes_digest) of texts that are not
+    of the corpus but get fingerprints beside its own."""
     texts = canon.groupBy("digest", "canon").agg(F.count(F.lit(1)).alias("copies"))
     light = texts.select("digest", F.unhex(F.sha2("canon", 256)).alias("bytes_digest"))
+    if more is not None:
+        light = light.unionByName(more.select("digest", "bytes_digest")).groupBy("digest", "bytes_digest").agg(F.count(F.lit(1)).alias("copies")).drop("copies")
     bucket = Window.partitionBy("digest")
     rivals = light.select("digest", "bytes_digest", F.count(F.lit(1)).over(bucket).alias("kinds"), (F.row_number().over(bucket.orderBy("bytes_digest")) - 1).alias("nth"))
     return rivals.where("kinds > 1").drop("kinds")
@@ -51,21 +55,35 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return named(light, colliding(rows.select("digest", "canon"))).select(id_col, "fingerprint")
 
 
-def named(rows: DataFrame, rivals: DataFrame) -> DataFrame:
-    """rows (digest, bytes_digest, ...) with fingerprint: the digest, and its nth where texts collide. The rivals are dealt
-    evenly first, so that AQE may split a digest that a large part of all rows share."""
-    r = rivals.select(F.col("digest").alias("r_digest"), F.col("bytes_digest").alias("r_bytes"), "nth").repartition(shuffle_partitions(rows.sparkSession))
-    out = rows.join(r, (F.col("digest") == F.col("r_digest")) & (F.col("bytes_digest") == F.col("r_bytes")), "left")
-    return out.withColumn("fingerprint", F.when(F.coalesce("nth", F.lit(0)) == 0, F.col("digest")).otherwise(F.concat_ws("-", "digest", F.col("nth").cast("string")))).drop("r_digest", "r_bytes", "nth")
+#: Names of colliding texts that may be broadcast, at some 100 bytes each.
+BROADCAST_ROWS = 200_000
+
+
+def named(rows: DataFrame, rivals: DataFrame, digest: str = "digest", bytes_digest: str = "bytes_digest", into: str = "fingerprint") -> DataFrame:
+    """rows (digest, bytes_digest, ...) with fingerprint: the digest, and its nth where texts collide. Rivals are next to none;
+    they are counted, and only if there are many the join shuffles, dealt evenly first, so that AQE may split a digest that a
+    large part of all rows share."""
+    r = rivals.select(F.col("digest").alias("__r_digest"), F.col("bytes_digest").alias("__r_bytes"), F.col("nth").alias("__nth"))
+    r = F.broadcast(r) if r.count() <= BROADCAST_ROWS else r.repartition(shuffle_partitions(rows.sparkSession))
+    out = rows.join(r, (F.col(digest) == F.col("__r_digest")) & (F.col(bytes_digest) == F.col("__r_bytes")), "left")
+    name = F.when(F.coalesce("__nth", F.lit(0)) == 0, F.col(digest)).otherwise(F.concat_ws("-", digest, F.col("__nth").cast("string")))
+    return out.withColumn(into, name).drop("__r_digest", "__r_bytes", "__nth")
+
+
+#: Ranges of ids at most, and ids for each range that are looked at to choose its bounds.
+RANGES, LOOKED_AT = 65_536, 32
 
 
 def _bounds(docs: DataFrame, rows_each: int) -> list[int]:
-    """Ids that cut the table into ranges of about rows_each rows; at most 65,536 of them reach the driver."""
+    """Ids that cut the table into ranges of about rows_each rows, or into RANGES where that is fewer. The bounds only balance the
+    work: they come from a sample of LOOKED_AT ids for each range, two million at most, drawn by a hash; every row is in a range."""
     n = docs.count()
-    parts = min(65_536, max(1, math.ceil(n / rows_each)))
+    parts = min(RANGES, max(1, math.ceil(n / rows_each)))
     if parts == 1:
         return []
-    found = docs.agg(F.percentile_approx("doc_id", [i / parts for i in range(1, parts)], 100 * parts).alias("at")).first()["at"]
+    share = min(1 << 30, (LOOKED_AT * parts << 30) // n + 1)
+    some = docs.where(F.pmod(F.xxhash64("doc_id", F.lit("bounds")), F.lit(1 << 30)) < share)
+    found = some.agg(F.percentile_approx("doc_id", [i / parts for i in range(1, parts)], 16 * parts).alias("at")).first()["at"]
     return sorted(set(found or []))
 
 
@@ -80,13 +98,13 @@ def _range_of(doc_id: Column, bounds: list[int]) -> Column:
     return F.when(doc_id.isNull(), 0).otherwise(first * step + rest)
 
 
-def with_next(docs: DataFrame, rows_each: int = 2048) -> DataFrame:
-    """doc_id, text, next_text, in ascending doc_id, the last followed by the first. The table is cut into ranges of ids;
-    the first document of each range is also dealt to the range before it, as its end, so a window over one range suffices
-    and texts are shuffled once."""
+def with_next(docs: DataFrame, rows_each: int = 2048, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, text, next_text, in ascending doc_id, the last followed by the first; with carry also these columns of docs and, as
+    next_*, of the next document. The table is cut into ranges of ids; the first document of each range is also dealt to the
+    range before it, as its end, so a window over one range suffices and texts are shuffled once."""
     text = F.coalesce(F.col("text"), F.lit(""))
     bounds = _bounds(docs.select("doc_id"), rows_each)
-    keyed = docs.select("doc_id", text.alias("text"), _range_of(F.col("doc_id"), bounds).alias("part"), F.xxhash64(text).alias("tie"))
+    keyed = docs.select("doc_id", text.alias("text"), *carry, _range_of(F.col("doc_id"), bounds).alias("part"), F.xxhash64(text).alias("tie"))
     order = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "tie")
     firsts = keyed.groupBy("part").agg(F.min(order).alias("first")).orderBy("part").collect()
     # One row a range, 65,536 at most: small enough for every executor.
@@ -95,21 +113,29 @@ def with_next(docs: DataFrame, rows_each: int = 2048) -> DataFrame:
     rows = keyed.join(known, (F.col("part") == F.col("p")) & F.col("doc_id").eqNullSafe(F.col("first_id")) & (F.col("tie") == F.col("first_tie")), "left")
     own = F.struct(F.col("part").alias("part"), F.lit(0).alias("end"))
     places = F.when(F.col("prior").isNull(), F.array(own)).otherwise(F.array(own, F.struct(F.col("prior").alias("part"), F.lit(1).alias("end"))))
-    rows = rows.select("doc_id", "text", "tie", F.explode(places).alias("place")).select("doc_id", "text", "tie", "place.part", "place.end")
+    rows = rows.select("doc_id", "text", *carry, "tie", F.explode(places).alias("place")).select("doc_id", "text", *carry, "tie", "place.part", "place.end")
     w = Window.partitionBy("part").orderBy("end", F.col("doc_id").asc_nulls_first(), "tie")
-    return rows.withColumn("next_text", F.lead("text").over(w)).where("end = 0").select("doc_id", "text", "next_text")
+    rows = rows.withColumns({f"next_{c}": F.lead(c).over(w) for c in ("text", *carry)})
+    return rows.where("end = 0").select("doc_id", "text", "next_text", *carry, *[f"next_{c}" for c in carry])
 
 
 def edited_pairs(docs: DataFrame) -> DataFrame:
     """Per document its fingerprint, that of its text whose second half is replaced by the start of the next document, and
     the likeness of both, and of the next document's: 1.0 for equal canonical bytes, else 0.0."""
     n, half = F.length("text"), F.floor(F.length("text") / 2).cast("int")
-    rows = with_next(docs).withColumn("edited", F.concat(F.substring("text", F.lit(1), n - half), F.substring("next_text", F.lit(1), half)))
-    rows = rows.select("doc_id", n.cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), canonical(F.col("text")).alias("canon"), canonical(F.col("edited")).alias("edited_canon"), canonical(F.col("next_text")).alias("next_canon"))
+    canon = docs.select("doc_id", "text", canonical(F.col("text")).alias("canon"))
+    digests = [digest(F.col("canon")).alias("digest"), F.unhex(F.sha2("canon", 256)).alias("bytes_digest")]
+    rows = with_next(canon.select("doc_id", "text", *digests), carry=("digest", "bytes_digest"))
+    rows = rows.withColumn("edited", F.concat(F.substring("text", F.lit(1), n - half), F.substring("next_text", F.lit(1), half)))
+    same_next = (F.col("digest") == F.col("next_digest")) & (F.col("bytes_digest") == F.col("next_bytes_digest"))
     rows = rows.select(
-        "doc_id", "n_chars", "edited_sha256",
-        digest(F.col("canon")).alias("digest"), F.unhex(F.sha2("canon", 256)).alias("bytes_digest"), digest(F.col("edited_canon")).alias("edited_fingerprint"),
-        (F.col("canon") == F.col("edited_canon")).cast("double").alias("near_edited"), (F.col("canon") == F.col("next_canon")).cast("double").alias("near_next"),
+        "doc_id", n.cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), "digest", "bytes_digest",
+        same_next.cast("double").alias("near_next"), canonical(F.col("edited")).alias("edited_canon"),
     )
-    canon = docs.select(canonical(F.col("text")).alias("canon")).select(digest(F.col("canon")).alias("digest"), "canon")
-    return named(rows, colliding(canon)).select("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next")
+    names = [digest(F.col("edited_canon")).alias("edited_digest"), F.unhex(F.sha2("edited_canon", 256)).alias("edited_bytes")]
+    rows = settle(rows.select("doc_id", "n_chars", "edited_sha256", "digest", "bytes_digest", "near_next", *names))
+    edited = rows.select(F.col("edited_digest").alias("digest"), F.col("edited_bytes").alias("bytes_digest"))
+    rivals = settle(colliding(canon.select(digests[0], "canon"), edited))
+    out = named(named(rows, rivals), rivals, "edited_digest", "edited_bytes", "edited_fingerprint")
+    same = (F.col("digest") == F.col("edited_digest")) & (F.col("bytes_digest") == F.col("edited_bytes"))
+    return out.select("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", same.cast("double").alias("near_edited"), "near_next")

@@ -27,11 +27,13 @@ SLICE = 1 << 18  # code points worked on at once
 @dataclass(frozen=True)
 class Settings:
     """orders: lengths of n-grams. bits: of the bucket index. per_language: labelled texts learned from for each language,
-    a bound on the sample. smoothing: added to every count. evidence: n-grams that the score counts at most."""
+    a bound on the sample. most_languages: more different labels than this are an error, as the matrix that
+    is broadcast has a column for each (64 MB at the bound). smoothing: added to every count. evidence: n-grams that the score counts at most."""
 
     orders: tuple[int, ...] = (1, 2, 3)
     bits: int = 15
     per_language: int = 1000
+    most_languages: int = 500
     smoothing: float = 0.5
     evidence: int = 40
 
@@ -84,7 +86,9 @@ def _count(texts: list[str], settings: Settings) -> np.ndarray:
 def learn(docs: DataFrame, settings: Settings = Settings()) -> Model:
     """docs: doc_id, text, lang. Rows without a text or lang are left out."""
     known = docs.where(F.col("text").isNotNull() & F.col("lang").isNotNull())
-    counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).limit(settings.most_languages + 1).collect()}
+    if len(counts) > settings.most_languages:
+        raise ValueError(f"more than {settings.most_languages} different labels: these are not languages")
     if not counts:
         return Model((), np.zeros((1 << settings.bits, 0), np.float32), settings)
     # Each language keeps the ids whose hash falls below its share, so the sample is bounded in expectation and spread evenly.

@@ -1,16 +1,18 @@
 """License scans with a generalised suffix automaton over the words of license templates.
 
 The automaton recognises every run of words that stands in any template. A text is streamed through it once; at each word the
-length of the longest run that ends there is known (matching statistics). Maximal long runs are chained in template order
-into spans, and the share of a template's words that a chain covers decides its label. The short phrases by which licenses
-are named are templates, too: each place where one stands whole is counted.
+length of the longest run that ends there is known (matching statistics). Maximal long runs are chained in the order of text and
+template, by the chain that covers most words, into spans; the share of a template's words that a chain covers decides its
+label. The short phrases by which licenses are named are templates, too: each place where one stands whole is counted.
 
 Defined cases. Null, empty and wordless texts have no label, no place and score 0. A word that no template holds ends every
 run, so only the runs of known words are streamed. Repeated rows are scanned alike; ties between chains go to the earlier.
+Columns other than doc_id and text are not looked at.
 """
 
 from __future__ import annotations
 
+from bisect import bisect_left
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 from itertools import repeat
@@ -37,6 +39,16 @@ TEMPLATES: tuple[tuple[str, str], ...] = (
     ("bsd", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer."),
     ("mpl", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/."),
     ("isc", "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies."),
+    ("bsd", "Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission."),
+    ("mit", "THE SOFTWARE IS PROVIDED AS IS, WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."),
+    ("apache", "Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an AS IS BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License."),
+    ("lgpl", "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version."),
+    ("agpl", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version."),
+    ("epl", "This program and the accompanying materials are made available under the terms of the Eclipse Public License 2.0 which is available at https://www.eclipse.org/legal/epl-2.0/"),
+    ("cc-by", "This work is licensed under a Creative Commons Attribution 4.0 International License."),
+    ("cc-by-sa", "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License."),
+    ("bsl", "Distributed under the Boost Software License, Version 1.0. (See accompanying file LICENSE_1_0.txt or copy at https://www.boost.org/LICENSE_1_0.txt)"),
+    ("zlib", "This software is provided as-is, without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions"),
     ("unlicense", "This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means."),
 )
 
@@ -166,34 +178,44 @@ def scan_words(ids: np.ndarray, auto: Automaton, n_phrases: int, settings: Setti
 
 
 def chains(matches: list[tuple[int, int, set[tuple[int, int]]]], auto: Automaton, settings: Settings) -> list[tuple[float, int, int, int]]:
-    """For each template the chains of runs in order of text and template; (cover, template, start, stop). An open chain takes
-    the next run that goes on within the gap; words that overlap count once."""
-    open_: dict[int, list[list[int]]] = {}
-    done: list[tuple[float, int, int, int]] = []
-
-    def finish(template: int, c: list[int]) -> None:
-        done.append((min(1.0, c[3] / auto.lengths[template]), template, c[0], c[1]))
-
+    """For each template the chains of runs in order of text and template, (cover, template, start, stop), that cover most words.
+    A run may follow another that ends within the gap before it, in text and in template; words that overlap count once. Of
+    chains that share text the one that covers more is taken, then the earlier. A run can only follow runs that end less than
+    its own length and the gap before its end, so the work for a run does not grow with the text."""
+    anchors: dict[int, list[tuple[int, int, int]]] = {}
     for start, stop, ends in matches:
-        best: dict[int, int] = {}
-        for template, end in sorted(ends):
-            chain = open_.get(template, [])
-            fits = [e for t, e in ends if t == template]
-            goes_on = [e for e in fits if chain and chain[-1][2] < e and (e - (stop - start)) - chain[-1][2] <= settings.gap]
-            best[template] = min(goes_on) if goes_on else min(fits)
-        for template, end in best.items():
-            now, list_ = stop - start, open_.setdefault(template, [])
-            if list_ and start - list_[-1][1] <= settings.gap and list_[-1][2] < end and (end - now) - list_[-1][2] <= settings.gap:
-                c = list_[-1]
-                fresh = min(now, stop - c[1], end - c[2])
-                c[1], c[2], c[3] = stop, end, c[3] + max(0, fresh)
-            else:
-                if list_:
-                    finish(template, list_.pop())
-                list_.append([start, stop, end, now])
-    for template, list_ in open_.items():
-        for c in list_:
-            finish(template, c)
+        for template, end in ends:
+            anchors.setdefault(template, []).append((stop, end + 1, stop - start))
+    done: list[tuple[float, int, int, int]] = []
+    for template, runs in anchors.items():
+        runs.sort()
+        cover, before, first = [], [], 0
+        for i, (stop, end, n) in enumerate(runs):
+            best, link = n, -1
+            while runs[first][0] < stop - settings.gap - auto.lengths[template]:
+                first += 1
+            for j in range(first, i):
+                s, e, _ = runs[j]
+                if s < stop and e < end and stop - n - s <= settings.gap and end - n - e <= settings.gap:
+                    value = cover[j] + min(n, stop - s, end - e)
+                    if value > best:
+                        best, link = value, j
+            cover.append(best)
+            before.append(link)
+        taken: list[tuple[int, int]] = []  # in order; they share no text
+        used: set[int] = set()
+        for i in sorted(range(len(runs)), key=lambda i: (-cover[i], runs[i])):
+            if i in used:
+                continue
+            at = i
+            while before[at] >= 0:
+                at = before[at]
+                used.add(at)
+            start, stop = runs[at][0] - runs[at][2], runs[i][0]
+            place = bisect_left(taken, (start, stop))
+            if (place == 0 or taken[place - 1][1] <= start) and (place == len(taken) or stop <= taken[place][0]):
+                taken.insert(place, (start, stop))
+                done.append((min(1.0, cover[i] / auto.lengths[template]), template, start, stop))
     return sorted(done, key=lambda x: (-x[0], x[2], x[1]))
 
 

@@ -23,6 +23,9 @@ def tokenizer_file(name: str) -> str:
 
 
 def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quality verdicts by line frequency, by the plain rule. Null texts are empty and fail for lack of words, a null source is a
+    host of its own, repeated rows get a row each and count once on their host, an empty table gives no rows, other columns are
+    not looked at, long texts are read whole."""
     out = quality_rules.verdicts(documents(spark, sf_dir))
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "removed_lines", "removed_words", "depleted")
 
@@ -43,37 +46,55 @@ def op2_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Canonical digests of texts and of their edited texts. Null texts are empty, null and repeated ids are documents of their own
+    (nulls first, ties by text), an empty table gives no rows, other columns are not looked at, long texts are read whole."""
     return fingerprints.edited_pairs(documents(spark, sf_dir))
 
 
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Languages by naive Bayes learned from rows that are not held out. Null texts and texts without a letter are `und`, rows without
+    a label or id are predicted like others (a null id is not held out), ties go to the first label by name, an empty table gives
+    no rows, other columns are not looked at, long texts are read whole."""
     docs = documents(spark, sf_dir).select("doc_id", "text", "lang", language_id.held_out(F.col("doc_id")).alias("held_out"))
     model = language_id.learn(docs.where(~F.col("held_out")))
     return language_id.predict(docs, model, keep=("doc_id", "held_out"))
 
 
 def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Shards of near equal bytes. Null texts have no bytes, equal texts stay together, repeated rows get slots of their own, null ids
+    come first within their part, an empty table gives no rows, other columns are not looked at."""
     return sharding.sharded(documents(spark, sf_dir))
 
 
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprints and their components. Null and empty texts have fingerprint zero and are linked like any other, repeated rows share
+    a component, null ids name none unless all of it are null, an empty table gives no rows, other columns are not looked at, long
+    texts are read whole."""
     return simhash.grouped(documents(spark, sf_dir))
 
 
 def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """License phrases and templates in texts. Null, empty and wordless texts have no place, no label and score 0, repeated rows are
+    scanned alike, an empty table gives no rows, other columns are not looked at, long texts are read whole."""
     rows = license_scan.scan(documents(spark, sf_dir))
     return rows.select("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels", "labels", "score")
 
 
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Token pieces of power-of-two length. Null and empty texts have the end token only, repeated rows and null ids are packed each
+    for itself, an empty table gives no rows, other columns are not looked at, long texts are cut into many pieces."""
     return packing.packed(documents(spark, sf_dir), tokenizer_file(BYTE_BPE))
 
 
 def op9_piece_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Piece ids and decoded texts as digests. Null and empty texts have no ids and decode to the empty text, repeated rows are encoded
+    alike, an empty table gives no rows, other columns are not looked at, long texts are encoded whole."""
     return piece_encoding.encoded(documents(spark, sf_dir), tokenizer_file(PIECE_BPE))
 
 
 def op10_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Texts with pseudonyms and counts by kind. Null stays null and empty empty, repeated rows get equal texts, null ids are kept, an
+    empty table gives no rows, other columns are not looked at, long texts are read whole in linear time."""
     return pseudonyms.report(documents(spark, sf_dir), KEY)
 
 
