@@ -42,6 +42,32 @@ def test_language_sums_match_a_plain_loop(spark, small):
         assert model.languages[int(sums.argmax())] == lang
 
 
+def test_learning_counts_what_a_plain_loop_counts(spark):
+    rows = [(i, t, lang) for i, (t, lang) in enumerate([("Der Hund", "de"), ("the dog", "en"), ("the cat 12", "en"), (None, "en"), ("ohne", None), ("Katze", "de")])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = language_id.learn(docs, language_id.Settings(bits=8, orders=(1, 2), smoothing=0.5))
+    mask, counts = (1 << 64) - 1, {"de": [0.5] * 256, "en": [0.5] * 256}
+    for _, t, lang in rows:
+        for n in (1, 2) if t and lang else ():
+            said = f" {t.lower()} "
+            for i in range(len(said) - n + 1):
+                mixed = 0
+                for c in said[i : i + n]:
+                    mixed = (mixed ^ ord(c)) * 0x9E3779B97F4A7C15 & mask
+                    mixed ^= mixed >> 29
+                counts[lang][(mixed * 0xBF58476D1CE4E5B9 & mask) >> 56] += 1
+    assert model.languages == ("de", "en")
+    for j, lang in enumerate(model.languages):
+        assert np.allclose(model.log_p[:, j], np.log(np.array(counts[lang]) / sum(counts[lang])), atol=1e-6)
+
+
+def test_too_many_labels_are_an_error(spark):
+    docs = spark.createDataFrame([(i, "text", f"l{i}") for i in range(6)], "doc_id long, text string, lang string")
+    assert len(language_id.learn(docs, language_id.Settings(most_languages=6)).languages) == 6
+    with pytest.raises(ValueError):
+        language_id.learn(docs, language_id.Settings(most_languages=5))
+
+
 def test_smallest_capacity():
     rng = np.random.default_rng(5)
     for _ in range(60):
@@ -61,7 +87,34 @@ def test_smallest_capacity():
         assert at == sorted(at) and max(sum(sizes[a:b]) for a, b in zip(at, at[1:])) <= best
 
 
+def loads(groups, begins):
+    out = [0] * (len(begins) + 1)
+    for digest, size in groups.items():
+        out[sum(b <= digest for b in begins)] += size
+    return out
+
+
+@pytest.mark.parametrize("kind", ["even", "steep", "giant"])
+def test_cuts_are_those_of_all_groups(spark, kind):
+    import hashlib
+
+    rng = np.random.default_rng(11)
+    n = {"even": 700, "steep": 300, "giant": 400}[kind]
+    sizes = {"even": rng.integers(1, 40, n), "steep": rng.integers(1, 6, n) ** 6, "giant": np.where(np.arange(n) % 150 == 7, 9_000, rng.integers(1, 30, n))}[kind].tolist()
+    texts = [f"{i}" + "x" * s for i, s in enumerate(sizes)] + ["0x"] * 5
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    groups = defaultdict(int)
+    for t in texts:
+        groups[hashlib.sha256(t.encode()).hexdigest()] += len(t) + 1
+    exact = sharding.smallest_capacity([groups[k] for k in sorted(groups)], 8)
+    for first, more in ((1, 1), (3, 2)):
+        got = loads(groups, sharding.plan(docs, 8, first, more))
+        assert max(got) <= exact and sum(got) == sum(groups.values())
+
+
 def test_shards(spark, hard_dir, hard_rows):
+    import hashlib
+
     rows = queries.op5_sharding(spark, hard_dir).collect()
     want = Counter((d, len((t or "").encode()) + 1, zlib.crc32((t or "").encode())) for d, t, _, _ in hard_rows)
     assert Counter((r["doc_id"], r["size"], r["text_crc32"]) for r in rows) == want
@@ -72,8 +125,10 @@ def test_shards(spark, hard_dir, hard_rows):
     assert set(by) <= set(range(8)) and all(len(x) == 1 for x in shard_of.values())
     for x in by.values():
         assert sorted(r["slot"] for r in x) == list(range(len(x)))
-    sizes = [sum(r["size"] for r in x) for x in by.values()]
-    assert max(sizes) < 1.2 * sum(sizes) / 8 + max(len(t or "") for _, t, _, _ in hard_rows)
+    groups = defaultdict(int)
+    for _, t, _, _ in hard_rows:
+        groups[hashlib.sha256((t or "").encode()).hexdigest()] += len((t or "").encode()) + 1
+    assert max(sum(r["size"] for r in x) for x in by.values()) == sharding.smallest_capacity([groups[k] for k in sorted(groups)], 8)
 
 
 def brute_print(text):
@@ -136,6 +191,20 @@ def test_dense_groups_in_blocks(spark):
         assert sorted(map(sorted, mine.values())) == sorted(map(sorted, theirs.values()))
 
 
+def test_ring_keys_hold_every_near_pair():
+    rng = np.random.default_rng(8)
+    rings = [simhash.ring_for(n) for n in (10, 10**5, 10**7, 10**9, 10**11)] + [simhash.Ring(9, 4), simhash.Ring(11, 8), simhash.Ring(12, 12), simhash.Ring(7, 3, 3)]
+    for ring in rings:
+        masks = np.array([k.mask for k in ring.keys()], np.uint64)
+        diff = np.zeros(2000, np.uint64)
+        for _ in range(ring.distance):
+            diff ^= np.uint64(1) << rng.integers(0, 64, 2000).astype(np.uint64)
+        assert ((diff[:, None] & masks[None, :]) == 0).any(axis=1).all()
+        # The budgets hold for every pattern, and a key fixes as many segments as the chain has beyond its budget.
+        assert all(sum(p < n for p in w) <= ring.budget(n) for w in ring.patterns() for n in range(1, ring.chain + 1))
+    assert [len(r.keys()) for r in rings[:5]] == sorted(len(r.keys()) for r in rings[:5])
+
+
 def test_ring_loses_no_link():
     rng = np.random.default_rng(1)
     for m in (6, 7, 9):
@@ -160,7 +229,7 @@ def test_one_of_each_group_stays(spark, hard_dir, hard_rows):
     assert sorted(d for d in kept if d is not None) == sorted(set(want.values())) and kept.count(None) == 2
 
 
-@pytest.mark.parametrize("rows", [7])
+@pytest.mark.parametrize("rows", [1, 2, 3, 7, 50, 333])
 def test_links_over_several_arrow_batches(spark, rows):
     rng = np.random.default_rng(6)
     fps = set()
@@ -180,3 +249,26 @@ def test_links_over_several_arrow_batches(spark, rows):
         mine[root.get(x, x)].add(i)
         theirs[want[i]].add(i)
     assert sorted(map(sorted, mine.values())) == sorted(map(sorted, theirs.values()))
+
+
+def test_many_clusters_with_default_settings(spark):
+    rng = np.random.default_rng(9)
+    centres = np.unique(rng.integers(0, 2**63, 20_000, dtype=np.uint64))
+    fps, of = [centres], [np.arange(len(centres))]
+    for _ in range(4):
+        flips = np.zeros(len(centres), np.uint64)
+        for _ in range(2):
+            flips ^= np.uint64(1) << rng.integers(0, 64, len(centres)).astype(np.uint64)
+        fps.append(centres ^ flips)
+        of.append(np.arange(len(centres)))
+    fps, at = np.unique(np.concatenate(fps), return_index=True)
+    of = np.concatenate(of)[at]
+    import pandas as pd
+
+    nodes = spark.createDataFrame(pd.DataFrame({"fp": fps.view(np.int64)})).repartition(4)
+    root = {r["v"]: r["root"] for r in simhash.components(simhash.links(nodes)).collect()}
+    mine, theirs = defaultdict(set), defaultdict(set)
+    for x, c in zip(fps.view(np.int64).tolist(), of.tolist()):
+        mine[root.get(x, x)].add(x)
+        theirs[c].add(x)
+    assert sorted(map(sorted, mine.values())) == sorted(map(sorted, theirs.values()))

@@ -60,3 +60,40 @@ def test_pairs_of_the_small_table(spark, small):
     docs = spark.createDataFrame([(d, texts[d]) for d in (582, 875, 643, 770, 1, 255)], "doc_id long, text string")
     got = {r["doc_id"] for r in corpus_pipeline.drop_near_duplicates(spark, docs, "").collect()}
     assert got == brute_kept({d: texts[d] for d in (582, 875, 643, 770, 1, 255)}) == {582, 643, 1}
+
+
+def test_ring_expression_equals_the_kernel(spark):
+    from pyspark.sql import functions as F
+
+    from veragg.llm.simhash import ring_passes
+
+    rng = np.random.default_rng(7)
+    diff = np.zeros(3000, np.uint64)
+    for k in range(40):
+        diff[k * 50 :] ^= np.uint64(1) << rng.integers(0, 64, 3000 - k * 50).astype(np.uint64)
+    rows = spark.createDataFrame([(int(x),) for x in diff.view(np.int64)], "d long")
+    got = [r["x"] for r in rows.select(near_copies.ring_holds(F.col("d")).alias("x")).collect()]
+    want = ring_passes(diff, near_copies.SEGMENTS, near_copies.DISTANCE) & (np.bitwise_count(diff) <= near_copies.DISTANCE)
+    assert got == want.tolist() and 0 < want.sum() < 3000
+
+
+def test_pairs_of_a_key_meet_in_blocks(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    base = int(rng.integers(0, 2**62))
+    nodes = [(int(k), i, int(rng.integers(50, 80)), base ^ int(rng.integers(0, 2**30)) if i % 2 else int(rng.integers(0, 2**62))) for i in range(300) for k in rng.integers(0, 3, 1)]
+    shared = spark.createDataFrame(nodes, "k long, id long, size int, fp long")
+    want = {(a, b) for k, a, m, x in nodes for j, b, n, y in nodes if k == j and a < b and 5 * m >= 4 * n and 5 * n >= 4 * m and (x ^ y).bit_count() <= near_copies.DISTANCE}
+    monkeypatch.setattr(near_copies, "in_blocks", lambda *x: __import__("veragg.llm.simhash", fromlist=["x"]).in_blocks(*x, block=16))
+    assert {tuple(r) for r in near_copies.met_pairs(shared).collect()} == want and len(want) > 100
+
+
+def test_the_rest_after_the_rounds_is_exact(spark, monkeypatch):
+    """Documents that share a key but are near no one of the first rounds: chains of chance meetings."""
+    rng, texts = np.random.default_rng(4), {}
+    common = [f"c{i}" for i in range(60)]
+    for d in range(60):
+        words = common[: int(rng.integers(40, 60))] + [f"u{d % 20}x{i}" for i in range(int(rng.integers(5, 25)))]
+        texts[d] = " ".join(words)
+    monkeypatch.setattr(near_copies, "ROUNDS", 1)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    assert {r["doc_id"] for r in near_copies.representatives(docs).collect()} == brute_kept(texts)

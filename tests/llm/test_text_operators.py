@@ -154,3 +154,92 @@ def test_feistel_is_a_permutation(spark):
     a, b = 21, 13
     new = spark.range(a * b).select(pseudonyms.feistel(F.col("id"), F.lit(a), F.lit(b), F.lit("k"), "t").alias("x")).collect()
     assert sorted(r["x"] for r in new) == list(range(a * b))
+
+
+def plain_feistel(n, a, b, key, kind):
+    left, right = divmod(n, b)
+    draw = lambda i, x: int(hashlib.sha256(f"{key}:{kind}:{i}:{x}:{key}".encode()).hexdigest()[:12], 16)
+    for i in range(pseudonyms.ROUNDS):
+        left, right = ((left + draw(i, right)) % a, right) if i % 2 == 0 else (left, (right + draw(i, left)) % b)
+    return left * b + right
+
+
+def test_pseudonyms_equal_a_plain_permutation(spark):
+    """Every kind against values computed apart: the number of a value, permuted, written in its format again."""
+    from datetime import date, timedelta
+
+    key = "a:key"
+    rows, want = [], {}
+    rng = np.random.default_rng(12)
+    for i in range(40):
+        p, ip, day, size = int(rng.integers(0, 10**10)), rng.integers(0, 256, 4).tolist(), date(1990, 1, 1) + timedelta(int(rng.integers(0, 9000))), int(rng.integers(13, 20))
+        body = "".join(map(str, rng.integers(0, 10, size - 1)))
+        card = next(body + str(c) for c in range(10) if luhn(body + str(c)))
+        area, group, serial = int(rng.choice([1, 665, 667, 899])), int(rng.integers(1, 100)), int(rng.integers(1, 10_000))
+        rows.append((i, f"{p:010d}"[:3] + f"-{p:010d}"[:0] + "-" + f"{p:010d}"[3:6] + "-" + f"{p:010d}"[6:] + f" | {card} | {'.'.join(map(str, ip))} | {day} | {area:03d}-{group:02d}-{serial:04d} | {day:%d/%m/%Y} | a.b{i}@Mail.example"))
+        q = f"{plain_feistel(p, 100_000, 100_000, key, 'phone'):010d}"
+        low = (size - 1) // 2
+        new = str(plain_feistel(int(body), 10 ** (size - 1 - low), 10**low, key, "card")).zfill(size - 1)
+        n = plain_feistel(((ip[0] * 256 + ip[1]) * 256 + ip[2]) * 256 + ip[3], 65_536, 65_536, key, "ip")
+        first = date(1725, 1, 1)
+        moved = first + timedelta(plain_feistel((day - first).days, 189, 773, key, "date"))
+        m = plain_feistel(((area - 1 - (area > 666)) * 99 + group - 1) * 9_999 + serial - 1, 898 * 99, 9_999, key, "ssn")
+        x = m // (99 * 9_999) + 1
+        x += x >= 666
+        mail = hashlib.sha256(f"{key}:mail:a.b{i}@mail.example:{key}".encode()).hexdigest()[:12]
+        want[i] = f"{q[:3]}-{q[3:6]}-{q[6:]} | {next(new + str(c) for c in range(10) if luhn(new + str(c)))} | {'.'.join(str(n >> s & 255) for s in (24, 16, 8, 0))} | {moved} | {x:03d}-{m // 9_999 % 99 + 1:02d}-{m % 9_999 + 1:04d} | {moved:%d/%m/%Y} | u{mail}@Mail.example"
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r["doc_id"]: r["text"] for r in pseudonyms.report(docs, key).collect()} == want
+
+
+def test_long_texts_of_every_kind_and_no_key_in_plans(spark):
+    rows = ["a@b" + ".c" * 20_000, "1.2." * 250_000, "a.b-c%+" * 150_000 + "@x", "(743) 555-3824 " * 40_000, "1" * 1_000_000, "x@y." * 250_000, "1.2.3.4 " * 60_000, "1999-12-31 " * 50_000, "+1 " * 300_000, "(" * 1_000_000]
+    docs = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    out = pseudonyms.report(docs, "very secret words")
+    got = {r["doc_id"]: r for r in out.collect()}
+    assert got[0]["n_mail"] == 1 and got[3]["n_phone"] == 40_000 and got[6]["n_ip"] == 60_000 and got[7]["n_date"] == 50_000 and got[4]["text"] == rows[4]
+    assert "very secret" not in out._jdf.queryExecution().toString()
+
+
+def test_pieces_of_a_bucket_are_numbered_and_batched(spark, hard_dir):
+    rows = packing.batched(queries.op8_packing(spark, hard_dir), 4096).collect()
+    by, batches = defaultdict(list), defaultdict(list)
+    for r in rows:
+        assert r["length"] == 1 << r["bucket"] and r["sequence_id"] == (r["bucket"] << packing.PLACE_BITS) + r["place"]
+        by[r["bucket"]].append(r["place"])
+        batches[r["batch"]].append(r["length"])
+    assert all(sorted(p) == list(range(len(p))) for p in by.values())
+    assert all(len(set(x)) == 1 and sum(x) <= 4096 for x in batches.values())
+    assert sum(sum(x) < 4096 for x in batches.values()) <= len(by)
+
+
+def test_what_the_agenda_gets_wrong_is_reported(spark, monkeypatch):
+    import pyarrow as pa
+
+    coder = piece_encoding.PieceEncoder(queries.tokenizer_file(queries.PIECE_BPE))
+    del coder.scores["▁world"]
+    texts = pa.array(["hello world", "nothing here", None, "a world  ", "hello"])
+    ids = coder.encode_array(texts)
+    assert [x.as_py() for x in ids] == [coder.library.encode(t.as_py() or "") for t in texts]
+    assert coder.differs(texts).to_pylist() == [True, False, False, True, False]
+
+
+def test_memory_is_bounded_in_bytes():
+    coder = piece_encoding.PieceEncoder(queries.tokenizer_file(queries.PIECE_BPE), memory=20_000)
+    rng = np.random.default_rng(3)
+    for _ in range(30):
+        words = ["".join(rng.choice(list("abcdefg你好"), rng.integers(1, 12))) for _ in range(50)] + ["你" * 5_000]
+        coder.encode_batch([" ".join(words)])
+        assert coder.young_bytes <= 40_000 and coder.parts_bytes <= 40_000 and all(len(w) <= piece_encoding.WIDE for w in [*coder.young, *coder.old, *coder.parts])
+        assert sum(piece_encoding.weight(w, i) for w, i in coder.young.items()) <= coder.young_bytes
+
+
+def test_chains_cover_most_words():
+    """The chain of most cover, where a greedy one would take the nearer run and lose the rest."""
+    auto = license_scan.build((("x", " ".join(f"w{i}" for i in range(30))),), (("c d", "p"),))
+    say = lambda *parts: np.array([auto.words.get(f"w{i}".encode(), -1) for a, b in parts for i in [*range(a, b), "gap"]], np.int32)
+    best = lambda ids: license_scan.scan_words(ids, auto, 1)["spans"][0]
+    assert best(say((0, 10), (10, 20), (20, 30)))[0] == 1.0
+    assert best(say((0, 8), (20, 24), (8, 16), (16, 30)))[0] == 1.0  # the stray run between is left out
+    cover, _, start, stop = best(say((0, 5), (25, 30)))
+    assert cover == 5 / 30 and stop - start == 5  # the template's gap is too wide
