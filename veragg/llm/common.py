@@ -46,6 +46,17 @@ def settle(df: DataFrame, partitions: int | None = None) -> DataFrame:
     return df.repartition(partitions or shuffle_partitions(df.sparkSession)).checkpoint()
 
 
+#: Rows of a few numbers that may be broadcast; beyond it they are shuffled.
+BROADCAST_ROWS = 1_000_000
+
+
+def offered(df: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
+    """df (rows of a few numbers each) for one side of a join: written once and counted; broadcast if there are at most so many,
+    else dealt evenly, so that AQE may split hot keys of the join."""
+    kept = settle(df)
+    return F.broadcast(kept) if kept.count() <= most else kept.repartition(shuffle_partitions(df.sparkSession))
+
+
 def match_lengths(text: Column, pattern: str, group: int = 0) -> Column:
     """For each leftmost non-overlapping match array<struct<gap, size, part>>: the code points between the match before and
     this one, of the match, and of the given group. The pieces between matches and the matches alternate, so a running sum

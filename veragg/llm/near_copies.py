@@ -12,6 +12,9 @@ node. In each of the first rounds the nodes that are least under all their keys,
 what shares a key with them; a cluster of near copies is gone after one round at a cost in proportion to its size. What is
 left are chance meetings; their fingerprints are compared in blocks, and only pairs that pass leave a block.
 
+Texts are never shuffled but by more rows than may be broadcast: what travels are fingerprints and keys, and the shingles of
+those documents only that have a partner whose fingerprint passes.
+
 Defined cases. Texts without words have the empty set and are copies of each other. A text of no more words than a shingle
 has one shingle. Of repeated rows with one id one stays. Rows without an id stay. Columns other than doc_id and text are not
 looked at.
@@ -20,7 +23,7 @@ looked at.
 from __future__ import annotations
 
 import functools
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -28,10 +31,10 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle, shuffle_partitions
+from .common import ensure_checkpoint_dir, offered, settle, shuffle_partitions
 from .simhash import in_blocks, majority, ring_passes, segment_widths
 
-SHINGLE, SAMPLE, OFTEN, LATE, ROUNDS = 5, 20_000, 3, 65_536, 3
+SHINGLE, SAMPLE, OFTEN, LATE, ROUNDS = 5, 4_000, 3, 65_536, 3
 #: The bound as a fraction of whole numbers: 0.8.
 OF, IN = 4, 5
 #: Differing bits and segments of the ring. By the binomial law 2.9 in a million pairs at the bound differ in more bits.
@@ -70,14 +73,21 @@ def _texts(batch: pa.RecordBatch) -> Iterator[bytes]:
     return (t.as_py() or b"" for t in batch.column("text").cast(kind))
 
 
+def _digest(found: np.ndarray) -> bytes:
+    return xxhash.xxh128_digest(found.tobytes())
+
+
 def _sets(docs: DataFrame) -> DataFrame:
-    """doc_id, shingles (as bytes) for each row."""
+    """doc_id, found (the shingles as bytes) of the rows whose set has the digest in the column `set`."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([shingles(t).tobytes() for t in _texts(batch)], pa.binary())], ["doc_id", "found"])
+            found = [shingles(t) for t in _texts(batch)]
+            meant = pa.array([_digest(s) == w.as_py() for s, w in zip(found, batch.column("set"))], pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([s.tobytes() for s in found], pa.binary())], ["doc_id", "found"]).filter(meant)
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, found binary")
+    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), "set")
+    return rows.mapInArrow(run, "doc_id long, found binary").groupBy("doc_id").agg(F.first("found").alias("found"))
 
 
 def frequent(docs: DataFrame) -> np.ndarray:
@@ -102,7 +112,7 @@ def prints(docs: DataFrame, late: np.ndarray) -> DataFrame:
         for batch in batches:
             found = [shingles(t) for t in _texts(batch)]
             columns = [
-                batch.column("doc_id"), pa.array([xxhash.xxh128_digest(s.tobytes()) for s in found], pa.binary()),
+                batch.column("doc_id"), pa.array([_digest(s) for s in found], pa.binary()),
                 pa.array([len(s) for s in found], pa.int32()), pa.array(np.array([majority(s) for s in found], np.uint64).view(np.int64)),
                 pa.array([prefix(s, late).view(np.int64) for s in found], pa.list_(pa.int64())),
             ]
@@ -151,27 +161,58 @@ def ring_holds(diff: Column, segments: int = SEGMENTS, distance: int = DISTANCE)
     return functools.reduce(Column.__or__, starts) & (F.bit_count(diff) <= distance)
 
 
-def met_pairs(shared: DataFrame) -> DataFrame:
-    """a, b (a < b) of the nodes (k, id, size, fp) that share a key, are of like size and pass the ring and the Hamming check. Nodes
-    of a key meet in blocks, so no key is one task's work, and chance meetings never become rows."""
-
-    def pairs_of(ids: np.ndarray, sizes: np.ndarray, fps: np.ndarray) -> Iterator[pa.RecordBatch]:
-        order = np.argsort(ids, kind="stable")
-        ids, sizes, fps = ids[order], sizes[order].astype(np.int64), fps[order]
-        for i in range(0, len(ids), 512):
-            for j in range(i, len(ids), 512):
-                x, y = slice(i, i + 512), slice(j, j + 512)
-                diff = fps[x, None] ^ fps[None, y]
-                p, q = np.nonzero((ids[x, None] < ids[None, y]) & (IN * sizes[x, None] >= OF * sizes[None, y]) & (IN * sizes[None, y] >= OF * sizes[x, None]))
-                passed = ring_passes(diff[p, q], SEGMENTS, DISTANCE)
-                p, q = p[passed], q[passed]
-                good = np.bitwise_count(diff[p, q]) <= DISTANCE
-                if good.any():
-                    yield pa.RecordBatch.from_arrays([pa.array(ids[x][p[good]]), pa.array(ids[y][q[good]])], ["a", "b"])
+def _passing(sizes_a: np.ndarray, fps_a: np.ndarray, sizes_b: np.ndarray, fps_b: np.ndarray) -> np.ndarray:
+    """Which of a (rows) and b (columns) are of like size and pass the ring and the Hamming check."""
+    diff = fps_a[:, None] ^ fps_b[None, :]
+    out = (IN * sizes_a[:, None] >= OF * sizes_b[None, :]) & (IN * sizes_b[None, :] >= OF * sizes_a[:, None])
+    p, q = np.nonzero(out)
+    d = diff[p, q]
+    out[p, q] = ring_passes(d, SEGMENTS, DISTANCE) & (np.bitwise_count(d) <= DISTANCE)
+    return out
+
+
+def _pairs_of(ids: np.ndarray, sizes: np.ndarray, fps: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """The passing pairs of the nodes of a key, in tiles."""
+    for i in range(0, len(ids), 512):
+        for j in range(i, len(ids), 512):
+            x, y = slice(i, i + 512), slice(j, j + 512)
+            p, q = np.nonzero(_passing(sizes[x], fps[x], sizes[y], fps[y]) & (ids[x, None] < ids[None, y]))
+            if len(p):
+                yield pa.RecordBatch.from_arrays([pa.array(ids[x][p]), pa.array(ids[y][q])], ["a", "b"])
+
+
+def _alive_of(ids: np.ndarray, sizes: np.ndarray, fps: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """The nodes of a key that pass with another one. All are compared with the first; only those that fail are compared with all,
+    so a group of near copies takes one round."""
+    alive = np.zeros(len(ids), bool)
+    for first in (0, len(ids) // 2):
+        with_first = _passing(sizes[first : first + 1], fps[first : first + 1], sizes, fps)[0] & (ids != ids[first])
+        alive |= with_first
+        alive[first] |= with_first.any()
+    rest = np.flatnonzero(~alive)
+    for i in range(0, len(rest), 512):
+        at = rest[i : i + 512]
+        for j in range(0, len(ids), 512):
+            y = slice(j, j + 512)
+            good = _passing(sizes[at], fps[at], sizes[y], fps[y]) & (ids[at, None] != ids[None, y])
+            alive[at] |= good.any(axis=1)
+    if alive.any():
+        yield pa.RecordBatch.from_arrays([pa.array(np.unique(ids[alive]))], ["id"])
+
+
+def _by_key(group) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """group over the nodes of each key and pair of blocks, from batches sorted by these; a key may span batches."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[list[np.ndarray]] = []
         held_key = None
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            ids, sizes, fps = map(np.concatenate, zip(*held))
+            order = np.argsort(ids, kind="stable")
+            if len(order) > 1:
+                yield from group(ids[order], sizes[order].astype(np.int64), fps[order])
+
         for batch in batches:
             if not batch.num_rows:
                 continue
@@ -182,17 +223,32 @@ def met_pairs(shared: DataFrame) -> DataFrame:
             for a, b in zip(starts.tolist(), starts[1:].tolist()):
                 now = tuple(key[:, a].tolist())
                 if now != held_key and held:
-                    yield from pairs_of(*map(np.concatenate, zip(*held)))
+                    yield from flush()
                     held = []
                 held_key = now
                 held.append([r[a:b].copy() for r in rows])
         if held:
-            yield from pairs_of(*map(np.concatenate, zip(*held)))
+            yield from flush()
+
+    return run
 
-    parts = shuffle_partitions(shared.sparkSession)
-    counts = shared.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("__k"), "n").repartition(parts)
+
+def _met(shared: DataFrame) -> DataFrame:
+    """shared (k, id, size, fp) dealt by key and pair of blocks, without keys of one node."""
+    counts = shared.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("__k"), "n").repartition(shuffle_partitions(shared.sparkSession))
     rows = in_blocks(shared.join(counts, F.col("k") == F.col("__k")).select("k", "id", "size", "fp", "n"), ("k",), "id")
-    return rows.select("k", "block", "id", "size", "fp").mapInArrow(run, "a long, b long").distinct()
+    return rows.select("k", "block", "id", "size", "fp")
+
+
+def met_pairs(shared: DataFrame) -> DataFrame:
+    """a, b (a < b) of the nodes (k, id, size, fp) that share a key, are of like size and pass the ring and the Hamming check. Nodes
+    of a key meet in blocks, so no key is one task's work, and chance meetings never become rows."""
+    return _met(shared).mapInArrow(_by_key(_pairs_of), "a long, b long").distinct()
+
+
+def met_nodes(shared: DataFrame) -> DataFrame:
+    """id of the nodes that have such a partner; no pairs leave a block."""
+    return _met(shared).mapInArrow(_by_key(_alive_of), "id long").distinct()
 
 
 def dropped(shared: DataFrame, sets: DataFrame, rounds: int = ROUNDS) -> DataFrame:
@@ -220,22 +276,38 @@ def dropped(shared: DataFrame, sets: DataFrame, rounds: int = ROUNDS) -> DataFra
     return functools.reduce(DataFrame.unionByName, out) if out else shared.select("id").limit(0)
 
 
+def _written(df: DataFrame) -> DataFrame:
+    """df on the shared folder, in the splits that it has."""
+    ensure_checkpoint_dir(df.sparkSession)
+    return df.checkpoint()
+
+
 def representatives(docs: DataFrame) -> DataFrame:
     """docs without near copies of documents that stay, with their columns. Of repeated rows with one id one stays; rows
     without an id stay, as no id tells them apart."""
-    spark, named = docs.sparkSession, docs.where(F.col("doc_id").isNotNull())
-    parts = shuffle_partitions(spark)
-    found = settle(prints(named, frequent(named)).groupBy("doc_id").agg(F.min(F.struct("set", "size", "fp", "prefix")).alias("p")).select("doc_id", "p.*"))
-    nodes = found.groupBy("set").agg(F.min("doc_id").alias("id"), F.first("size").alias("size"), F.first("fp").alias("fp"), F.first("prefix").alias("prefix"))
-    nodes = settle(nodes.select("id", "set", "size", "fp", "prefix"))
-    index = nodes.select(F.explode("prefix").alias("k"), "id", "size", "fp")
-    often = index.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("kk")).repartition(parts)
+    named = docs.where(F.col("doc_id").isNotNull())
+    parts = shuffle_partitions(docs.sparkSession)
+    every = _written(prints(named, frequent(named)))
+    # Of rows that share an id the one of the least set stands for it.
+    found = settle(every.groupBy("doc_id").agg(F.min(F.struct("set", "size", "fp")).alias("p"), F.count(F.lit(1)).alias("n")).select("doc_id", "p.*", "n"))
+    nodes = settle(found.groupBy("set").agg(F.min("doc_id").alias("id"), F.first("size").alias("size"), F.first("fp").alias("fp")))
+    own = nodes.select(F.col("set").alias("s"), "id", F.col("size").alias("of"), F.col("fp").alias("as")).repartition(parts)
+    keyed = every.select("doc_id", "set", "prefix").join(own, (F.col("doc_id") == F.col("id")) & (F.col("set") == F.col("s")))
+    index = keyed.select(F.explode("prefix").alias("k"), "id", F.col("of").alias("size"), F.col("as").alias("fp"))
+    often = offered(index.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("kk")))
     shared = settle(index.join(often, F.col("k") == F.col("kk")).select("k", "id", "size", "fp"))
-    met = shared.select(F.col("id").alias("m")).distinct().repartition(parts)
-    sets = settle(_sets(named.join(met, F.col("doc_id") == F.col("m"), "left_semi")).groupBy("doc_id").agg(F.min("found").alias("found")))
+    alive = settle(met_nodes(shared))
+    shared = settle(shared.join(offered(alive.select(F.col("id").alias("m"))), F.col("id") == F.col("m")).select("k", "id", "size", "fp"))
+    meant = offered(alive.select(F.col("id").alias("m")).join(nodes, F.col("m") == F.col("id")).select("m", F.col("set").alias("__set")))
+    sets = settle(_sets(named.select("doc_id", "text").join(meant, F.col("doc_id") == F.col("m")).withColumnRenamed("__set", "set")))
     away = dropped(shared, sets)
-    equal = nodes.select(F.col("set").alias("s"), F.col("id")).repartition(parts)
+    equal = nodes.select(F.col("set").alias("s"), "id").repartition(parts)
     copies = found.join(equal, F.col("set") == F.col("s")).where("doc_id <> id").select("doc_id")
-    gone = settle(copies.unionByName(away.select(F.col("id").alias("doc_id"))).distinct()).withColumnRenamed("doc_id", "__gone")
+    gone = offered(copies.unionByName(away.select(F.col("id").alias("doc_id"))).distinct().withColumnRenamed("doc_id", "__gone"))
     kept = docs.join(gone, F.col("doc_id") == F.col("__gone"), "left_anti")
-    return kept.where(F.col("doc_id").isNotNull()).dropDuplicates(["doc_id"]).unionByName(kept.where(F.col("doc_id").isNull())).select(*docs.columns)
+    again = found.where("n > 1").select(F.col("doc_id").alias("__again"))
+    if again.isEmpty():
+        return kept
+    again = offered(again)
+    once = kept.join(again, F.col("doc_id") == F.col("__again"), "left_anti")
+    return once.unionByName(kept.join(again, F.col("doc_id") == F.col("__again"), "left_semi").dropDuplicates(["doc_id"]))
