@@ -62,29 +62,45 @@ def test_pairs_of_the_small_table(spark, small):
     assert got == brute_kept({d: texts[d] for d in (582, 875, 643, 770, 1, 255)}) == {582, 643, 1}
 
 
-def test_ring_expression_equals_the_kernel(spark):
-    from pyspark.sql import functions as F
-
-    from veragg.llm.simhash import ring_passes
-
+def test_the_ring_passes_what_the_hamming_check_passes():
     rng = np.random.default_rng(7)
-    diff = np.zeros(3000, np.uint64)
-    for k in range(40):
-        diff[k * 50 :] ^= np.uint64(1) << rng.integers(0, 64, 3000 - k * 50).astype(np.uint64)
-    rows = spark.createDataFrame([(int(x),) for x in diff.view(np.int64)], "d long")
-    got = [r["x"] for r in rows.select(near_copies.ring_holds(F.col("d")).alias("x")).collect()]
-    want = ring_passes(diff, near_copies.SEGMENTS, near_copies.DISTANCE) & (np.bitwise_count(diff) <= near_copies.DISTANCE)
-    assert got == want.tolist() and 0 < want.sum() < 3000
+    diff = np.zeros((4000, 2), np.uint64)
+    for k in range(80):
+        bit = rng.integers(0, 128, 4000 - k * 50)
+        diff[np.arange(k * 50, 4000), bit // 64] ^= np.uint64(1) << (bit % 64).astype(np.uint64)
+    want = np.bitwise_count(diff).sum(axis=1) <= near_copies.DISTANCE
+    assert (near_copies.ring_passes(diff) == want).all() and 0 < want.sum() < 4000
+
+
+def test_fingerprints_of_near_sets_are_near():
+    rng, worst = np.random.default_rng(8), 0
+    for _ in range(300):
+        n = int(rng.integers(46, 900))
+        a = np.unique(rng.integers(0, 2**63, n, dtype=np.uint64))
+        lost = int(len(a) * 0.111)
+        b = np.unique(np.concatenate([a[rng.permutation(len(a))[lost:]], rng.integers(0, 2**63, lost, dtype=np.uint64)]))
+        x, y = near_copies.print_of(a), near_copies.print_of(b)
+        worst = max(worst, sum((p ^ q).bit_count() for p, q in zip(x, y)))
+    assert 20 < worst <= near_copies.DISTANCE
 
 
-def test_pairs_of_a_key_meet_in_blocks(spark, monkeypatch):
+@pytest.mark.parametrize("block, rows", [(2048, 10_000), (16, 10_000), (2048, 3), (40, 50)])
+def test_nodes_of_a_key_meet_in_blocks(spark, block, rows):
     rng = np.random.default_rng(3)
-    base = int(rng.integers(0, 2**62))
-    nodes = [(int(k), i, int(rng.integers(50, 80)), base ^ int(rng.integers(0, 2**30)) if i % 2 else int(rng.integers(0, 2**62))) for i in range(300) for k in rng.integers(0, 3, 1)]
-    shared = spark.createDataFrame(nodes, "k long, id long, size int, fp long")
-    want = {(a, b) for k, a, m, x in nodes for j, b, n, y in nodes if k == j and a < b and 5 * m >= 4 * n and 5 * n >= 4 * m and (x ^ y).bit_count() <= near_copies.DISTANCE}
-    monkeypatch.setattr(near_copies, "in_blocks", lambda *x: __import__("veragg.llm.simhash", fromlist=["x"]).in_blocks(*x, block=16))
-    assert {tuple(r) for r in near_copies.met_pairs(shared).collect()} == want and len(want) > 100
+    base, nodes = int(rng.integers(0, 2**62)), []
+    for i in range(300):
+        k = int(rng.choice([0, 1, 2, *range(10, 60)], p=[0.3, 0.2, 0.1, *[0.008] * 50]))
+        halves = [base ^ int(rng.integers(0, 2**22)) for _ in range(2)] if i % 2 else rng.integers(0, 2**62, 2).tolist()
+        nodes.append((k, i, int(rng.integers(50, 80)), *halves))
+    near_by = {(a, b) for k, a, m, x, y in nodes for j, b, n, v, w in nodes if k == j and a < b and 5 * m >= 4 * n and 5 * n >= 4 * m and (x ^ v).bit_count() + (y ^ w).bit_count() <= near_copies.DISTANCE}
+    held = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+    try:
+        shared = near_copies.counted(spark.createDataFrame(nodes, "k long, id long, size int, f long, g long"))
+        assert {tuple(r) for r in near_copies.met_pairs(shared, block).collect()} == near_by and len(near_by) > 500
+        assert {r["id"] for r in near_copies.met_nodes(shared, block).collect()} == {x for pair in near_by for x in pair}
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", held)
 
 
 def test_the_rest_after_the_rounds_is_exact(spark, monkeypatch):

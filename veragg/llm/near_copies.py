@@ -3,17 +3,17 @@
 At a similarity of 0.8 fingerprints of 64 bits differ in about ten; an index of segments that holds such pairs would have keys
 of five or six bits, which a fixed part of all documents share. So the keys are shingles here: put the shingles of all documents
 in one order; two sets of similarity 0.8 share a shingle among the first n - ceil(0.8 n) + 1 of each. Any order is right;
-shingles that are frequent in a sample come last, so that keys stay rare. What shares a key is filtered as in simhash: the
-fingerprints must pass the ring and then the full Hamming check, at a distance that all pairs of similarity 0.8 keep but for
-three in a million, and three in a hundred chance meetings. What is left is compared exactly.
+shingles that are frequent in a sample come last, so that keys stay rare. What shares a key is filtered as in simhash, by
+fingerprints of 128 bits: their differences must pass the ring and then the full Hamming check, at a distance that all pairs of
+similarity 0.8 keep but for one in a million, and of chance meetings one in a hundred thousand. What is left is compared exactly.
 
 A document goes only if one that stays, of smaller id, is as near as the bound. Documents of equal shingle sets are one
 node. In each of the first rounds the nodes that are least under all their keys, which stay for certain, are compared with
 what shares a key with them; a cluster of near copies is gone after one round at a cost in proportion to its size. What is
 left are chance meetings; their fingerprints are compared in blocks, and only pairs that pass leave a block.
 
-Texts are never shuffled but by more rows than may be broadcast: what travels are fingerprints and keys, and the shingles of
-those documents only that have a partner whose fingerprint passes.
+What travels are keys and fingerprints, and the shingles of those documents only that have a partner whose fingerprint passes;
+texts are joined with ids by broadcasts while these are few enough.
 
 Defined cases. Texts without words have the empty set and are copies of each other. A text of no more words than a shingle
 has one shingle. Of repeated rows with one id one stays. Rows without an id stay. Columns other than doc_id and text are not
@@ -31,14 +31,17 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ensure_checkpoint_dir, offered, settle, shuffle_partitions
-from .simhash import in_blocks, majority, ring_passes, segment_widths
+from .common import offered, settle, shuffle_partitions
+from .simhash import BLOCK, in_blocks, majority
 
 SHINGLE, SAMPLE, OFTEN, LATE, ROUNDS = 5, 4_000, 3, 65_536, 3
 #: The bound as a fraction of whole numbers: 0.8.
 OF, IN = 4, 5
-#: Differing bits and segments of the ring. By the binomial law 2.9 in a million pairs at the bound differ in more bits.
-DISTANCE, SEGMENTS = 24, 8
+#: Bits of a fingerprint, segments of the ring (a byte each), and bits in which near copies differ at most. By the binomial law 1.3
+#: in a million pairs at the bound differ in more bits, and 1.3 in a hundred thousand pairs by chance in no more.
+BITS, SEGMENTS, DISTANCE = 128, 16, 40
+#: Nodes of a key that are compared together with those of other keys.
+SMALL = 16
 
 
 def shingles(text: bytes, size: int = SHINGLE) -> np.ndarray:
@@ -68,26 +71,21 @@ def prefix(found: np.ndarray, late: np.ndarray) -> np.ndarray:
     return ordered[: len(found) - -(-OF * len(found) // IN) + 1]
 
 
-def _texts(batch: pa.RecordBatch) -> Iterator[bytes]:
-    kind = pa.binary() if batch.schema.field("text").type == pa.string() else pa.large_binary()
-    return (t.as_py() or b"" for t in batch.column("text").cast(kind))
+def print_of(found: np.ndarray) -> tuple[int, int]:
+    """The fingerprint of a set, in two halves; the second half has the first's hashes mixed once more."""
+    again = found ^ (found >> np.uint64(31))
+    again = again * np.uint64(0x9E3779B97F4A7C15)
+    again = (again ^ (again >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return majority(found), majority(again ^ (again >> np.uint64(32)))
 
 
 def _digest(found: np.ndarray) -> bytes:
     return xxhash.xxh128_digest(found.tobytes())
 
 
-def _sets(docs: DataFrame) -> DataFrame:
-    """doc_id, found (the shingles as bytes) of the rows whose set has the digest in the column `set`."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            found = [shingles(t) for t in _texts(batch)]
-            meant = pa.array([_digest(s) == w.as_py() for s, w in zip(found, batch.column("set"))], pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([s.tobytes() for s in found], pa.binary())], ["doc_id", "found"]).filter(meant)
-
-    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), "set")
-    return rows.mapInArrow(run, "doc_id long, found binary").groupBy("doc_id").agg(F.first("found").alias("found"))
+def _texts(batch: pa.RecordBatch) -> Iterator[bytes]:
+    kind = pa.binary() if batch.schema.field("text").type == pa.string() else pa.large_binary()
+    return (t.as_py() or b"" for t in batch.column("text").cast(kind))
 
 
 def frequent(docs: DataFrame) -> np.ndarray:
@@ -105,27 +103,55 @@ def frequent(docs: DataFrame) -> np.ndarray:
     return np.sort(np.array([r["k"] for r in rows], np.int64).view(np.uint64))
 
 
-def prints(docs: DataFrame, late: np.ndarray) -> DataFrame:
-    """doc_id, set (a digest of the shingles), size, fp (the fingerprint of the set), prefix."""
+def prints(docs: DataFrame) -> DataFrame:
+    """doc_id, set (a digest of the shingles), size, f and g (the halves of the fingerprint)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [shingles(t) for t in _texts(batch)]
+            halves = np.array([print_of(s) for s in found], np.uint64).reshape(-1, 2).view(np.int64)
+            columns = [batch.column("doc_id"), pa.array([_digest(s) for s in found], pa.binary()), pa.array([len(s) for s in found], pa.int32()), pa.array(halves[:, 0]), pa.array(halves[:, 1])]
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "set", "size", "f", "g"])
+
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, set binary, size int, f long, g long")
+
+
+def _of_nodes(docs: DataFrame, nodes: DataFrame) -> DataFrame:
+    """id, set, size, f, g of the nodes, each with a text that has this set."""
+    own = offered(nodes.select(*[F.col(c).alias(f"__{c}") for c in ("id", "set", "size", "f", "g")]))
+    return docs.select("doc_id", F.col("text").cast("string").alias("text")).join(own, F.col("doc_id") == F.col("__id")).select(*[F.col(f"__{c}").alias(c) for c in ("id", "set", "size", "f", "g")], "text")
+
+
+def index(docs: DataFrame, nodes: DataFrame, late: np.ndarray) -> DataFrame:
+    """k, id, size, f, g: a row for each key of each node. A text whose set is not that of its node, as ids repeat, has none."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = [shingles(t) for t in _texts(batch)]
-            columns = [
-                batch.column("doc_id"), pa.array([_digest(s) for s in found], pa.binary()),
-                pa.array([len(s) for s in found], pa.int32()), pa.array(np.array([majority(s) for s in found], np.uint64).view(np.int64)),
-                pa.array([prefix(s, late).view(np.int64) for s in found], pa.list_(pa.int64())),
-            ]
-            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "set", "size", "fp", "prefix"])
+            keys = [prefix(s, late) if _digest(s) == w.as_py() else s[:0] for s, w in zip(found, batch.column("set"))]
+            at = pa.array(np.repeat(np.arange(len(keys)), [len(k) for k in keys]))
+            flat = np.concatenate(keys).view(np.int64) if keys else np.empty(0, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(flat), *[batch.column(c).take(at) for c in ("id", "size", "f", "g")]], ["k", "id", "size", "f", "g"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, set binary, size int, fp long, prefix array<long>")
+    return _of_nodes(docs, nodes).mapInArrow(run, "k long, id long, size int, f long, g long")
+
+
+def sets_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
+    """id, found: the shingles of the nodes as bytes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [shingles(t) for t in _texts(batch)]
+            meant = pa.array([_digest(s) == w.as_py() for s, w in zip(found, batch.column("set"))], pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([s.tobytes() for s in found], pa.binary())], ["id", "found"]).filter(meant)
+
+    return _of_nodes(docs, nodes).mapInArrow(run, "id long, found binary").groupBy("id").agg(F.first("found").alias("found"))
 
 
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """Of the pairs a, b those whose sets (doc_id, found) are near."""
-    parts = shuffle_partitions(pairs.sparkSession)
-    left = sets.select(F.col("doc_id").alias("l"), F.col("found").alias("x"))
-    right = sets.select(F.col("doc_id").alias("r"), F.col("found").alias("y"))
+    """Of the pairs a, b those whose sets (id, found) are near."""
+    left = sets.select(F.col("id").alias("l"), F.col("found").alias("x"))
+    right = sets.select(F.col("id").alias("r"), F.col("found").alias("y"))
     both = pairs.join(left, F.col("a") == F.col("l")).select("a", "b", "x").join(right, F.col("b") == F.col("r")).select("a", "b", "x", "y")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -134,7 +160,7 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
             good = [near(np.frombuffer(p.as_py(), np.uint64), np.frombuffer(q.as_py(), np.uint64)) for p, q in zip(x, y)]
             yield batch.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
 
-    return both.mapInArrow(run, "a long, b long").repartition(parts, "b")
+    return both.mapInArrow(run, "a long, b long")
 
 
 def _without(rows: DataFrame, column: str, gone: DataFrame) -> DataFrame:
@@ -145,128 +171,161 @@ def _alike(a: str, b: str) -> Column:
     return (F.col(a) * IN >= F.col(b) * OF) & (F.col(b) * IN >= F.col(a) * OF)
 
 
-def ring_holds(diff: Column, segments: int = SEGMENTS, distance: int = DISTANCE) -> Column:
-    """ring_passes, then the full Hamming check, as an expression."""
-    counts, at = [], 0
-    for w in segment_widths(segments):
-        counts.append(F.bit_count(diff.bitwiseAND(F.lit((((1 << w) - 1) << at) - (1 << 64 if at + w == 64 else 0)))))
-        at += w
-    starts = []
-    for start in range(segments):
-        chain, good = F.lit(0), F.lit(True)
-        for length in range(1, segments):
-            chain = chain + counts[(start + length - 1) % segments]
-            good = good & (chain <= length * distance // segments)
-        starts.append(good)
-    return functools.reduce(Column.__or__, starts) & (F.bit_count(diff) <= distance)
-
-
-def _passing(sizes_a: np.ndarray, fps_a: np.ndarray, sizes_b: np.ndarray, fps_b: np.ndarray) -> np.ndarray:
-    """Which of a (rows) and b (columns) are of like size and pass the ring and the Hamming check."""
-    diff = fps_a[:, None] ^ fps_b[None, :]
-    out = (IN * sizes_a[:, None] >= OF * sizes_b[None, :]) & (IN * sizes_b[None, :] >= OF * sizes_a[:, None])
-    p, q = np.nonzero(out)
-    d = diff[p, q]
-    out[p, q] = ring_passes(d, SEGMENTS, DISTANCE) & (np.bitwise_count(d) <= DISTANCE)
-    return out
-
-
-def _pairs_of(ids: np.ndarray, sizes: np.ndarray, fps: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """The passing pairs of the nodes of a key, in tiles."""
-    for i in range(0, len(ids), 512):
-        for j in range(i, len(ids), 512):
-            x, y = slice(i, i + 512), slice(j, j + 512)
-            p, q = np.nonzero(_passing(sizes[x], fps[x], sizes[y], fps[y]) & (ids[x, None] < ids[None, y]))
-            if len(p):
-                yield pa.RecordBatch.from_arrays([pa.array(ids[x][p]), pa.array(ids[y][q])], ["a", "b"])
-
-
-def _alive_of(ids: np.ndarray, sizes: np.ndarray, fps: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """The nodes of a key that pass with another one. All are compared with the first; only those that fail are compared with all,
-    so a group of near copies takes one round."""
-    alive = np.zeros(len(ids), bool)
-    for first in (0, len(ids) // 2):
-        with_first = _passing(sizes[first : first + 1], fps[first : first + 1], sizes, fps)[0] & (ids != ids[first])
-        alive |= with_first
-        alive[first] |= with_first.any()
-    rest = np.flatnonzero(~alive)
+def ring_passes(diff: np.ndarray) -> np.ndarray:
+    """Whether differing bits (n x 2 halves of XORs) meet the pigeonring condition and then the Hamming check: from some segment
+    on, every chain of segments keeps its budget."""
+    counts = np.bitwise_count(np.ascontiguousarray(diff).view(np.uint8).reshape(len(diff), SEGMENTS))
+    ok = np.zeros(len(diff), bool)
+    for start in range(SEGMENTS):
+        # Most pairs fail at the first segments of a chain, so the chain is followed for those that are left.
+        left = np.flatnonzero(~ok & (counts[:, start] <= DISTANCE // SEGMENTS))
+        chain = counts[left, start].astype(np.int16)
+        for length in range(2, SEGMENTS + 1):
+            if not len(left):
+                break
+            chain += counts[left, (start + length - 1) % SEGMENTS]
+            good = chain <= length * DISTANCE // SEGMENTS
+            left, chain = left[good], chain[good]
+        ok[left] = True
+    ok[ok] = counts[ok].sum(axis=1, dtype=np.int16) <= DISTANCE
+    return ok
+
+
+class Group:
+    """Nodes that share keys, as arrays; the rows of one key stand together."""
+
+    def __init__(self, ids: np.ndarray, sizes: np.ndarray, halves: np.ndarray) -> None:
+        self.ids, self.sizes, self.halves = ids, sizes.astype(np.int64), halves
+
+    def passing(self, p: np.ndarray, q: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Of the places p, q those of different nodes of like size whose fingerprints pass."""
+        a, b = self.sizes[p], self.sizes[q]
+        alike = (self.ids[p] != self.ids[q]) & (IN * a >= OF * b) & (IN * b >= OF * a)
+        p, q = p[alike], q[alike]
+        good = ring_passes(self.halves[p] ^ self.halves[q])
+        return p[good], q[good]
+
+    def across(self, rows: np.ndarray, columns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return self.passing(np.repeat(rows, len(columns)), np.tile(columns, len(rows)))
+
+
+def _all_pairs(group: Group, at: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """The passing pairs of the places of one key, in tiles."""
+    for i in range(0, len(at), 512):
+        for j in range(i, len(at), 512):
+            p, q = group.across(at[i : i + 512], at[j : j + 512])
+            if i == j:
+                p, q = p[p < q], q[p < q]
+            yield p, q
+
+
+def _some_partner(group: Group, at: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Passing pairs of the places of one key, among them one at least for each node that has any. All are compared with the first;
+    only those that fail are compared with all, so a group of near copies takes one round."""
+    open_ = np.ones(len(at), bool)
+    p, q = group.across(at[:1], at)
+    open_[np.searchsorted(at, q)] = False
+    yield p, q
+    rest = at[open_]
     for i in range(0, len(rest), 512):
-        at = rest[i : i + 512]
-        for j in range(0, len(ids), 512):
-            y = slice(j, j + 512)
-            good = _passing(sizes[at], fps[at], sizes[y], fps[y]) & (ids[at, None] != ids[None, y])
-            alive[at] |= good.any(axis=1)
-    if alive.any():
-        yield pa.RecordBatch.from_arrays([pa.array(np.unique(ids[alive]))], ["id"])
+        for j in range(0, len(at), 512):
+            yield group.across(rest[i : i + 512], at[j : j + 512])
 
 
-def _by_key(group) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """group over the nodes of each key and pair of blocks, from batches sorted by these; a key may span batches."""
+def _by_key(within: Callable, emit: Callable) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Over batches sorted by (k, block): the passing pairs of each key's places. Keys of few nodes are compared together, the others
+    by `within`; the last key of a batch goes on in the next."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[list[np.ndarray]] = []
-        held_key = None
+        held: list[np.ndarray] | None = None
+        for batch in _ended(batches):
+            if batch is None:
+                rows, last = held, True
+                if rows is None:
+                    return
+            else:
+                rows = [batch.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("k", "block", "id", "size", "f", "g")]
+                rows = rows if held is None else [np.concatenate([h, r]) for h, r in zip(held, rows)]
+                last = False
+            k, block = rows[0], rows[1]
+            ends = np.flatnonzero((k[1:] != k[:-1]) | (block[1:] != block[:-1])) + 1
+            starts, stops = np.concatenate([[0], ends]), np.concatenate([ends, [len(k)]])
+            if not last:
+                held = [r[starts[-1] :].copy() for r in rows]
+                starts, stops = starts[:-1], stops[:-1]
+            group, sizes = Group(rows[2], rows[3], np.stack([rows[4], rows[5]], axis=1).view(np.uint64)), stops - starts
+            found: list[tuple[np.ndarray, np.ndarray]] = []
+            few = np.flatnonzero((sizes > 1) & (sizes <= SMALL))
+            for gap in range(1, int(sizes[few].max()) if len(few) else 0):
+                deep = few[sizes[few] > gap]
+                p = np.concatenate([np.arange(starts[i], stops[i] - gap) for i in deep]) if len(deep) < 32 else _spread(starts[deep], sizes[deep] - gap)
+                found.append(group.passing(p, p + gap))
+            for i in np.flatnonzero(sizes > SMALL):
+                found.extend(within(group, np.arange(starts[i], stops[i])))
+            for p, q in found:
+                if len(p):
+                    yield emit(group.ids[p], group.ids[q])
 
-        def flush() -> Iterator[pa.RecordBatch]:
-            ids, sizes, fps = map(np.concatenate, zip(*held))
-            order = np.argsort(ids, kind="stable")
-            if len(order) > 1:
-                yield from group(ids[order], sizes[order].astype(np.int64), fps[order])
+    return run
 
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            key = np.stack([batch.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("k", "block")])
-            rows = [batch.column(c).to_numpy(zero_copy_only=False) for c in ("id", "size", "fp")]
-            rows[2] = rows[2].astype(np.int64).view(np.uint64)
-            starts = np.concatenate([[0], np.flatnonzero((key[:, 1:] != key[:, :-1]).any(axis=0)) + 1, [batch.num_rows]])
-            for a, b in zip(starts.tolist(), starts[1:].tolist()):
-                now = tuple(key[:, a].tolist())
-                if now != held_key and held:
-                    yield from flush()
-                    held = []
-                held_key = now
-                held.append([r[a:b].copy() for r in rows])
-        if held:
-            yield from flush()
 
-    return run
+def _spread(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """start, start + 1, ... of each run, sizes long."""
+    total = np.concatenate([[0], np.cumsum(sizes)])
+    return np.arange(total[-1]) + np.repeat(starts - total[:-1], sizes)
 
 
-def _met(shared: DataFrame) -> DataFrame:
-    """shared (k, id, size, fp) dealt by key and pair of blocks, without keys of one node."""
-    counts = shared.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("__k"), "n").repartition(shuffle_partitions(shared.sparkSession))
-    rows = in_blocks(shared.join(counts, F.col("k") == F.col("__k")).select("k", "id", "size", "fp", "n"), ("k",), "id")
-    return rows.select("k", "block", "id", "size", "fp")
+def _ended(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | None]:
+    """The batches that have rows, then None."""
+    yield from (b for b in batches if b.num_rows)
+    yield None
 
 
-def met_pairs(shared: DataFrame) -> DataFrame:
-    """a, b (a < b) of the nodes (k, id, size, fp) that share a key, are of like size and pass the ring and the Hamming check. Nodes
-    of a key meet in blocks, so no key is one task's work, and chance meetings never become rows."""
-    return _met(shared).mapInArrow(_by_key(_pairs_of), "a long, b long").distinct()
+def _pair_batch(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
 
 
-def met_nodes(shared: DataFrame) -> DataFrame:
-    """id of the nodes that have such a partner; no pairs leave a block."""
-    return _met(shared).mapInArrow(_by_key(_alive_of), "id long").distinct()
+def _node_batch(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(np.unique(np.concatenate([a, b])))], ["id"])
+
+
+def _blocked(shared: DataFrame, block: int) -> DataFrame:
+    return in_blocks(shared.select("k", "id", "size", "f", "g", "n"), ("k",), "id", block).select("k", "block", "id", "size", "f", "g")
+
+
+def met_pairs(shared: DataFrame, block: int = BLOCK) -> DataFrame:
+    """a, b (a < b) of the nodes (k, id, size, f, g; n: nodes of the key) that share a key, are of like size and pass the ring and the
+    Hamming check. Nodes of a key meet in blocks, so no key is one task's work, and chance meetings never become rows."""
+    return _blocked(shared, block).mapInArrow(_by_key(_all_pairs, _pair_batch), "a long, b long").distinct()
+
+
+def met_nodes(shared: DataFrame, block: int = BLOCK) -> DataFrame:
+    """id of the nodes that have such a partner."""
+    return _blocked(shared, block).mapInArrow(_by_key(_some_partner, _node_batch), "id long").distinct()
+
+
+def counted(shared: DataFrame) -> DataFrame:
+    """shared with n, the nodes of each key, without keys of one node."""
+    often = offered(shared.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("__k"), F.col("n").alias("__n")))
+    return shared.join(often, F.col("k") == F.col("__k")).select("k", "id", "size", "f", "g", F.col("__n").alias("n"))
 
 
 def dropped(shared: DataFrame, sets: DataFrame, rounds: int = ROUNDS) -> DataFrame:
-    """id: the nodes that are near a node of smaller id that stays. shared: k, id, size, fp for keys that nodes share."""
+    """id: the nodes that are near a node of smaller id that stays. shared: k, id, size, f, g for keys that nodes share."""
     out, parts = [], shuffle_partitions(shared.sparkSession)
     for _ in range(rounds):
         least = shared.groupBy("k").agg(F.min("id").alias("a"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("kk"), "a").repartition(parts)
-        met = settle(shared.join(least, F.col("k") == F.col("kk")).select("k", "id", "size", "fp", "a"))
+        met = settle(shared.join(least, F.col("k") == F.col("kk")).select("k", "id", "size", "f", "g", "a"))
         if met.isEmpty():
             break
-        sure = settle(met.groupBy("id").agg(F.max(F.col("a") < F.col("id")).alias("later"), F.first("size").alias("of"), F.first("fp").alias("as")).where("NOT later").select("id", "of", "as"))
-        pairs = met.where("a < id").select("a", F.col("id").alias("b"), "size", "fp").distinct().join(sure.withColumnRenamed("id", "s"), F.col("a") == F.col("s"))
-        pairs = pairs.where(_alike("size", "of") & ring_holds(F.col("fp").bitwiseXOR(F.col("as"))))
-        gone = settle(verified(pairs.select("a", "b"), sets).select(F.col("b").alias("id")).distinct())
+        sure = settle(met.groupBy("id").agg(F.max(F.col("a") < F.col("id")).alias("later"), *[F.first(c).alias(f"s_{c}") for c in ("size", "f", "g")]).where("NOT later").drop("later"))
+        pairs = met.where("a < id").select("a", F.col("id").alias("b"), "size", "f", "g").distinct().join(sure.withColumnRenamed("id", "s"), F.col("a") == F.col("s"))
+        differing = F.bit_count(F.col("f").bitwiseXOR(F.col("s_f"))) + F.bit_count(F.col("g").bitwiseXOR(F.col("s_g")))
+        gone = settle(verified(pairs.where(_alike("size", "s_size") & (differing <= DISTANCE)).select("a", "b"), sets).select(F.col("b").alias("id")).distinct())
         out.append(gone)
-        shared = settle(_without(met.select("k", "id", "size", "fp"), "id", sure.select("id").unionByName(gone)))
+        shared = settle(_without(met.select("k", "id", "size", "f", "g"), "id", sure.select("id").unionByName(gone)))
     else:
-        edges = settle(verified(met_pairs(shared), sets))
+        edges = settle(verified(met_pairs(counted(shared)), sets))
         while not edges.isEmpty():
             # What is not near an undecided node of smaller id stays, and what is near it goes.
             sure = _without(edges, "a", edges.select(F.col("b").alias("id")).distinct())
@@ -276,31 +335,18 @@ def dropped(shared: DataFrame, sets: DataFrame, rounds: int = ROUNDS) -> DataFra
     return functools.reduce(DataFrame.unionByName, out) if out else shared.select("id").limit(0)
 
 
-def _written(df: DataFrame) -> DataFrame:
-    """df on the shared folder, in the splits that it has."""
-    ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint()
-
-
 def representatives(docs: DataFrame) -> DataFrame:
     """docs without near copies of documents that stay, with their columns. Of repeated rows with one id one stays; rows
     without an id stay, as no id tells them apart."""
     named = docs.where(F.col("doc_id").isNotNull())
     parts = shuffle_partitions(docs.sparkSession)
-    every = _written(prints(named, frequent(named)))
+    late = frequent(named)
     # Of rows that share an id the one of the least set stands for it.
-    found = settle(every.groupBy("doc_id").agg(F.min(F.struct("set", "size", "fp")).alias("p"), F.count(F.lit(1)).alias("n")).select("doc_id", "p.*", "n"))
-    nodes = settle(found.groupBy("set").agg(F.min("doc_id").alias("id"), F.first("size").alias("size"), F.first("fp").alias("fp")))
-    own = nodes.select(F.col("set").alias("s"), "id", F.col("size").alias("of"), F.col("fp").alias("as")).repartition(parts)
-    keyed = every.select("doc_id", "set", "prefix").join(own, (F.col("doc_id") == F.col("id")) & (F.col("set") == F.col("s")))
-    index = keyed.select(F.explode("prefix").alias("k"), "id", F.col("of").alias("size"), F.col("as").alias("fp"))
-    often = offered(index.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("kk")))
-    shared = settle(index.join(often, F.col("k") == F.col("kk")).select("k", "id", "size", "fp"))
-    alive = settle(met_nodes(shared))
-    shared = settle(shared.join(offered(alive.select(F.col("id").alias("m"))), F.col("id") == F.col("m")).select("k", "id", "size", "fp"))
-    meant = offered(alive.select(F.col("id").alias("m")).join(nodes, F.col("m") == F.col("id")).select("m", F.col("set").alias("__set")))
-    sets = settle(_sets(named.select("doc_id", "text").join(meant, F.col("doc_id") == F.col("m")).withColumnRenamed("__set", "set")))
-    away = dropped(shared, sets)
+    found = settle(prints(named).groupBy("doc_id").agg(F.min(F.struct("set", "size", "f", "g")).alias("p"), F.count(F.lit(1)).alias("n")).select("doc_id", "p.*", "n"))
+    nodes = settle(found.groupBy("set").agg(F.min("doc_id").alias("id"), *[F.first(c).alias(c) for c in ("size", "f", "g")]))
+    alive = settle(met_nodes(counted(index(named, nodes, late))))
+    nearer = settle(nodes.join(alive.withColumnRenamed("id", "m"), F.col("id") == F.col("m")).drop("m"))
+    away = dropped(settle(index(named, nearer, late)), settle(sets_of(named, nearer)))
     equal = nodes.select(F.col("set").alias("s"), "id").repartition(parts)
     copies = found.join(equal, F.col("set") == F.col("s")).where("doc_id <> id").select("doc_id")
     gone = offered(copies.unionByName(away.select(F.col("id").alias("doc_id"))).distinct().withColumnRenamed("doc_id", "__gone"))
