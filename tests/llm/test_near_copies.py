@@ -97,19 +97,23 @@ def test_nodes_of_a_key_meet_in_blocks(spark, block, rows):
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
     try:
         shared = near_copies.counted(spark.createDataFrame(nodes, "k long, id long, size int, f long, g long"))
-        assert {tuple(r) for r in near_copies.met_pairs(shared, block).collect()} == near_by and len(near_by) > 500
-        assert {r["id"] for r in near_copies.met_nodes(shared, block).collect()} == {x for pair in near_by for x in pair}
+        links = near_copies.met(shared, block)
+        found = {tuple(r) for r in links.collect()}
+        assert found <= near_by and len(near_by) > 500 and {x for pair in found for x in pair} == {x for pair in near_by for x in pair}
+        root = {r["id"]: r["root"] for r in near_copies.components_of(links).collect()}
+        assert all(root[a] == root[b] for a, b in near_by)
     finally:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", held)
 
 
-def test_the_rest_after_the_rounds_is_exact(spark, monkeypatch):
-    """Documents that share a key but are near no one of the first rounds: chains of chance meetings."""
+@pytest.mark.parametrize("block", [8, 2048])
+def test_large_components_are_exact(spark, block):
+    """Documents that share keys but are near some of them only, in components that one task holds or does not hold."""
     rng, texts = np.random.default_rng(4), {}
     common = [f"c{i}" for i in range(60)]
-    for d in range(60):
+    for d in range(90):
         words = common[: int(rng.integers(40, 60))] + [f"u{d % 20}x{i}" for i in range(int(rng.integers(5, 25)))]
         texts[d] = " ".join(words)
-    monkeypatch.setattr(near_copies, "ROUNDS", 1)
     docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
-    assert {r["doc_id"] for r in near_copies.representatives(docs).collect()} == brute_kept(texts)
+    want = brute_kept(texts)
+    assert {r["doc_id"] for r in near_copies.representatives(docs, block).collect()} == want and 10 < len(want) < 80

@@ -7,10 +7,12 @@ shingles that are frequent in a sample come last, so that keys stay rare. What s
 fingerprints of 128 bits: their differences must pass the ring and then the full Hamming check, at a distance that all pairs of
 similarity 0.8 keep but for one in a million, and of chance meetings one in a hundred thousand. What is left is compared exactly.
 
-A document goes only if one that stays, of smaller id, is as near as the bound. Documents of equal shingle sets are one
-node. In each of the first rounds the nodes that are least under all their keys, which stay for certain, are compared with
-what shares a key with them; a cluster of near copies is gone after one round at a cost in proportion to its size. What is
-left are chance meetings; their fingerprints are compared in blocks, and only pairs that pass leave a block.
+A document goes only if one that stays, of smaller id, is as near as the bound. Documents of equal shingle sets are one node. Of
+the pairs that pass the filter a spanning forest leaves each group of nodes that share a key, so what is written is in proportion
+to the nodes. Its components are told apart by the shingles of their nodes, each component whole, in order of id. Components
+that no task should hold go another way: first the nodes that are least under all their keys, which stay for certain, are
+compared with what shares a key with them, so that a large cluster of near copies is gone after a round or two; then the rest
+is compared in pairs of blocks, and only near pairs leave a block.
 
 What travels are keys and fingerprints, and the shingles of those documents only that have a partner whose fingerprint passes;
 texts are joined with ids by broadcasts while these are few enough.
@@ -31,8 +33,8 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import offered, settle, shuffle_partitions
-from .simhash import BLOCK, in_blocks, majority
+from .common import ensure_checkpoint_dir, offered, settle, shuffle_partitions
+from .simhash import BLOCK, components, in_blocks, majority
 
 SHINGLE, SAMPLE, OFTEN, LATE, ROUNDS = 5, 4_000, 3, 65_536, 3
 #: The bound as a fraction of whole numbers: 0.8.
@@ -145,7 +147,7 @@ def sets_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
             meant = pa.array([_digest(s) == w.as_py() for s, w in zip(found, batch.column("set"))], pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([s.tobytes() for s in found], pa.binary())], ["id", "found"]).filter(meant)
 
-    return _of_nodes(docs, nodes).mapInArrow(run, "id long, found binary").groupBy("id").agg(F.first("found").alias("found"))
+    return _of_nodes(docs, nodes).mapInArrow(run, "id long, found binary")
 
 
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -205,36 +207,25 @@ class Group:
         good = ring_passes(self.halves[p] ^ self.halves[q])
         return p[good], q[good]
 
-    def across(self, rows: np.ndarray, columns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        return self.passing(np.repeat(rows, len(columns)), np.tile(columns, len(rows)))
 
+def _forest(group: Group, at: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """A spanning forest of the passing pairs of the places of one key. Each place is compared with those that are not reached yet,
+    so a group of near copies takes one comparison with all."""
+    left = at
+    while len(left):
+        queue, left = [left[0]], left[1:]
+        while queue and len(left):
+            here = queue.pop()
+            _, met = group.passing(np.full(len(left), here), left)
+            if len(met):
+                yield np.full(len(met), here), met
+                queue.extend(met.tolist())
+                left = left[~np.isin(left, met, assume_unique=True)]
 
-def _all_pairs(group: Group, at: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """The passing pairs of the places of one key, in tiles."""
-    for i in range(0, len(at), 512):
-        for j in range(i, len(at), 512):
-            p, q = group.across(at[i : i + 512], at[j : j + 512])
-            if i == j:
-                p, q = p[p < q], q[p < q]
-            yield p, q
 
-
-def _some_partner(group: Group, at: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Passing pairs of the places of one key, among them one at least for each node that has any. All are compared with the first;
-    only those that fail are compared with all, so a group of near copies takes one round."""
-    open_ = np.ones(len(at), bool)
-    p, q = group.across(at[:1], at)
-    open_[np.searchsorted(at, q)] = False
-    yield p, q
-    rest = at[open_]
-    for i in range(0, len(rest), 512):
-        for j in range(0, len(at), 512):
-            yield group.across(rest[i : i + 512], at[j : j + 512])
-
-
-def _by_key(within: Callable, emit: Callable) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """Over batches sorted by (k, block): the passing pairs of each key's places. Keys of few nodes are compared together, the others
-    by `within`; the last key of a batch goes on in the next."""
+def _by_key() -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Over batches sorted by (k, block): links through the passing pairs of each key's nodes. Keys of few nodes are compared
+    together; the last key of a batch goes on in the next."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] | None = None
@@ -254,17 +245,16 @@ def _by_key(within: Callable, emit: Callable) -> Callable[[Iterator[pa.RecordBat
                 held = [r[starts[-1] :].copy() for r in rows]
                 starts, stops = starts[:-1], stops[:-1]
             group, sizes = Group(rows[2], rows[3], np.stack([rows[4], rows[5]], axis=1).view(np.uint64)), stops - starts
-            found: list[tuple[np.ndarray, np.ndarray]] = []
             few = np.flatnonzero((sizes > 1) & (sizes <= SMALL))
             for gap in range(1, int(sizes[few].max()) if len(few) else 0):
                 deep = few[sizes[few] > gap]
                 p = np.concatenate([np.arange(starts[i], stops[i] - gap) for i in deep]) if len(deep) < 32 else _spread(starts[deep], sizes[deep] - gap)
-                found.append(group.passing(p, p + gap))
-            for i in np.flatnonzero(sizes > SMALL):
-                found.extend(within(group, np.arange(starts[i], stops[i])))
-            for p, q in found:
+                p, q = group.passing(p, p + gap)
                 if len(p):
-                    yield emit(group.ids[p], group.ids[q])
+                    yield _link_batch(group.ids[p], group.ids[q])
+            for i in np.flatnonzero(sizes > SMALL):
+                for p, q in _forest(group, np.arange(starts[i], stops[i])):
+                    yield _link_batch(group.ids[p], group.ids[q])
 
     return run
 
@@ -281,27 +271,77 @@ def _ended(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | None]
     yield None
 
 
-def _pair_batch(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
+def _link_batch(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
 
 
-def _node_batch(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(np.unique(np.concatenate([a, b])))], ["id"])
-
-
-def _blocked(shared: DataFrame, block: int) -> DataFrame:
-    return in_blocks(shared.select("k", "id", "size", "f", "g", "n"), ("k",), "id", block).select("k", "block", "id", "size", "f", "g")
-
-
-def met_pairs(shared: DataFrame, block: int = BLOCK) -> DataFrame:
-    """a, b (a < b) of the nodes (k, id, size, f, g; n: nodes of the key) that share a key, are of like size and pass the ring and the
-    Hamming check. Nodes of a key meet in blocks, so no key is one task's work, and chance meetings never become rows."""
-    return _blocked(shared, block).mapInArrow(_by_key(_all_pairs, _pair_batch), "a long, b long").distinct()
-
-
-def met_nodes(shared: DataFrame, block: int = BLOCK) -> DataFrame:
-    """id of the nodes that have such a partner."""
-    return _blocked(shared, block).mapInArrow(_by_key(_some_partner, _node_batch), "id long").distinct()
+def met(shared: DataFrame, block: int = BLOCK) -> DataFrame:
+    """a, b: links that join all nodes (k, id, size, f, g; n: nodes of the key) that share a key, are of like size and pass the ring and
+    the Hamming check. Nodes of a key meet in blocks, so no key is one task's work, and chance meetings never become rows."""
+    rows = in_blocks(shared.select("k", "id", "size", "f", "g", "n"), ("k",), "id", block).select("k", "block", "id", "size", "f", "g")
+    return rows.mapInArrow(_by_key(), "a long, b long").distinct()
+
+
+class Sets:
+    """Sets of shingles as numbers, to count what one of them shares with all others at once."""
+
+    def __init__(self, found: list[bytes]) -> None:
+        parts = [np.frombuffer(x, np.uint64) for x in found]
+        self.sizes = np.array([len(x) for x in parts], np.int64)
+        names, self.codes = np.unique(np.concatenate(parts), return_inverse=True)
+        self.starts = np.cumsum(self.sizes) - self.sizes
+        self.mark = np.zeros(len(names), bool)
+
+    def near(self, i: int) -> np.ndarray:
+        """Which sets are as near to set i as the bound."""
+        own = self.codes[self.starts[i] : self.starts[i] + self.sizes[i]]
+        self.mark[own] = True
+        both = np.add.reduceat(self.mark[self.codes], self.starts, dtype=np.int64)
+        self.mark[own] = False
+        return IN * both >= OF * (self.sizes[i] + self.sizes - both)
+
+
+def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, list[bytes]]]:
+    """ids in ascending order and their sets for each (root, block) of sorted batches; a group may span batches."""
+    ids: list[int] = []
+    found: list[bytes] = []
+    held = None
+
+    def group() -> tuple[np.ndarray, list[bytes]]:
+        # A node of both blocks of a pair stands once.
+        own, first = np.unique(np.array(ids, np.int64), return_index=True)
+        return own, [found[i] for i in first]
+
+    for batch in batches:
+        for key, i, x in zip(zip(batch.column("root").to_pylist(), batch.column("block").to_pylist()), batch.column("id").to_pylist(), batch.column("found")):
+            if key != held and ids:
+                yield group()
+                ids, found = [], []
+            held = key
+            ids.append(i)
+            found.append(x.as_py())
+    if ids:
+        yield group()
+
+
+def _whole_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of each whole component the ids that go."""
+    for ids, found in _grouped(batches):
+        sets, stays = Sets(found), np.ones(len(ids), bool)
+        for i in range(len(ids)):
+            if stays[i]:
+                stays[i + 1 :] &= ~sets.near(i)[i + 1 :]
+        yield pa.RecordBatch.from_arrays([pa.array(ids[~stays])], ["id"])
+
+
+def _near_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The near pairs of each group."""
+    for ids, found in _grouped(batches):
+        sets = Sets(found)
+        for i in range(len(ids)):
+            b = ids[i + 1 :][sets.near(i)[i + 1 :]]
+            if len(b):
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(b), ids[i])), pa.array(b)], ["a", "b"])
 
 
 def counted(shared: DataFrame) -> DataFrame:
@@ -310,45 +350,69 @@ def counted(shared: DataFrame) -> DataFrame:
     return shared.join(often, F.col("k") == F.col("__k")).select("k", "id", "size", "f", "g", F.col("__n").alias("n"))
 
 
-def dropped(shared: DataFrame, sets: DataFrame, rounds: int = ROUNDS) -> DataFrame:
-    """id: the nodes that are near a node of smaller id that stays. shared: k, id, size, f, g for keys that nodes share."""
+def dropped(shared: DataFrame, sets: DataFrame, members: DataFrame, rounds: int = ROUNDS, block: int = BLOCK) -> DataFrame:
+    """id: the nodes of large components that are near a node of smaller id that stays. shared: k, id, size, f, g for keys that nodes
+    share; members: id and the root of its component."""
     out, parts = [], shuffle_partitions(shared.sparkSession)
     for _ in range(rounds):
         least = shared.groupBy("k").agg(F.min("id").alias("a"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("kk"), "a").repartition(parts)
         met = settle(shared.join(least, F.col("k") == F.col("kk")).select("k", "id", "size", "f", "g", "a"))
-        if met.isEmpty():
-            break
         sure = settle(met.groupBy("id").agg(F.max(F.col("a") < F.col("id")).alias("later"), *[F.first(c).alias(f"s_{c}") for c in ("size", "f", "g")]).where("NOT later").drop("later"))
         pairs = met.where("a < id").select("a", F.col("id").alias("b"), "size", "f", "g").distinct().join(sure.withColumnRenamed("id", "s"), F.col("a") == F.col("s"))
         differing = F.bit_count(F.col("f").bitwiseXOR(F.col("s_f"))) + F.bit_count(F.col("g").bitwiseXOR(F.col("s_g")))
         gone = settle(verified(pairs.where(_alike("size", "s_size") & (differing <= DISTANCE)).select("a", "b"), sets).select(F.col("b").alias("id")).distinct())
         out.append(gone)
         shared = settle(_without(met.select("k", "id", "size", "f", "g"), "id", sure.select("id").unionByName(gone)))
-    else:
-        edges = settle(verified(met_pairs(counted(shared)), sets))
-        while not edges.isEmpty():
-            # What is not near an undecided node of smaller id stays, and what is near it goes.
-            sure = _without(edges, "a", edges.select(F.col("b").alias("id")).distinct())
-            gone = settle(sure.select(F.col("b").alias("id")).distinct())
-            out.append(gone)
-            edges = settle(_without(_without(edges, "b", gone), "a", gone))
-    return functools.reduce(DataFrame.unionByName, out) if out else shared.select("id").limit(0)
-
-
-def representatives(docs: DataFrame) -> DataFrame:
+    left = shared.select("id").distinct()
+    rows = members.join(offered(left.withColumnRenamed("id", "m")), F.col("id") == F.col("m")).select("id", "root")
+    counts = offered(rows.groupBy("root").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("root").alias("r"), "n"))
+    blocks = rows.join(counts, F.col("root") == F.col("r")).select("root", "id", "n")
+    carried = blocks.join(sets.withColumnRenamed("id", "s"), F.col("id") == F.col("s")).select("root", "id", "n", "found")
+    edges = settle(in_blocks(carried, ("root",), "id", block).select("root", "block", "id", "found").mapInArrow(_near_pairs, "a long, b long").distinct())
+    while not edges.isEmpty():
+        # What is not near an undecided node of smaller id stays, and what is near it goes.
+        sure = _without(edges, "a", edges.select(F.col("b").alias("id")).distinct())
+        gone = settle(sure.select(F.col("b").alias("id")).distinct())
+        out.append(gone)
+        edges = settle(_without(_without(edges, "b", gone), "a", gone))
+    return functools.reduce(DataFrame.unionByName, out)
+
+
+def _written(df: DataFrame) -> DataFrame:
+    """df on the shared folder, in the splits that it has."""
+    ensure_checkpoint_dir(df.sparkSession)
+    return df.checkpoint()
+
+
+def components_of(links: DataFrame) -> DataFrame:
+    """id, root, n (nodes of the component) for the nodes of links a, b."""
+    found = components(links)
+    rows = found.unionByName(found.select(F.col("root").alias("v"), "root")).distinct().select(F.col("v").alias("id"), "root")
+    counts = offered(rows.groupBy("root").agg(F.count(F.lit(1)).alias("n")).select(F.col("root").alias("r"), "n"))
+    return rows.join(counts, F.col("root") == F.col("r")).select("id", "root", "n")
+
+
+def representatives(docs: DataFrame, block: int = BLOCK) -> DataFrame:
     """docs without near copies of documents that stay, with their columns. Of repeated rows with one id one stays; rows
-    without an id stay, as no id tells them apart."""
+    without an id stay, as no id tells them apart. block: nodes of a component that one task may hold."""
     named = docs.where(F.col("doc_id").isNotNull())
     parts = shuffle_partitions(docs.sparkSession)
     late = frequent(named)
     # Of rows that share an id the one of the least set stands for it.
     found = settle(prints(named).groupBy("doc_id").agg(F.min(F.struct("set", "size", "f", "g")).alias("p"), F.count(F.lit(1)).alias("n")).select("doc_id", "p.*", "n"))
     nodes = settle(found.groupBy("set").agg(F.min("doc_id").alias("id"), *[F.first(c).alias(c) for c in ("size", "f", "g")]))
-    alive = settle(met_nodes(counted(index(named, nodes, late))))
-    nearer = settle(nodes.join(alive.withColumnRenamed("id", "m"), F.col("id") == F.col("m")).drop("m"))
-    away = dropped(settle(index(named, nearer, late)), settle(sets_of(named, nearer)))
+    members = settle(components_of(met(counted(index(named, nodes, late)), block)))
+    nearer = nodes.join(offered(members.select(F.col("id").alias("m"), "root", "n")), F.col("id") == F.col("m")).drop("m")
+    sets = _written(sets_of(named, nearer))
+    whole = members.where(F.col("n") <= block).select(F.col("id").alias("m"), "root")
+    rows = sets.join(whole, F.col("id") == F.col("m")).select("root", F.lit(0).alias("block"), "id", "found")
+    away = [rows.repartition(parts, "root").sortWithinPartitions("root").mapInArrow(_whole_groups, "id long")]
+    large = nearer.where(F.col("n") > block)
+    if not large.isEmpty():
+        away.append(dropped(settle(index(named, large.drop("root", "n"), late)), sets, large.select("id", "root"), block=block))
     equal = nodes.select(F.col("set").alias("s"), "id").repartition(parts)
     copies = found.join(equal, F.col("set") == F.col("s")).where("doc_id <> id").select("doc_id")
+    away = functools.reduce(DataFrame.unionByName, away)
     gone = offered(copies.unionByName(away.select(F.col("id").alias("doc_id"))).distinct().withColumnRenamed("doc_id", "__gone"))
     kept = docs.join(gone, F.col("doc_id") == F.col("__gone"), "left_anti")
     again = found.where("n > 1").select(F.col("doc_id").alias("__again"))
