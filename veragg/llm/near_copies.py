@@ -33,7 +33,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ensure_checkpoint_dir, offered, settle, shuffle_partitions
+from .common import ensure_checkpoint_dir, offered, settle, shuffle_partitions, slices, tidy
 from .simhash import BLOCK, components, in_blocks, majority
 
 SHINGLE, SAMPLE, OFTEN, LATE, ROUNDS = 5, 4_000, 3, 65_536, 3
@@ -96,11 +96,11 @@ def frequent(docs: DataFrame) -> np.ndarray:
     some = docs.where(F.pmod(F.xxhash64("doc_id", F.lit("sample")), F.lit(1 << 20)) < F.lit(min(1 << 20, (SAMPLE << 20) // max(n, 1))))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             for t in _texts(batch):
                 yield pa.RecordBatch.from_arrays([pa.array(shingles(t).view(np.int64))], ["k"])
 
-    counts = some.select("doc_id", F.col("text").cast("string")).mapInArrow(run, "k long").groupBy("k").agg(F.count(F.lit(1)).alias("n"))
+    counts = some.select("doc_id", F.col("text").cast("string")).mapInArrow(tidy(run), "k long").groupBy("k").agg(F.count(F.lit(1)).alias("n"))
     rows = counts.where(F.col("n") >= OFTEN).orderBy(F.desc("n"), "k").limit(LATE).select("k").collect()
     return np.sort(np.array([r["k"] for r in rows], np.int64).view(np.uint64))
 
@@ -109,13 +109,13 @@ def prints(docs: DataFrame) -> DataFrame:
     """doc_id, set (a digest of the shingles), size, f and g (the halves of the fingerprint)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             found = [shingles(t) for t in _texts(batch)]
             halves = np.array([print_of(s) for s in found], np.uint64).reshape(-1, 2).view(np.int64)
             columns = [batch.column("doc_id"), pa.array([_digest(s) for s in found], pa.binary()), pa.array([len(s) for s in found], pa.int32()), pa.array(halves[:, 0]), pa.array(halves[:, 1])]
             yield pa.RecordBatch.from_arrays(columns, ["doc_id", "set", "size", "f", "g"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, set binary, size int, f long, g long")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(tidy(run), "doc_id long, set binary, size int, f long, g long")
 
 
 def _of_nodes(docs: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -128,26 +128,26 @@ def index(docs: DataFrame, nodes: DataFrame, late: np.ndarray) -> DataFrame:
     """k, id, size, f, g: a row for each key of each node. A text whose set is not that of its node, as ids repeat, has none."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             found = [shingles(t) for t in _texts(batch)]
             keys = [prefix(s, late) if _digest(s) == w.as_py() else s[:0] for s, w in zip(found, batch.column("set"))]
             at = pa.array(np.repeat(np.arange(len(keys)), [len(k) for k in keys]))
             flat = np.concatenate(keys).view(np.int64) if keys else np.empty(0, np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(flat), *[batch.column(c).take(at) for c in ("id", "size", "f", "g")]], ["k", "id", "size", "f", "g"])
 
-    return _of_nodes(docs, nodes).mapInArrow(run, "k long, id long, size int, f long, g long")
+    return _of_nodes(docs, nodes).mapInArrow(tidy(run), "k long, id long, size int, f long, g long")
 
 
 def sets_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     """id, found: the shingles of the nodes as bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             found = [shingles(t) for t in _texts(batch)]
             meant = pa.array([_digest(s) == w.as_py() for s, w in zip(found, batch.column("set"))], pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([s.tobytes() for s in found], pa.binary())], ["id", "found"]).filter(meant)
 
-    return _of_nodes(docs, nodes).mapInArrow(run, "id long, found binary")
+    return _of_nodes(docs, nodes).mapInArrow(tidy(run), "id long, found binary")
 
 
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -157,12 +157,12 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     both = pairs.join(left, F.col("a") == F.col("l")).select("a", "b", "x").join(right, F.col("b") == F.col("r")).select("a", "b", "x", "y")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             x, y = batch.column("x"), batch.column("y")
             good = [near(np.frombuffer(p.as_py(), np.uint64), np.frombuffer(q.as_py(), np.uint64)) for p, q in zip(x, y)]
             yield batch.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
 
-    return both.mapInArrow(run, "a long, b long")
+    return both.mapInArrow(tidy(run), "a long, b long")
 
 
 def _without(rows: DataFrame, column: str, gone: DataFrame) -> DataFrame:
@@ -279,7 +279,7 @@ def met(shared: DataFrame, block: int = BLOCK) -> DataFrame:
     """a, b: links that join all nodes (k, id, size, f, g; n: nodes of the key) that share a key, are of like size and pass the ring and
     the Hamming check. Nodes of a key meet in blocks, so no key is one task's work, and chance meetings never become rows."""
     rows = in_blocks(shared.select("k", "id", "size", "f", "g", "n"), ("k",), "id", block).select("k", "block", "id", "size", "f", "g")
-    return rows.mapInArrow(_by_key(), "a long, b long").distinct()
+    return rows.mapInArrow(tidy(_by_key()), "a long, b long").distinct()
 
 
 class Sets:
@@ -368,7 +368,7 @@ def dropped(shared: DataFrame, sets: DataFrame, members: DataFrame, rounds: int
     counts = offered(rows.groupBy("root").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("root").alias("r"), "n"))
     blocks = rows.join(counts, F.col("root") == F.col("r")).select("root", "id", "n")
     carried = blocks.join(sets.withColumnRenamed("id", "s"), F.col("id") == F.col("s")).select("root", "id", "n", "found")
-    edges = settle(in_blocks(carried, ("root",), "id", block).select("root", "block", "id", "found").mapInArrow(_near_pairs, "a long, b long").distinct())
+    edges = settle(in_blocks(carried, ("root",), "id", block).select("root", "block", "id", "found").mapInArrow(tidy(_near_pairs), "a long, b long").distinct())
     while not edges.isEmpty():
         # What is not near an undecided node of smaller id stays, and what is near it goes.
         sure = _without(edges, "a", edges.select(F.col("b").alias("id")).distinct())
@@ -406,7 +406,7 @@ def representatives(docs: DataFrame, block: int = BLOCK) -> DataFrame:
     sets = _written(sets_of(named, nearer))
     whole = members.where(F.col("n") <= block).select(F.col("id").alias("m"), "root")
     rows = sets.join(whole, F.col("id") == F.col("m")).select("root", F.lit(0).alias("block"), "id", "found")
-    away = [rows.repartition(parts, "root").sortWithinPartitions("root").mapInArrow(_whole_groups, "id long")]
+    away = [rows.repartition(parts, "root").sortWithinPartitions("root").mapInArrow(tidy(_whole_groups), "id long")]
     large = nearer.where(F.col("n") > block)
     if not large.isEmpty():
         away.append(dropped(settle(index(named, large.drop("root", "n"), late)), sets, large.select("id", "root"), block=block))

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ensure_checkpoint_dir
+from .common import ensure_checkpoint_dir, tidy
 
 WINDOW, END = 1024, 0
 BATCH_CHARS = 1 << 20
@@ -109,7 +109,7 @@ def pieces(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, with_ids:
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(columns, names)
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {id_type}, {named}")
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), f"doc_id {id_type}, {named}")
 
 
 #: Bits of a sequence id below its bucket.
