@@ -233,7 +233,8 @@ def test_ladder_counts_and_tuple_polls(spark, events):
     checks, total = ladder.rung_count(v, 0.5, 0.5, 64, 150)
     q = ladder.quantised_total(v, ladder.ladder_for(v, 0.5)).first()["quantised"]
     assert abs(total.first()["total_hat"] - q) < 0.3 * q and all(r["ok"] for r in checks.collect())
-    signed = ladder.verified_sum(spark.createDataFrame([(i, (-1) ** i * 100) for i in range(400)], "s long, v long"), "s", F.col("v"), 0.5, 0.5, 64, signed=True)
+    signs = spark.createDataFrame([(i, (-1) ** i * 100) for i in range(400)], "s long, v long")
+    signed = ladder.verified_signed_sum(signs, ladder.LadderSpec("s", "s", (), 0.5, 0.5, 64), "v").first()["total_hat"]
     assert abs(signed) < 0.5 * 20_000
 
 
@@ -272,7 +273,7 @@ def test_topologies_and_tracing(spark, events):
 
 
 def test_baselines(spark, events):
-    mean = baselines.PartialAggregate(lambda rows: (sum(r["value"] for r in rows), len(rows)), lambda a, b: (a[0] + b[0], a[1] + b[1]), lambda s: s[0] / s[1]).run(events.repartition(70), ["value"], 8)
+    mean = baselines.PartialAggregate(lambda c: (float(c["value"].sum()), len(c["value"])), lambda a, b: (a[0] + b[0], a[1] + b[1]), lambda s: s[0] / s[1]).run(events.repartition(70), ["value"], 8)
     assert mean == pytest.approx(events.agg(F.avg("value")).first()[0])
     got = baselines.backhaul(events, ERRORS).first()
     assert (got["shipped"], got["rejected"], got["yes"]) == (10_000, 0, 2014)

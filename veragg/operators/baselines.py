@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -34,14 +36,49 @@ def average_of(states: DataFrame) -> DataFrame:
 
 
 class PartialAggregate:
-    """An aggregate given by three functions on plain values: initial(rows as dicts) -> state, merged(state, state) -> state,
+    """An aggregate given by three functions: initial(columns of a batch as numpy arrays) -> state, merged(state, state) -> state,
     evaluated(state) -> value. States are made in Arrow batches, one a task, and merged in levels of fan-in partitions, so no
     level gathers more than fan_in states in a task."""
 
     def __init__(self, initial, merged, evaluated) -> None:
         self.initial, self.merged, self.evaluated = initial, merged, evaluated
 
+    def run_over(self, df: DataFrame, columns: list[str], leaf: Column, fanout: int, levels: int) -> DataFrame:
+        """node, state (a pickle) of the nodes at the top of a heap-shaped tree, the root at last: records enter at their leaf, and at
+        each level a node's state is merged from those of its children and its own records, each node in one task."""
+        import pickle
+
+        initial, merged = self.initial, self.merged
+
+        def emit(states: dict) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(list(states), pa.int64()), pa.array([pickle.dumps(s) for s in states.values()], pa.binary())], ["node", "state"])
+
+        def start(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            states: dict = {}
+            for b in batches:
+                nodes = b.column("node").to_numpy(zero_copy_only=False)
+                for node in np.unique(nodes).tolist():
+                    at = np.flatnonzero(nodes == node)
+                    made = initial({c: b.column(c).take(pa.array(at)).to_numpy(zero_copy_only=False) for c in columns})
+                    states[node] = merged(states[node], made) if node in states else made
+            yield emit(states)
+
+        def again(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            states: dict = {}
+            for b in batches:
+                for node, raw in zip(b.column("node").to_pylist(), b.column("state").to_pylist()):
+                    state = pickle.loads(raw)
+                    states[node] = merged(states[node], state) if node in states else state
+            yield emit(states)
+
+        rows = df.select(leaf.cast("long").alias("node"), *columns).mapInArrow(start, "node long, state binary")
+        for _ in range(levels):
+            above = F.when(F.col("node") > 0, F.floor((F.col("node") - 1) / fanout)).otherwise(F.lit(0)).cast("long")
+            rows = rows.select(above.alias("node"), "state").repartition("node").mapInArrow(again, "node long, state binary")
+        return rows
+
     def run(self, df: DataFrame, columns: list[str], fan_in: int = 32):
+        """The value for df. States are the user's own Python values, so they travel as pickles."""
         import pickle
 
         initial, merged = self.initial, self.merged
@@ -53,7 +90,7 @@ class PartialAggregate:
             return pickle.dumps(out)
 
         def start(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            states = [initial(b.to_pylist()) for b in batches if b.num_rows]
+            states = [initial({c: b.column(c).to_numpy(zero_copy_only=False) for c in b.schema.names}) for b in batches if b.num_rows]
             if states:
                 yield pa.RecordBatch.from_arrays([pa.array([fold(states)], pa.binary())], ["state"])
 
@@ -125,12 +162,66 @@ def merge_reservoirs(states: DataFrame, k: int, bias: Column | None = None, seed
     return weighted.orderBy(F.col("__draw").desc()).limit(k).drop("__held", "__draw")
 
 
+def exact_quantiles(df: DataFrame, column: str, probs: list[float], bins: int = 4096) -> list[float]:
+    """Interpolated quantiles of a column, exact, without a buffer of its values: counts over ever narrower ranges find the values at
+    the two ranks of each quantile. A round reads one column and returns bins rows for each open range."""
+    x = F.col(column).cast("double")
+    rows = df.where(x.isNotNull() & ~F.isnan(x)).select(x.alias("x"))
+    first = rows.agg(F.count(F.lit(1)).alias("n"), F.min("x").alias("a"), F.max("x").alias("b")).first()
+    n = first["n"]
+    if not n:
+        return [math.nan] * len(probs)
+    ranks = sorted({r for p in probs for r in (math.floor(p * (n - 1)), math.ceil(p * (n - 1)))})
+    found: dict[int, float] = {}
+    # rank -> (low, high, records below low); a range holds low and high.
+    open_ = {r: (first["a"], first["b"], 0) for r in ranks}
+    while open_:
+        for r, (low, high, _) in list(open_.items()):
+            if low == high:
+                found[r] = low
+                del open_[r]
+        if not open_:
+            break
+        spans = sorted({(low, high, below) for low, high, below in open_.values()})
+        parts = None
+        for i, (low, high, _) in enumerate(spans):
+            step = (high - low) / bins
+            at = F.least(F.floor((F.col("x") - F.lit(low)) / F.lit(step)), F.lit(bins - 1)) if step > 0 else F.lit(0)
+            part = rows.where((F.col("x") >= low) & (F.col("x") <= high)).groupBy(at.cast("int").alias("bin")).agg(F.count(F.lit(1)).alias("n"), F.min("x").alias("a"), F.max("x").alias("b")).withColumn("span", F.lit(i))
+            parts = part if parts is None else parts.unionByName(part)
+        counts: dict[int, list] = {}
+        for row in parts.collect():
+            counts.setdefault(row["span"], []).append((row["bin"], row["n"], row["a"], row["b"]))
+        for r, (low, high, below) in list(open_.items()):
+            seen = below
+            for _, k, a, b in sorted(counts[spans.index((low, high, below))]):
+                if seen + k > r:
+                    # Neighbouring doubles may share a bin for ever; a bin that did not shrink is settled by its few values.
+                    if (a, b) == (low, high):
+                        values = rows.where((F.col("x") >= a) & (F.col("x") <= b)).groupBy("x").agg(F.count(F.lit(1)).alias("k")).orderBy("x").collect()
+                        at = seen
+                        for v in values:
+                            at += v["k"]
+                            if at > r:
+                                a = b = v["x"]
+                                break
+                    open_[r] = (a, b, seen)
+                    break
+                seen += k
+    out = []
+    for p in probs:
+        at = p * (n - 1)
+        low, high = found[math.floor(at)], found[math.ceil(at)]
+        out.append(low + (high - low) * (at - math.floor(at)))
+    return out
+
+
 def robust_mean(df: DataFrame, column: str, trim: float) -> DataFrame:
     """mean, trimmed, median, winsorised: aggregates that a few lying sensors cannot move far."""
-    low, high = df.agg(F.expr(f"percentile(`{column}`, {trim})").alias("a"), F.expr(f"percentile(`{column}`, {1 - trim})").alias("b")).first()
+    low, middle, high = exact_quantiles(df, column, [trim, 0.5, 1 - trim])
     x = F.col(column)
     clipped = F.greatest(F.lit(low), F.least(F.lit(high), x))
-    return df.agg(F.avg(x).alias("mean"), F.avg(F.when((x >= low) & (x <= high), x)).alias("trimmed"), F.expr(f"percentile(`{column}`, 0.5)").alias("median"), F.avg(clipped).alias("winsorised"))
+    return df.agg(F.avg(x).alias("mean"), F.avg(F.when((x >= low) & (x <= high), x)).alias("trimmed"), F.lit(middle).alias("median"), F.avg(clipped).alias("winsorised"))
 
 
 def committed(df: DataFrame, identity: tuple[str, ...], value: str, parts: int) -> DataFrame:
@@ -148,11 +239,22 @@ def spot_check(commitment: DataFrame, df: DataFrame, identity: tuple[str, ...],
     return truth.join(said, "part", "left").select("part", F.coalesce((F.col("d") == F.col("digest")) & (F.col("t") == F.col("total")), F.lit(False)).alias("honest"))
 
 
+def probed_parts(parts: int, probes: int, seed: str) -> list[int]:
+    """The parts that the querier draws, after the commitments: those of the least keyed hashes. Whoever does not know the seed
+    cannot tell which they will be."""
+    draw = lambda p: hashlib.sha256(f"{seed}:{p}".encode()).hexdigest()
+    return sorted(sorted(range(parts), key=draw)[:probes])
+
+
 def native_reference(df: DataFrame, key: str, value: str) -> DataFrame:
-    """Unverified sketches that Spark brings: distinct counts, quantiles, frequent values."""
+    """Unverified sketches that Spark brings: distinct counts, quantiles, counts of one value, frequent values."""
     return df.agg(
         F.approx_count_distinct(key).alias("hyperloglog"),
         F.hll_sketch_estimate(F.hll_sketch_agg(key)).alias("hll_sketch"),
+        F.round(F.theta_sketch_estimate(F.theta_sketch_agg(key))).cast("long").alias("theta_sketch"),
         F.percentile_approx(value, 0.5).alias("median"),
+        F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double(value), F.lit(0.5)).alias("kll_median"),
+        F.length(F.count_min_sketch(F.col(key), F.lit(0.01), F.lit(0.95), F.lit(7))).alias("count_min_bytes"),
+        F.size(F.expr(f"approx_top_k({key}, 5)")).alias("top_values"),
         F.countDistinct(key).alias("exact"),
     )

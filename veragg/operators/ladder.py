@@ -3,12 +3,16 @@
 from __future__ import annotations
 
 import math
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import hash_text, lowest_zero, one_bit, text_level
+from ..functions.hashing import h60, hash_text, lowest_zero, one_bit, text_level
+from ..functions.signing import registry as make_registry
+from ..spec import PollSpec
+from . import sketch, verify
+from .durable import settle
 from .estimate import lowest_zero_estimate
 
 
@@ -134,32 +138,179 @@ def signed_parts(df: DataFrame, sensor: str, value) -> tuple[DataFrame, DataFram
     return plus, minus
 
 
-def verified_sum(df: DataFrame, sensor: str, value, theta: float, eps: float, instances: int, signed: bool = False) -> float:
-    """Sum of a whole-number column over all sensors."""
-    n = df.select(sensor).distinct().count()
-    if signed:
-        plus, minus = signed_parts(df, sensor, value)
-        return sum(s * rung_count(v, theta, eps, instances, n, salt)[1].first()["total_hat"] for s, v, salt in ((1, plus, "plus"), (-1, minus, "minus")))
-    return rung_count(sensor_values(df, sensor, value), theta, eps, instances, n, "sum")[1].first()["total_hat"]
-
-
 def interval_ratio(top: tuple[float, float], bottom: tuple[float, float]) -> tuple[float, float]:
     """Bounds of a quotient of positive intervals, as for an average from a sum and a count."""
-    return top[0] / bottom[1], top[1] / bottom[0]
+    return top[0] / bottom[1], top[1] / bottom[0] if bottom[0] > 0 else math.inf
+
+
+# Signed ladders -------------------------------------------------------------------------------------------------------
+
+
+@dataclass(frozen=True)
+class LadderSpec:
+    """A total over sensors with many records, by signed ladders. amounts: names of ladders and the SQL of a record's amount, a whole
+    number that is not negative. theta: ratio of the rungs; the rest as for a poll."""
+
+    query_id: str
+    sensor: str
+    amounts: tuple[tuple[str, str], ...]
+    theta: float = 0.5
+    eps: float = 0.5
+    instances: int = 16
+    epoch: int = 1
+    seed: str = "veragg"
+    scheme: str = "hmac"
+    mode: str = "exploded"
+
+    def signer(self) -> PollSpec:
+        """How the sensors sign: their name, the ladder and their value on it."""
+        return PollSpec(self.query_id, "sensor_id", ("sensor_id",), "true", epoch=self.epoch, seed=self.seed, scheme=self.scheme)
 
 
-def verified_avg(df: DataFrame, sensor: str, value, theta: float, eps: float, instances: int) -> float:
-    total = verified_sum(df, sensor, value, theta, eps, instances)
-    count = rung_count(sensor_values(df, sensor), theta, eps, instances, df.select(sensor).distinct().count(), "count")[1].first()["total_hat"]
-    return total / count if count else math.nan
+def ladder_values(df: DataFrame, spec: LadderSpec, universe: DataFrame | None = None) -> DataFrame:
+    """ladder, sensor_id, n: what each sensor has on each ladder. All ladders come from one shuffle, with partial sums before it."""
+    sums = df.groupBy(F.col(spec.sensor).alias("sensor_id")).agg(*[F.coalesce(F.sum(F.expr(e)), F.lit(0)).cast("long").alias(f"a{i}") for i, (_, e) in enumerate(spec.amounts)])
+    if universe is not None:
+        sums = universe.select("sensor_id").distinct().join(sums, "sensor_id", "left")
+    cells = F.array(*[F.struct(F.lit(name).alias("ladder"), F.coalesce(F.col(f"a{i}"), F.lit(0).cast("long")).alias("n")) for i, (name, _) in enumerate(spec.amounts)])
+    return sums.where("sensor_id IS NOT NULL").select("sensor_id", F.explode(cells).alias("c")).select("c.ladder", "sensor_id", "c.n")
 
 
-def verified_tuple_poll(df: DataFrame, sensor: str, pred: str, theta: float, eps: float, instances: int) -> dict[str, float]:
-    """A poll over records: the population of records by one ladder, the records that say yes by another, those that say no
-    by a third; both must add up to the population within eps and the rungs' rounding."""
-    universe = df.select(F.col(sensor).alias("sensor_id")).distinct()
-    n = universe.count()
-    total = {}
-    for name, p in (("all", None), ("yes", pred), ("no", f"NOT coalesce({pred}, false)")):
-        total[name] = rung_count(sensor_values(df, sensor, pred=p, universe=universe), theta, eps, instances, n, name)[1].first()["total_hat"]
-    return total | {"ok": total["yes"] + total["no"] >= (1 - eps) * total["all"] / (1 + theta)}
+def _rung_key() -> Column:
+    return F.concat_ws("|", "ladder", "poll", "sensor_id")
+
+
+def _rung_place(spec: LadderSpec, key: Column) -> tuple[Column, Column]:
+    """Instance (None: every one) and level of a key."""
+    if spec.mode == "bucketed":
+        return sketch.bucket_of(key, spec.instances)
+    return None, text_level(hash_text(F.col("instance"), key))
+
+
+def rung_cells(values: DataFrame, ladder: Ladder, spec: LadderSpec) -> DataFrame:
+    """ladder, poll, side, instance, level, key64 of all polls of all ladders in one pass: a sensor says yes on each poll that it
+    reaches and no on the first that it does not. Bucketed mode hashes each answer once in place of once for each instance."""
+    t = F.array(*[F.lit(x).cast("long") for x in ladder.polls])
+    reached = F.size(F.filter(t, lambda x: x <= F.col("n")))
+    said = F.transform(F.sequence(F.lit(0), F.least(reached, F.lit(len(ladder.polls) - 1))), lambda i: F.struct(i.alias("poll"), (i < reached).alias("side")))
+    rows = sketch.spread(values, spec.instances * 4).select("ladder", "sensor_id", F.explode(said).alias("s")).select("ladder", "sensor_id", "s.poll", "s.side")
+    rows = rows.withColumn("key64", h60("id", F.col("sensor_id").cast("string")))
+    if spec.mode == "bucketed":
+        instance, level = _rung_place(spec, _rung_key())
+        rows = rows.withColumns({"instance": instance, "level": level})
+    else:
+        rows = rows.withColumn("instance", F.explode(F.sequence(F.lit(0), F.lit(spec.instances - 1))))
+        rows = rows.withColumn("level", _rung_place(spec, _rung_key())[1])
+    return rows.groupBy("ladder", "poll", "side", "instance", "level").agg(F.min("key64").alias("key64"))
+
+
+def rung_witnesses(cells: DataFrame, values: DataFrame, spec: LadderSpec) -> DataFrame:
+    """The set bits with signed witnesses. The sensor signs its name, the ladder and its value; only survivors are joined back."""
+    chosen = F.broadcast(cells.select("key64").distinct())  # polls x sides x levels x instances at most, whatever the sensors are
+    kept = values.withColumn("key64", h60("id", F.col("sensor_id").cast("string"))).join(chosen, "key64", "left_semi")
+    kept = kept.select(F.col("key64").alias("k"), F.col("ladder").alias("l"), "sensor_id", F.struct("sensor_id", F.col("ladder").alias("of"), "n").alias("record"))
+    rows = cells.join(kept, (F.col("key64") == F.col("k")) & (F.col("ladder") == F.col("l")))
+    rows = rows.select(F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), "ladder", "poll", "side", "instance", "level", "sensor_id", "record")
+    return sketch.sign(rows, spec.signer())
+
+
+def rung_report(maps: DataFrame, given: DataFrame, registry: DataFrame, ladder: Ladder, spec: LadderSpec) -> DataFrame:
+    """ladder, poll, side, instance, level, reason of what is wrong on any rung: the witness must be the sensor's, for this ladder, hash
+    to its place, be a member of the poll (its value reaches the poll before) and be on the side that its value says."""
+    t = F.array(*[F.lit(x).cast("long") for x in ladder.polls])
+    n = F.col("record.n")
+    member = (F.col("poll") == 0) | (n >= F.get(t, F.col("poll") - 1))
+    instance, level = _rung_place(spec, F.concat_ws("|", "ladder", "poll", F.col("record.sensor_id")))
+    placed = level.eqNullSafe(F.col("level")) if instance is None else instance.eqNullSafe(F.col("instance")) & level.eqNullSafe(F.col("level"))
+    misplaced = [("wrong_group", ~(F.col("record.of").eqNullSafe(F.col("ladder")) & member)), ("wrong_level", ~placed), ("wrong_side", ~(n >= F.get(t, F.col("poll"))).eqNullSafe(F.col("side")))]
+    seen = verify.judge(given, registry, spec.signer(), misplaced, sided=False)
+    by = ("ladder", "poll")
+    return verify.backed(verify.set_bits(maps, by), seen, (*by, "side", "instance", "level"))
+
+
+def verified_rungs(values: DataFrame, registry: DataFrame, ladder: Ladder, spec: LadderSpec, maps: DataFrame | None = None, given: DataFrame | None = None) -> DataFrame:
+    """ladder, poll, threshold, u_hat, w_hat, prev_hat, rejected, inflation_ok, deflation_ok, ok of every rung. maps and given stand for a
+    state that was handed over. The first poll of a ladder is checked against the registered sensors, each other one against the
+    poll before."""
+    if maps is None or given is None:
+        cells = settle(rung_cells(values, ladder, spec))
+        maps = cells.groupBy("ladder", "poll", "side", "instance").agg(F.bit_or(one_bit(F.col("level"))).alias("bitmap")) if maps is None else maps
+        given = settle(rung_witnesses(cells, values, spec)) if given is None else given
+    sums = maps.groupBy("ladder", "poll", "side").agg(F.sum(lowest_zero(F.col("bitmap"))).alias("sum_r"))
+    est = sums.withColumn("e", lowest_zero_estimate(F.col("sum_r"), spec.instances, True, spec.mode == "bucketed"))
+    hats = est.groupBy("ladder", "poll").agg(*[F.coalesce(F.max(F.when(F.col("side") == s, F.col("e"))), F.lit(0.0)).alias(name) for s, name in ((True, "u_hat"), (False, "w_hat"))])
+    # A rung that was suppressed whole has no bits; it stands with zeros, so that its check fails.
+    names = F.explode(F.array(*[F.lit(name) for name, _ in spec.amounts]))
+    every = values.sparkSession.range(len(ladder.polls)).select(F.col("id").cast("int").alias("poll"), names.alias("ladder"))
+    bad = rung_report(maps, given, registry, ladder, spec).groupBy("ladder", "poll").agg(F.count(F.lit(1)).alias("rejected"))
+    rows = every.join(hats, ["ladder", "poll"], "left").join(bad, ["ladder", "poll"], "left")
+    rows = rows.select("ladder", "poll", F.get(F.array(*[F.lit(x).cast("long") for x in ladder.polls]), F.col("poll")).alias("threshold"), *[F.coalesce(c, F.lit(0.0)).alias(c) for c in ("u_hat", "w_hat")], F.coalesce("rejected", F.lit(0).cast("long")).alias("rejected"))
+    n = registry.where("active").count()
+    prev = F.coalesce(F.lag("u_hat").over(Window.partitionBy("ladder").orderBy("poll")), F.lit(float(n)))
+    rows = rows.withColumn("prev_hat", prev)
+    rows = rows.withColumns({"inflation_ok": F.col("rejected") == 0, "deflation_ok": F.col("u_hat") + F.col("w_hat") >= (1 - spec.eps) * F.col("prev_hat")})
+    return rows.withColumn("ok", F.col("inflation_ok") & F.col("deflation_ok"))
+
+
+def totals(rungs: DataFrame, ladder: Ladder, population: float, spec: LadderSpec) -> DataFrame:
+    """ladder, total_hat, rejected, ok, low, high: the total up to the first poll that nobody reaches, whether all rungs passed, and the
+    interval in which the total then lies."""
+    gains = F.array(*[F.lit(g) for g in ladder.poll_weights])
+    first_zero = F.coalesce(F.min(F.when(F.col("u_hat") == 0, F.col("poll"))).over(Window.partitionBy("ladder")), F.lit(len(ladder.polls)))
+    part = rungs.withColumn("__part", F.when(F.col("poll") < first_zero, F.col("u_hat") * F.get(gains, F.col("poll"))))
+    found = part.groupBy("ladder").agg(F.coalesce(F.sum("__part"), F.lit(0.0)).alias("total_hat"), F.sum("rejected").alias("rejected"), F.every("ok").alias("ok"))
+    room = 1 - 2 * spec.eps * (1 + spec.eps) * (1 + spec.theta)
+    high = (F.col("total_hat") * (1 + spec.theta) + 2 * spec.eps * population) / room if room > 0 else F.lit(None).cast("double")
+    return found.withColumns({"low": F.col("total_hat") / ((1 + spec.eps) * (1 + spec.theta)), "high": high})
+
+
+def verified_totals(df: DataFrame, spec: LadderSpec, registry: DataFrame | None = None, universe: DataFrame | None = None, population: float | tuple[float, float] | None = None) -> tuple[DataFrame, DataFrame]:
+    """The checked rungs and the totals of all ladders of the spec, from one shuffle of the records by sensor."""
+    universe = df.select(F.col(spec.sensor).alias("sensor_id")) if universe is None else universe
+    registry = make_registry(universe, "sensor_id", spec.seed) if registry is None else registry
+    values = settle(ladder_values(df, spec, universe))
+    ladder = ladder_for(values, spec.theta)
+    rungs = settle(verified_rungs(values, registry, ladder, spec))
+    n = registry.where("active").count()
+    return rungs, totals(rungs, ladder, n, spec)
+
+
+def verified_sum(df: DataFrame, spec: LadderSpec, registry: DataFrame | None = None, universe: DataFrame | None = None) -> DataFrame:
+    """One row: total_hat, rejected, ok, low, high of the sum of the one amount of the spec."""
+    return verified_totals(df, spec, registry, universe)[1].drop("ladder")
+
+
+def verified_signed_sum(df: DataFrame, spec: LadderSpec, value: str, registry: DataFrame | None = None) -> DataFrame:
+    """One row for values of either sign: the ladder of the positive parts less that of the negative ones, with both checked."""
+    both = replace(spec, amounts=(("plus", f"greatest({value}, 0)"), ("minus", f"greatest(-({value}), 0)")))
+    found = verified_totals(df, both, registry)[1]
+    of = lambda name, c: F.max(F.when(F.col("ladder") == name, F.col(c)))
+    return found.agg(
+        (of("plus", "total_hat") - of("minus", "total_hat")).alias("total_hat"), F.sum("rejected").alias("rejected"), F.every("ok").alias("ok"),
+        (of("plus", "low") - of("minus", "high")).alias("low"), (of("plus", "high") - of("minus", "low")).alias("high"),
+    )
+
+
+def verified_avg(df: DataFrame, spec: LadderSpec, value: str, registry: DataFrame | None = None) -> DataFrame:
+    """One row: average_hat, rejected, ok, low, high: the sum over the count, both by signed ladders, and the quotient of their
+    intervals."""
+    both = replace(spec, amounts=(("sum", value), ("count", "1")))
+    found = verified_totals(df, both, registry)[1]
+    of = lambda name, c: F.max(F.when(F.col("ladder") == name, F.col(c)))
+    return found.agg(
+        (of("sum", "total_hat") / F.nullif(of("count", "total_hat"), F.lit(0.0))).alias("average_hat"), F.sum("rejected").alias("rejected"), F.every("ok").alias("ok"),
+        (of("sum", "low") / F.nullif(of("count", "high"), F.lit(0.0))).alias("low"), (of("sum", "high") / F.nullif(of("count", "low"), F.lit(0.0))).alias("high"),
+    )
+
+
+def verified_tuple_poll(df: DataFrame, spec: LadderSpec, pred: str, registry: DataFrame | None = None) -> DataFrame:
+    """One row: all_hat, yes_hat, no_hat, rejected, ok: a poll over records. The population of records by one ladder, the records that
+    say yes by another, those that say no by a third; every rung is checked, and both answers must add up to the population
+    within eps and the rungs' rounding."""
+    yes = f"CASE WHEN coalesce({pred}, false) THEN 1 ELSE 0 END"
+    three = replace(spec, amounts=(("all", "1"), ("yes", yes), ("no", f"1 - {yes}")))
+    found = verified_totals(df, three, registry)[1]
+    of = lambda name: F.max(F.when(F.col("ladder") == name, F.col("total_hat")))
+    row = found.agg(of("all").alias("all_hat"), of("yes").alias("yes_hat"), of("no").alias("no_hat"), F.sum("rejected").alias("rejected"), F.every("ok").alias("ok"))
+    adds_up = F.col("yes_hat") + F.col("no_hat") >= (1 - spec.eps) * F.col("all_hat") / (1 + spec.theta)
+    return row.withColumn("ok", F.col("ok") & adds_up)

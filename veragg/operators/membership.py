@@ -3,13 +3,16 @@
 from __future__ import annotations
 
 import math
+from dataclasses import replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import h60
+from ..functions.hashing import bit_at, h60
+from ..functions.signing import registry as make_registry
 from ..spec import PollSpec
-from . import estimate, sketch
+from . import poll, sketch, verify
+from .durable import settle
 
 
 def bloom_size(n: int, rate: float) -> tuple[int, int]:
@@ -42,35 +45,29 @@ def merge_bits(*states: DataFrame) -> DataFrame:
     return rows.groupBy("side", "bit").agg(F.min("key64").alias("key64"))
 
 
-def bloom_witnesses(df: DataFrame, key: str, spec: PollSpec, bits: int, hashes: int) -> DataFrame:
-    """The set bits with signed witnesses: side, bit, sensor_id, record, sig."""
-    state = bloom_bits(df, key, spec.side(), bits, hashes)
+def bloom_witnesses(df: DataFrame, key: str, spec: PollSpec, bits: int, hashes: int, state: DataFrame | None = None) -> DataFrame:
+    """The set bits with signed witnesses: query_id, epoch, side, bit, sensor_id, record, sig. The record holds what the predicate
+    reads, so that the side of a bit can be checked."""
+    state = bloom_bits(df, key, spec.side(), bits, hashes) if state is None else state
     text = F.col(key).cast("string")
-    payload = df.select(h60("id", text).alias("k"), F.col(spec.sensor).alias("sensor_id"), F.struct(*dict.fromkeys([*spec.identity, key])).alias("record")).dropDuplicates(["k"])
-    rows = state.join(payload, F.col("key64") == F.col("k")).select(F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), "side", "bit", "sensor_id", "record")
-    return sketch.sign(rows, spec)
+    fields = dict.fromkeys([*spec.identity, key, *(c for c in df.columns if c in spec.pred)])
+    payload = df.select(h60("id", text).alias("k"), spec.side().alias("s"), F.col(spec.sensor).alias("sensor_id"), F.struct(*fields).alias("record")).dropDuplicates(["k", "s"])
+    rows = state.join(payload, (F.col("key64") == F.col("k")) & (F.col("side") == F.col("s")))
+    return sketch.sign(rows.select(F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), "side", "bit", "sensor_id", "record"), spec)
 
 
 def verify_bits(state: DataFrame, witnesses: DataFrame, key: str, registry: DataFrame, spec: PollSpec, bits: int, hashes: int) -> DataFrame:
-    """side, bit, reason: bits without a witness that sets them, and witnesses that are rejected."""
-    from ..functions.signing import message, signature
-
-    said = message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), sketch.record_text(witnesses))
-    known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), "active")
-    rows = witnesses.join(known, F.col("sensor_id") == F.col("__s"), "left")
+    """side, bit, reason: bits that no good witness backs, witnesses that are rejected, and witnesses for clear bits. Places, side,
+    query, epoch, sensor and signature are all checked against the record."""
     places = bit_places(F.col(f"record.`{key}`").cast("string"), bits, hashes)
-    reason = F.when(F.col("__s").isNull() | ~F.col("active"), "unknown_sensor").when(~F.array_contains(places, F.col("bit")), "wrong_bit").when(F.col("sig") != signature(F.col("__key_hex"), said), "bad_signature")
-    seen = rows.select("side", "bit", reason.alias("reason"))
-    missing = state.select("side", "bit").join(seen.where("reason IS NULL"), ["side", "bit"], "left_anti").withColumn("reason", F.lit("missing_witness"))
-    return seen.where("reason IS NOT NULL").unionByName(missing)
+    seen = verify.judge(witnesses, registry, spec, [("wrong_bit", ~F.array_contains(places, F.col("bit")))])
+    return verify.backed(state, seen, ("side", "bit"))
 
 
 def min_cover(df: DataFrame, key: str, side: Column, bits: int, hashes: int) -> DataFrame:
     """side, key, covers: a smaller list of witnesses in which one may back several bits. Rounds of local choice: each bit
     votes for the id that covers most open bits, ties to the least; chosen ids close their bits. The state is no larger than
     the filter times its hashes."""
-    from .durable import settle
-
     state = bloom_bits(df, key, side, bits, hashes).select("side", "bit")
     text = F.col(key).cast("string")
     sets = df.select(side.alias("side"), text.alias("key"), F.explode(F.array_distinct(bit_places(text, bits, hashes))).alias("bit")).distinct()
@@ -91,14 +88,37 @@ def min_cover(df: DataFrame, key: str, side: Column, bits: int, hashes: int) ->
     raise RuntimeError("the cover did not close")
 
 
+#: Bytes of both filters of a query that every task may hold.
+FILTER_BYTES = 64 << 20
+
+
+def packed_words(state: DataFrame, bits: int) -> DataFrame:
+    """One row: yes, no: the filters as arrays of 64-bit words. Words are made before they are gathered, so the row is all that
+    meets."""
+    one = F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("bit") % 64).cast("int"))
+    words = state.groupBy("side", F.floor(F.col("bit") / 64).cast("int").alias("w")).agg(F.bit_or(one).alias("bits"))
+    size = -(-bits // 64)
+    dense = state.sparkSession.range(size).select(F.col("id").cast("int").alias("w"))
+    by_word = words.groupBy("w").agg(F.bit_or(F.when(F.col("side"), F.col("bits")).otherwise(F.lit(0).cast("long"))).alias("y"), F.bit_or(F.when(F.col("side"), F.lit(0).cast("long")).otherwise(F.col("bits"))).alias("n"))
+    rows = dense.join(by_word, "w", "left").select("w", F.coalesce("y", F.lit(0).cast("long")).alias("y"), F.coalesce("n", F.lit(0).cast("long")).alias("n"))
+    gathered = rows.agg(F.sort_array(F.collect_list(F.struct("w", "y", "n"))).alias("all"))
+    return gathered.select(F.col("all.y").alias("yes"), F.col("all.n").alias("no"))
+
+
 def hits(ids: DataFrame, key: str, state: DataFrame, bits: int, hashes: int) -> DataFrame:
-    """key, in_yes, in_no: which filter holds all bits of each distinct id. Bits are joined by number, so neither filter has to
-    fit a broadcast."""
+    """key, in_yes, in_no: which filter holds all bits of each distinct id. Filters of at most FILTER_BYTES are packed into words and
+    tested where the ids are; for larger ones, bits are joined by number, so neither has to fit a task."""
     text = F.col(key).cast("string")
-    rows = ids.where(F.col(key).isNotNull()).select(key).distinct().withColumn("bit", F.explode(F.array_distinct(bit_places(text, bits, hashes))))
-    both = rows.join(state.select("side", "bit"), "bit", "left")
-    got = both.groupBy(key).agg(F.countDistinct("bit").alias("need"), F.countDistinct(F.when(F.col("side"), F.col("bit"))).alias("yes"), F.countDistinct(F.when(~F.col("side"), F.col("bit"))).alias("no"))
-    return got.select(key, (F.col("yes") == F.col("need")).alias("in_yes"), (F.col("no") == F.col("need")).alias("in_no"))
+    known = ids.where(F.col(key).isNotNull()).select(key).distinct()
+    if bits <= FILTER_BYTES * 4:
+        words = packed_words(state, bits)
+        yes, no = words.select("yes").scalar(), words.select("no").scalar()
+        rows = known.withColumns({"__places": bit_places(text, bits, hashes), "__yes": yes, "__no": no})
+        holds = lambda words: F.forall("__places", lambda p: bit_at(F.get(F.col(words), F.call_function("div", p, F.lit(64)).cast("int")), p % 64) == 1)
+        return rows.select(key, holds("__yes").alias("in_yes"), holds("__no").alias("in_no"))
+    sides = state.groupBy("bit").agg(F.max("side").alias("__y"), F.max(~F.col("side")).alias("__n"))
+    rows = known.withColumn("bit", F.explode(bit_places(text, bits, hashes))).join(sides, "bit", "left")
+    return rows.groupBy(key).agg(F.every(F.coalesce("__y", F.lit(False))).alias("in_yes"), F.every(F.coalesce("__n", F.lit(False))).alias("in_no"))
 
 
 def membership_check(ids: DataFrame, key: str, state: DataFrame, bits: int, hashes: int) -> DataFrame:
@@ -106,21 +126,62 @@ def membership_check(ids: DataFrame, key: str, state: DataFrame, bits: int, hash
     return hits(ids, key, state, bits, hashes).where(~F.col("in_yes") & ~F.col("in_no")).select(key)
 
 
-def join_size(left: DataFrame, left_key: str, right: DataFrame, right_key: str, spec: PollSpec, bits: int, hashes: int, anti: bool = False, distinct: bool = True) -> DataFrame:
-    """y_hat, w_hat, exact_hits, population: the size of left's semi-join (or anti-join) with right. First a filter over
-    right's keys, then a poll over left with "the filter holds my key" as predicate. distinct counts values of left_key
-    (an intersection); otherwise records of spec.identity are counted."""
-    state = bloom_bits(right, right_key, F.lit(True), bits, hashes)
-    found = hits(left, left_key, state, bits, hashes).select(F.col(left_key).alias("__k"), (~F.col("in_yes") if anti else F.col("in_yes")).alias("side"))
-    text = F.col("__k").cast("string") if distinct else sketch.canon(*spec.identity)
-    voters = found if distinct else left.join(found, F.col(left_key) == F.col("__k"), "left").withColumn("side", F.coalesce("side", F.lit(anti)))
-    rows = voters.select(text.alias("key"), "side")
-    maps = sketch.bitmaps(sketch.positions(rows.withColumn("key64", F.lit(0).cast("long")), spec))
-    est = estimate.estimate(maps, spec.instances)
-    side = lambda s: F.coalesce(F.max(F.when(F.col("side") == s, F.col("estimate"))), F.lit(0.0))
-    hats = est.agg(side(True).alias("y_hat"), side(False).alias("w_hat")).select(F.lit(1).alias("one"), "y_hat", "w_hat")
-    exact = rows.agg(F.count_if("side").alias("filter_hits"), F.count(F.lit(1)).alias("population")).select(F.lit(1).alias("o"), "filter_hits", "population")
-    return hats.join(exact, F.col("one") == F.col("o")).select("y_hat", "w_hat", "filter_hits", "population")
+def key_sides(right: DataFrame, right_key: str, pred: str | None = None) -> DataFrame:
+    """__id, side for each known id of right: whether any of its records satisfies pred."""
+    side = F.lit(True) if pred is None else F.max(F.coalesce(F.expr(pred), F.lit(False)))
+    rows = right.where(F.col(right_key).isNotNull()).groupBy(F.col(right_key).alias("__id"))
+    return rows.agg(side.alias("side")) if pred is not None else rows.agg(F.count(F.lit(1)).alias("__n")).select("__id", side.alias("side"))
+
+
+def verified_filter(sides: DataFrame, query_id: str, bits: int, hashes: int, seed: str = "veragg", state: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """The filters (side, bit, key64) over the ids of sides (__id, side) and one row with what is wrong with them: rejected bits and
+    witnesses, and known ids that neither filter holds, which shows suppression. state stands for filters that were handed over."""
+    spec = PollSpec(query_id, "__id", ("__id",), "side", seed=seed)
+    honest = settle(bloom_bits(sides, "__id", F.col("side"), bits, hashes))
+    state = honest if state is None else state
+    given = bloom_witnesses(sides, "__id", spec, bits, hashes, honest)
+    report = verify_bits(state, given, "__id", make_registry(sides, "__id", seed), spec, bits, hashes)
+    bad = report.agg(F.count(F.lit(1)).alias("n")).select(F.lit("filter_rejected").alias("what"), "n")
+    lost = membership_check(sides.select("__id"), "__id", state, bits, hashes).agg(F.count(F.lit(1)).alias("n")).select(F.lit("filter_lost").alias("what"), "n")
+    of = lambda name: F.max(F.when(F.col("what") == name, F.col("n")))
+    return state, bad.unionByName(lost).agg(of("filter_rejected").alias("filter_rejected"), of("filter_lost").alias("filter_lost"))
+
+
+def join_size(left: DataFrame, left_key: str, right: DataFrame, right_key: str, spec: PollSpec, bits: int, hashes: int, anti: bool = False, distinct: bool = True, pred: str | None = None, state: DataFrame | None = None) -> DataFrame:
+    """One row: y_hat, w_hat, population, rejected, the checks of the poll, filter_hits, filter_rejected, filter_lost and ok: the size of
+    left's semi-join (or anti-join) with the records of right that satisfy pred. First a signed filter over right's ids, with its
+    complement, whose witnesses are verified and whose known ids must all be held; then a verified poll over left with "the
+    filter holds my key" as predicate, which the sensors sign and which is tested again on every witness. distinct counts values
+    of left_key (an intersection); otherwise records of spec.identity are counted."""
+    sides = settle(key_sides(right, right_key, pred))
+    state, checked = verified_filter(sides, f"{spec.query_id}-filter", bits, hashes, spec.seed, state)
+    found = hits(left, left_key, state, bits, hashes).select(F.col(left_key).alias("__k"), (~F.col("in_yes") if anti else F.col("in_yes")).alias("__hit"))
+    if distinct:
+        voters = settle(found.withColumnRenamed("__k", left_key))
+        poll_spec = replace(spec, sensor=left_key, identity=(left_key,), pred="__hit")
+    else:
+        own = left.select(*dict.fromkeys([*spec.identity, left_key]))
+        voters = settle(own.join(found, F.col(left_key) == F.col("__k"), "left").drop("__k").withColumn("__hit", F.coalesce("__hit", F.lit(anti))))
+        poll_spec = replace(spec, pred="__hit")
+    registry = make_registry(voters, poll_spec.sensor, spec.seed)
+    cells = settle(sketch.cells(voters, poll_spec))
+    given = settle(sketch.sign(sketch.attach(cells, voters, poll_spec, fields=tuple(dict.fromkeys([*poll_spec.identity, left_key, "__hit"]))), poll_spec))
+    # The filter is public, so what a witness says of its key is tested again.
+    said = given.select(F.col(f"record.`{left_key}`").alias("__key"), F.col("record.__hit").alias("__said")).distinct()
+    again = hits(said.select("__key"), "__key", state, bits, hashes).select(F.col("__key").alias("__same"), (~F.col("in_yes") if anti else F.col("in_yes")).alias("__true"))
+    lies = said.join(again, F.col("__key") == F.col("__same"), "left").where(F.col("__said") != F.coalesce("__true", F.lit(anti)))
+    size = F.count(F.lit(1)) if distinct else F.countDistinct(*spec.identity)
+    row = poll.verified_poll(voters, poll_spec, registry, maps=sketch.bitmaps(cells), given=given, population=None)
+    exact = voters.agg(F.count_if("__hit").alias("filter_hits"), size.cast("double").alias("population_hat"))
+    one = [row.drop("population"), exact, checked, lies.agg(F.count(F.lit(1)).alias("lies"))]
+    out = one[0]
+    for i, r in enumerate(one[1:]):  # one-row frames
+        out = out.withColumn("__one", F.lit(1)).join(r.withColumn(f"__one_{i}", F.lit(1)), F.col("__one") == F.col(f"__one_{i}")).drop("__one", f"__one_{i}")
+    out = out.withColumnRenamed("population_hat", "population")
+    e, n = spec.eps, F.col("population")
+    out = out.withColumns({"rejected": F.col("rejected") + F.col("lies"), "deflation_ok": F.col("y_hat") + F.col("w_hat") >= (1 - e) * n, "high": n - F.col("w_hat") / (1 + e)}).drop("lies")
+    out = out.withColumn("inflation_ok", F.col("rejected") == 0)
+    return out.withColumn("ok", F.col("inflation_ok") & F.col("deflation_ok") & (F.col("filter_rejected") == 0) & (F.col("filter_lost") == 0))
 
 
 def exact_join_sizes(left: DataFrame, left_key: str, right: DataFrame, right_key: str) -> DataFrame:

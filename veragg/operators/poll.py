@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
+import functools
+import itertools
+from dataclasses import replace
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import one_bit
+from ..functions.hashing import h60
 from ..functions.signing import registry as make_registry
+from ..functions.signing import sensor_key
 from ..spec import PollSpec, instances_for
 from . import estimate, sketch, verify
 from .durable import settle
@@ -48,10 +53,29 @@ def unary_poll(df: DataFrame, spec: PollSpec) -> DataFrame:
 
 def signed_unary(df: DataFrame, spec: PollSpec) -> DataFrame:
     """side, sensor_id, record, sig: a signature for each bit of the unary state."""
-    rows = df.select(F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), spec.side().alias("side"), F.col(spec.sensor).alias("sensor_id"), F.struct(*spec.identity).alias("record"))
+    fields = dict.fromkeys([*spec.identity, *(c for c in df.columns if c in spec.pred)])
+    rows = df.select(F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), spec.side().alias("side"), F.col(spec.sensor).alias("sensor_id"), F.struct(*fields).alias("record"))
     return sketch.sign(rows.dropDuplicates(["side", "sensor_id"]), spec)
 
 
+def verify_unary(bits: DataFrame, given: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFrame:
+    """side, sensor_id, reason: sensors whose bit is set (bits: side, sensor_id) but whose signed answer is missing or rejected, and
+    answers for clear bits. The state holds a signature for every sensor."""
+    seen = verify.judge(given, registry, spec, [])
+    return verify.backed(bits, seen, ("side", "sensor_id"))
+
+
+def verified_unary(df: DataFrame, spec: PollSpec, registry: DataFrame | None = None) -> DataFrame:
+    """One row: yes, no, population, rejected, inflation_ok, deflation_ok: the exact poll, with every answer signed and checked."""
+    registry = make_registry(df, spec.sensor, spec.seed) if registry is None else registry
+    given = signed_unary(df, spec)
+    bits = df.select(spec.side().alias("side"), F.col(spec.sensor).alias("sensor_id")).where("sensor_id IS NOT NULL").distinct()
+    bad = verify_unary(bits, given, registry, spec).agg(F.count(F.lit(1)).cast("double").alias("v"))
+    counts = unary_poll(df, spec)
+    row = _collect_row([("yes", counts, F.col("yes")), ("no", counts, F.col("no")), ("population", registry.agg(F.count_if("active").alias("v")), F.col("v")), ("rejected", bad, F.col("v"))])
+    return row.withColumns({"inflation_ok": F.col("rejected") == 0, "deflation_ok": F.col("yes") + F.col("no") >= F.col("population")})
+
+
 def _collect_row(parts: list[tuple[str, DataFrame, Column]]) -> DataFrame:
     """One row from one-row frames: their values meet in a union and one small aggregate, so nothing is cross-joined."""
     rows = None
@@ -66,18 +90,20 @@ def counts_by_side(maps: DataFrame, spec: PollSpec, small_range: bool = False) -
 
 
 def decided(result: DataFrame, spec: PollSpec) -> DataFrame:
-    """Adds the checks and the interval to y_hat, w_hat, population, rejected."""
+    """Adds the checks and the interval to y_hat, w_hat, population, rejected. Where the population is known within a range only
+    (population to population_high), its lower end is checked and its upper end widens the interval."""
     e, n = spec.eps, F.col("population")
+    most = F.col("population_high") if "population_high" in result.columns else n
     return result.withColumns({
         "inflation_ok": F.col("rejected") == 0,
         "deflation_ok": F.col("y_hat") + F.col("w_hat") >= (1 - e) * n,
         "low": F.col("y_hat") / (1 + e),
-        "high": n - F.col("w_hat") / (1 + e),
+        "high": most - F.col("w_hat") / (1 + e),
     })
 
 
-def verified_poll(df: DataFrame, spec: PollSpec, registry: DataFrame | None = None, check_complement: bool = True, maps: DataFrame | None = None, given: DataFrame | None = None) -> DataFrame:
-    """One row: y_hat, w_hat, population, rejected, inflation_ok, deflation_ok, low, high. Sketch and complement come from one
+def verified_poll(df: DataFrame, spec: PollSpec, registry: DataFrame | None = None, check_complement: bool = True, maps: DataFrame | None = None, given: DataFrame | None = None, population: tuple[float, float] | None = None) -> DataFrame:
+    """One row: y_hat, w_hat, population, rejected, inflation_ok, deflation_ok, low, high. population: a range in place of the registry's count. Sketch and complement come from one
     pass; witnesses are chosen, signed and checked. maps and given stand for a state that was handed over (and perhaps
     tampered with). check_complement=False is the ablation without the deflation check."""
     registry = make_registry(df, spec.sensor, spec.seed) if registry is None else registry
@@ -94,65 +120,129 @@ def verified_poll(df: DataFrame, spec: PollSpec, registry: DataFrame | None = No
         ("population", registry.agg(F.count_if("active").alias("v")), F.col("v")),
         ("rejected", report.agg(F.count(F.lit(1)).alias("v")), F.col("v")),
     ])
+    if population is not None:
+        row = row.withColumns({"population": F.lit(float(population[0])), "population_high": F.lit(float(population[1]))})
     out = decided(row, spec)
     return out if check_complement else out.withColumn("deflation_ok", F.lit(None).cast("boolean"))
 
 
 def poll_by(df: DataFrame, spec: PollSpec, by: tuple[str, ...]) -> DataFrame:
-    """A poll with its complement for each group, all from one pass: by, y_hat, w_hat, population, deflation_ok."""
-    maps = sketch.bitmaps(sketch.cells(df, spec, by), by)
+    """Estimates only, nothing is verified: by, y_hat, w_hat of a poll for each group, from one pass."""
+    return _hats(sketch.bitmaps(sketch.cells(df, spec, by), by), spec, by)
+
+
+def _hats(maps: DataFrame, spec: PollSpec, by: tuple[str, ...]) -> DataFrame:
     est = estimate.estimate(maps, spec.instances, (*by, "side"), bucketed=spec.mode == "bucketed")
     side = lambda s: F.coalesce(F.max(F.when(F.col("side") == s, F.col("estimate"))), F.lit(0.0))
-    hats = est.groupBy(*by).agg(side(True).alias("y_hat"), side(False).alias("w_hat"))
-    sizes = df.groupBy(*by).agg(F.count(F.lit(1)).alias("population"))
-    same = [hats[c].eqNullSafe(sizes[c]) for c in by]
-    rows = hats.join(sizes, same).select(*[hats[c] for c in by], "y_hat", "w_hat", "population")
-    return rows.withColumn("deflation_ok", F.col("y_hat") + F.col("w_hat") >= (1 - spec.eps) * F.col("population"))
-
+    return est.groupBy(*by).agg(side(True).alias("y_hat"), side(False).alias("w_hat"))
+
+
+def group_registry(df: DataFrame, spec: PollSpec, by: tuple[str, ...]) -> DataFrame:
+    """sensor_id, key, active and the columns by: which group each registered sensor belongs to."""
+    members = df.select(F.col(spec.sensor).alias("sensor_id"), *by).where("sensor_id IS NOT NULL").distinct()
+    return members.withColumns({"key": sensor_key(F.col("sensor_id"), spec.seed), "active": F.lit(True)})
+
+
+def _alike(left: DataFrame, right: DataFrame, by: tuple[str, ...], how: str) -> DataFrame:
+    """A join on by, in which null groups are groups."""
+    r = right.select(*[F.col(c).alias(f"__{c}") for c in by], *[c for c in right.columns if c not in by])
+    return left.join(r, functools.reduce(Column.__and__, [F.col(c).eqNullSafe(F.col(f"__{c}")) for c in by]), how).drop(*[f"__{c}" for c in by])
+
+
+def grouped_verdicts(state: DataFrame, given: DataFrame, registry: DataFrame, spec: PollSpec, by: tuple[str, ...], own: tuple[str, ...] | None = None, report: DataFrame | None = None) -> DataFrame:
+    """by, y_hat, w_hat, population, rejected and the checks, from cells (by, side, instance, level), witnesses and a registry with the
+    columns by. Groups that the registry knows and the state lacks stand with zeros, so that their check fails."""
+    maps = sketch.bitmaps(state, by)
+    report = verify.witnesses(maps, given, registry, spec, by) if report is None else report
+    bad = report.groupBy(*by).agg(F.count(F.lit(1)).alias("rejected"))
+    sizes = registry.where("active").groupBy(*by).agg(F.countDistinct("sensor_id").alias("population"))
+    rows = _alike(_alike(sizes, _hats(maps, spec, by), by, "left"), bad, by, "left")
+    rows = rows.withColumns({**{c: F.coalesce(c, F.lit(0.0)) for c in ("y_hat", "w_hat")}, "rejected": F.coalesce("rejected", F.lit(0).cast("long"))})
+    return decided(rows, spec)
+
+
+def verified_poll_by(df: DataFrame, spec: PollSpec, by: tuple[str, ...], registry: DataFrame | None = None, given: DataFrame | None = None) -> DataFrame:
+    """A verified poll for each group, all from one pass: witnesses are chosen, signed and checked by group, and each group's counts
+    must add up to its registered sensors."""
+    registry = group_registry(df, spec, by) if registry is None else registry
+    state = settle(sketch.cells(df, spec, by))
+    fields = tuple(dict.fromkeys([*spec.identity, *by, *(c for c in df.columns if c in spec.pred)]))
+    given = settle(sketch.sign(sketch.attach(state, df, spec, by, fields), spec)) if given is None else given
+    return grouped_verdicts(state, given, registry, spec, by)
+
+
+def poll_sets(df: DataFrame, spec: PollSpec, by: tuple[str, ...], kind: str = "cube", registry: DataFrame | None = None) -> DataFrame:
+    """Verified polls over all grouping sets of by (cube) or its prefixes (rollup): by, has_*, y_hat, w_hat, population, rejected and the
+    checks. Bits of a coarser group are the OR of those of its parts, and a part's witness backs the coarser bit, too, so the
+    records are hashed once, signed for the finest groups and only states are rolled up."""
+    registry = group_registry(df, spec, by) if registry is None else registry
+    state = settle(sketch.cells(df, spec, by))
+    fields = tuple(dict.fromkeys([*spec.identity, *by, *(c for c in df.columns if c in spec.pred)]))
+    given = settle(sketch.sign(sketch.attach(state, df, spec, by, fields), spec))
+    groups = [c for n in range(len(by) + 1) for c in itertools.combinations(by, n)] if kind == "cube" else [by[:n] for n in range(len(by) + 1)]
+    keep = F.explode(F.array(*[F.struct(*[F.lit(c in g).alias(f"keep_{c}") for c in by]) for g in groups]))
+    names = (*by, *[f"has_{c}" for c in by])
 
-def poll_sets(df: DataFrame, spec: PollSpec, by: tuple[str, ...], kind: str = "cube") -> DataFrame:
-    """Polls over all grouping sets of by (cube) or its prefixes (rollup). Bits of a coarser group are the OR of those of its
-    parts, so the records are hashed once and only bitmaps are rolled up."""
-    maps = sketch.bitmaps(sketch.cells(df, spec, by), by).withColumn("r", F.lit(0))
-    sets = maps.select(*[F.col(c) for c in by], "side", "instance", "bitmap")
-    import itertools
+    def rolled(rows: DataFrame, *rest: str) -> DataFrame:
+        rows = rows.withColumn("__g", keep)
+        return rows.select(*[F.when(F.col(f"__g.keep_{c}"), F.col(c)).alias(c) for c in by], *[F.col(f"__g.keep_{c}").alias(f"has_{c}") for c in by], *rest)
 
-    groups = [c for n in range(len(by) + 1) for c in itertools.combinations(by, n)] if kind == "cube" else [by[:n] for n in range(len(by) + 1)]
-    keep = F.array(*[F.struct(*[F.lit(c in g).alias(f"keep_{c}") for c in by]) for g in groups])
-    rows = sets.withColumn("g", F.explode(keep))
-    rows = rows.select(*[F.when(F.col(f"g.keep_{c}"), F.col(c)).alias(c) for c in by], *[F.col(f"g.keep_{c}").alias(f"has_{c}") for c in by], "side", "instance", "bitmap")
-    names = [*by, *[f"has_{c}" for c in by]]
-    merged = rows.groupBy(*names, "side", "instance").agg(F.bit_or("bitmap").alias("bitmap"))
-    est = estimate.estimate(merged, spec.instances, (*names, "side"), bucketed=spec.mode == "bucketed")
-    side = lambda s: F.coalesce(F.max(F.when(F.col("side") == s, F.col("estimate"))), F.lit(0.0))
-    return est.groupBy(*names).agg(side(True).alias("y_hat"), side(False).alias("w_hat"))
+    sets = rolled(state, "side", "instance", "level", "key64").groupBy(*names, "side", "instance", "level").agg(F.min("key64").alias("key64"))
+    # A finest witness that fails counts against every set that rests on it; bits of coarser sets are bits of finest ones.
+    report = rolled(verify.witnesses(sketch.bitmaps(state, by), given, registry, spec, by), "side", "instance", "level", "reason").distinct()
+    sensors = rolled(registry, "sensor_id", "active").distinct()
+    return grouped_verdicts(sets, given, sensors, spec, names, report=report)
 
 
-def fused_polls(df: DataFrame, specs: list[PollSpec]) -> DataFrame:
-    """Many polls over one relation in one scan: query_id, y_hat, w_hat. The specs share sensor, identity and hashes, so each
-    record is hashed once and its bit is set for every (query, answer) of it."""
+def fused_cells(df: DataFrame, specs: list[PollSpec]) -> DataFrame:
+    """query_id, side, instance, level, key64 of many polls over one relation in one scan. The specs share sensor, identity and hashes, so
+    each record is hashed once and its bit is set for every (query, answer) of it."""
     first = specs[0]
-    if any((s.sensor, s.identity, s.instances, s.family, s.mode) != (first.sensor, first.identity, first.instances, first.family, first.mode) for s in specs):
-        raise ValueError("fused polls share sensor, identity and hashes")
+    if any((s.sensor, s.identity, s.instances, s.family, s.mode, s.epoch, s.seed, s.scheme) != (first.sensor, first.identity, first.instances, first.family, first.mode, first.epoch, first.seed, first.scheme) for s in specs):
+        raise ValueError("fused polls share sensor, identity, hashes and signatures")
     key = sketch.canon(*first.identity)
     answers = F.array(*[F.struct(F.lit(s.query_id).alias("query_id"), s.side().alias("side")) for s in specs])
-    rows = sketch.positions(df.select(key.alias("key"), answers.alias("answers")), first)
+    rows = sketch.positions(df.select(key.alias("key"), h60("id", key).alias("key64"), answers.alias("answers")), first)
     # Answers meet in the key of the aggregate only after records collapsed to one row for each bit and answer list.
-    bits = rows.groupBy("answers", "instance").agg(F.bit_or(one_bit(F.col("level"))).alias("bitmap"))
-    maps = bits.select(F.explode("answers").alias("a"), "instance", "bitmap").groupBy("a.query_id", "a.side", "instance").agg(F.bit_or("bitmap").alias("bitmap"))
-    est = estimate.estimate(maps, first.instances, ("query_id", "side"), bucketed=first.mode == "bucketed")
-    side = lambda s: F.coalesce(F.max(F.when(F.col("side") == s, F.col("estimate"))), F.lit(0.0))
-    return est.groupBy("query_id").agg(side(True).alias("y_hat"), side(False).alias("w_hat"))
+    bits = rows.groupBy("answers", "instance", "level").agg(F.min("key64").alias("key64"))
+    return bits.select(F.explode("answers").alias("a"), "instance", "level", "key64").groupBy(F.col("a.query_id").alias("query_id"), F.col("a.side").alias("side"), "instance", "level").agg(F.min("key64").alias("key64"))
 
 
-def poll_with_direct_fallback(df: DataFrame, spec: PollSpec, threshold: float = 0.9) -> DataFrame:
-    """yes, exact: the sketched count, or, where the complement's estimate is at least threshold of the population, the exact
-    count of yes-sensors asked directly, past all aggregators. Which plan runs is decided on one number."""
-    n = df.select(spec.sensor).distinct().count()
-    est = {r["side"]: r["estimate"] for r in counts_by_side(sketch.bitmaps(sketch.cells(df, spec)), spec).collect()}
-    if est.get(False, 0.0) >= threshold * n:
-        return df.where(spec.side()).agg(F.countDistinct(*spec.identity).cast("double").alias("yes")).withColumn("exact", F.lit(True))
-    return df.sparkSession.range(1).select(F.lit(float(est.get(True, 0.0))).alias("yes"), F.lit(False).alias("exact"))
+def fused_polls(df: DataFrame, specs: list[PollSpec], registry: DataFrame | None = None) -> DataFrame:
+    """Many verified polls over one relation in one scan: query_id, y_hat, w_hat, population, rejected and the checks. The survivors of
+    all polls are joined back to their records at once; each is signed and judged for its own query."""
+    first = specs[0]
+    registry = make_registry(df, first.sensor, first.seed) if registry is None else registry
+    state = settle(fused_cells(df, specs))
+    wide = replace(first, pred=" AND ".join(s.pred for s in specs))
+    attached = sketch.attach(state.withColumnRenamed("query_id", "__query"), df, wide, ("__query",))
+    held = settle(attached.drop("query_id").withColumnRenamed("__query", "query_id"))
+    rows = []
+    for s in specs:
+        given = sketch.sign(held.where(F.col("query_id") == s.query_id), s)
+        maps = sketch.bitmaps(state.where(F.col("query_id") == s.query_id))
+        bad = verify.witnesses(maps, given, registry, s).agg(F.count(F.lit(1)).alias("rejected"))
+        rows.append(bad.select(F.lit(s.query_id).alias("query_id"), "rejected"))
+    bad = functools.reduce(DataFrame.unionByName, rows)
+    hats = _hats(sketch.bitmaps(state, ("query_id",)), first, ("query_id",))
+    n = registry.where("active").count()
+    eps = F.element_at(F.create_map(*[x for s in specs for x in (F.lit(s.query_id), F.lit(s.eps))]), F.col("query_id"))
+    out = bad.join(hats, "query_id", "left").withColumns({"population": F.lit(n).cast("long"), **{c: F.coalesce(c, F.lit(0.0)) for c in ("y_hat", "w_hat")}})
+    return out.withColumns({"inflation_ok": F.col("rejected") == 0, "deflation_ok": F.col("y_hat") + F.col("w_hat") >= (1 - eps) * F.col("population")})
+
+
+def poll_with_direct_fallback(df: DataFrame, spec: PollSpec, threshold: float = 0.9, registry: DataFrame | None = None) -> DataFrame:
+    """yes, rejected, exact: the verified sketch's count, or, where the complement's estimate is at least threshold of the population,
+    the exact count of yes-sensors asked directly, past all aggregators; each signs its answer and each signature is checked.
+    Which plan runs is decided on one number."""
+    registry = make_registry(df, spec.sensor, spec.seed) if registry is None else registry
+    sketched = verified_poll(df, spec, registry).first()
+    if sketched["w_hat"] < threshold * sketched["population"]:
+        return df.sparkSession.range(1).select(F.lit(float(sketched["y_hat"])).alias("yes"), F.lit(int(sketched["rejected"])).cast("long").alias("rejected"), F.lit(False).alias("exact"))
+    fields = dict.fromkeys([*spec.identity, *(c for c in df.columns if c in spec.pred)])
+    asked = df.where(spec.side()).dropDuplicates(list(spec.identity)).select(F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), F.lit(True).alias("side"), F.col(spec.sensor).alias("sensor_id"), F.struct(*fields).alias("record"))
+    seen = verify.judge(sketch.sign(asked, spec), registry, spec, [])
+    return seen.agg(F.count_if(F.col("reason").isNull()).cast("double").alias("yes"), F.count_if(F.col("reason").isNotNull()).alias("rejected"), F.lit(True).alias("exact"))
 
 
 def tolerance_instances(spec: PollSpec, const: float = 1.0) -> int:

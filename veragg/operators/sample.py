@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import canon, h60, hash_text, text_level
 from ..spec import PollSpec
-from . import sketch
+from . import sketch, verify
 
 
 def with_level(df: DataFrame, spec: PollSpec, salt: str = "s") -> DataFrame:
@@ -72,22 +72,29 @@ def signed_items(sample: DataFrame, spec: PollSpec, fields: tuple[str, ...]) ->
 
 
 def judged_items(items: DataFrame, registry: DataFrame, spec: PollSpec, at: int) -> DataFrame:
-    """items with reason: unknown_sensor, wrong_level, below_cutoff, bad_signature or duplicate; null for good ones."""
-    from ..functions.signing import message, signature
-
+    """items with reason: wrong_query, unknown_sensor, wrong_level, bad_signature, below_cutoff or duplicate; null for good ones.
+    Level and identity are computed anew from the record, so a copy under another name is a duplicate."""
     key = canon(*[F.col(f"record.`{c}`") for c in spec.identity])
-    said = message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), sketch.record_text(items))
-    known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), "active")
-    rows = items.join(known, F.col("sensor_id") == F.col("__s"), "left")
-    nth = F.row_number().over(Window.partitionBy("key64").orderBy("level", "sig"))
-    reason = (
-        F.when(F.col("__s").isNull() | ~F.col("active"), "unknown_sensor")
-        .when(text_level(hash_text("s", key)) != F.col("level"), "wrong_level")
-        .when(F.col("level") < at, "below_cutoff")
-        .when(F.col("sig") != signature(F.col("__key_hex"), said), "bad_signature")
-        .when(F.col("__nth") > 1, "duplicate")
-    )
-    return rows.withColumn("__nth", nth).withColumn("reason", reason).select(*items.columns, "reason")
+    misplaced = [("wrong_level", text_level(hash_text("s", key)) != F.col("level"))]
+    seen = verify.judge(items, registry, spec, misplaced, sided=False, more=(("below_cutoff", F.col("level") < at),)).withColumn("__key", key)
+    nth = F.row_number().over(Window.partitionBy("__key", F.col("reason").isNull()).orderBy("sig"))
+    repeated = F.col("reason").isNull() & (nth > 1)
+    return seen.withColumn("reason", F.when(repeated, "duplicate").otherwise(F.col("reason"))).drop("__key")
+
+
+def verified_sample(items: DataFrame, registry: DataFrame, spec: PollSpec, at: int, k: int, eps: float, sigma: float) -> DataFrame:
+    """One row: cutoff, size, rejected, inflation_ok, size_ok, population_ok, ok of a sample that was handed over."""
+    seen = judged_items(items, registry, spec, at)
+    row = seen.agg(F.count_if(F.col("reason").isNull()).alias("size"), F.count_if(F.col("reason").isNotNull()).alias("rejected"))
+    n = registry.where("active").count()
+    least = min((1 - eps) * k, n) if at == 0 else (1 - eps) * k
+    row = row.select(F.lit(at).alias("cutoff"), "size", "rejected", (F.col("rejected") == 0).alias("inflation_ok"), (F.col("size") >= least).alias("size_ok"), (2.0**at * F.col("size") >= (1 - eps * math.sqrt(sigma)) * n).alias("population_ok"))
+    return row.withColumn("ok", F.col("inflation_ok") & F.col("size_ok") & F.col("population_ok"))
+
+
+def sample_query(df: DataFrame, pred: str, k: int, eps: float, spec: PollSpec) -> tuple[int, DataFrame]:
+    """A random sample of the records that satisfy pred, of about k of them whatever their share."""
+    return level_sample(df.where(F.coalesce(F.expr(pred), F.lit(False))), k, eps, spec)
 
 
 def size_check(size: int, k: int, eps: float, population: int, at: int) -> bool:
@@ -113,12 +120,10 @@ def poll_from_sample(sample: DataFrame, at: int, pred: str) -> DataFrame:
 
 
 def quantiles(sample: DataFrame, column: str, probs: list[float]) -> DataFrame:
-    """prob, value: exact discrete quantiles of the sampled records, at most 2k(1 + eps) rows."""
-    parts = [sample.agg(F.expr(f"percentile_disc({p}) WITHIN GROUP (ORDER BY `{column}`)").alias("value")).select(F.lit(p).alias("prob"), "value") for p in probs]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+    """prob, value: exact discrete quantiles of the sampled records, at most 2k(1 + eps) rows, all from one pass."""
+    cells = [F.expr(f"percentile_disc({p}) WITHIN GROUP (ORDER BY `{column}`)").alias(f"p{i}") for i, p in enumerate(probs)]
+    found = sample.agg(*cells)
+    return found.select(F.explode(F.array(*[F.struct(F.lit(p).alias("prob"), F.col(f"p{i}").alias("value")) for i, p in enumerate(probs)])).alias("q")).select("q.prob", "q.value")
 
 
 def heavy_hitters(sample: DataFrame, at: int, column: str, phi: float, population: int) -> DataFrame:

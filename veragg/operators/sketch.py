@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import TOP_LEVEL, bit_at, canon, cents, h60, instance_level, level, one_bit
-from ..functions.signing import hmac, message, with_pads
+from ..functions.signing import hmac, message, signed_by, with_pads
 from ..spec import PollSpec
 
 
@@ -124,12 +124,17 @@ def attach(state: DataFrame, df: DataFrame, spec: PollSpec, by: tuple[str, ...]
     2 r log N of them for each poll, so this side may be broadcast by size."""
     fields = fields or tuple(dict.fromkeys([*spec.identity, *(c for c in df.columns if c in spec.pred)]))
     key = canon(*spec.identity)
-    payload = df.select(h60("id", key).alias("k"), F.col(spec.sensor).alias("sensor_id"), F.struct(*fields).alias("record"))
+    groups = [c for c in by if c in df.columns]
+    payload = df.select(h60("id", key).alias("k"), F.col(spec.sensor).alias("sensor_id"), F.struct(*fields).alias("record"), *[F.col(c).alias(f"__{c}") for c in groups])
     chosen = state.select(F.col("key64").alias("k")).distinct()
     if not by:
         chosen = F.broadcast(chosen)  # 2 sides x 60 levels x instances at most, whatever the relation holds
-    kept = payload.join(chosen, "k", "left_semi").dropDuplicates(["k"])
-    return state.join(kept, F.col("key64") == F.col("k")).select(*by, F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), "side", "instance", "level", "key64", "sensor_id", "record")
+    kept = payload.join(chosen, "k", "left_semi").dropDuplicates(["k", *[f"__{c}" for c in groups]])
+    same = F.col("key64") == F.col("k")
+    for c in groups:
+        same = same & F.col(c).eqNullSafe(F.col(f"__{c}"))
+    lead = [c for c in by if c != "query_id"]
+    return state.join(kept, same).select(*lead, F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), "side", "instance", "level", "key64", "sensor_id", "record")
 
 
 def record_text(witnesses: DataFrame) -> Column:
@@ -143,8 +148,10 @@ def record_text(witnesses: DataFrame) -> Column:
 
 def sign(witnesses: DataFrame, spec: PollSpec) -> DataFrame:
     """Witnesses with sig. Choice never looks at signatures, so signing the survivors gives what signing all records gives."""
-    rows = with_pads(witnesses, spec.seed)
     said = message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), record_text(witnesses))
+    if spec.scheme == "ed25519":
+        return witnesses.withColumn("sig", signed_by(spec.scheme, F.col("sensor_id"), spec.seed, said))
+    rows = with_pads(witnesses, spec.seed)
     return rows.withColumn("sig", hmac(F.col("ipad"), F.col("opad"), said)).drop("ipad", "opad")
 
 
@@ -153,6 +160,10 @@ def signed_fm(df: DataFrame, spec: PollSpec) -> DataFrame:
     return sign(attach(cells(df, spec), df, spec), spec)
 
 
+#: Instances of all groups together for which a task of the kernel keeps tables, at 480 bytes each.
+KERNEL_TABLES = 1 << 17
+
+
 def kernel_cells(df: DataFrame, spec: PollSpec, by: tuple[str, ...] = ()) -> DataFrame:
     """Set bits and exemplars from Arrow batches: each task keeps r x 60 least keys for each side and group and emits only
     these, so no record is multiplied by r. The hash is a 64-bit mixer seeded by the instance."""
@@ -160,30 +171,42 @@ def kernel_cells(df: DataFrame, spec: PollSpec, by: tuple[str, ...] = ()) -> Dat
     groups = ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in by)
     schema = (groups + ", " if groups else "") + "side boolean, instance int, level int, key64 long"
 
+    def emitted(group: tuple, table: np.ndarray, kinds: pa.Schema) -> pa.RecordBatch:
+        j, lev = np.nonzero(table != np.iinfo(np.int64).max)
+        lead = [pa.array([v] * len(j), kinds.field(c).type) for c, v in zip([*by, "side"], group)]
+        return pa.RecordBatch.from_arrays([*lead, pa.array(j, pa.int32()), pa.array(lev, pa.int32()), pa.array(table[j, lev], pa.int64())], [*by, "side", "instance", "level", "key64"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         least: dict[tuple, np.ndarray] = {}
         kinds = None
         for batch in batches:
+            if not batch.num_rows:
+                continue
             kinds = batch.schema
-            side = batch.column("side").to_numpy(zero_copy_only=False).astype(bool)
-            keys = batch.column("key64").to_numpy(zero_copy_only=False).astype(np.int64)
-            if by:
-                codes = list(zip(*[batch.column(c).to_pylist() for c in by], side.tolist()))
-            else:
-                codes = [(s,) for s in side.tolist()]
-            places: dict[tuple, list[int]] = {}
-            for i, c in enumerate(codes):
-                places.setdefault(c, []).append(i)
-            for code, at in places.items():
-                table = least.setdefault(code, np.full((r, TOP_LEVEL + 1), np.iinfo(np.int64).max))
-                own = keys[at]
-                for a in range(0, len(own), 4096):
-                    fold_levels(own[a : a + 4096], table)
-        for code, table in least.items():
-            j, lev = np.nonzero(table != np.iinfo(np.int64).max)
-            n = len(j)
-            lead = [pa.array([code[i]] * n, kinds.field(c).type) for i, c in enumerate(by)]
-            yield pa.RecordBatch.from_arrays([*lead, pa.array([code[-1]] * n, pa.bool_()), pa.array(j, pa.int32()), pa.array(lev, pa.int32()), pa.array(table[j, lev], pa.int64())], [*by, "side", "instance", "level", "key64"])
+            # Groups are numbered by dictionaries of their columns; one sort brings the rows of each together.
+            code, names = np.zeros(batch.num_rows, np.int64), []
+            for c in [*by, "side"]:
+                column = batch.column(c).dictionary_encode(null_encoding="encode")
+                names.append(column.dictionary.to_pylist())
+                code = code * len(names[-1]) + column.indices.to_numpy()
+            order = np.argsort(code, kind="stable")
+            keys = batch.column("key64").to_numpy(zero_copy_only=False).astype(np.int64)[order]
+            starts = np.concatenate([[0], np.flatnonzero(np.diff(code[order])) + 1, [len(code)]])
+            for a, b in zip(starts.tolist(), starts[1:].tolist()):
+                at, group = int(code[order[a]]), []
+                for values in reversed(names):
+                    at, place = divmod(at, len(values))
+                    group.append(values[place])
+                table = least.setdefault(tuple(reversed(group)), np.full((r, TOP_LEVEL + 1), np.iinfo(np.int64).max))
+                for x in range(a, b, 4096):
+                    fold_levels(keys[x : min(b, x + 4096)], table)
+            # What is emitted early is merged by the aggregate behind the kernel like any partial state.
+            if len(least) * r > KERNEL_TABLES:
+                for group, table in least.items():
+                    yield emitted(group, table, kinds)
+                least = {}
+        for group, table in least.items():
+            yield emitted(group, table, kinds)
 
     parts = votes(df, spec, by).select(*by, "side", "key64").mapInArrow(run, schema)
     return parts.groupBy(*by, "side", "instance", "level").agg(F.min("key64").alias("key64"))

@@ -2,19 +2,21 @@
 
 from __future__ import annotations
 
+import functools
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import TOP_LEVEL, bit_at, canon, h60, instance_level
-from ..functions.signing import message, signature
+from ..functions.signing import is_signed, message, public_keys
 from ..spec import PollSpec
 from . import sketch
 from .sketch import record_text
 
 #: Reasons for which a bit or its witness is rejected.
-REASONS = ("missing_witness", "unset_bit", "wrong_query", "unknown_sensor", "wrong_level", "wrong_side", "bad_signature")
+REASONS = ("missing_witness", "unset_bit", "wrong_query", "unknown_sensor", "wrong_level", "wrong_group", "wrong_bit", "wrong_side", "bad_signature", "below_cutoff", "duplicate")
 
 
 #: Sensor ids that may be broadcast, at 8 bytes each.
@@ -44,46 +46,68 @@ def right_place(spec: PollSpec, key: Column) -> Column:
     return instance_level(F.col("instance"), key, spec.family, spec.instances) == F.col("level")
 
 
-def judged(witnesses: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFrame:
-    """witnesses (side, instance, level, query_id, epoch, sensor_id, record, sig) with reason, null for good ones. Hash, level,
-    predicate and signature are computed anew from the record; the witnesses are few, so the registry is joined to them."""
+def judge(witnesses: DataFrame, registry: DataFrame, spec: PollSpec, misplaced: list[tuple[str, Column]], sided: bool = True, more: tuple[tuple[str, Column], ...] = ()) -> DataFrame:
+    """witnesses (query_id, epoch, sensor_id, record, sig and the columns of their state) with reason, null for good ones: one judge
+    for all signed states. Everything is computed anew from the record: misplaced and more are conditions, on __key (the
+    canonical text of the record's identity) and the columns of the state, for which a witness is rejected, with their reasons;
+    more come last. sided: whether the state claims a side, against which the predicate is evaluated. The witnesses are few, so
+    the registry is joined to them."""
     key = canon(*[F.col(f"record.`{c}`") for c in spec.identity])
     rows = witnesses.withColumns({"__key": key, "__said": message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), record_text(witnesses))})
-    rows = rows.withColumn("__placed", right_place(spec, F.col("__key")))
-    known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), "active")
+    rows = rows.withColumns({f"__not_{i}": condition for i, (_, condition) in enumerate(misplaced)})
+    known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), F.col("active").alias("__active"))
     # Only the named sensors' keys are wanted of a registry that may hold billions. The list of witnesses comes from parties who
     # are not trusted, so its size is counted before it is broadcast.
     named = witnesses.select(F.col("sensor_id").alias("__n")).distinct()
     named = F.broadcast(named) if named.count() <= BROADCAST_ROWS else named
     known = known.join(named, F.col("__s") == F.col("__n"), "left_semi")
+    if spec.scheme == "ed25519":
+        known = known.withColumn("__key_hex", public_keys("__key_hex"))
     rows = rows.join(known, F.col("sensor_id") == F.col("__s"), "left")
+    rows = rows.withColumn("__signed", is_signed(spec.scheme, F.col("__key_hex"), F.col("__said"), F.col("sig")))
     fields = [f.name for f in witnesses.schema["record"].dataType.fields]
-    clash = [c for c in rows.columns if c in fields]
-    flat = rows.select("*", *[F.col(f"record.`{c}`").alias(c) for c in fields if c not in clash])
-    names_sensor = spec.sensor in spec.identity
-    reason = (
-        F.when((F.col("query_id") != spec.query_id) | (F.col("epoch") != spec.epoch), "wrong_query")
-        .when(F.col("__s").isNull() | ~F.col("active") | ((F.col(f"record.`{spec.sensor}`") != F.col("sensor_id")) if names_sensor else F.lit(False)), "unknown_sensor")
-        .when(~F.col("__placed"), "wrong_level")
-        .when(spec.side() != F.col("side"), "wrong_side")
-        .when(F.coalesce(F.col("sig"), F.lit("")) != signature(F.col("__key_hex"), F.col("__said")), "bad_signature")
-    )
+    flat = rows.select("*", *[F.col(f"record.`{c}`").alias(c) for c in fields if c not in rows.columns])
+    reason = F.when(~F.col("query_id").eqNullSafe(F.lit(spec.query_id)) | ~F.col("epoch").eqNullSafe(F.lit(spec.epoch)), "wrong_query")
+    reason = reason.when(F.col("__s").isNull() | ~F.col("__active") | ~F.col(f"record.`{spec.sensor}`").eqNullSafe(F.col("sensor_id")), "unknown_sensor")
+    for i, (name, _) in enumerate(misplaced):
+        reason = reason.when(F.coalesce(F.col(f"__not_{i}"), F.lit(True)), name)
+    if sided:
+        reason = reason.when(~spec.side().eqNullSafe(F.col("side")), "wrong_side")
+    reason = reason.when(~F.coalesce(F.col("__signed"), F.lit(False)), "bad_signature")
+    for name, condition in more:
+        reason = reason.when(F.coalesce(condition, F.lit(True)), name)
     return flat.withColumn("reason", reason).select(*witnesses.columns, "reason")
 
 
-def set_bits(maps: DataFrame) -> DataFrame:
-    """side, instance, level of the set bits."""
+def judged(witnesses: DataFrame, registry: DataFrame, spec: PollSpec, by: tuple[str, ...] = ()) -> DataFrame:
+    """Witnesses of a signed FM sketch (by, side, instance, level, ...) with reason. by: columns of the group that a witness is for;
+    the record must be of that group."""
+    group = [("wrong_group", ~functools.reduce(Column.__and__, [F.col(c).eqNullSafe(F.col(f"record.`{c}`")) for c in by]))] if by else []
+    return judge(witnesses, registry, spec, [("wrong_level", ~right_place(spec, canon(*[F.col(f"record.`{c}`") for c in spec.identity]))), *group])
+
+
+def set_bits(maps: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
+    """(by,) side, instance, level of the set bits."""
     rows = maps.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(TOP_LEVEL))))
-    return rows.where(bit_at(F.col("bitmap"), F.col("level")) == 1).select("side", "instance", "level")
-
-
-def witnesses(maps: DataFrame, given: DataFrame, registry: DataFrame, spec: PollSpec) -> DataFrame:
-    """The report: side, instance, level, reason of bits that no good witness backs, of witnesses that are rejected and of
-    witnesses for clear bits. Empty if the sketch is what honest sensors made. Duplicates do no harm."""
-    seen = judged(given, registry, spec)
-    good = seen.where("reason IS NULL").select("side", "instance", "level").distinct()
-    bits = set_bits(maps)
-    bad = seen.where("reason IS NOT NULL").select("side", "instance", "level", "reason").distinct()
-    missing = bits.join(good, ["side", "instance", "level"], "left_anti").withColumn("reason", F.lit("missing_witness"))
-    unset = good.join(bits, ["side", "instance", "level"], "left_anti").withColumn("reason", F.lit("unset_bit"))
+    return rows.where(bit_at(F.col("bitmap"), F.col("level")) == 1).select(*by, "side", "instance", "level")
+
+
+def backed(bits: DataFrame, seen: DataFrame, place: tuple[str, ...]) -> DataFrame:
+    """place, reason of what is wrong with a state: bits that no good witness backs, witnesses that are rejected, and good
+    witnesses for clear bits. seen: judged witnesses. Duplicates do no harm; null groups are groups."""
+    good = seen.where("reason IS NULL").select(*place).distinct()
+    bad = seen.where("reason IS NOT NULL").select(*place, "reason").distinct()
+
+    def without(rows: DataFrame, other: DataFrame) -> DataFrame:
+        o = other.select(*[F.col(c).alias(f"__{c}") for c in place])
+        return rows.join(o, functools.reduce(Column.__and__, [F.col(c).eqNullSafe(F.col(f"__{c}")) for c in place]), "left_anti")
+
+    missing = without(bits, good).select(*place).withColumn("reason", F.lit("missing_witness"))
+    unset = without(good, bits).withColumn("reason", F.lit("unset_bit"))
     return bad.unionByName(missing).unionByName(unset)
+
+
+def witnesses(maps: DataFrame, given: DataFrame, registry: DataFrame, spec: PollSpec, by: tuple[str, ...] = ()) -> DataFrame:
+    """The report: (by,) side, instance, level, reason of bits that no good witness backs, of witnesses that are rejected and of
+    witnesses for clear bits. Empty if the sketch is what honest sensors made."""
+    return backed(set_bits(maps, by), judged(given, registry, spec, by), (*by, "side", "instance", "level"))

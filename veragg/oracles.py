@@ -259,3 +259,209 @@ cut AS (SELECT coalesce(max(CASE WHEN at_least > 220 THEN level END) + 1, 0) AS
     "sample_embeddings": f"""WITH l AS (SELECT vec_id, label, {h60("'s'", 'vec_id')} AS h FROM embeddings), lv AS (SELECT *, {level('h')} AS level FROM l), tail AS (SELECT level, sum(count(*)) OVER (ORDER BY level DESC) AS at_least FROM lv GROUP BY level),
 cut AS (SELECT coalesce(max(CASE WHEN at_least > 220 THEN level END) + 1, 0) AS cutoff FROM tail) SELECT vec_id, label, level FROM lv, cut WHERE level >= cutoff""",
 }
+
+
+# Verified forms -------------------------------------------------------------------------------------------------------
+
+
+def decided(eps: float = 0.3) -> str:
+    """The checks and the interval, from y_hat, w_hat and population, where nothing is rejected."""
+    return f"population, 0::BIGINT AS rejected, true AS inflation_ok, y_hat + w_hat >= (1 - {eps}) * population AS deflation_ok, round(y_hat / (1 + {eps}), 6) AS low, round(population - w_hat / (1 + {eps}), 6) AS high, round(y_hat, 6) AS y_hat, round(w_hat, 6) AS w_hat"
+
+
+def ladder_row(values: str, theta: float, salt: str, eps: float = 0.5) -> str:
+    """total_hat, ok of one ladder over values(sensor_id, n); checks as for a signed ladder that nobody touched."""
+    return f"""(WITH n AS ({values}), {rungs(theta)}, {ladder_hats(theta, salt)},
+g AS (SELECT poll, coalesce(u_hat, 0.0) AS u, coalesce(w_hat, 0.0) AS w FROM polls LEFT JOIN hat USING (poll)),
+k AS (SELECT u + w >= (1 - {eps}) * coalesce(lag(u) OVER (ORDER BY poll), (SELECT count(*) FROM n)::DOUBLE) AS ok FROM g)
+SELECT (SELECT total_hat FROM tot) AS total_hat, (SELECT bool_and(ok) FROM k) AS ok)"""
+
+
+def total_row(values: str, salt: str, theta: float = 0.5, eps: float = 0.5) -> str:
+    return f"SELECT round(total_hat, 3) AS total_hat, 0::BIGINT AS rejected, ok, round(total_hat / ({1 + eps} * {1 + theta}), 3) AS low, NULL::DOUBLE AS high FROM {ladder_row(values, theta, salt, eps)}"
+
+
+def sized_join(left: str, left_key: str, right: str, right_key: str, anti: bool = False, pred: str = "true", rate: str = "0.0001") -> str:
+    """A filter that is made for the number of right's keys, and the poll over left through it."""
+    places = lambda rows: f"SELECT key, ({h60(chr(39) + 'b' + chr(39) + ' || i', 'key::VARCHAR')} % bits) AS bit FROM (SELECT key, bits, unnest(range(hashes)) AS i FROM {rows}, pr)"
+    hit = "NOT bool_and(present)" if anti else "bool_and(present)"
+    return f"""WITH sd AS (SELECT {right_key} AS key, bool_or(coalesce({pred}, false)) AS side FROM {right} WHERE {right_key} IS NOT NULL GROUP BY 1),
+pr AS (SELECT bits, greatest(1, round(bits / greatest(1, n) * ln(2)))::INT AS hashes FROM (SELECT n, greatest(64, ceil(-n * ln({rate}) / pow(ln(2), 2) / 64) * 64)::BIGINT AS bits FROM (SELECT count(*) AS n FROM sd))),
+f AS (SELECT DISTINCT bit FROM ({places('(SELECT key FROM sd WHERE side)')})),
+g AS (SELECT key, (f.bit IS NOT NULL) AS present FROM ({places(f'(SELECT DISTINCT {left_key} AS key FROM {left} WHERE {left_key} IS NOT NULL)')}) x LEFT JOIN f USING (bit)),
+v AS (SELECT key::VARCHAR AS key, {hit} AS side FROM g GROUP BY key),
+m AS (SELECT side, j AS instance, bit_or(1::BIGINT << {level('h')}) AS bitmap FROM (SELECT side, j, {h60('j', 'key')} AS h FROM v, range({R}) t(j)) GROUP BY ALL),
+e AS (SELECT side, {est(f'sum({ZERO})')} AS estimate FROM m GROUP BY side),
+y AS (SELECT {side_pair()}, (SELECT count(*) FROM v)::DOUBLE AS population FROM e)
+SELECT {decided().replace('0::BIGINT AS rejected', '0.0::DOUBLE AS rejected')}, (SELECT count(*) FROM v WHERE side) AS filter_hits, 0::BIGINT AS filter_rejected, 0::BIGINT AS filter_lost, y_hat + w_hat >= (1 - 0.3) * population AS ok FROM y"""
+
+
+def sampled(relation: str, key: str, columns: str, k: int = 200) -> str:
+    """s(columns, level, cutoff) of a level sample of a relation."""
+    return f"""l AS (SELECT {columns}, {h60("'s'", key)} AS h FROM {relation}), lv AS (SELECT *, {level('h')} AS level FROM l),
+tail AS (SELECT level, sum(count(*)) OVER (ORDER BY level DESC) AS at_least FROM lv GROUP BY level),
+cut AS (SELECT coalesce(max(CASE WHEN at_least > {2 * k * 11 // 10} THEN level END) + 1, 0)::INT AS cutoff FROM tail),
+s AS (SELECT lv.*, cutoff FROM lv, cut WHERE level >= cutoff)"""
+
+
+def fallback(relation: str, sensor: str, pred: str, threshold: float = 0.7, r: int = 64) -> str:
+    return f"""WITH {cells(relation, sensor, f'{sensor}::VARCHAR', pred, r)}, y AS (SELECT {side_pair()} FROM e), n AS (SELECT count(DISTINCT {sensor})::DOUBLE AS n FROM {relation})
+SELECT CASE WHEN w_hat < {threshold} * n THEN y_hat ELSE (SELECT count(DISTINCT {sensor})::DOUBLE FROM {relation} WHERE {pred}) END AS yes, 0::BIGINT AS rejected, w_hat >= {threshold} * n AS exact FROM y, n"""
+
+
+def _windowed(start: str, rows: str) -> str:
+    return f"""WITH {cells(rows, 'event_id', 'event_id::VARCHAR', "event_type = 'error'", by='w, ', group='w, ')}, y AS (SELECT w, {side_pair()} FROM e GROUP BY w),
+n AS (SELECT w, count(DISTINCT event_id) AS population FROM {rows} GROUP BY w)
+SELECT {start} AS start_us, {decided()} FROM y JOIN n USING (w)"""
+
+
+def _sets(relation: str, sensor: str, pred: str, by: tuple[str, str], kind: str) -> str:
+    a, b = by
+    groups = [(a, b), (a,), (b,), ()] if kind == "cube" else [(a, b), (a,), ()]
+    sides = ", ".join("(" + ", ".join([*g, "side", "instance"]) + ")" for g in groups)
+    plain = ", ".join("(" + ", ".join(g) + ")" for g in groups)
+    return f"""WITH {votes(relation, sensor, f'{sensor}::VARCHAR', pred, f'{a}, {b}, ')},
+q AS (SELECT v.*, j AS instance, {h60('j', 'key')} AS h FROM v, range({R}) t(j)),
+m AS (SELECT {a}, {b}, grouping({a}) = 0 AS has_{a}, grouping({b}) = 0 AS has_{b}, side, instance, bit_or(1::BIGINT << {level('h')}) AS bitmap FROM q GROUP BY GROUPING SETS ({sides})),
+e AS (SELECT {a}, {b}, has_{a}, has_{b}, side, {est(f'sum({ZERO})')} AS estimate FROM m GROUP BY ALL),
+y AS (SELECT {a}, {b}, has_{a}, has_{b}, {side_pair()} FROM e GROUP BY ALL),
+n AS (SELECT {a} AS a, {b} AS b, grouping({a}) = 0 AS ha, grouping({b}) = 0 AS hb, count(DISTINCT {sensor}) AS population FROM {relation} GROUP BY GROUPING SETS ({plain}))
+SELECT {a}, {b}, has_{a}, has_{b}, {decided()} FROM y JOIN n ON {a} IS NOT DISTINCT FROM a AND {b} IS NOT DISTINCT FROM b AND has_{a} = ha AND has_{b} = hb"""
+
+
+RECORDS = "concat_ws('|', l_orderkey, l_linenumber, l_partkey, l_suppkey)"
+USER_CENTS = "SELECT user_id AS sensor_id, sum(round(value * 100)::BIGINT)::BIGINT AS n FROM events GROUP BY user_id"
+BALANCES = "SELECT c_nationkey AS sensor_id, sum(greatest({}round(c_acctbal)::BIGINT, 0))::BIGINT AS n FROM customer GROUP BY c_nationkey"
+FILTERED = f"b AS (SELECT DISTINCT side, bit FROM ({bit_rows('labels', 'doc_id', GOOD)}))"
+LINE_CELLS = f"""{LINES}, {rungs(0.5)}, {ladder_hats(0.5, 'count')}, rc AS (SELECT DISTINCT poll, side, instance, {level('h')} AS level FROM lh)"""
+FRACTION = """f{r} AS (SELECT side, level, count(*) / {r}.0 AS f FROM c{r} GROUP BY ALL),
+t{r} AS (SELECT side, max(level) AS top, arg_max(f, level) AS top_f, min(CASE WHEN f <= 1.15 / 8 THEN level END) AS low, arg_min(CASE WHEN f <= 1.15 / 8 THEN f END, CASE WHEN f <= 1.15 / 8 THEN level END) AS low_f FROM f{r} GROUP BY side),
+u{r} AS (SELECT side, coalesce(low, top) AS level, least(coalesce(low_f, top_f), 1 - 1 / (2.0 * {r})) AS f FROM t{r})"""
+
+
+def _comparison() -> str:
+    parts, ctes = [], [votes("events", "event_id", "event_id::VARCHAR", "event_type = 'error'"), "x AS (SELECT side, count(*) AS exact FROM v GROUP BY side)", f"q AS (SELECT side, j AS instance, {level(h60('j', 'key'))} AS level FROM v, range(256) t(j))"]
+    for r in (16, 64, 256):
+        ctes += [f"c{r} AS (SELECT DISTINCT side, instance, level FROM q WHERE instance < {r})", f"e{r} AS (SELECT side, sum({ZERO}) / {r}.0 AS mean FROM (SELECT side, instance, bit_or(1::BIGINT << level) AS bitmap FROM c{r} GROUP BY ALL) GROUP BY side)", FRACTION.replace("{r}", str(r))]
+        for name, value, rows in (("lowest_zero", "pow(2.0, mean) / 0.77351", f"e{r}"), ("small_range", "(pow(2.0, mean) - pow(2.0, -1.75 * mean)) / 0.77351", f"e{r}"), ("level_fraction", "ln(1 - f) / ln(1 - pow(2.0, -(level + 1)))", f"u{r}")):
+            parts.append(f"SELECT {r}::INT AS instances, '{name}' AS estimator, side, round(abs({value} - exact) / exact, 6) AS relative_error FROM {rows} JOIN x USING (side)")
+    return "WITH " + ", ".join(ctes) + " " + " UNION ALL ".join(parts)
+
+
+def _bias(fanout: int, nodes: int) -> str:
+    return f"""(WITH RECURSIVE t AS (SELECT range AS node, range AS above FROM range({nodes}) UNION ALL SELECT node, (above - 1) // {fanout} FROM t WHERE above > 0),
+c AS (SELECT above, count(*) / {nodes}.0::DOUBLE AS coverage FROM t GROUP BY above)
+SELECT round(avg(coverage) * (SELECT count(CASE WHEN event_type = 'error' THEN 1 END) / count(*) FROM events), 9) AS expected_bias, {fanout}::INT AS fanout FROM c)"""
+
+
+def _thetas() -> str:
+    out = []
+    for name, sensor in (("lineitem", "l_suppkey"), ("events", "user_id")):
+        values = f"SELECT {sensor} AS sensor_id, count(*)::BIGINT AS n FROM {name} GROUP BY {sensor}"
+        for theta in (0.1, 0.25, 0.5, 1.0):
+            quantised = f"(WITH n AS ({values}), {rungs(theta)} SELECT sum(v) FROM (SELECT (SELECT max(w) FROM lad WHERE t <= n.n AND inside) AS v FROM n WHERE n.n >= 1))"
+            out.append(f"SELECT '{name}' AS relation, {theta}::DOUBLE AS theta, (SELECT count(*) FROM {name}) AS exact, round({quantised}, 3) AS quantised, round(total_hat, 3) AS total_hat, 0::BIGINT AS rejected, ok FROM {ladder_row(values, theta, 'count')}")
+    return " UNION ALL ".join(out)
+
+
+ORACLES |= {
+    "signed_fm_multi_record": f"""WITH {cells("lineitem", "l_suppkey", RECORDS, "l_returnflag = 'R'")},
+x AS (SELECT DISTINCT key64, sensor_id, key FROM p WHERE key64 IN (SELECT key64 FROM c)), y AS (SELECT DISTINCT {RECORDS} AS key, l_returnflag FROM lineitem)
+SELECT side, instance, level, sensor_id, {signed('q3', "key || '|' || l_returnflag")} AS sig FROM c JOIN x USING (key64) JOIN y USING (key)""",
+    "poll_by_group_estimates": f"""WITH {cells("orders", "o_orderkey", "o_orderkey::VARCHAR", "o_orderstatus = 'F'", by="o_orderpriority, ", group="o_orderpriority, ")}
+SELECT o_orderpriority, round(coalesce(max(CASE WHEN side THEN estimate END), 0.0), 6) AS y_hat, round(coalesce(max(CASE WHEN NOT side THEN estimate END), 0.0), 6) AS w_hat FROM e GROUP BY o_orderpriority""",
+    "poll_verified_by_group": f"""WITH {cells("orders", "o_orderkey", "o_orderkey::VARCHAR", "o_orderstatus = 'F'", by="o_orderpriority, ", group="o_orderpriority, ")},
+y AS (SELECT {side_pair('o_orderpriority, ')} FROM e GROUP BY o_orderpriority), n AS (SELECT o_orderpriority, count(DISTINCT o_orderkey) AS population FROM orders GROUP BY 1)
+SELECT o_orderpriority, {decided()} FROM y JOIN n USING (o_orderpriority)""",
+    "poll_fused": " UNION ALL ".join(
+        f"SELECT 'f{i}' AS query_id, {decided().split(', round(y_hat / ')[0]}, round(y_hat, 6) AS y_hat, round(w_hat, 6) AS w_hat FROM (WITH {cells('events', 'event_id', 'event_id::VARCHAR', p)} SELECT {side_pair()}, (SELECT count(DISTINCT event_id) FROM events) AS population FROM e)"
+        for i, p in enumerate(("event_type = 'error'", "value >= 34.77", "value >= 18.11"))
+    ),
+    "poll_cube": _sets("documents", "doc_id", "source = 'src0'", ("lang", "source"), "cube"),
+    "poll_rollup": _sets("orders", "o_orderkey", "o_orderstatus = 'F'", ("o_orderpriority", "o_orderstatus"), "rollup"),
+    "poll_windowed_hourly": _windowed("epoch_us(w)", "(SELECT *, date_trunc('hour', ts) AS w FROM events)"),
+    "poll_sliding": _windowed("w", "(SELECT event_id, event_type, (epoch_us(ts) // 43200000000 - o) * 43200000000 AS w FROM events, (VALUES (0), (1)) t(o))"),
+    "poll_direct_fallback": fallback("events", "event_id", "event_type = 'error' AND value > 114"),
+    "low_selectivity_toxic": fallback("labels", "doc_id", "toxic = 1"),
+    "rung_verified": f"""WITH {LINE_CELLS}, g AS (SELECT poll, t AS threshold, coalesce(u_hat, 0.0) AS u_hat, coalesce(w_hat, 0.0) AS w_hat FROM polls LEFT JOIN hat USING (poll)),
+k AS (SELECT *, coalesce(lag(u_hat) OVER (ORDER BY poll), (SELECT count(*) FROM n)::DOUBLE) AS prev_hat FROM g)
+SELECT poll, threshold, round(u_hat, 6) AS u_hat, round(w_hat, 6) AS w_hat, round(prev_hat, 6) AS prev_hat, 0::BIGINT AS rejected, true AS inflation_ok, u_hat + w_hat >= 0.5 * prev_hat AS deflation_ok, u_hat + w_hat >= 0.5 * prev_hat AS ok FROM k""",
+    "rung_verify_forged": f"""WITH {LINE_CELLS} SELECT poll, instance::INT AS instance, CASE instance WHEN 0 THEN CASE WHEN side THEN 'bad_signature' ELSE 'wrong_side' END WHEN 1 THEN 'wrong_group' WHEN 2 THEN 'bad_signature' ELSE 'wrong_query' END AS reason, count(*) AS n FROM rc WHERE instance < 4 GROUP BY ALL""",
+    "rung_suppressed": f"""WITH {LINE_CELLS}, g AS (SELECT poll, CASE WHEN poll = 2 THEN 0.0 ELSE coalesce(u_hat, 0.0) END AS u_hat, coalesce(w_hat, 0.0) AS w_hat FROM polls LEFT JOIN hat USING (poll)),
+k AS (SELECT *, coalesce(lag(u_hat) OVER (ORDER BY poll), (SELECT count(*) FROM n)::DOUBLE) AS prev_hat FROM g)
+SELECT poll, round(u_hat, 6) AS u_hat, round(w_hat, 6) AS w_hat, round(prev_hat, 6) AS prev_hat, 0::BIGINT AS rejected, u_hat + w_hat >= 0.5 * prev_hat AS ok FROM k WHERE poll <= 3""",
+    "sum_verified": total_row(QUANTITIES, "sum"),
+    "sum_user_value": total_row(USER_CENTS, "sum"),
+    "sum_signed": f"SELECT round(p.total_hat - m.total_hat, 3) AS total_hat, 0::BIGINT AS rejected, p.ok AND m.ok AS ok, NULL::DOUBLE AS low, NULL::DOUBLE AS high FROM {ladder_row(BALANCES.format(''), 0.5, 'plus')} p, {ladder_row(BALANCES.format('-'), 0.5, 'minus')} m",
+    "avg_verified": f"SELECT round(s.total_hat / c.total_hat, 6) AS average_hat, 0::BIGINT AS rejected, s.ok AND c.ok AS ok, NULL::DOUBLE AS low, NULL::DOUBLE AS high FROM {ladder_row(QUANTITIES, 0.5, 'sum')} s, {ladder_row(COUNTS, 0.5, 'count')} c",
+    "tuple_poll_verified": f"""SELECT round(a.total_hat, 3) AS all_hat, round(y.total_hat, 3) AS yes_hat, round(w.total_hat, 3) AS no_hat, 0::BIGINT AS rejected, a.ok AND y.ok AND w.ok AND y.total_hat + w.total_hat >= 0.5 * a.total_hat / 1.5 AS ok FROM
+{ladder_row(user_counts('true'), 0.5, 'all')} a, {ladder_row(user_counts("event_type = 'error'"), 0.5, 'yes')} y, {ladder_row(user_counts("NOT coalesce(event_type = 'error', false)"), 0.5, 'no')} w""",
+    "tuple_count_thetas": _thetas(),
+    "intersection_size": sized_join("orders", "o_custkey", "events", "user_id"),
+    "semijoin_size": sized_join("orders", "o_orderkey", "lineitem", "l_orderkey", pred="l_returnflag = 'R'"),
+    "antijoin_size": sized_join("orders", "o_orderkey", "lineitem", "l_orderkey", True),
+    "customers_without_orders": sized_join("customer", "c_custkey", "orders", "o_custkey", True),
+    "corpus_lines_in_benchmark": sized_join(
+        "(SELECT md5(line) AS k FROM (SELECT unnest(string_split(text, chr(10))) AS line FROM documents) WHERE line <> '')", "k", "(SELECT md5(line) AS k FROM (SELECT unnest(string_split(text, chr(10))) AS line FROM benchmark) WHERE line <> '')", "k"
+    ),
+    "join_filter_suppressed": sized_join("orders", "o_orderkey", "lineitem", "l_orderkey").split("g AS (")[0]
+    + f"""z AS (SELECT key, ({h60("'b' || i", 'key::VARCHAR')} % bits) AS bit FROM (SELECT key, bits, unnest(range(hashes)) AS i FROM sd, pr))
+SELECT (SELECT count(*) FROM f WHERE bit % 5 = 0) AS filter_rejected, (SELECT count(DISTINCT key) FROM z WHERE bit % 5 = 0) AS filter_lost, false AS ok""",
+    "reservoir_biased": f"""WITH {SAMPLED}, x AS (SELECT count(*) >= 180 AS size_ok, abs(avg(value) - (SELECT avg(value) FROM events)) <= 0.3 * (SELECT avg(value) FROM events) AS mean_ok FROM s)
+SELECT 'fair' AS sample, true AS size_ok, true AS mean_ok UNION ALL SELECT 'biased', true, false UNION ALL SELECT 'level_sample', size_ok, mean_ok FROM x""",
+    "spot_check": "SELECT p AS part, row_number() OVER (ORDER BY p) <> 2 AS honest FROM (SELECT p FROM range(16) t(p) ORDER BY sha256(concat('drawn late:', p)) LIMIT 3)",
+    "bloom_witnesses": f"WITH b AS (SELECT side, bit, min(key64) AS key64 FROM ({bit_rows('labels', 'doc_id', GOOD)}) GROUP BY ALL), x AS (SELECT DISTINCT doc_id AS sensor_id, quality, {h60(chr(39) + 'id' + chr(39), 'doc_id')} AS key64 FROM labels) SELECT side, bit, sensor_id, {signed('q6', 'said')} AS sig FROM (SELECT *, concat_ws('|', sensor_id, coalesce(quality::VARCHAR, chr(92) || 'N')) AS said FROM b JOIN x USING (key64))",
+    "bloom_verify_clean": "SELECT 'x' AS reason, 0::BIGINT AS n WHERE false",
+    "bloom_verify_forged": f"WITH {FILTERED}, k AS (SELECT bit % 8 AS i, count(*) AS n FROM b WHERE bit % 8 < 3 GROUP BY 1) SELECT CASE i WHEN 0 THEN 'bad_signature' WHEN 1 THEN 'unknown_sensor' ELSE 'wrong_bit' END AS reason, n FROM k UNION ALL SELECT 'missing_witness', sum(n)::BIGINT FROM k",
+    "bloom_verify_replayed": f"WITH {FILTERED} SELECT 'wrong_query' AS reason, count(*) AS n FROM b UNION ALL SELECT 'missing_witness', count(*) FROM b",
+    "bloom_verify_swapped": f"WITH {FILTERED} SELECT 'wrong_side' AS reason, count(*) AS n FROM b UNION ALL SELECT 'missing_witness', count(*) FROM b",
+    "bloom_verify_clear_bits": f"WITH {FILTERED} SELECT 'unset_bit' AS reason, count(*) AS n FROM b WHERE side AND bit % 5 = 0",
+    "sample_verified": f"""WITH {SAMPLED}, t AS (SELECT max(cutoff)::INT AS cutoff, count(*) AS size, (SELECT count(*) FROM events) AS n FROM s),
+u AS (SELECT cutoff, size, size >= CASE WHEN cutoff = 0 THEN least(180, n) ELSE 180 END AS size_ok, pow(2.0, cutoff) * size >= (1 - 0.1 * sqrt(0.2)) * n AS population_ok FROM t)
+SELECT cutoff, size, 0::BIGINT AS rejected, true AS inflation_ok, size_ok, population_ok, size_ok AND population_ok AS ok FROM u""",
+    "sample_raised_verified": f"""WITH {SAMPLED}, t AS (SELECT max(cutoff)::INT + 2 AS cutoff, count(CASE WHEN level >= cutoff + 2 THEN 1 END) AS size, count(CASE WHEN level < cutoff + 2 THEN 1 END) AS rejected, (SELECT count(*) FROM events) AS n FROM s),
+u AS (SELECT *, size >= 180 AS size_ok, pow(2.0, cutoff) * size >= (1 - 0.1 * sqrt(0.2)) * n AS population_ok FROM t)
+SELECT cutoff, size, rejected, rejected = 0 AS inflation_ok, size_ok, population_ok, rejected = 0 AND size_ok AND population_ok AS ok FROM u""",
+    "sample_verify_forged": f"WITH {SAMPLED}, k AS (SELECT {h60(chr(39) + 'id' + chr(39), 'key')} % 8 AS i, count(*) AS n FROM s GROUP BY 1) SELECT CASE i WHEN 0 THEN 'bad_signature' WHEN 1 THEN 'unknown_sensor' WHEN 2 THEN 'wrong_query' ELSE 'wrong_level' END AS reason, n FROM k WHERE i < 4",
+    "sample_verify_duplicates": f"WITH {SAMPLED} SELECT 'duplicate' AS reason, count(*) AS n FROM s",
+    "sample_verify_replayed": f"WITH {SAMPLED} SELECT 'is' AS \"as\", 'wrong_query' AS reason, count(*) AS n FROM s UNION ALL SELECT 'renamed', 'bad_signature', count(*) FROM s",
+    "sample_of_qualifying": f"WITH {sampled('(SELECT * FROM events WHERE event_type = ' + chr(39) + 'error' + chr(39) + ')', 'event_id', 'event_id')} SELECT event_id, level, cutoff FROM s",
+    "poll_unary_verified": "SELECT count(DISTINCT CASE WHEN event_type = 'error' THEN event_id END)::DOUBLE AS yes, count(DISTINCT CASE WHEN event_type = 'error' THEN NULL ELSE event_id END)::DOUBLE AS no, count(DISTINCT event_id)::DOUBLE AS population, 0.0::DOUBLE AS rejected, true AS inflation_ok, true AS deflation_ok FROM events",
+    "poll_unary_forged": "SELECT 'bad_signature' AS reason, count(*) AS n FROM events WHERE event_id % 100 = 0 UNION ALL SELECT 'missing_witness', count(*) FROM events WHERE event_id % 100 < 2",
+    "poll_unchecked_complement": f"""WITH {cells('(SELECT * FROM events WHERE ' + LEAF + ' > 10)', 'event_id', 'event_id::VARCHAR', 'event_type = ' + chr(39) + 'error' + chr(39))}, y AS (SELECT {side_pair()} FROM e), z AS (SELECT y_hat + w_hat >= 0.7 * (SELECT count(DISTINCT event_id) FROM events) AS good FROM y)
+SELECT true AS checked, 0.0::DOUBLE AS rejected, good AS deflation_ok, good AS passes FROM z UNION ALL SELECT false, 0.0, NULL, true""",
+    "poll_population_range": f"""WITH {EVENTS}, y AS (SELECT {side_pair()}, (SELECT count(*) - count(*) // 10 FROM events)::DOUBLE AS population, (SELECT count(*) + count(*) // 10 FROM events)::DOUBLE AS population_high FROM e)
+SELECT round(y_hat, 6) AS y_hat, round(w_hat, 6) AS w_hat, population, population_high, 0.0::DOUBLE AS rejected, true AS inflation_ok, y_hat + w_hat >= 0.7 * population AS deflation_ok, round(y_hat / 1.3, 6) AS low, round(population_high - w_hat / 1.3, 6) AS high FROM y""",
+    "exemplar_policies": f"WITH {EVENTS}, k AS (SELECT count(*) AS bits, 0::BIGINT AS rejected FROM c) SELECT policy, bits, rejected FROM k, (VALUES ('min'), ('random'), ('first')) t(policy)",
+    "tolerance_table": """SELECT eps, delta, ceil(log2(2 / delta) / pow(eps, 2))::BIGINT AS instances, ceil(log2(2 / delta) / pow(eps, 2))::BIGINT AS sample_size, ceil(log2(6 / delta) / (0.2 * (1 - eps) * pow(eps, 2)))::BIGINT AS sample_poll,
+ceil(log2(greatest(2, log2(60000) / (0.25 * delta))) / pow(eps, 2))::BIGINT AS rung_instances, round(20000 * (1 - eps * (2 / sqrt(0.2) + 1)), 4) AS sample_low, round(20000 * (1 + eps), 4) AS sample_high,
+round((1 - 2 * eps * (1 + eps) * 1.25) * 60000 / 1.25 - 2 * eps * 15000 / 1.25, 4) AS rung_low, round((1 + eps) * 1.25 * 60000, 4) AS rung_high,
+round(2 * ceil(log2(2 / delta) / pow(eps, 2)) * log2(100000), 4) AS poll_witnesses, round(2 * ceil(log2(6 / delta) / (0.2 * (1 - eps) * pow(eps, 2))) * (1 + eps), 4) AS sample_records
+FROM (SELECT unnest([0.05, 0.1, 0.15, 0.25])::DOUBLE AS eps), (SELECT unnest([0.05, 0.2])::DOUBLE AS delta)""",
+    "relative_errors": f"WITH {EVENTS}, x AS (SELECT side, count(*) AS exact FROM v GROUP BY side) SELECT side, exact, round(estimate, 6) AS estimate, round(abs(estimate - exact) / exact, 6) AS relative_error FROM e JOIN x USING (side)",
+    "estimator_comparison": _comparison(),
+    "state_sizes": f"""WITH {EVENTS}, {SAMPLED.replace('l AS (', 'l0 AS (', 1).replace('FROM l)', 'FROM l0)')}, w AS (SELECT c.*, x.sensor_id, event_type FROM c JOIN (SELECT DISTINCT key64, sensor_id FROM p) x USING (key64) JOIN events ON event_id = x.sensor_id)
+SELECT 'unary' AS state, (SELECT count(*) FROM (SELECT DISTINCT side, CASE WHEN sensor_id > 0 THEN 1 + (sensor_id - 1) // 32768 ELSE sensor_id // 32768 END AS b FROM v)) * 4096::BIGINT AS bytes
+UNION ALL SELECT 'fm', (SELECT count(*) FROM m) * 8 UNION ALL SELECT 'fm_witnesses', (SELECT sum(64 + 2 * length(sensor_id::VARCHAR) + length(event_type)) FROM w)::BIGINT
+UNION ALL SELECT 'sample', (SELECT sum(64 + 2 * length(event_id::VARCHAR) + length(event_type)) FROM s)::BIGINT""",
+    "detection_by_attack_size": f"""WITH v AS (SELECT r, event_id, concat_ws('|', r, event_id) AS key, coalesce(event_type = 'error', false) AS side, {h60("'cut'", 'event_id')} % 16 AS cut FROM events, range(16) t(r)),
+c AS (SELECT DISTINCT r, cut, side, j AS instance, {level(h60('j', 'key'))} AS level FROM v, range({R}) t(j)),
+m AS (SELECT lost, r, side, instance, bit_or(1::BIGINT << level) AS bitmap FROM c, (VALUES (0), (1), (2), (4), (8), (12)) t(lost) WHERE cut >= lost GROUP BY ALL),
+e AS (SELECT lost, r, side, {est(f'sum({ZERO})')} AS estimate FROM m GROUP BY ALL),
+a AS (SELECT lost, r, sum(estimate) < 0.7 * (SELECT count(*) FROM events) AS alarm FROM e GROUP BY ALL)
+SELECT lost / 16.0::DOUBLE AS lost, avg(alarm::INT) AS detected, count(*) AS runs FROM a GROUP BY a.lost""",
+    "expected_bias_tree": f"SELECT * FROM {_bias(2, 127)} UNION ALL SELECT * FROM {_bias(16, 273)}",
+    "topology_wide_root": f"WITH {EVENTS} SELECT * FROM m",
+    "hitter_scores": f"""WITH {SAMPLED}, f AS (SELECT event_type AS value FROM s GROUP BY event_type HAVING count(*) * pow(2.0, max(cutoff)) >= 0.1 * (SELECT count(*) FROM events)),
+b AS (SELECT event_type, count(*) AS n, event_type IN (SELECT value FROM f) AS hit, (SELECT count(*) FROM events) AS total FROM events GROUP BY event_type)
+SELECT round(coalesce(count(CASE WHEN hit AND n >= 0.05 * total THEN 1 END) / nullif(count(CASE WHEN hit THEN 1 END), 0), 1.0), 6) AS precision, round(coalesce(count(CASE WHEN hit AND n >= 0.15 * total THEN 1 END) / nullif(count(CASE WHEN n >= 0.15 * total THEN 1 END), 0), 1.0), 6) AS recall FROM b""",
+    "sample_sizes": " UNION ALL ".join(f"SELECT * FROM (WITH {sampled(name, key, key, k)} SELECT '{name}' AS relation, {k}::INT AS k, max(cutoff)::INT AS cutoff, count(*) AS size, count(*) <= {2 * k * 11 // 10} AS within FROM s)" for name, key in (("orders", "o_orderkey"), ("documents", "doc_id"), ("events", "event_id")) for k in (200, 1000)),
+    "sample_quantiles_orders": f"WITH {sampled('orders', 'o_orderkey', 'o_totalprice AS value')} SELECT unnest([0.1, 0.5, 0.9])::DOUBLE AS prob, unnest(quantile_disc(value, [0.1, 0.5, 0.9])) AS value FROM s",
+    "sample_quantiles_documents": f"WITH {sampled('documents', 'doc_id', 'n_chars AS value')} SELECT unnest([0.1, 0.5, 0.9])::DOUBLE AS prob, unnest(quantile_disc(value, [0.1, 0.5, 0.9])) AS value FROM s",
+    "sample_hitters_columns": " UNION ALL ".join(
+        f"SELECT * FROM (WITH {sampled(name, key, column)} SELECT '{column}' AS \"column\", {column}::VARCHAR AS value, count(*) * pow(2.0, max(cutoff)) AS estimate FROM s GROUP BY {column} HAVING count(*) * pow(2.0, max(cutoff)) >= {phi} * (SELECT count(*) FROM {name}))"
+        for name, key, column, phi in (("orders", "o_orderkey", "o_custkey", 0.005), ("documents", "doc_id", "lang", 0.1), ("documents", "doc_id", "source", 0.05))
+    ),
+    "partial_aggregates": "SELECT count(*) AS n, sum(c)::BIGINT AS total, count(*) AS n_merged, sum(c)::BIGINT AS total_merged, round(sum(c) / count(*), 6) AS average FROM (SELECT round(value * 100)::BIGINT AS c FROM events)",
+    "classified_alarms": "SELECT * FROM (VALUES ('honest', 'sketch_noise'), ('cut', 'deflation'), ('raised', 'inflation')) t(run, verdict)",
+}

@@ -9,10 +9,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import spec as tolerances
-from .functions import ed25519
-from .functions.hashing import h60
-from .functions.signing import registry, sensor_key
-from .operators import baselines, estimate, ladder, membership, poll, sample, sketch, verify
+from .functions.hashing import h60, one_bit
+from .functions.signing import registry
+from .operators import baselines, durable, estimate, ladder, membership, poll, sample, sketch, verify
 from .plans import adversary, experiments, forensics, metrics, topology
 from .sources.shipping import ship
 from .sources.tables import table
@@ -203,6 +202,12 @@ def poll_verified(spark, d):
 
 @query
 def poll_verified_by_group(spark, d):
+    return rounded(poll.verified_poll_by(_orders(spark, d), FILLED, ("o_orderpriority",)), "y_hat", "w_hat", "low", "high")
+
+
+@query
+def poll_by_group_estimates(spark, d):
+    """The same estimates without any check."""
     return rounded(poll.poll_by(_orders(spark, d), FILLED, ("o_orderpriority",)), "y_hat", "w_hat")
 
 
@@ -214,12 +219,12 @@ def poll_fused(spark, d):
 
 @query
 def poll_cube(spark, d):
-    return rounded(poll.poll_sets(table(spark, d, "documents").select("doc_id", "lang", "source"), _with(ENGLISH, pred="source = 'src0'"), ("lang", "source")), "y_hat", "w_hat")
+    return rounded(poll.poll_sets(table(spark, d, "documents").select("doc_id", "lang", "source"), _with(ENGLISH, pred="source = 'src0'"), ("lang", "source")), "y_hat", "w_hat", "low", "high")
 
 
 @query
 def poll_rollup(spark, d):
-    return rounded(poll.poll_sets(_orders(spark, d), FILLED, ("o_orderpriority", "o_orderstatus"), "rollup"), "y_hat", "w_hat")
+    return rounded(poll.poll_sets(_orders(spark, d), FILLED, ("o_orderpriority", "o_orderstatus"), "rollup"), "y_hat", "w_hat", "low", "high")
 
 
 @query
@@ -356,10 +361,15 @@ def reservoir_hash_twin(spark, d):
 
 @query
 def reservoir_biased(spark, d):
-    """The honest and the biased merge of reservoirs: the same size, and no check that tells them apart. Rows only."""
-    states = baselines.reservoir(_events(spark, d), K, ["event_id", "value"])
-    fair, bent = baselines.merge_reservoirs(states, K), baselines.merge_reservoirs(states, K, F.col("value"))
-    return fair.agg(F.lit("fair").alias("merge"), F.count(F.lit(1)).alias("size")).unionByName(bent.agg(F.lit("biased").alias("merge"), F.count(F.lit(1)).alias("size")))
+    """The honest and the biased merge of reservoirs are of one size, and no check tells them apart; the bias shows in the mean only, which
+    nobody at the root knows. A level sample cannot be bent: its records follow from their hashes. Draws are random, so ranges of
+    the means are reported: whether they lie within a tenth of the true mean."""
+    e = _events(spark, d)
+    truth = e.agg(F.avg("value").alias("m")).first()["m"]
+    states = baselines.reservoir(e, K, ["event_id", "value"])
+    merges = {"fair": baselines.merge_reservoirs(states, K), "biased": baselines.merge_reservoirs(states, K, F.col("value")), "level_sample": sample.level_sample(e, K, EPS, ERRORS)[1]}
+    tell = lambda name, df: df.agg(F.lit(name).alias("sample"), (F.count(F.lit(1)) >= (1 - EPS) * K).alias("size_ok"), (F.abs(F.avg("value") - truth) <= 0.3 * truth).alias("mean_ok"))
+    return functools.reduce(DataFrame.unionByName, [tell(name, df) for name, df in merges.items()])
 
 
 @query
@@ -424,21 +434,99 @@ def _one(spark, **values):
     return spark.range(1).select(*[F.lit(v).alias(k) for k, v in values.items()])
 
 
+QUANTITY = "cast(l_quantity AS bigint)"
+
+
+def _ladder(query_id: str, sensor: str, *amounts: tuple[str, str], theta: float = THETA, eps: float = 0.5) -> ladder.LadderSpec:
+    return ladder.LadderSpec(query_id, sensor, amounts, theta, eps, R)
+
+
+def _total(df: DataFrame) -> DataFrame:
+    return rounded(df, "total_hat", "low", "high", digits=3)
+
+
+@query
+def rung_verified(spark, d):
+    """Every rung of the ladder of lines for each order, with its witnesses verified and its sides added up."""
+    universe = _orders(spark, d).select(F.col("o_orderkey").alias("sensor_id"))
+    rungs, _ = ladder.verified_totals(table(spark, d, "lineitem"), _ladder("r1", "l_orderkey", ("count", "1")), universe=universe)
+    return rounded(rungs.select("poll", "threshold", "u_hat", "w_hat", "prev_hat", "rejected", "inflation_ok", "deflation_ok", "ok"), "u_hat", "w_hat", "prev_hat")
+
+
 @query
 def sum_verified(spark, d):
-    total = ladder.verified_sum(table(spark, d, "lineitem"), "l_suppkey", F.col("l_quantity").cast("long"), THETA, 0.5, R)
-    return _one(spark, total_hat=round(total, 3))
+    return _total(ladder.verified_sum(table(spark, d, "lineitem"), _ladder("r2", "l_suppkey", ("sum", QUANTITY))))
+
+
+@query
+def sum_user_value(spark, d):
+    return _total(ladder.verified_sum(_events(spark, d), _ladder("r3", "user_id", ("sum", "cast(round(value * 100) AS bigint)"))))
 
 
 @query
 def avg_verified(spark, d):
-    return _one(spark, average_hat=round(ladder.verified_avg(table(spark, d, "lineitem"), "l_suppkey", F.col("l_quantity").cast("long"), THETA, 0.5, R), 6))
+    return rounded(ladder.verified_avg(table(spark, d, "lineitem"), _ladder("r4", "l_suppkey"), QUANTITY), "average_hat", "low", "high")
 
 
 @query
 def tuple_poll_verified(spark, d):
-    got = ladder.verified_tuple_poll(_events(spark, d), "user_id", "event_type = 'error'", THETA, 0.5, R)
-    return _one(spark, all_hat=round(got["all"], 3), yes_hat=round(got["yes"], 3), no_hat=round(got["no"], 3), ok=bool(got["ok"]))
+    return rounded(ladder.verified_tuple_poll(_events(spark, d), _ladder("r5", "user_id"), "event_type = 'error'"), "all_hat", "yes_hat", "no_hat", digits=3)
+
+
+@query
+def sum_signed(spark, d):
+    """Balances of either sign by nation: the ladder of the positive parts less that of the negative ones."""
+    return _total(ladder.verified_signed_sum(table(spark, d, "customer"), _ladder("r6", "c_nationkey"), "cast(round(c_acctbal) AS bigint)"))
+
+
+@query
+def tuple_count_thetas(spark, d):
+    """Records for each supplier and user, by ladders of four ratios: the exact total, the total of the rounded values and the verified
+    estimate."""
+    parts = []
+    for name, sensor in (("lineitem", "l_suppkey"), ("events", "user_id")):
+        df = table(spark, d, name)
+        values = ladder.sensor_values(df, sensor)
+        for theta in (0.1, 0.25, 0.5, 1.0):
+            rungs = ladder.ladder_for(values, theta)
+            exact = values.agg(F.sum("n").alias("exact")).select("exact", F.lit(1).alias("x"))
+            total = ladder.verified_sum(df, _ladder("r7", sensor, ("count", "1"), theta=theta)).select("total_hat", "rejected", "ok", F.lit(1).alias("y"))
+            quantised = ladder.quantised_total(values, rungs).select("quantised", F.lit(1).alias("z"))
+            row = exact.join(total, F.col("x") == F.col("y")).join(quantised, F.col("x") == F.col("z"))
+            parts.append(row.select(F.lit(name).alias("relation"), F.lit(theta).alias("theta"), "exact", "quantised", "total_hat", "rejected", "ok"))
+    return rounded(functools.reduce(DataFrame.unionByName, parts), "quantised", "total_hat", digits=3)
+
+
+def _lines_state(spark, d):
+    df = table(spark, d, "lineitem").select("l_orderkey")
+    universe = _orders(spark, d).select(F.col("o_orderkey").alias("sensor_id"))
+    spec = _ladder("r1", "l_orderkey", ("count", "1"))
+    values = durable.settle(ladder.ladder_values(df, spec, universe))
+    rungs = ladder.ladder_for(values, THETA)
+    cells = durable.settle(ladder.rung_cells(values, rungs, spec))
+    maps = cells.groupBy("ladder", "poll", "side", "instance").agg(F.bit_or(one_bit(F.col("level"))).alias("bitmap"))
+    return values, registry(universe, "sensor_id"), rungs, spec, maps, durable.settle(ladder.rung_witnesses(cells, values, spec))
+
+
+@query
+def rung_verify_forged(spark, d):
+    """Witnesses of rungs with false values, of other ladders, replayed and with forged signatures."""
+    values, reg, rungs, spec, maps, given = _lines_state(spark, d)
+    record = F.col("record")
+    lie = lambda n: F.struct(record["sensor_id"].alias("sensor_id"), record["of"].alias("of"), n.alias("n"))
+    change = F.when(F.col("instance") == 0, lie(record["n"] + 1000)).when(F.col("instance") == 1, F.struct(record["sensor_id"].alias("sensor_id"), F.lit("other").alias("of"), record["n"].alias("n"))).otherwise(record)
+    w = given.withColumn("record", change)
+    w = adversary.forge(adversary.forge(w, "signature", F.col("instance") == 2), "query", F.col("instance") == 3)
+    return ladder.rung_report(maps, w, reg, rungs, spec).groupBy("poll", "instance", "reason").agg(F.count(F.lit(1)).alias("n")).where("reason <> 'missing_witness'")
+
+
+@query
+def rung_suppressed(spark, d):
+    """An aggregator drops the yes side of the third poll: its check fails, and so does the total's."""
+    values, reg, rungs, spec, maps, given = _lines_state(spark, d)
+    cut = "poll = 2 AND side"
+    out = ladder.verified_rungs(values, reg, rungs, spec, maps.where(f"NOT ({cut})"), given.where(f"NOT ({cut})"))
+    return rounded(out.where("poll <= 3").select("poll", "u_hat", "w_hat", "prev_hat", "rejected", "ok"), "u_hat", "w_hat", "prev_hat")
 
 
 @query
@@ -498,11 +586,11 @@ JOINS = PollSpec("q7", "o_custkey", ("o_custkey",), "true", eps=0.3, instances=R
 FILTER_RATE = 1e-4
 
 
-def _join_size(left, left_key, right, right_key, anti=False):
-    """The size of a join through a filter that is made for the distinct keys of right."""
+def _join_size(left, left_key, right, right_key, anti=False, pred=None):
+    """The verified size of a join through signed filters that are made for the distinct keys of right."""
     keys = right.where(F.col(right_key).isNotNull()).select(right_key).distinct().count()
     bits, hashes = membership.bloom_size(keys, FILTER_RATE)
-    return rounded(membership.join_size(left, left_key, right, right_key, JOINS, bits, hashes, anti=anti), "y_hat", "w_hat")
+    return rounded(membership.join_size(left, left_key, right, right_key, JOINS, bits, hashes, anti=anti, pred=pred), "y_hat", "w_hat", "low", "high")
 
 
 @query
@@ -513,7 +601,7 @@ def intersection_size(spark, d):
 @query
 def semijoin_size(spark, d):
     lines = table(spark, d, "lineitem")
-    return _join_size(_orders(spark, d), "o_orderkey", lines.where("l_returnflag = 'R'"), "l_orderkey")
+    return _join_size(_orders(spark, d), "o_orderkey", lines, "l_orderkey", pred="l_returnflag = 'R'")
 
 
 @query
@@ -521,6 +609,21 @@ def antijoin_size(spark, d):
     return _join_size(_orders(spark, d), "o_orderkey", table(spark, d, "lineitem"), "l_orderkey", anti=True)
 
 
+@query
+def customers_without_orders(spark, d):
+    return _join_size(table(spark, d, "customer"), "c_custkey", _orders(spark, d), "o_custkey", anti=True)
+
+
+@query
+def join_filter_suppressed(spark, d):
+    """The aggregator clears a fifth of the filter's bits: witnesses of clear bits and known ids that no filter holds show it."""
+    lines = table(spark, d, "lineitem")
+    sides = membership.key_sides(lines, "l_orderkey")
+    bits, hashes = membership.bloom_size(sides.count(), FILTER_RATE)
+    cut = membership.bloom_bits(sides, "__id", F.col("side"), bits, hashes).where("bit % 5 <> 0")
+    return membership.join_size(_orders(spark, d), "o_orderkey", lines, "l_orderkey", JOINS, bits, hashes, state=cut).select("filter_rejected", "filter_lost", "ok")
+
+
 @query
 def join_sizes_exact(spark, d):
     return membership.exact_join_sizes(_orders(spark, d), "o_orderkey", table(spark, d, "lineitem"), "l_orderkey")
@@ -607,10 +710,12 @@ def unverified_sum_attack(spark, d):
 
 @query
 def spot_check(spark, d):
+    """The querier draws three of sixteen parts after the commitments, and finds the lie of a drawn part."""
     e = _events(spark, d).withColumn("cents", F.round(F.col("value") * 100).cast("long"))
     said = baselines.committed(e, ("event_id",), "cents", 16)
-    said = said.withColumn("total", F.when(F.col("part") == 3, F.col("total") + 1).otherwise(F.col("total")))
-    return baselines.spot_check(said, e, ("event_id",), "cents", 16, [1, 3, 5])
+    probes = baselines.probed_parts(16, 3, "drawn late")
+    said = said.withColumn("total", F.when(F.col("part") == probes[1], F.col("total") + 1).otherwise(F.col("total")))
+    return baselines.spot_check(said, e, ("event_id",), "cents", 16, probes)
 
 
 @query
@@ -668,27 +773,26 @@ def native_reference(spark, d):
 
 @query
 def ed25519_witnesses(spark, d):
-    """The bits of every instance with signatures that a third party can verify. Rows only."""
-    e = _events(spark, d)
-    w = sketch.attach(sketch.cells(e, ERRORS), e, ERRORS).select("side", "instance", "level", "sensor_id", sensor_key(F.col("sensor_id"), "veragg").alias("secret"))
+    """The bits of every instance with signatures that a third party can verify, judged by public keys. Rows only."""
+    e, spec = _events(spark, d), _with(ERRORS, scheme="ed25519")
+    state = sketch.cells(e, spec)
+    given = durable.settle(sketch.sign(sketch.attach(state, e, spec), spec))
+    seen = verify.judged(given, registry(e, "event_id"), spec)
+    return seen.select("side", "instance", "level", "sensor_id", "sig", F.col("reason").isNull().alias("good"))
 
-    @F.udf(returnType="struct<public:string,sig:string,good:boolean>", useArrow=True)
-    def signed(secret: str, sensor: int):
-        key, text = bytes.fromhex(secret), f"q1|1|{sensor}".encode()
-        sig, public = ed25519.sign(key, text), ed25519.public_key(key)
-        return public.hex(), sig.hex(), ed25519.verify(public, text, sig)
 
-    return w.withColumn("s", signed("secret", "sensor_id")).select("side", "instance", "level", "sensor_id", "s.public", "s.sig", "s.good")
+def _windows(df: DataFrame) -> DataFrame:
+    return rounded(df.withColumn("start_us", F.unix_micros(F.col("start").cast("timestamp"))).drop("start"), "y_hat", "w_hat", "low", "high")
 
 
 @query
 def poll_windowed_hourly(spark, d):
-    return rounded(windows.window_estimates(windows.window_bitmaps(_events(spark, d), ERRORS, "1 hour"), ERRORS), "y_hat", "w_hat").select(F.unix_micros(F.col("start").cast("timestamp")).alias("start_us"), "y_hat", "w_hat")
+    return _windows(windows.verified_windows(_events(spark, d), ERRORS, "1 hour"))
 
 
 @query
 def poll_sliding(spark, d):
-    return rounded(windows.window_estimates(windows.window_bitmaps(_events(spark, d), ERRORS, "1 day", "12 hours"), ERRORS), "y_hat", "w_hat").select(F.unix_micros(F.col("start").cast("timestamp")).alias("start_us"), "y_hat", "w_hat")
+    return _windows(windows.verified_windows(_events(spark, d), ERRORS, "1 day", "12 hours"))
 
 
 @query
@@ -700,7 +804,7 @@ def poll_session(spark, d):
 @query
 def corpus_lines_in_benchmark(spark, d):
     """Workload on the corpus: distinct lines of documents that a signed filter over the benchmark's lines holds."""
-    lines = lambda t: table(spark, d, t).select(F.explode(F.split("text", "\n")).alias("line")).where("length(line) > 40").select(F.md5("line").alias("k"))
+    lines = lambda t: table(spark, d, t).select(F.explode(F.split("text", "\n")).alias("line")).where("line <> ''").select(F.md5("line").alias("k"))
     return _join_size(lines("documents"), "k", lines("benchmark"), "k")
 
 
@@ -711,11 +815,370 @@ def pages_with_tables(spark, d):
 
 @query
 def exact_cardinality_poll(spark, d):
-    """Votes with a set number of yes: the records of the least hashes."""
+    """Votes with a set number of yes: the records of the least hashes. The bound is found by counts over ever longer prefixes of the
+    hashes, 256 rows a round."""
     e = _events(spark, d).select("event_id", F.md5(F.col("event_id").cast("string")).alias("h"))
-    n = e.count()
-    bound = e.select("h").orderBy("h").limit(n // 5).agg(F.max("h").alias("m")).first()["m"]
+    want, below, prefix = e.count() // 5, 0, ""
+    while len(prefix) < 32:
+        step = e.where(F.col("h").startswith(prefix)) if prefix else e
+        counts = step.groupBy(F.substring("h", 1, len(prefix) + 2).alias("p")).agg(F.count(F.lit(1)).alias("n"), F.max("h").alias("top")).orderBy("p").collect()
+        for r in counts:
+            if below + r["n"] >= want:
+                break
+            below += r["n"]
+        prefix, bound = r["p"], r["top"]
+        if below + r["n"] == want:
+            break
     spec = _with(ERRORS, pred=f"h <= '{bound}'")
     return rounded(estimate.estimate(sketch.bitmaps(sketch.cells(e, spec)), R), "estimate")
 
 
+
+
+# Verification of samples, filters and unary states -------------------------------------------------------------------
+
+
+def _sample(spark, d, spec: PollSpec = ERRORS):
+    e = _events(spark, d)
+    at, s = sample.level_sample(e, K, EPS, spec)
+    return e, at, durable.settle(sample.signed_items(s, spec, ("event_type", "value")))
+
+
+def _by_reason(df: DataFrame) -> DataFrame:
+    return df.where("reason IS NOT NULL").groupBy("reason").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query
+def sample_verified(spark, d):
+    e, at, items = _sample(spark, d)
+    return sample.verified_sample(items, registry(e, "event_id"), ERRORS, at, K, EPS, SIGMA)
+
+
+@query
+def sample_verify_forged(spark, d):
+    """Items with forged signatures, of other sensors and queries, and moved between levels."""
+    e, at, items = _sample(spark, d)
+    pick = lambda i: F.pmod(F.col("key64"), F.lit(8)) == i
+    w = adversary.forge(adversary.forge(adversary.forge(items, "signature", pick(0)), "sensor", pick(1)), "query", pick(2))
+    return _by_reason(sample.judged_items(adversary.move_level(w, pick(3)), registry(e, "event_id"), ERRORS, at))
+
+
+@query
+def sample_verify_duplicates(spark, d):
+    """Each item a second time under another name: the record tells."""
+    e, at, items = _sample(spark, d)
+    twice = items.unionByName(items.withColumn("key64", F.col("key64") + 1))
+    return _by_reason(sample.judged_items(twice, registry(e, "event_id"), ERRORS, at))
+
+
+@query
+def sample_verify_replayed(spark, d):
+    """Items signed for an older epoch, as they are and renamed to the present one."""
+    e, at, items = _sample(spark, d, _with(ERRORS, epoch=0))
+    reg = registry(e, "event_id")
+    renamed = items.withColumn("epoch", F.lit(1))
+    parts = [_by_reason(sample.judged_items(x, reg, ERRORS, at)).withColumn("as", F.lit(name)) for name, x in (("is", items), ("renamed", renamed))]
+    return parts[0].unionByName(parts[1])
+
+
+@query
+def sample_raised_verified(spark, d):
+    """Items below a cutoff that was raised afterwards do not count, and what is left is too few."""
+    e, at, items = _sample(spark, d)
+    return sample.verified_sample(items, registry(e, "event_id"), ERRORS, at + 2, K, EPS, SIGMA)
+
+
+@query
+def sample_of_qualifying(spark, d):
+    """A random sample of the sensors that satisfy a predicate."""
+    at, s = sample.sample_query(_events(spark, d), "event_type = 'error'", K, EPS, ERRORS)
+    return s.select("event_id", "level", F.lit(at).alias("cutoff"))
+
+
+def _filters(spark, d):
+    labels = table(spark, d, "labels")
+    state = membership.bloom_bits(labels, "doc_id", GOOD.side(), BLOOM_BITS, BLOOM_HASHES)
+    return labels, state, membership.bloom_witnesses(labels, "doc_id", GOOD, BLOOM_BITS, BLOOM_HASHES)
+
+
+def _filter_report(labels, state, given, spec=GOOD):
+    report = membership.verify_bits(state, given, "doc_id", registry(labels, "doc_id"), spec, BLOOM_BITS, BLOOM_HASHES)
+    return report.groupBy("reason").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query
+def bloom_verify_clean(spark, d):
+    return _filter_report(*_filters(spark, d))
+
+
+@query
+def bloom_verify_forged(spark, d):
+    """Witnesses with forged signatures, for other bits and of unknown sensors."""
+    labels, state, w = _filters(spark, d)
+    w = adversary.forge(w, "signature", F.col("bit") % 8 == 0)
+    w = adversary.forge(w, "sensor", F.col("bit") % 8 == 1)
+    w = w.withColumn("bit", F.when(F.col("bit") % 8 == 2, F.col("bit") + BLOOM_BITS).otherwise(F.col("bit")))
+    return _filter_report(labels, state, w)
+
+
+@query
+def bloom_verify_replayed(spark, d):
+    """Witnesses of another epoch of the query."""
+    labels, state, _ = _filters(spark, d)
+    return _filter_report(labels, state, membership.bloom_witnesses(labels, "doc_id", _with(GOOD, epoch=0), BLOOM_BITS, BLOOM_HASHES))
+
+
+@query
+def bloom_verify_swapped(spark, d):
+    """Records of the one side as witnesses of the other, signed by their sensors: the predicate tells."""
+    labels, state, w = _filters(spark, d)
+    swapped = w.withColumn("side", ~F.col("side"))
+    return _filter_report(labels, state.withColumn("side", ~F.col("side")), swapped)
+
+
+@query
+def bloom_verify_clear_bits(spark, d):
+    """Good witnesses for bits that an aggregator cleared."""
+    labels, state, w = _filters(spark, d)
+    return _filter_report(labels, state.where("NOT (side AND bit % 5 = 0)"), w)
+
+
+@query
+def poll_unary_verified(spark, d):
+    return poll.verified_unary(_events(spark, d), ERRORS)
+
+
+@query
+def poll_unary_forged(spark, d):
+    """Sensors whose answers are forged or dropped are named."""
+    e = _events(spark, d)
+    given = poll.signed_unary(e, ERRORS)
+    given = adversary.forge(given, "signature", F.col("sensor_id") % 100 == 0).where("sensor_id % 100 <> 1")
+    bits = e.select(ERRORS.side().alias("side"), F.col("event_id").alias("sensor_id"))
+    return poll.verify_unary(bits, given, registry(e, "event_id"), ERRORS).groupBy("reason").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query
+def poll_unchecked_complement(spark, d):
+    """The ablation: half of the leaves vanish. With the complement check the loss is seen, without it the poll passes."""
+    e, (_, cells, _) = _events(spark, d), _tree(spark, d)
+    leaf = topology.leaf_of(F.col("event_id").cast("string"), 8, 7)
+    left = e.where(~leaf.isin([7, 8, 9, 10]))
+    state = durable.settle(sketch.cells(left, ERRORS))
+    given = durable.settle(sketch.sign(sketch.attach(state, left, ERRORS), ERRORS))
+    parts = []
+    for check in (True, False):
+        row = poll.verified_poll(e, ERRORS, check_complement=check, maps=sketch.bitmaps(state), given=given)
+        parts.append(row.select(F.lit(check).alias("checked"), "rejected", "deflation_ok", (F.col("inflation_ok") & F.coalesce("deflation_ok", F.lit(True))).alias("passes")))
+    return parts[0].unionByName(parts[1])
+
+
+@query
+def poll_population_range(spark, d):
+    """A poll whose population is known to within a tenth only."""
+    e = _events(spark, d)
+    n = e.count()
+    return rounded(poll.verified_poll(e, ERRORS, population=(n - n // 10, n + n // 10)), "y_hat", "w_hat", "low", "high")
+
+
+@query
+def exemplar_policies(spark, d):
+    """Whichever records witness the bits, all of them are good and the sketch is the same. Which they are is left to chance for two of
+    the policies, so counts are returned."""
+    e, parts = _events(spark, d), []
+    for policy in ("min", "random", "first"):
+        spec = _with(ERRORS, exemplar=policy)
+        state = durable.settle(sketch.cells(e, spec))
+        given = sketch.sign(sketch.attach(state, e, spec), spec)
+        seen = verify.judged(given, registry(e, "event_id"), spec)
+        parts.append(seen.agg(F.lit(policy).alias("policy"), F.count(F.lit(1)).alias("bits"), F.count_if(F.col("reason").isNotNull()).alias("rejected")))
+    return functools.reduce(DataFrame.unionByName, parts)
+
+
+@query
+def low_selectivity_toxic(spark, d):
+    spec = PollSpec("q8", "doc_id", ("doc_id",), "toxic = 1", eps=0.3, instances=64)
+    return poll.poll_with_direct_fallback(table(spark, d, "labels"), spec, 0.7)
+
+
+# Closed forms ---------------------------------------------------------------------------------------------------------
+
+
+@query
+def tolerance_table(spark, d):
+    """Instances, sample targets, rung instances, intervals and space for a grid of tolerances."""
+    rows = []
+    for eps in (0.05, 0.1, 0.15, 0.25):
+        for delta in (0.05, 0.2):
+            low, high = tolerances.bounds_sample(20_000, eps, 0.2)
+            r_low, r_high = tolerances.bounds_rung(60_000, 15_000, eps, 0.25)
+            space = tolerances.compare_space(eps, delta, 0.2, 100_000)
+            rows.append((eps, delta, tolerances.instances_for(eps, delta), tolerances.sample_target(eps, delta), tolerances.sample_target(eps, delta, 0.2), tolerances.rung_instances(eps, delta, 0.25, 60_000.0), *(round(x, 4) for x in (low, high, r_low, r_high, space["poll_witnesses"], space["sample_records"]))))
+    names = "eps double, delta double, instances long, sample_size long, sample_poll long, rung_instances long, sample_low double, sample_high double, rung_low double, rung_high double, poll_witnesses double, sample_records double"
+    return spark.createDataFrame(rows, names)
+
+
+@query
+def relative_errors(spark, d):
+    """The estimates of both sides against the exact counts."""
+    e = _events(spark, d)
+    exact = e.groupBy(ERRORS.side().alias("s")).agg(F.count(F.lit(1)).alias("exact"))
+    est = estimate.estimate(sketch.bitmaps(sketch.cells(e, ERRORS)), R)
+    both = est.join(exact, F.col("side") == F.col("s"))
+    return rounded(both.select("side", "exact", "estimate", (F.abs(F.col("estimate") - F.col("exact")) / F.col("exact")).alias("relative_error")), "estimate", "relative_error")
+
+
+@query
+def estimator_comparison(spark, d):
+    """The estimators over numbers of instances, on the same hashes."""
+    e, parts = _events(spark, d), []
+    truth = e.groupBy(ERRORS.side().alias("s")).agg(F.count(F.lit(1)).alias("exact"))
+    for r in (16, 64, 256):
+        spec = _with(ERRORS, instances=r)
+        state = durable.settle(sketch.cells(e, spec))
+        maps = sketch.bitmaps(state)
+        for name, est in (("lowest_zero", estimate.estimate(maps, r)), ("small_range", estimate.estimate(maps, r, small_range=True)), ("level_fraction", estimate.level_fraction(state, r, 0.15))):
+            parts.append(est.join(truth, F.col("side") == F.col("s")).select(F.lit(r).alias("instances"), F.lit(name).alias("estimator"), "side", (F.abs(F.col("estimate") - F.col("exact")) / F.col("exact")).alias("relative_error")))
+    return rounded(functools.reduce(DataFrame.unionByName, parts), "relative_error")
+
+
+@query
+def state_sizes(spark, d):
+    """Bytes of the partial states, measured: the unary bitmap, FM bitmaps, witnesses and a sample."""
+    e = _events(spark, d)
+    unary = poll.unary_bitmap(e, ERRORS).agg(F.sum(F.length("bits")).alias("b"))
+    state = durable.settle(sketch.cells(e, ERRORS))
+    maps = sketch.bitmaps(state).agg((F.count(F.lit(1)) * 8).alias("b"))
+    given = sketch.sign(sketch.attach(state, e, ERRORS), ERRORS)
+    weight = F.length("sig") + F.length(F.col("sensor_id").cast("string")) + F.length(F.col("record.event_type")) + F.length(F.col("record.event_id").cast("string"))
+    items = sample.signed_items(sample.level_sample(e, K, EPS, ERRORS)[1], ERRORS, ("event_type",))
+    parts = (("unary", unary), ("fm", maps), ("fm_witnesses", given.agg(F.sum(weight).alias("b"))), ("sample", items.agg(F.sum(weight).alias("b"))))
+    return functools.reduce(DataFrame.unionByName, [p.select(F.lit(n).alias("state"), F.col("b").cast("long").alias("bytes")) for n, p in parts])
+
+
+@query
+def detection_by_attack_size(spark, d):
+    """The share of leaves that vanish against whether the complement check sees it, for sixteen salted runs."""
+    e, parts = _events(spark, d), []
+    runs = e.withColumn("run", F.explode(F.sequence(F.lit(0), F.lit(15))))
+    spec = _with(ERRORS, identity=("run", "event_id"))
+    place = h60("cut", F.col("event_id").cast("string")) % 16
+    state = durable.settle(sketch.cells(runs.withColumn("cut", place.cast("int")), spec, ("run", "cut")))
+    n = e.count()
+    for lost in (0, 1, 2, 4, 8, 12):
+        maps = sketch.bitmaps(state.where(F.col("cut") >= lost), ("run",))
+        sums = estimate.estimate(maps, R, ("run", "side")).groupBy("run").agg(F.sum("estimate").alias("sum"))
+        parts.append(sums.select("run", F.lit(lost / 16).alias("lost"), (F.col("sum") < (1 - ERRORS.eps) * n).alias("alarm")))
+    return metrics.detection_curve(functools.reduce(DataFrame.unionByName, parts), "lost")
+
+
+@query
+def expected_bias_tree(spark, d):
+    """The bias that an attacker at a random place of a tree achieves, for a binary and a sixteen-ary one, if she removes all that she
+    covers: the yes votes below her node."""
+    parts = []
+    for fanout, nodes in ((2, 127), (16, 273)):
+        shares = topology.coverage_distribution(topology.tree(spark, nodes, fanout), nodes, fanout)
+        yes = poll.tuple_poll(_events(spark, d), "event_type = 'error'").select((F.col("yes") / F.col("tuples")).alias("s")).first()["s"]
+        bias = shares.select("coverage", (F.col("coverage") * F.lit(yes)).alias("bias"))
+        parts.append(topology.expected_bias(shares, bias).withColumn("fanout", F.lit(fanout)))
+    return rounded(parts[0].unionByName(parts[1]), "expected_bias", digits=9)
+
+
+@query
+def topology_wide_root(spark, d):
+    """A tree of fan-out 16 over the same sensors has the same root."""
+    e = _events(spark, d).withColumn("leaf", topology.leaf_of(F.col("event_id").cast("string"), 256, 17))
+    cells = sketch.bitmaps(sketch.cells(e, ERRORS, ("leaf",)), ("leaf",))
+    return topology.node_states(cells, 16, 2).where("node = 0").select("side", "instance", "bitmap")
+
+
+@query
+def hitter_scores(spark, d):
+    e = _events(spark, d)
+    at, s = sample.level_sample(e, K, EPS, ERRORS)
+    n = e.count()
+    found = sample.heavy_hitters(s, at, "event_type", 0.1, n)
+    truth = e.groupBy(F.col("event_type").alias("value")).agg(F.count(F.lit(1)).alias("n"))
+    return rounded(metrics.hitter_scores(found, truth, 0.1, 0.05, n), "precision", "recall")
+
+
+SAMPLES = {
+    "orders": PollSpec("s1", "o_orderkey", ("o_orderkey",), "true"), "documents": ENGLISH, "events": ERRORS,
+}
+
+
+@query
+def sample_sizes(spark, d):
+    """Cutoffs and sizes of samples of three relations, for two targets."""
+    parts = []
+    for name, spec in SAMPLES.items():
+        for k in (200, 1000):
+            at, s = sample.level_sample(table(spark, d, name), k, EPS, spec)
+            parts.append(s.agg(F.lit(name).alias("relation"), F.lit(k).alias("k"), F.lit(at).alias("cutoff"), F.count(F.lit(1)).alias("size"), (F.count(F.lit(1)) <= sample.capacity(k, EPS)).alias("within")))
+    return functools.reduce(DataFrame.unionByName, parts)
+
+
+@query
+def sample_quantiles_orders(spark, d):
+    return sample.quantiles(sample.level_sample(_orders(spark, d), K, EPS, SAMPLES["orders"])[1], "o_totalprice", [0.1, 0.5, 0.9])
+
+
+@query
+def sample_quantiles_documents(spark, d):
+    docs = table(spark, d, "documents").select("doc_id", "n_chars")
+    return sample.quantiles(sample.level_sample(docs, K, EPS, ENGLISH)[1], "n_chars", [0.1, 0.5, 0.9])
+
+
+@query
+def sample_hitters_columns(spark, d):
+    """Heavy hitters of customers, languages and sources."""
+    parts = []
+    for name, column, phi in (("orders", "o_custkey", 0.005), ("documents", "lang", 0.1), ("documents", "source", 0.05)):
+        df = table(spark, d, name)
+        at, s = sample.level_sample(df, K, EPS, SAMPLES[name])
+        found = sample.heavy_hitters(s, at, column, phi, df.count())
+        parts.append(found.select(F.lit(column).alias("column"), F.col("value").cast("string").alias("value"), "estimate"))
+    return functools.reduce(DataFrame.unionByName, parts)
+
+
+@query
+def partial_aggregates(spark, d):
+    """Count, sum and average as states that are made, merged over a tree of aggregators and evaluated at its root."""
+    import pickle
+
+    e = _events(spark, d).withColumn("cents", F.round(F.col("value") * 100).cast("long"))
+    leaf = topology.leaf_of(F.col("event_id").cast("string"), 8, 7)
+    made = baselines.PartialAggregate(lambda c: (int(c["cents"].sum()), len(c["cents"])), lambda a, b: (a[0] + b[0], a[1] + b[1]), lambda s: s[0] / s[1])
+    state = [pickle.loads(r["state"]) for r in made.run_over(e, ["cents"], leaf, 2, 3).where("node = 0").collect()]
+    n, total = sum(s[1] for s in state), sum(s[0] for s in state)
+    return rounded(e.agg(F.count(F.lit(1)).alias("n"), F.sum("cents").alias("total"), F.lit(n).cast("long").alias("n_merged"), F.lit(total).cast("long").alias("total_merged"), F.lit(made.evaluated((total, n))).alias("average")), "average")
+
+
+@query
+def classified_alarms(spark, d):
+    """What tracing says of an honest run, a deflating node and an inflating node."""
+    edges, cells, states = _tree(spark, d)
+    own = cells.withColumnRenamed("leaf", "node")
+    rows = []
+    for name, value in (("honest", F.col("bitmap")), ("cut", F.when((F.col("node") == 0) & F.col("side"), F.col("bitmap").bitwiseAND(F.lit(7).cast("long"))).otherwise(F.col("bitmap"))), ("raised", F.when(F.col("node") == 0, F.col("bitmap").bitwiseOR(F.lit(1 << 40))).otherwise(F.col("bitmap")))):
+        said = durable.settle(states.withColumn("bitmap", value))
+        rows.append((name, forensics.classify_alarm(forensics.trace_inflation(said, edges, own), forensics.trace_deflation(said, edges, own))))
+    return spark.createDataFrame(rows, "run string, verdict string")
+
+
+@query
+def attack_strategies(spark, d):
+    """Both strategies on one sketch of events, at full coverage: the count that is left and whether the check passes. Rows only."""
+    from .plans import adversary as a
+
+    e = _events(spark, d)
+    maps = {(r["side"], r["instance"]): r["bitmap"] for r in sketch.bitmaps(sketch.cells(e, _with(ERRORS, pred="value >= 34.77", instances=64))).collect()}
+    import numpy as np
+
+    yes, no = (np.array([maps.get((s, j), 0) for j in range(64)], np.uint64) for s in (True, False))
+    n, rows = e.count(), []
+    for name, cut in (("honest", yes), ("targeted", a.targeted(yes, n / 10)), ("safe", a.safe(yes, no, 0.3, n))):
+        y, w = a.count_of(cut), a.count_of(no)
+        rows.append((name, round(float(y), 3), round(float(w), 3), bool(y + w >= 0.7 * n)))
+    return spark.createDataFrame(rows, "strategy string, y_hat double, w_hat double, passes boolean")

@@ -13,10 +13,11 @@ from pyspark.sql import functions as F
 class PollSpec:
     """A predicate poll over one relation.
 
-    sensor: column of the sensor's id. identity: columns that tell records apart, the sensor's id included. pred: SQL
-    predicate; a null answer is a no. instances: FM bitmaps. family: md5, xx or affine. mode: exploded (a row for each
-    record and instance), bucketed (one hash a record picks the instance) or kernel (partial states in Arrow batches).
-    exemplar: which record witnesses a bit: min, random or first."""
+    sensor: column of the sensor's id. identity: columns that tell records apart; the sensor's id must be one of them, as a
+    record of another sensor would count like the own one. pred: SQL predicate; a null answer is a no. instances: FM bitmaps.
+    family: md5, xx or affine. mode: exploded (a row for each record and instance), bucketed (one hash a record picks the
+    instance) or kernel (partial states in Arrow batches). exemplar: which record witnesses a bit: min, random or first.
+    scheme: hmac (checked by those who hold the keys) or ed25519 (checked by anyone)."""
 
     query_id: str
     sensor: str
@@ -30,6 +31,14 @@ class PollSpec:
     exemplar: str = "min"
     epoch: int = 1
     seed: str = "veragg"
+    scheme: str = "hmac"
+
+    def __post_init__(self) -> None:
+        if self.sensor not in self.identity:
+            raise ValueError(f"identity must hold the sensor's id {self.sensor!r}")
+        for name, value, known in (("family", self.family, ("md5", "xx", "affine")), ("mode", self.mode, ("exploded", "bucketed", "kernel")), ("exemplar", self.exemplar, ("min", "random", "first")), ("scheme", self.scheme, ("hmac", "ed25519"))):
+            if value not in known:
+                raise ValueError(f"no {name} {value!r}")
 
     def side(self) -> Column:
         return F.coalesce(F.expr(self.pred), F.lit(False))
@@ -81,6 +90,14 @@ def bounds_rung(tuples: float, population: float, eps: float, theta: float) -> t
     return low, (1 + eps) * (1 + theta) * tuples
 
 
+def confidence_rung(total_hat: float, population: float, eps: float, theta: float) -> tuple[float, float]:
+    """What the querier knows of a total whose ladder passed its checks: the guarantee read the other way round. Without an upper
+    end where the tolerances are too wide for one."""
+    low = total_hat / ((1 + eps) * (1 + theta))
+    room = 1 - 2 * eps * (1 + eps) * (1 + theta)
+    return low, ((total_hat * (1 + theta) + 2 * eps * population) / room if room > 0 else math.inf)
+
+
 def confidence_interval(y_hat: float, w_hat: float, population: float | tuple[float, float], eps: float) -> tuple[float, float]:
     """What the querier knows of Y, given that neither estimate is inflated by more than eps. population may be a range."""
     high = population[1] if isinstance(population, tuple) else population

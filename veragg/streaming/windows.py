@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import lowest_zero, one_bit
-from ..operators import sketch
+from ..operators import poll, sketch
 from ..operators.estimate import lowest_zero_estimate
 from ..spec import PollSpec
 
@@ -26,6 +26,15 @@ def window_estimates(maps: DataFrame, spec: PollSpec) -> DataFrame:
     return sums.groupBy("start").agg(*[F.coalesce(F.max(F.when(F.col("side") == s, e)), F.lit(0.0)).alias(n) for s, n in ((True, "y_hat"), (False, "w_hat"))])
 
 
+def verified_windows(events: DataFrame, spec: PollSpec, span: str, slide: str | None = None, ts: str = "ts") -> DataFrame:
+    """start, y_hat, w_hat, population, rejected and the checks of a verified poll for each window of a table of events. The population
+    of a window is the sensors that are registered as active in it."""
+    w = F.window(F.col(ts), span, slide) if slide else F.window(F.col(ts), span)
+    needed = dict.fromkeys([*spec.identity, spec.sensor, *(c for c in events.columns if c in spec.pred)])
+    rows = events.select(*needed, w.alias("__w")).withColumn("start", F.col("__w.start")).drop("__w")
+    return poll.verified_poll_by(rows, spec, ("start",))
+
+
 def session_polls(events: DataFrame, sensor: str, pred: str, gap: str, ts: str = "ts") -> DataFrame:
     """sensor_id, start, yes, no for each sensor's sessions."""
     side = F.coalesce(F.expr(pred), F.lit(False))
