@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 import math
 from dataclasses import replace
 
@@ -112,10 +113,14 @@ def hits(ids: DataFrame, key: str, state: DataFrame, bits: int, hashes: int) ->
     known = ids.where(F.col(key).isNotNull()).select(key).distinct()
     if bits <= FILTER_BYTES * 4:
         words = packed_words(state, bits)
-        yes, no = words.select("yes").scalar(), words.select("no").scalar()
-        rows = known.withColumns({"__places": bit_places(text, bits, hashes), "__yes": yes, "__no": no})
-        holds = lambda words: F.forall("__places", lambda p: bit_at(F.get(F.col(words), F.call_function("div", p, F.lit(64)).cast("int")), p % 64) == 1)
-        return rows.select(key, holds("__yes").alias("in_yes"), holds("__no").alias("in_no"))
+
+        def holds(which: str) -> Column:
+            # One subquery for each filter; no lambda around it, so the words are never copied into rows.
+            filled = words.select(which).scalar()
+            at = [F.pmod(h60(f"b{i}", text), F.lit(bits)) for i in range(hashes)]
+            return functools.reduce(Column.__and__, [bit_at(F.get(filled, F.call_function("div", p, F.lit(64)).cast("int")), p % 64) == 1 for p in at])
+
+        return known.select(key, F.coalesce(holds("yes"), F.lit(False)).alias("in_yes"), F.coalesce(holds("no"), F.lit(False)).alias("in_no"))
     sides = state.groupBy("bit").agg(F.max("side").alias("__y"), F.max(~F.col("side")).alias("__n"))
     rows = known.withColumn("bit", F.explode(bit_places(text, bits, hashes))).join(sides, "bit", "left")
     return rows.groupBy(key).agg(F.every(F.coalesce("__y", F.lit(False))).alias("in_yes"), F.every(F.coalesce("__n", F.lit(False))).alias("in_no"))

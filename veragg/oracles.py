@@ -457,7 +457,7 @@ b AS (SELECT event_type, count(*) AS n, event_type IN (SELECT value FROM f) AS h
 SELECT round(coalesce(count(CASE WHEN hit AND n >= 0.05 * total THEN 1 END) / nullif(count(CASE WHEN hit THEN 1 END), 0), 1.0), 6) AS precision, round(coalesce(count(CASE WHEN hit AND n >= 0.15 * total THEN 1 END) / nullif(count(CASE WHEN n >= 0.15 * total THEN 1 END), 0), 1.0), 6) AS recall FROM b""",
     "sample_sizes": " UNION ALL ".join(f"SELECT * FROM (WITH {sampled(name, key, key, k)} SELECT '{name}' AS relation, {k}::INT AS k, max(cutoff)::INT AS cutoff, count(*) AS size, count(*) <= {2 * k * 11 // 10} AS within FROM s)" for name, key in (("orders", "o_orderkey"), ("documents", "doc_id"), ("events", "event_id")) for k in (200, 1000)),
     "sample_quantiles_orders": f"WITH {sampled('orders', 'o_orderkey', 'o_totalprice AS value')} SELECT unnest([0.1, 0.5, 0.9])::DOUBLE AS prob, unnest(quantile_disc(value, [0.1, 0.5, 0.9])) AS value FROM s",
-    "sample_quantiles_documents": f"WITH {sampled('documents', 'doc_id', 'n_chars AS value')} SELECT unnest([0.1, 0.5, 0.9])::DOUBLE AS prob, unnest(quantile_disc(value, [0.1, 0.5, 0.9])) AS value FROM s",
+    "sample_quantiles_documents": f"WITH {sampled('documents', 'doc_id', 'n_chars AS value')} SELECT unnest([0.1, 0.5, 0.9])::DOUBLE AS prob, unnest(quantile_disc(value, [0.1, 0.5, 0.9]))::DOUBLE AS value FROM s",
     "sample_hitters_columns": " UNION ALL ".join(
         f"SELECT * FROM (WITH {sampled(name, key, column)} SELECT '{column}' AS \"column\", {column}::VARCHAR AS value, count(*) * pow(2.0, max(cutoff)) AS estimate FROM s GROUP BY {column} HAVING count(*) * pow(2.0, max(cutoff)) >= {phi} * (SELECT count(*) FROM {name}))"
         for name, key, column, phi in (("orders", "o_orderkey", "o_custkey", 0.005), ("documents", "doc_id", "lang", 0.1), ("documents", "doc_id", "source", 0.05))

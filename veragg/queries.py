@@ -366,7 +366,7 @@ def reservoir_biased(spark, d):
     the means are reported: whether they lie within a tenth of the true mean."""
     e = _events(spark, d)
     truth = e.agg(F.avg("value").alias("m")).first()["m"]
-    states = baselines.reservoir(e, K, ["event_id", "value"])
+    states = baselines.reservoir(e.repartition(8), K, ["event_id", "value"])  # eight aggregators
     merges = {"fair": baselines.merge_reservoirs(states, K), "biased": baselines.merge_reservoirs(states, K, F.col("value")), "level_sample": sample.level_sample(e, K, EPS, ERRORS)[1]}
     tell = lambda name, df: df.agg(F.lit(name).alias("sample"), (F.count(F.lit(1)) >= (1 - EPS) * K).alias("size_ok"), (F.abs(F.avg("value") - truth) <= 0.3 * truth).alias("mean_ok"))
     return functools.reduce(DataFrame.unionByName, [tell(name, df) for name, df in merges.items()])
