@@ -53,15 +53,24 @@ def bloom_witnesses(df: DataFrame, key: str, spec: PollSpec, bits: int, hashes:
     text = F.col(key).cast("string")
     fields = dict.fromkeys([*spec.identity, key, *(c for c in df.columns if c in spec.pred)])
     payload = df.select(h60("id", text).alias("k"), spec.side().alias("s"), F.col(spec.sensor).alias("sensor_id"), F.struct(*fields).alias("record")).dropDuplicates(["k", "s"])
-    rows = state.join(payload, (F.col("key64") == F.col("k")) & (F.col("side") == F.col("s")))
-    return sketch.sign(rows.select(F.lit(spec.query_id).alias("query_id"), F.lit(spec.epoch).alias("epoch"), "side", "bit", "sensor_id", "record"), spec)
+    # A record signs once, however many bits it backs.
+    signed = sketch.sign(payload.withColumns({"query_id": F.lit(spec.query_id), "epoch": F.lit(spec.epoch)}), spec)
+    rows = state.join(signed, (F.col("key64") == F.col("k")) & (F.col("side") == F.col("s")))
+    return rows.select("query_id", "epoch", "side", "bit", "sensor_id", "record", "sig")
 
 
 def verify_bits(state: DataFrame, witnesses: DataFrame, key: str, registry: DataFrame, spec: PollSpec, bits: int, hashes: int) -> DataFrame:
     """side, bit, reason: bits that no good witness backs, witnesses that are rejected, and witnesses for clear bits. Places, side,
     query, epoch, sensor and signature are all checked against the record."""
+    # A record backs several bits; it is judged once for all of them.
+    own = [c for c in witnesses.columns if c != "bit"]
+    once = witnesses.groupBy(*own).agg(F.collect_set("bit").alias("__bits"))
+    judged = verify.judge(sketch.spread(once, 256), registry, spec, [])
     places = bit_places(F.col(f"record.`{key}`").cast("string"), bits, hashes)
-    seen = verify.judge(witnesses, registry, spec, [("wrong_bit", ~F.array_contains(places, F.col("bit")))])
+    rows = judged.select("side", "reason", places.alias("__places"), F.explode("__bits").alias("bit"))
+    first = F.col("reason").isin("wrong_query", "unknown_sensor")
+    misplaced = ~F.coalesce(F.array_contains("__places", F.col("bit")), F.lit(False))
+    seen = rows.select("side", "bit", F.when(first, F.col("reason")).when(misplaced, "wrong_bit").otherwise(F.col("reason")).alias("reason"))
     return verify.backed(state, seen, ("side", "bit"))
 
 
@@ -94,8 +103,8 @@ FILTER_BYTES = 64 << 20
 
 
 def packed_words(state: DataFrame, bits: int) -> DataFrame:
-    """One row: yes, no: the filters as arrays of 64-bit words. Words are made before they are gathered, so the row is all that
-    meets."""
+    """One row: __yes, __no: the filters as arrays of 64-bit words, written once. Words are made before they are gathered, so the row is
+    all that meets."""
     one = F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("bit") % 64).cast("int"))
     words = state.groupBy("side", F.floor(F.col("bit") / 64).cast("int").alias("w")).agg(F.bit_or(one).alias("bits"))
     size = -(-bits // 64)
@@ -103,32 +112,37 @@ def packed_words(state: DataFrame, bits: int) -> DataFrame:
     by_word = words.groupBy("w").agg(F.bit_or(F.when(F.col("side"), F.col("bits")).otherwise(F.lit(0).cast("long"))).alias("y"), F.bit_or(F.when(F.col("side"), F.lit(0).cast("long")).otherwise(F.col("bits"))).alias("n"))
     rows = dense.join(by_word, "w", "left").select("w", F.coalesce("y", F.lit(0).cast("long")).alias("y"), F.coalesce("n", F.lit(0).cast("long")).alias("n"))
     gathered = rows.agg(F.sort_array(F.collect_list(F.struct("w", "y", "n"))).alias("all"))
-    return gathered.select(F.col("all.y").alias("yes"), F.col("all.n").alias("no"))
+    return settle(gathered.select(F.lit(0).alias("__same"), F.col("all.y").alias("__yes"), F.col("all.n").alias("__no")))
 
 
-def hits(ids: DataFrame, key: str, state: DataFrame, bits: int, hashes: int) -> DataFrame:
-    """key, in_yes, in_no: which filter holds all bits of each distinct id. Filters of at most FILTER_BYTES are packed into words and
-    tested where the ids are; for larger ones, bits are joined by number, so neither has to fit a task."""
+def fits(bits: int) -> bool:
+    """Whether both filters may be held by every task."""
+    return bits <= FILTER_BYTES * 4
+
+
+def hits(ids: DataFrame, key: str, state: DataFrame, bits: int, hashes: int, words: DataFrame | None = None) -> DataFrame:
+    """key, in_yes, in_no: which filter holds all bits of each distinct id. Filters of at most FILTER_BYTES are packed into words (or given
+    so), sent to all tasks and tested where the ids are; for larger ones, bits are joined by number, so neither has to fit a task."""
     text = F.col(key).cast("string")
     known = ids.where(F.col(key).isNotNull()).select(key).distinct()
-    if bits <= FILTER_BYTES * 4:
-        words = packed_words(state, bits)
+    if fits(bits):
+        words = packed_words(state, bits) if words is None else words
+        rows = known.withColumn("__to", F.pmod(F.xxhash64(key), F.lit(1)).cast("int")).join(F.broadcast(words), F.col("__to") == F.col("__same"))
+        places = [F.pmod(h60(f"b{i}", text), F.lit(bits)) for i in range(hashes)]
 
         def holds(which: str) -> Column:
-            # One subquery for each filter; no lambda around it, so the words are never copied into rows.
-            filled = words.select(which).scalar()
-            at = [F.pmod(h60(f"b{i}", text), F.lit(bits)) for i in range(hashes)]
-            return functools.reduce(Column.__and__, [bit_at(F.get(filled, F.call_function("div", p, F.lit(64)).cast("int")), p % 64) == 1 for p in at])
+            held = [bit_at(F.get(F.col(which), F.call_function("div", p, F.lit(64)).cast("int")), p % 64) == 1 for p in places]
+            return F.coalesce(functools.reduce(Column.__and__, held), F.lit(False))
 
-        return known.select(key, F.coalesce(holds("yes"), F.lit(False)).alias("in_yes"), F.coalesce(holds("no"), F.lit(False)).alias("in_no"))
+        return rows.select(key, holds("__yes").alias("in_yes"), holds("__no").alias("in_no"))
     sides = state.groupBy("bit").agg(F.max("side").alias("__y"), F.max(~F.col("side")).alias("__n"))
     rows = known.withColumn("bit", F.explode(bit_places(text, bits, hashes))).join(sides, "bit", "left")
     return rows.groupBy(key).agg(F.every(F.coalesce("__y", F.lit(False))).alias("in_yes"), F.every(F.coalesce("__n", F.lit(False))).alias("in_no"))
 
 
-def membership_check(ids: DataFrame, key: str, state: DataFrame, bits: int, hashes: int) -> DataFrame:
+def membership_check(ids: DataFrame, key: str, state: DataFrame, bits: int, hashes: int, words: DataFrame | None = None) -> DataFrame:
     """The known ids that neither filter holds: each one shows that bits were suppressed."""
-    return hits(ids, key, state, bits, hashes).where(~F.col("in_yes") & ~F.col("in_no")).select(key)
+    return hits(ids, key, state, bits, hashes, words).where(~F.col("in_yes") & ~F.col("in_no")).select(key)
 
 
 def key_sides(right: DataFrame, right_key: str, pred: str | None = None) -> DataFrame:
@@ -138,8 +152,8 @@ def key_sides(right: DataFrame, right_key: str, pred: str | None = None) -> Data
     return rows.agg(side.alias("side")) if pred is not None else rows.agg(F.count(F.lit(1)).alias("__n")).select("__id", side.alias("side"))
 
 
-def verified_filter(sides: DataFrame, query_id: str, bits: int, hashes: int, seed: str = "veragg", state: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    """The filters (side, bit, key64) over the ids of sides (__id, side) and one row with what is wrong with them: rejected bits and
+def verified_filter(sides: DataFrame, query_id: str, bits: int, hashes: int, seed: str = "veragg", state: DataFrame | None = None) -> tuple[DataFrame, DataFrame | None, DataFrame]:
+    """The filters (side, bit, key64; and in words, where they are small) over the ids of sides (__id, side) and one row with what is wrong with them: rejected bits and
     witnesses, and known ids that neither filter holds, which shows suppression. state stands for filters that were handed over."""
     spec = PollSpec(query_id, "__id", ("__id",), "side", seed=seed)
     honest = settle(bloom_bits(sides, "__id", F.col("side"), bits, hashes))
@@ -147,9 +161,10 @@ def verified_filter(sides: DataFrame, query_id: str, bits: int, hashes: int, see
     given = bloom_witnesses(sides, "__id", spec, bits, hashes, honest)
     report = verify_bits(state, given, "__id", make_registry(sides, "__id", seed), spec, bits, hashes)
     bad = report.agg(F.count(F.lit(1)).alias("n")).select(F.lit("filter_rejected").alias("what"), "n")
-    lost = membership_check(sides.select("__id"), "__id", state, bits, hashes).agg(F.count(F.lit(1)).alias("n")).select(F.lit("filter_lost").alias("what"), "n")
+    words = packed_words(state, bits) if fits(bits) else None
+    lost = membership_check(sides.select("__id"), "__id", state, bits, hashes, words).agg(F.count(F.lit(1)).alias("n")).select(F.lit("filter_lost").alias("what"), "n")
     of = lambda name: F.max(F.when(F.col("what") == name, F.col("n")))
-    return state, bad.unionByName(lost).agg(of("filter_rejected").alias("filter_rejected"), of("filter_lost").alias("filter_lost"))
+    return state, words, bad.unionByName(lost).agg(of("filter_rejected").alias("filter_rejected"), of("filter_lost").alias("filter_lost"))
 
 
 def join_size(left: DataFrame, left_key: str, right: DataFrame, right_key: str, spec: PollSpec, bits: int, hashes: int, anti: bool = False, distinct: bool = True, pred: str | None = None, state: DataFrame | None = None) -> DataFrame:
@@ -159,8 +174,8 @@ def join_size(left: DataFrame, left_key: str, right: DataFrame, right_key: str,
     filter holds my key" as predicate, which the sensors sign and which is tested again on every witness. distinct counts values
     of left_key (an intersection); otherwise records of spec.identity are counted."""
     sides = settle(key_sides(right, right_key, pred))
-    state, checked = verified_filter(sides, f"{spec.query_id}-filter", bits, hashes, spec.seed, state)
-    found = hits(left, left_key, state, bits, hashes).select(F.col(left_key).alias("__k"), (~F.col("in_yes") if anti else F.col("in_yes")).alias("__hit"))
+    state, words, checked = verified_filter(sides, f"{spec.query_id}-filter", bits, hashes, spec.seed, state)
+    found = hits(left, left_key, state, bits, hashes, words).select(F.col(left_key).alias("__k"), (~F.col("in_yes") if anti else F.col("in_yes")).alias("__hit"))
     if distinct:
         voters = settle(found.withColumnRenamed("__k", left_key))
         poll_spec = replace(spec, sensor=left_key, identity=(left_key,), pred="__hit")
@@ -173,7 +188,7 @@ def join_size(left: DataFrame, left_key: str, right: DataFrame, right_key: str,
     given = settle(sketch.sign(sketch.attach(cells, voters, poll_spec, fields=tuple(dict.fromkeys([*poll_spec.identity, left_key, "__hit"]))), poll_spec))
     # The filter is public, so what a witness says of its key is tested again.
     said = given.select(F.col(f"record.`{left_key}`").alias("__key"), F.col("record.__hit").alias("__said")).distinct()
-    again = hits(said.select("__key"), "__key", state, bits, hashes).select(F.col("__key").alias("__same"), (~F.col("in_yes") if anti else F.col("in_yes")).alias("__true"))
+    again = hits(said.select("__key"), "__key", state, bits, hashes, words).select(F.col("__key").alias("__same"), (~F.col("in_yes") if anti else F.col("in_yes")).alias("__true"))
     lies = said.join(again, F.col("__key") == F.col("__same"), "left").where(F.col("__said") != F.coalesce("__true", F.lit(anti)))
     size = F.count(F.lit(1)) if distinct else F.countDistinct(*spec.identity)
     row = poll.verified_poll(voters, poll_spec, registry, maps=sketch.bitmaps(cells), given=given, population=None)
