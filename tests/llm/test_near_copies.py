@@ -96,7 +96,8 @@ def test_nodes_of_a_key_meet_in_blocks(spark, block, rows):
     held = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
     try:
-        shared = near_copies.counted(spark.createDataFrame(nodes, "k long, id long, size int, f long, g long"))
+        shared = spark.createDataFrame(nodes, "k long, id long, size int, f long, g long")
+        shared = near_copies.counted(shared, near_copies.keys_of_several(shared))
         links = near_copies.met(shared, block)
         found = {tuple(r) for r in links.collect()}
         assert found <= near_by and len(near_by) > 500 and {x for pair in found for x in pair} == {x for pair in near_by for x in pair}
@@ -117,3 +118,10 @@ def test_large_components_are_exact(spark, block):
     docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
     want = brute_kept(texts)
     assert {r["doc_id"] for r in near_copies.representatives(docs, block).collect()} == want and 10 < len(want) < 80
+
+
+def test_the_bitmap_of_keys_loses_none(spark):
+    keys = np.random.default_rng(1).integers(-(2**63), 2**63 - 1, 3000)
+    bits = near_copies.shared_bits(spark.createDataFrame([(int(k),) for k in keys], "__k long"))
+    at = keys.view(np.uint64) & np.uint64(near_copies.KEY_BITS - 1)
+    assert ((bits[at >> np.uint64(6)] >> (at & np.uint64(63))) & np.uint64(1) == 1).all() and np.bitwise_count(bits).sum() == len(np.unique(at))

@@ -124,13 +124,35 @@ def _of_nodes(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.col("text").cast("string").alias("text")).join(own, F.col("doc_id") == F.col("__id")).select(*[F.col(f"__{c}").alias(c) for c in ("id", "set", "size", "f", "g")], "text")
 
 
-def index(docs: DataFrame, nodes: DataFrame, late: np.ndarray) -> DataFrame:
-    """k, id, size, f, g: a row for each key of each node. A text whose set is not that of its node, as ids repeat, has none."""
+#: Bits of the bitmap of keys that several nodes have: 8 MB in every worker, whatever the number of keys.
+KEY_BITS = 1 << 26
+
+
+def shared_bits(often: DataFrame) -> np.ndarray:
+    """The bitmap of the low bits of the keys of often (__k). It only spares rows; a full one would let all through."""
+    low = F.col("__k").bitwiseAND(F.lit(KEY_BITS - 1))
+    one = F.call_function("shiftleft", F.lit(1).cast("long"), (low % 64).cast("int"))
+    words = often.groupBy(F.call_function("div", low, F.lit(64)).cast("int").alias("w")).agg(F.bit_or(one).alias("bits")).toPandas()
+    out = np.zeros(KEY_BITS // 64, np.uint64)
+    out[words["w"].to_numpy(np.int64)] = words["bits"].to_numpy(np.int64).view(np.uint64)
+    return out
+
+
+def index(docs: DataFrame, nodes: DataFrame, late: np.ndarray, keep: np.ndarray | None = None) -> DataFrame:
+    """k, id, size, f, g: a row for each key of each node; with keep (shared_bits) only for keys that it may hold. A text whose set is
+    not that of its node, as ids repeat, has none."""
+    held = None if keep is None else docs.sparkSession.sparkContext.broadcast(keep)
+
+    def kept(keys: np.ndarray) -> np.ndarray:
+        if held is None:
+            return keys
+        at = keys & np.uint64(KEY_BITS - 1)
+        return keys[(held.value[at >> np.uint64(6)] >> (at & np.uint64(63))) & np.uint64(1) == 1]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             found = [shingles(t) for t in _texts(batch)]
-            keys = [prefix(s, late) if _digest(s) == w.as_py() else s[:0] for s, w in zip(found, batch.column("set"))]
+            keys = [kept(prefix(s, late)) if _digest(s) == w.as_py() else s[:0] for s, w in zip(found, batch.column("set"))]
             at = pa.array(np.repeat(np.arange(len(keys)), [len(k) for k in keys]))
             flat = np.concatenate(keys).view(np.int64) if keys else np.empty(0, np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(flat), *[batch.column(c).take(at) for c in ("id", "size", "f", "g")]], ["k", "id", "size", "f", "g"])
@@ -344,9 +366,14 @@ def _near_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(b), ids[i])), pa.array(b)], ["a", "b"])
 
 
-def counted(shared: DataFrame) -> DataFrame:
-    """shared with n, the nodes of each key, without keys of one node."""
-    often = offered(shared.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("__k"), F.col("n").alias("__n")))
+def keys_of_several(shared: DataFrame) -> DataFrame:
+    """__k, __n: the keys of more nodes than one, and of how many."""
+    return shared.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("k").alias("__k"), F.col("n").alias("__n"))
+
+
+def counted(shared: DataFrame, often: DataFrame) -> DataFrame:
+    """shared with n, the nodes of each key, without keys of one node. often is dealt evenly, so that AQE may split hot keys."""
+    often = often.repartition(shuffle_partitions(shared.sparkSession))
     return shared.join(often, F.col("k") == F.col("__k")).select("k", "id", "size", "f", "g", F.col("__n").alias("n"))
 
 
@@ -401,7 +428,8 @@ def representatives(docs: DataFrame, block: int = BLOCK) -> DataFrame:
     # Of rows that share an id the one of the least set stands for it.
     found = settle(prints(named).groupBy("doc_id").agg(F.min(F.struct("set", "size", "f", "g")).alias("p"), F.count(F.lit(1)).alias("n")).select("doc_id", "p.*", "n"))
     nodes = settle(found.groupBy("set").agg(F.min("doc_id").alias("id"), *[F.first(c).alias(c) for c in ("size", "f", "g")]))
-    members = settle(components_of(met(counted(index(named, nodes, late)), block)))
+    often = settle(keys_of_several(index(named, nodes, late)))
+    members = settle(components_of(met(counted(index(named, nodes, late, shared_bits(often)), often), block)))
     nearer = nodes.join(offered(members.select(F.col("id").alias("m"), "root", "n")), F.col("id") == F.col("m")).drop("m")
     sets = _written(sets_of(named, nearer))
     whole = members.where(F.col("n") <= block).select(F.col("id").alias("m"), "root")
