@@ -16,7 +16,7 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import settle, shuffle_partitions
+from .common import ensure_checkpoint_dir, settle, shuffle_partitions
 
 
 def canonical(text: Column) -> Column:
@@ -41,10 +41,10 @@ def colliding(canon: DataFrame, more: DataFrame | None = None) -> DataFrame:
     texts = canon.groupBy("digest", "canon").agg(F.count(F.lit(1)).alias("copies"))
     light = texts.select("digest", F.unhex(F.sha2("canon", 256)).alias("bytes_digest"))
     if more is not None:
-        light = light.unionByName(more.select("digest", "bytes_digest")).groupBy("digest", "bytes_digest").agg(F.count(F.lit(1)).alias("copies")).drop("copies")
-    bucket = Window.partitionBy("digest")
-    rivals = light.select("digest", "bytes_digest", F.count(F.lit(1)).over(bucket).alias("kinds"), (F.row_number().over(bucket.orderBy("bytes_digest")) - 1).alias("nth"))
-    return rivals.where("kinds > 1").drop("kinds")
+        light = light.unionByName(more.select("digest", "bytes_digest"))
+    # Names of one digest combine before the shuffle; a digest has one but for collisions.
+    kinds = light.groupBy("digest").agg(F.sort_array(F.collect_set("bytes_digest")).alias("names")).where(F.size("names") > 1)
+    return kinds.select("digest", F.posexplode("names").alias("nth", "bytes_digest"))
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -124,18 +124,23 @@ def edited_pairs(docs: DataFrame) -> DataFrame:
     the likeness of both, and of the next document's: 1.0 for equal canonical bytes, else 0.0."""
     n, half = F.length("text"), F.floor(F.length("text") / 2).cast("int")
     canon = docs.select("doc_id", "text", canonical(F.col("text")).alias("canon"))
-    digests = [digest(F.col("canon")).alias("digest"), F.unhex(F.sha2("canon", 256)).alias("bytes_digest")]
-    rows = with_next(canon.select("doc_id", "text", *digests), carry=("digest", "bytes_digest"))
+    # Digests travel as bytes, half as long as in hex.
+    wide = lambda c: F.unhex(digest(F.col(c)))
+    rows = with_next(canon.select("doc_id", "text", wide("canon").alias("digest"), F.unhex(F.sha2("canon", 256)).alias("bytes_digest")), carry=("digest", "bytes_digest"))
     rows = rows.withColumn("edited", F.concat(F.substring("text", F.lit(1), n - half), F.substring("next_text", F.lit(1), half)))
     same_next = (F.col("digest") == F.col("next_digest")) & (F.col("bytes_digest") == F.col("next_bytes_digest"))
     rows = rows.select(
-        "doc_id", n.cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), "digest", "bytes_digest",
-        same_next.cast("double").alias("near_next"), canonical(F.col("edited")).alias("edited_canon"),
+        "doc_id", n.cast("long").alias("n_chars"), F.unhex(F.sha2(F.col("edited").cast("binary"), 256)).alias("edited_sha256"), "digest", "bytes_digest",
+        same_next.alias("near_next"), canonical(F.col("edited")).alias("edited_canon"),
     )
-    names = [digest(F.col("edited_canon")).alias("edited_digest"), F.unhex(F.sha2("edited_canon", 256)).alias("edited_bytes")]
-    rows = settle(rows.select("doc_id", "n_chars", "edited_sha256", "digest", "bytes_digest", "near_next", *names))
+    names = [wide("edited_canon").alias("edited_digest"), F.unhex(F.sha2("edited_canon", 256)).alias("edited_bytes")]
+    ensure_checkpoint_dir(docs.sparkSession)
+    rows = rows.select("doc_id", "n_chars", "edited_sha256", "digest", "bytes_digest", "near_next", *names).checkpoint()
     edited = rows.select(F.col("edited_digest").alias("digest"), F.col("edited_bytes").alias("bytes_digest"))
-    rivals = settle(colliding(canon.select(digests[0], "canon"), edited))
-    out = named(named(rows, rivals), rivals, "edited_digest", "edited_bytes", "edited_fingerprint")
+    rivals = settle(colliding(canon.select(wide("canon").alias("digest"), "canon"), edited))
+    in_hex = lambda c: F.lower(F.hex(c))
+    rivals = rivals.withColumn("digest", in_hex("digest"))
+    said = rows.withColumns({c: in_hex(c) for c in ("edited_sha256", "digest", "edited_digest")})
+    out = named(named(said, rivals), rivals, "edited_digest", "edited_bytes", "edited_fingerprint")
     same = (F.col("digest") == F.col("edited_digest")) & (F.col("bytes_digest") == F.col("edited_bytes"))
-    return out.select("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", same.cast("double").alias("near_edited"), "near_next")
+    return out.select("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", same.cast("double").alias("near_edited"), F.col("near_next").cast("double").alias("near_next"))
