@@ -124,17 +124,17 @@ def _of_nodes(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.col("text").cast("string").alias("text")).join(own, F.col("doc_id") == F.col("__id")).select(*[F.col(f"__{c}").alias(c) for c in ("id", "set", "size", "f", "g")], "text")
 
 
-#: Bits of the bitmap of keys that several nodes have: 8 MB in every worker, whatever the number of keys.
-KEY_BITS = 1 << 26
+#: Bits of the bitmap of keys that several nodes have: 2 MB in the driver and every worker, whatever the number of keys.
+KEY_BITS = 1 << 24
 
 
 def shared_bits(often: DataFrame) -> np.ndarray:
     """The bitmap of the low bits of the keys of often (__k). It only spares rows; a full one would let all through."""
     low = F.col("__k").bitwiseAND(F.lit(KEY_BITS - 1))
     one = F.call_function("shiftleft", F.lit(1).cast("long"), (low % 64).cast("int"))
-    words = often.groupBy(F.call_function("div", low, F.lit(64)).cast("int").alias("w")).agg(F.bit_or(one).alias("bits")).toPandas()
+    words = often.groupBy(F.call_function("div", low, F.lit(64)).cast("int").alias("w")).agg(F.bit_or(one).alias("bits")).toArrow()
     out = np.zeros(KEY_BITS // 64, np.uint64)
-    out[words["w"].to_numpy(np.int64)] = words["bits"].to_numpy(np.int64).view(np.uint64)
+    out[words.column("w").to_numpy().astype(np.int64)] = words.column("bits").to_numpy().astype(np.int64).view(np.uint64)
     return out
 
 
