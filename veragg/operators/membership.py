@@ -35,7 +35,8 @@ def bloom_bits(df: DataFrame, key: str, side: Column, bits: int, hashes: int) ->
     """side, bit, key64: the set bits of both filters, that of the qualifying ids and that of the others, each with its
     least exemplar. Partial aggregates send no more rows than bits."""
     text = F.col(key).cast("string")
-    rows = df.where(F.col(key).isNotNull()).select(side.alias("side"), h60("id", text).alias("key64"), F.explode(bit_places(text, bits, hashes)).alias("bit"))
+    known = sketch.spread(df.where(F.col(key).isNotNull()).select(key, side.alias("side")), hashes)
+    rows = known.select("side", h60("id", text).alias("key64"), F.explode(bit_places(text, bits, hashes)).alias("bit"))
     return rows.groupBy("side", "bit").agg(F.min("key64").alias("key64"))
 
 
@@ -49,23 +50,30 @@ def merge_bits(*states: DataFrame) -> DataFrame:
 def bloom_witnesses(df: DataFrame, key: str, spec: PollSpec, bits: int, hashes: int, state: DataFrame | None = None) -> DataFrame:
     """The set bits with signed witnesses: query_id, epoch, side, bit, sensor_id, record, sig. The record holds what the predicate
     reads, so that the side of a bit can be checked."""
+    held = backing(df, key, spec, bits, hashes, state)
+    return held.select("query_id", "epoch", "side", F.explode("__bits").alias("bit"), "sensor_id", "record", "sig")
+
+
+def backing(df: DataFrame, key: str, spec: PollSpec, bits: int, hashes: int, state: DataFrame | None = None) -> DataFrame:
+    """bloom_witnesses with one row for each record: query_id, epoch, side, sensor_id, record, sig and __bits, all bits that it backs. A
+    record backs `hashes` bits at most."""
     state = bloom_bits(df, key, spec.side(), bits, hashes) if state is None else state
     text = F.col(key).cast("string")
     fields = dict.fromkeys([*spec.identity, key, *(c for c in df.columns if c in spec.pred)])
     payload = df.select(h60("id", text).alias("k"), spec.side().alias("s"), F.col(spec.sensor).alias("sensor_id"), F.struct(*fields).alias("record")).dropDuplicates(["k", "s"])
     # A record signs once, however many bits it backs.
     signed = sketch.sign(payload.withColumns({"query_id": F.lit(spec.query_id), "epoch": F.lit(spec.epoch)}), spec)
-    rows = state.join(signed, (F.col("key64") == F.col("k")) & (F.col("side") == F.col("s")))
-    return rows.select("query_id", "epoch", "side", "bit", "sensor_id", "record", "sig")
+    rows = state.groupBy("key64", "side").agg(F.collect_list("bit").alias("__bits")).join(signed, (F.col("key64") == F.col("k")) & (F.col("side") == F.col("s")))
+    return rows.select("query_id", "epoch", "side", "sensor_id", "record", "sig", "__bits")
 
 
 def verify_bits(state: DataFrame, witnesses: DataFrame, key: str, registry: DataFrame, spec: PollSpec, bits: int, hashes: int) -> DataFrame:
     """side, bit, reason: bits that no good witness backs, witnesses that are rejected, and witnesses for clear bits. Places, side,
-    query, epoch, sensor and signature are all checked against the record."""
+    query, epoch, sensor and signature are all checked against the record. witnesses: one row a bit, or one a record (see backing)."""
     # A record backs several bits; it is judged once for all of them.
     own = [c for c in witnesses.columns if c != "bit"]
-    once = witnesses.groupBy(*own).agg(F.collect_set("bit").alias("__bits"))
-    judged = verify.judge(sketch.spread(once, 256), registry, spec, [])
+    once = witnesses if "__bits" in own else witnesses.groupBy(*own).agg(F.collect_set("bit").alias("__bits"))
+    judged = verify.judge(once, registry, spec, [])
     places = bit_places(F.col(f"record.`{key}`").cast("string"), bits, hashes)
     rows = judged.select("side", "reason", places.alias("__places"), F.explode("__bits").alias("bit"))
     first = F.col("reason").isin("wrong_query", "unknown_sensor")
@@ -124,7 +132,7 @@ def hits(ids: DataFrame, key: str, state: DataFrame, bits: int, hashes: int, wor
     """key, in_yes, in_no: which filter holds all bits of each distinct id. Filters of at most FILTER_BYTES are packed into words (or given
     so), sent to all tasks and tested where the ids are; for larger ones, bits are joined by number, so neither has to fit a task."""
     text = F.col(key).cast("string")
-    known = ids.where(F.col(key).isNotNull()).select(key).distinct()
+    known = sketch.spread(ids.where(F.col(key).isNotNull()).select(key).distinct(), hashes)
     if fits(bits):
         words = packed_words(state, bits) if words is None else words
         rows = known.withColumn("__to", F.pmod(F.xxhash64(key), F.lit(1)).cast("int")).join(F.broadcast(words), F.col("__to") == F.col("__same"))
@@ -158,7 +166,7 @@ def verified_filter(sides: DataFrame, query_id: str, bits: int, hashes: int, see
     spec = PollSpec(query_id, "__id", ("__id",), "side", seed=seed)
     honest = settle(bloom_bits(sides, "__id", F.col("side"), bits, hashes))
     state = honest if state is None else state
-    given = bloom_witnesses(sides, "__id", spec, bits, hashes, honest)
+    given = settle(backing(sides, "__id", spec, bits, hashes, honest))
     report = verify_bits(state, given, "__id", make_registry(sides, "__id", seed), spec, bits, hashes)
     bad = report.agg(F.count(F.lit(1)).alias("n")).select(F.lit("filter_rejected").alias("what"), "n")
     words = packed_words(state, bits) if fits(bits) else None

@@ -14,6 +14,10 @@ from ..functions.signing import hmac, message, signed_by, with_pads
 from ..spec import PollSpec
 
 
+#: What a signature or its check costs, in rows of plain work.
+SIGNING = 64
+
+
 def votes(df: DataFrame, spec: PollSpec, by: tuple[str, ...] = ()) -> DataFrame:
     """sensor_id, key, key64, side (and the columns by): one row for each record. The predicate is not a filter, as the
     complement needs the other records, too."""
@@ -21,16 +25,40 @@ def votes(df: DataFrame, spec: PollSpec, by: tuple[str, ...] = ()) -> DataFrame:
     return df.select(*by, F.col(spec.sensor).alias("sensor_id"), key.alias("key"), h60("id", key).alias("key64"), spec.side().alias("side"))
 
 
-def spread(df: DataFrame, factor: int) -> DataFrame:
-    """df over all cores if each of its rows is about to become `factor` rows of work while it has fewer splits than there are
-    cores. Large inputs have splits enough and are left alone: nothing is shuffled. Looks at estimated bytes only."""
+def _held(df: DataFrame) -> tuple[int, int]:
+    """Splits and bytes of what df is computed from. Settled frames inherit the estimates of the plan that made them, which joins
+    blow up; so the bytes of their files are asked for. Behind a join or an aggregate rows are packed by bytes; a settled frame
+    that is only read keeps its splits."""
+    context, plan = df.sparkSession.sparkContext, df._jdf.queryExecution().optimizedPlan()
+    split = int(df.sparkSession._jsparkSession.sessionState().conf().filesMaxPartitionBytes())
+    leaves = [plan.collectLeaves().apply(i) for i in range(plan.collectLeaves().size())]
+    files = [x.rdd().getCheckpointFile() if x.getClass().getSimpleName() == "LogicalRDD" else None for x in leaves]
+    if not any(f is not None and f.isDefined() for f in files):
+        size = int(str(plan.stats().sizeInBytes()))
+        return size // split + 1, size
+    size = 0
+    for leaf, file in zip(leaves, files):
+        if file is not None and file.isDefined():
+            at = context._jvm.org.apache.hadoop.fs.Path(file.get())
+            size += at.getFileSystem(context._jsc.hadoopConfiguration()).getContentSummary(at).getLength()
+        else:
+            size += int(str(leaf.stats().sizeInBytes()))
+    node = plan
+    while node.children().size() == 1 and node.getClass().getSimpleName() in ("Project", "Filter", "Generate"):
+        node = node.children().apply(0)
+    only_read = node.getClass().getSimpleName() == "LogicalRDD"
+    return max(size // split + 1, node.rdd().getNumPartitions() if only_read else 0), size
+
+
+def spread(df: DataFrame, factor: int, like: DataFrame | None = None) -> DataFrame:
+    """df over all cores if each of its rows is about to become `factor` rows of work while it (or like, where the size of df is not to
+    be foretold) has fewer splits than there are cores. Large inputs have splits enough and are left alone: nothing is
+    shuffled."""
     if df.isStreaming:
         return df
-    spark = df.sparkSession
-    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    split = int(df.sparkSession._jsparkSession.sessionState().conf().filesMaxPartitionBytes())
-    cores = spark.sparkContext.defaultParallelism
-    return df.repartition(cores) if size // split + 1 < cores and size * factor > 1 << 22 else df
+    splits, size = _held(df if like is None else like)
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if splits < cores and size * factor > 1 << 22 else df
 
 
 def bucket_of(key: Column, r: int) -> tuple[Column, Column]:
@@ -149,6 +177,7 @@ def record_text(witnesses: DataFrame) -> Column:
 def sign(witnesses: DataFrame, spec: PollSpec) -> DataFrame:
     """Witnesses with sig. Choice never looks at signatures, so signing the survivors gives what signing all records gives."""
     said = message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), record_text(witnesses))
+    witnesses = spread(witnesses, SIGNING)
     if spec.scheme == "ed25519":
         return witnesses.withColumn("sig", signed_by(spec.scheme, F.col("sensor_id"), spec.seed, said))
     rows = with_pads(witnesses, spec.seed)

@@ -53,8 +53,6 @@ def judge(witnesses: DataFrame, registry: DataFrame, spec: PollSpec, misplaced:
     more come last. sided: whether the state claims a side, against which the predicate is evaluated. The witnesses are few, so
     the registry is joined to them."""
     key = canon(*[F.col(f"record.`{c}`") for c in spec.identity])
-    rows = witnesses.withColumns({"__key": key, "__said": message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), record_text(witnesses))})
-    rows = rows.withColumns({f"__not_{i}": condition for i, (_, condition) in enumerate(misplaced)})
     known = registry.select(F.col("sensor_id").alias("__s"), F.col("key").alias("__key_hex"), F.col("active").alias("__active"))
     # Only the named sensors' keys are wanted of a registry that may hold billions. The list of witnesses comes from parties who
     # are not trusted, so its size is counted before it is broadcast.
@@ -63,7 +61,10 @@ def judge(witnesses: DataFrame, registry: DataFrame, spec: PollSpec, misplaced:
     known = known.join(named, F.col("__s") == F.col("__n"), "left_semi")
     if spec.scheme == "ed25519":
         known = known.withColumn("__key_hex", public_keys("__key_hex"))
-    rows = rows.join(known, F.col("sensor_id") == F.col("__s"), "left")
+    # Few bytes, many hashes: the work is spread behind the join, after which the witnesses may lie in one task.
+    rows = sketch.spread(witnesses.join(known, F.col("sensor_id") == F.col("__s"), "left"), sketch.SIGNING, witnesses)
+    rows = rows.withColumns({"__key": key, "__said": message(F.col("query_id"), F.col("epoch"), F.col("sensor_id"), record_text(witnesses))})
+    rows = rows.withColumns({f"__not_{i}": condition for i, (_, condition) in enumerate(misplaced)})
     rows = rows.withColumn("__signed", is_signed(spec.scheme, F.col("__key_hex"), F.col("__said"), F.col("sig")))
     fields = [f.name for f in witnesses.schema["record"].dataType.fields]
     flat = rows.select("*", *[F.col(f"record.`{c}`").alias(c) for c in fields if c not in rows.columns])
@@ -95,16 +96,19 @@ def set_bits(maps: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
 def backed(bits: DataFrame, seen: DataFrame, place: tuple[str, ...]) -> DataFrame:
     """place, reason of what is wrong with a state: bits that no good witness backs, witnesses that are rejected, and good
     witnesses for clear bits. seen: judged witnesses. Duplicates do no harm; null groups are groups."""
-    good = seen.where("reason IS NULL").select(*place).distinct()
-    bad = seen.where("reason IS NOT NULL").select(*place, "reason").distinct()
-
-    def without(rows: DataFrame, other: DataFrame) -> DataFrame:
-        o = other.select(*[F.col(c).alias(f"__{c}") for c in place])
-        return rows.join(o, functools.reduce(Column.__and__, [F.col(c).eqNullSafe(F.col(f"__{c}")) for c in place]), "left_anti")
-
-    missing = without(bits, good).select(*place).withColumn("reason", F.lit("missing_witness"))
-    unset = without(good, bits).withColumn("reason", F.lit("unset_bit"))
-    return bad.unionByName(missing).unionByName(unset)
+    # One pass over the judged witnesses and one aggregate of fixed width: what is known of a place is a set of flags.
+    flag = {name: 1 << i for i, name in enumerate((*REASONS, "__set", "__good"))}
+    said = F.when(F.col("reason").isNull(), flag["__good"])
+    for name in REASONS:
+        said = said.when(F.col("reason") == name, flag[name])
+    said = said.otherwise(F.raise_error(F.concat(F.lit("no such reason: "), F.col("reason"))).cast("int"))
+    rows = bits.select(*place, F.lit(flag["__set"]).alias("__flags")).unionByName(seen.select(*place, said.alias("__flags")))
+    flags = F.col("__flags")
+    rows = rows.groupBy(*place).agg(F.bit_or("__flags").alias("__flags"))
+    has = lambda name: flags.bitwiseAND(F.lit(flag[name])) != 0
+    wrong = [F.when(has(name), F.lit(name)) for name in REASONS[2:]]
+    wrong += [F.when(has("__set") & ~has("__good"), F.lit("missing_witness")), F.when(has("__good") & ~has("__set"), F.lit("unset_bit"))]
+    return rows.where(flags != flag["__set"] | flag["__good"]).select(*place, F.explode(F.array_compact(F.array(*wrong))).alias("reason"))
 
 
 def witnesses(maps: DataFrame, given: DataFrame, registry: DataFrame, spec: PollSpec, by: tuple[str, ...] = ()) -> DataFrame:
